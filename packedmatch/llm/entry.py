@@ -2,13 +2,28 @@
 
 from __future__ import annotations
 
+from packedmatch.llm.decontaminate import op3_prefix_filtered_decontamination
+from packedmatch.llm.langid import op8_cross_parsing_language
+from packedmatch.llm.mixing import op6_pfair_mixing
 from packedmatch.llm.near_dedup import op1_simhash_near_dedup
 from packedmatch.llm.sharding import op2_best_fit_shards
+from packedmatch.llm.tokens import op4_simple8b_tokens
+from packedmatch.llm.warc import OP9_SQL, op9_revisit_resolution
+
+_ALL = (
+    op1_simhash_near_dedup,
+    op2_best_fit_shards,
+    op3_prefix_filtered_decontamination,
+    op4_simple8b_tokens,
+    op6_pfair_mixing,
+    op8_cross_parsing_language,
+    op9_revisit_resolution,
+)
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_simhash_near_dedup, op2_best_fit_shards)}
+    return {f.__name__: f for f in _ALL}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op9_revisit_resolution": OP9_SQL}

@@ -19,13 +19,14 @@ _LONGEST = 120
 def widths(values: np.ndarray) -> np.ndarray:
     """Bits that each value needs."""
     v = values.astype(np.uint64)
-    # a float may round up to the next power of two; that is put right
-    w = np.zeros(len(v), np.int64)
-    some = v > 0
-    w[some] = np.frexp(v[some].astype(np.float64))[1]
-    over = some & (w > 0) & (v >> np.maximum(w - 1, 0).astype(np.uint64) == 0)
-    w[over] -= 1
-    return w.astype(np.uint8)
+    if len(v) and v.max() < 1 << 52:  # the exponent of a double tells the width exactly
+        return np.where(v == 0, 0, (v.astype(np.float64).view(np.uint64) >> np.uint64(52)).astype(np.int64) - 1022).astype(np.uint8)
+    w = np.zeros(len(v), np.uint8)
+    for b in (32, 16, 8, 4, 2, 1):
+        big = v >= np.uint64(1) << np.uint64(b)
+        w[big] += b
+        v = np.where(big, v >> np.uint64(b), v)
+    return w + (v > 0).astype(np.uint8)
 
 
 def encode(values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:

@@ -19,8 +19,10 @@ first, as the smallest number; an empty table gives an empty file.
 from __future__ import annotations
 
 import os
+import re
 import struct
 import zlib
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -33,7 +35,7 @@ from packedmatch.llm import simple8b
 from packedmatch.llm.common import bounded, documents
 from packedmatch.session import Scratch, ensure_shipped
 
-END_ID, BLOCK_IDS, KEPT = 2, 1 << 20, 200_000
+END_ID, BLOCK_IDS, KEPT = 2, 1 << 20, 500_000
 _MAGIC, _HEAD, _NULL_ID = b"S8T1", struct.Struct("<4sIQI"), -(2**63)
 #: Fixed value: a blank that follows a non-blank.
 _CUT = r"(?<=\S)(?= )"
@@ -52,26 +54,39 @@ class Encoder:
 
     def _forget(self) -> None:
         self.number: dict[str, int] = {}
-        self.ids, self.first, self.length, self.used = np.zeros(1 << 20, np.uint32), np.zeros(1 << 16, np.int64), np.zeros(1 << 16, np.int64), 0
+        self.ids, self.used = np.zeros(1 << 20, np.uint32), 0
+        self.first, self.length, self.asked = (np.zeros(1 << 16, np.int64) for _ in range(3))
 
-    def _learn(self, pieces: list[str]) -> None:
-        got = [e.ids for e in self.tok.encode_batch_fast(pieces, add_special_tokens=False)]
-        sizes = np.fromiter(map(len, got), np.int64, len(got))
-        flat = np.fromiter((i for g in got for i in g), np.uint32, int(sizes.sum()))
+    def _purge(self) -> None:
+        """Keep the pieces asked for more than once, or none if those are too many."""
+        many = [(p, i) for p, i in self.number.items() if self.asked[i] > 1]
+        ids, first, length = self.ids, self.first, self.length
+        self._forget()
+        if 2 * len(many) > self.kept:
+            return
+        old = np.array([i for _, i in many], np.int64)
+        sizes = length[old]
+        at = np.repeat(first[old] - (np.cumsum(sizes) - sizes), sizes) + np.arange(int(sizes.sum()))
+        self._add([p for p, _ in many], sizes, ids[at])
+
+    def _add(self, pieces: list[str], sizes: np.ndarray, flat: np.ndarray) -> None:
         n = len(self.number)
-        while n + len(got) > len(self.first):
-            self.first, self.length = np.concatenate([self.first, np.zeros_like(self.first)]), np.concatenate([self.length, np.zeros_like(self.length)])
+        while n + len(pieces) > len(self.first):
+            self.first, self.length, self.asked = (np.concatenate([x, np.zeros_like(x)]) for x in (self.first, self.length, self.asked))
         while self.used + len(flat) > len(self.ids):
             self.ids = np.concatenate([self.ids, np.zeros_like(self.ids)])
-        self.first[n : n + len(got)] = self.used + np.cumsum(sizes) - sizes
-        self.length[n : n + len(got)] = sizes
+        self.first[n : n + len(pieces)] = self.used + np.cumsum(sizes) - sizes
+        self.length[n : n + len(pieces)] = sizes
         self.ids[self.used : self.used + len(flat)] = flat
         self.used += len(flat)
-        self.number.update(zip(pieces, range(n, n + len(got))))
+        self.number.update(zip(pieces, range(n, n + len(pieces))))
 
-    def pieces(self, text: str) -> list[str]:
-        import re
+    def _learn(self, pieces: list[str]) -> None:
+        got = [e.ids for e in self.tok.encode_batch_fast(pieces, add_special_tokens=False)]
+        sizes = np.fromiter(map(len, got), np.int64, len(got))
+        self._add(pieces, sizes, np.fromiter(chain.from_iterable(got), np.uint32, int(sizes.sum())))
 
+    def pieces(self, text: str) -> list[str]:
         if "  " not in text and "\n " not in text and not re.search(r"\s ", text):
             first, *rest = text.split(" ")
             return ([first] if first else []) + [" " + r for r in rest]
@@ -80,14 +95,15 @@ class Encoder:
     def encode(self, texts: list[str | None], end: int | None = END_ID) -> tuple[np.ndarray, np.ndarray]:
         """(ids of all texts, with `end` after each; number of ids of each)."""
         if len(self.number) > self.kept:
-            self._forget()
+            self._purge()
         whole = {i: None for i, t in enumerate(texts) if t and any(s in t for s in self.special)}
         cut = [self.pieces(t) if t and i not in whole else [] for i, t in enumerate(texts)]
         line = [p for c in cut for p in c]
         new = set(line).difference(self.number)
         if new:
-            self._learn(sorted(new))
+            self._learn(list(new))
         which = np.fromiter(map(self.number.__getitem__, line), np.int64, len(line))
+        self.asked[: len(self.number)] += np.bincount(which, minlength=len(self.number))
         sizes = self.length[which]
         total = int(sizes.sum())
         at = np.repeat(self.first[which] - (np.cumsum(sizes) - sizes), sizes) + np.arange(total)
@@ -106,6 +122,16 @@ class Encoder:
         return ids, counts
 
 
+_ENCODERS: dict[str, Encoder] = {}
+
+
+def encoder(path: str) -> Encoder:
+    """The worker process's encoder; what it has kept serves its later tasks."""
+    if path not in _ENCODERS:
+        _ENCODERS[path] = Encoder(path)
+    return _ENCODERS[path]
+
+
 def pack_block(doc_ids: np.ndarray, lengths: np.ndarray, ids: np.ndarray) -> bytes:
     words, starts = simple8b.encode(ids)
     return b"".join([_HEAD.pack(_MAGIC, len(doc_ids), len(ids), len(starts) - 1), doc_ids.astype("<i8").tobytes(), lengths.astype("<u4").tobytes(), starts.astype("<u4").tobytes(), words.astype("<u8").tobytes()])
@@ -136,7 +162,7 @@ def encoded_blocks(docs: DataFrame, tokenizer_path: str, id_col: str = "doc_id",
     rows = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(_NULL_ID)).alias("_id"), F.col(text_col).alias("_text"))
 
     def run(batches):
-        encoder, task, block = Encoder(tokenizer_path), TaskContext.get().partitionId(), 0
+        coder, task, block = encoder(tokenizer_path), TaskContext.get().partitionId(), 0
         names, sizes, held, n = [], [], [], 0
 
         def out():
@@ -144,7 +170,7 @@ def encoded_blocks(docs: DataFrame, tokenizer_path: str, id_col: str = "doc_id",
             return pa.RecordBatch.from_arrays([pa.array([task], pa.int32()), pa.array([block], pa.int32()), pa.array([len(doc_ids)], pa.int32()), pa.array([len(ids)], pa.int64()), pa.array([pack_block(doc_ids, lengths, ids)])], ["task", "block", "n_docs", "n_ids", "data"])
 
         for b in bounded(batches, "_text", 1 << 20):
-            ids, counts = encoder.encode(b.column("_text").to_pylist(), end_id)
+            ids, counts = coder.encode(b.column("_text").to_pylist(), end_id)
             names.append(b.column("_id").to_numpy())
             sizes.append(counts)
             held.append(ids)

@@ -151,7 +151,7 @@ p AS (
     regexp_replace(regexp_replace(lower(regexp_extract(s, '^([^/?]*)', 1)), ':(80|443)$', ''), '^www\.', '') AS host,
     regexp_replace(regexp_replace(regexp_replace(s, '^[^/?]*', ''), '\?.*$', ''), '/+$', '') AS path,
     list_sort(list_filter(string_split(regexp_extract(regexp_replace(s, '^[^/?]*', ''), '\?(.*)$', 1), '&'),
-      x -> x <> '' AND NOT regexp_full_match(lower(regexp_replace(x, '=.*$', '')), 'utm_.*|fbclid|gclid|ref|sessionid|sid'))) AS q
+      lambda x: x <> '' AND NOT regexp_full_match(lower(regexp_replace(x, '=.*$', '')), 'utm_.*|fbclid|gclid|ref|sessionid|sid'))) AS q
   FROM u),
 k AS (SELECT page_id, html, host || path || CASE WHEN len(q) > 0 THEN '?' || array_to_string(q, '&') ELSE '' END AS url_key FROM p),
 v AS (SELECT 'v' || page_id AS record_id, url_key, page_id * 2 + 2001 AS ts, '"' || md5(html) || '"' AS etag FROM k),
