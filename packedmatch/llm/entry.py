@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
+from packedmatch.llm.ann import op5_learned_partition_neighbours
 from packedmatch.llm.decontaminate import op3_prefix_filtered_decontamination
 from packedmatch.llm.langid import op8_cross_parsing_language
 from packedmatch.llm.mixing import op6_pfair_mixing
 from packedmatch.llm.near_dedup import op1_simhash_near_dedup
 from packedmatch.llm.sharding import op2_best_fit_shards
 from packedmatch.llm.tokens import op4_simple8b_tokens
+from packedmatch.llm.toxicity import op7_recurrent_toxicity
 from packedmatch.llm.warc import OP9_SQL, op9_revisit_resolution
 
 _ALL = (
@@ -15,7 +17,9 @@ _ALL = (
     op2_best_fit_shards,
     op3_prefix_filtered_decontamination,
     op4_simple8b_tokens,
+    op5_learned_partition_neighbours,
     op6_pfair_mixing,
+    op7_recurrent_toxicity,
     op8_cross_parsing_language,
     op9_revisit_resolution,
 )

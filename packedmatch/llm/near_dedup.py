@@ -270,7 +270,7 @@ def _kernel(width: int):
     return run
 
 
-def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 5) -> DataFrame:
+def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = WIDTH) -> DataFrame:
     """The documents whose id is the smallest of its component (all columns)."""
     kept = near_duplicates(docs, id_col, text_col, width).where(F.col(id_col) == F.col("component_id")).select(F.col(id_col).alias("_kept"))
     return docs.join(kept, docs[id_col] == F.col("_kept"), "left_semi")
