@@ -9,8 +9,9 @@ one binary value of a Parquet row, which Spark writes and commits:
 
     "S8T1" | documents u32 | ids u64 | chunks u32 | doc ids i64[documents] | lengths u32[documents] | first words u32[chunks + 1] | words u64[]
 
-Rows also carry the number of the writing task and of the block in it. Documents are range-partitioned by doc_id and sorted, so
-(task, block) is the order of doc_id; a block's first position is a sum over earlier tasks and blocks.
+Rows also carry the number of the writing task, of the block in it and of the task's ids before it. Documents are
+range-partitioned by doc_id and sorted, so (task, block) is the order of doc_id; a block's first position is that number and the sum
+over earlier tasks, of which there is a row each.
 
 Defined results: a null or empty text is its end id alone; rows that repeat a doc_id follow each other; a null doc_id comes
 first, as the smallest number; an empty table gives an empty file.
@@ -22,7 +23,7 @@ import os
 import re
 import struct
 import zlib
-from itertools import chain
+from itertools import chain, repeat
 
 import numpy as np
 import pyarrow as pa
@@ -35,20 +36,23 @@ from packedmatch.llm import simple8b
 from packedmatch.llm.common import bounded, documents
 from packedmatch.session import Scratch, ensure_shipped
 
-END_ID, BLOCK_IDS, KEPT = 2, 1 << 20, 500_000
+END_ID, BLOCK_IDS, KEPT = 2, 1 << 20, 1_200_000
 _MAGIC, _HEAD, _NULL_ID = b"S8T1", struct.Struct("<4sIQI"), -(2**63)
-#: Fixed value: a blank that follows a non-blank.
-_CUT = r"(?<=\S)(?= )"
+#: A blank that follows a non-blank, and the characters that may not stand before a blank where a text is cut at every blank.
+_CUT = re.compile(r"(?<=\S) ")
+_SPACES = [chr(c) + " " for c in range(0x3001) if chr(c).isspace()]
+#: Keys of the kept pieces that are no strings: a text's first piece (which has no blank before it) and the end id.
+_END = ("end",)
 
 
 class Encoder:
     """Ids of texts, with the ids of pieces kept."""
 
-    def __init__(self, path: str, kept: int = KEPT):
+    def __init__(self, path: str, end: int | None = END_ID, kept: int = KEPT):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
-        self.tok, self.kept = Tokenizer.from_file(path), kept
+        self.tok, self.end, self.kept = Tokenizer.from_file(path), end, kept
         self.special = [t.content for t in self.tok.get_added_tokens_decoder().values()]
         self._forget()
 
@@ -56,6 +60,9 @@ class Encoder:
         self.number: dict[str, int] = {}
         self.ids, self.used = np.zeros(1 << 20, np.uint32), 0
         self.first, self.length, self.asked = (np.zeros(1 << 16, np.int64) for _ in range(3))
+        if self.end is not None:
+            self._add([_END], np.ones(1, np.int64), np.array([self.end], np.uint32))
+            self.asked[0] = 2
 
     def _purge(self) -> None:
         """Keep the pieces asked for more than once, or none if those are too many."""
@@ -64,6 +71,7 @@ class Encoder:
         self._forget()
         if 2 * len(many) > self.kept:
             return
+        many = [(p, i) for p, i in many if p not in self.number]
         old = np.array([i for _, i in many], np.int64)
         sizes = length[old]
         at = np.repeat(first[old] - (np.cumsum(sizes) - sizes), sizes) + np.arange(int(sizes.sum()))
@@ -81,55 +89,63 @@ class Encoder:
         self.used += len(flat)
         self.number.update(zip(pieces, range(n, n + len(pieces))))
 
-    def _learn(self, pieces: list[str]) -> None:
-        got = [e.ids for e in self.tok.encode_batch_fast(pieces, add_special_tokens=False)]
+    def _learn(self, pieces: list) -> None:
+        asked = [p[1] if isinstance(p, tuple) else " " + p for p in pieces]
+        got = [e.ids for e in self.tok.encode_batch_fast(asked, add_special_tokens=False)]
         sizes = np.fromiter(map(len, got), np.int64, len(got))
         self._add(pieces, sizes, np.fromiter(chain.from_iterable(got), np.uint32, int(sizes.sum())))
 
-    def pieces(self, text: str) -> list[str]:
-        if "  " not in text and "\n " not in text and not re.search(r"\s ", text):
-            first, *rest = text.split(" ")
-            return ([first] if first else []) + [" " + r for r in rest]
-        return [p for p in re.split(_CUT, text) if p]
-
-    def encode(self, texts: list[str | None], end: int | None = END_ID) -> tuple[np.ndarray, np.ndarray]:
-        """(ids of all texts, with `end` after each; number of ids of each)."""
+    def pieces(self, text: str) -> list:
+        """A text's pieces: each stands for a blank and itself, but for the first (a tuple)."""
+        cut = _CUT.split(text) if any(s in text for s in _SPACES) else text.split(" ")
+        if cut[0]:
+            cut[0] = ("first", cut[0])
+        elif len(cut) > 1:
+            del cut[0]
+        return cut
+
+    def encode(self, texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
+        """(ids of all texts, with the end id after each; number of ids of each)."""
         if len(self.number) > self.kept:
             self._purge()
-        whole = {i: None for i, t in enumerate(texts) if t and any(s in t for s in self.special)}
-        cut = [self.pieces(t) if t and i not in whole else [] for i, t in enumerate(texts)]
-        line = [p for c in cut for p in c]
-        new = set(line).difference(self.number)
-        if new:
-            self._learn(list(new))
-        which = np.fromiter(map(self.number.__getitem__, line), np.int64, len(line))
+        line, sizes, whole = [], [], {}
+        for i, t in enumerate(texts):
+            n = len(line)
+            if t:
+                if any(s in t for s in self.special):
+                    whole[i] = np.array(self.tok.encode(t, add_special_tokens=False).ids, np.uint32)
+                else:
+                    line += self.pieces(t)
+            if self.end is not None:
+                line.append(_END)
+            sizes.append(len(line) - n)
+        which = np.fromiter(map(self.number.get, line, repeat(-1)), np.int64, len(line))
+        missing = np.flatnonzero(which < 0).tolist()
+        if missing:
+            self._learn(list({line[i] for i in missing}))
+            which[missing] = [self.number[line[i]] for i in missing]
         self.asked[: len(self.number)] += np.bincount(which, minlength=len(self.number))
-        sizes = self.length[which]
-        total = int(sizes.sum())
-        at = np.repeat(self.first[which] - (np.cumsum(sizes) - sizes), sizes) + np.arange(total)
-        ids = self.ids[at]
-        ends = np.concatenate([[0], np.cumsum(sizes)])
-        pieces = np.concatenate([[0], np.cumsum([len(c) for c in cut])]).astype(np.int64)
-        bounds = ends[pieces]
-        counts = np.diff(bounds)
-        if whole or end is not None:
-            parts, tail = [], np.zeros(0, np.uint32) if end is None else np.array([end], np.uint32)
-            for i in range(len(texts)):
-                own = np.array(self.tok.encode(texts[i], add_special_tokens=False).ids, np.uint32) if i in whole else ids[bounds[i] : bounds[i + 1]]
-                parts += [own, tail]
-                counts[i] = len(own) + len(tail)
-            ids = np.concatenate(parts) if parts else ids
+        lengths = self.length[which]
+        ends = np.concatenate([[0], np.cumsum(lengths)])
+        ids = self.ids[np.repeat(self.first[which] - ends[:-1], lengths) + np.arange(ends[-1])]
+        counts = np.diff(ends[np.concatenate([[0], np.cumsum(sizes)]).astype(np.int64)])
+        if whole:
+            parts = np.split(ids, np.cumsum(counts)[:-1])
+            for i, own in whole.items():
+                parts[i] = np.concatenate([own, parts[i]])
+                counts[i] += len(own)
+            ids = np.concatenate(parts)
         return ids, counts
 
 
-_ENCODERS: dict[str, Encoder] = {}
+_ENCODERS: dict[tuple, Encoder] = {}
 
 
-def encoder(path: str) -> Encoder:
+def encoder(path: str, end: int | None) -> Encoder:
     """The worker process's encoder; what it has kept serves its later tasks."""
-    if path not in _ENCODERS:
-        _ENCODERS[path] = Encoder(path)
-    return _ENCODERS[path]
+    if (path, end) not in _ENCODERS:
+        _ENCODERS[path, end] = Encoder(path, end)
+    return _ENCODERS[path, end]
 
 
 def pack_block(doc_ids: np.ndarray, lengths: np.ndarray, ids: np.ndarray) -> bytes:
@@ -153,7 +169,7 @@ def unpack_block(data: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return doc_ids, lengths, simple8b.decode(words, starts, n).astype(np.uint32)
 
 
-_BLOCKS = "task int, block int, n_docs int, n_ids long, data binary"
+_BLOCKS = "task int, block int, n_docs int, n_ids long, before long, data binary"
 
 
 def encoded_blocks(docs: DataFrame, tokenizer_path: str, id_col: str = "doc_id", text_col: str = "text", end_id: int | None = END_ID, block_ids: int = BLOCK_IDS) -> DataFrame:
@@ -162,22 +178,22 @@ def encoded_blocks(docs: DataFrame, tokenizer_path: str, id_col: str = "doc_id",
     rows = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(_NULL_ID)).alias("_id"), F.col(text_col).alias("_text"))
 
     def run(batches):
-        coder, task, block = encoder(tokenizer_path), TaskContext.get().partitionId(), 0
+        coder, task, block, before = encoder(tokenizer_path, end_id), TaskContext.get().partitionId(), 0, 0
         names, sizes, held, n = [], [], [], 0
 
         def out():
             doc_ids, lengths, ids = np.concatenate(names), np.concatenate(sizes), np.concatenate(held)
-            return pa.RecordBatch.from_arrays([pa.array([task], pa.int32()), pa.array([block], pa.int32()), pa.array([len(doc_ids)], pa.int32()), pa.array([len(ids)], pa.int64()), pa.array([pack_block(doc_ids, lengths, ids)])], ["task", "block", "n_docs", "n_ids", "data"])
+            return pa.RecordBatch.from_arrays([pa.array([task], pa.int32()), pa.array([block], pa.int32()), pa.array([len(doc_ids)], pa.int32()), pa.array([len(ids)], pa.int64()), pa.array([before], pa.int64()), pa.array([pack_block(doc_ids, lengths, ids)])], ["task", "block", "n_docs", "n_ids", "before", "data"])
 
         for b in bounded(batches, "_text", 1 << 20):
-            ids, counts = coder.encode(b.column("_text").to_pylist(), end_id)
+            ids, counts = coder.encode(b.column("_text").to_pylist())
             names.append(b.column("_id").to_numpy())
             sizes.append(counts)
             held.append(ids)
             n += len(ids)
             if n >= block_ids:
                 yield out()
-                names, sizes, held, n, block = [], [], [], 0, block + 1
+                names, sizes, held, n, block, before = [], [], [], 0, block + 1, before + n
         if names:
             yield out()
 
@@ -196,11 +212,10 @@ def digests(blocks: DataFrame) -> DataFrame:
 
 def _read(blocks: DataFrame, schema: str, told) -> DataFrame:
     ensure_shipped(blocks.sparkSession)
-    tasks = blocks.groupBy("task").agg(F.sum("n_ids").alias("_n"))  # as many rows as tasks wrote
-    before = tasks.select(F.col("task").alias("_t"), F.coalesce(F.sum("_n").over(Window.orderBy("task").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("_base"))
-    order = blocks.select("task", "block", "n_ids").withColumn("_own", F.coalesce(F.sum("n_ids").over(Window.partitionBy("task").orderBy("block").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
-    starts = order.join(before, F.col("task") == F.col("_t")).select(F.col("task").alias("_t"), F.col("block").alias("_b"), (F.col("_base") + F.col("_own")).alias("first"))
-    placed = blocks.join(starts, (F.col("task") == F.col("_t")) & (F.col("block") == F.col("_b"))).select("first", "data")
+    # as many rows as tasks wrote, so that they are broadcast: what the tasks before each wrote
+    tasks = blocks.groupBy("task").agg(F.sum("n_ids").alias("_n"))
+    bases = tasks.select(F.col("task").alias("_t"), F.coalesce(F.sum("_n").over(Window.orderBy("task").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("_base"))
+    placed = blocks.join(F.broadcast(bases), F.col("task") == F.col("_t")).select((F.col("_base") + F.col("before")).alias("first"), "data")
     name = schema.split(", ")[-1].split()[0]
     kind = pa.list_(pa.int32()) if name == "ids" else pa.int64()
 
