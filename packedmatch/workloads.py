@@ -1,11 +1,456 @@
-"""Registered queries of the paper's methods and their SQL."""
+"""Registered queries: the worked examples, the analysed settings and the text kinds the methods are meant for, on the given tables.
+
+Every query runs over whole tables and whole texts. Where SQL can answer it in reasonable time over the whole table, the
+answer's SQL stands beside it; searches of all documents have none and are tested against brute force.
+"""
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from packedmatch import oracles as O
+from packedmatch.operators import anchors, approx, baseline, blocks, codec, regex, trie, windows
+from packedmatch.plans import cost
+from packedmatch.sources.tables import event_lines, table
+
+QUERIES: dict[str, Callable] = {}
+SQL: dict[str, str] = {}
+
+
+def query(name: str, sql: str | None = None):
+    def add(f):
+        QUERIES[name] = f
+        if sql:
+            SQL[name] = sql
+        return f
+
+    return add
+
 
 def queries() -> dict:
-    return {}
+    _operators()
+    return dict(QUERIES)
+
+
+def oracle_sql() -> dict[str, str]:
+    _operators()
+    return dict(SQL)
+
+
+def _operators() -> None:
+    from packedmatch import surface
+
+    surface.register(query)
+
+
+# ---- texts ---------------------------------------------------------------------------------------------------------
+def spread(df: DataFrame) -> DataFrame:
+    """A table of fewer files than cores is dealt out, so that a small input keeps all cores busy; a large one is left as it lies."""
+    cores = df.sparkSession.sparkContext.defaultParallelism
+    return df.repartition(cores, "id") if len(df.inputFiles()) < cores else df
+
+
+def texts(spark: SparkSession, d: str, name: str) -> DataFrame:
+    """(id, text) of a text column of the given tables."""
+    if name == "conversations":
+        return spread(table(spark, d, name).select((F.col("conv_id") * 1000 + F.col("turn")).alias("id"), "text"))
+    if name == "events":
+        return event_lines(table(spark, d, "events"))
+    if name == "dna":
+        return texts(spark, d, "conversations").select("id", F.translate(F.lower("text"), "abcdefghijklmnopqrstuvwxyz", O._ACGT).alias("text"))
+    t, i, c = {"documents": ("documents", "doc_id", "text"), "benchmark": ("benchmark", "item_id", "text"), "part": ("part", "p_partkey", "p_name"), "customer": ("customer", "c_custkey", "c_name"), "url": ("pages", "page_id", "url"), "html": ("pages", "page_id", "html")}[name]
+    return spread(table(spark, d, t).select(F.col(i).alias("id"), F.col(c).alias("text")))
+
+
+def packed(spark: SparkSession, d: str, name: str, coding: str = "explicit", **options) -> DataFrame:
+    return codec.encode(texts(spark, d, name), "id", "text", coding, **options)
+
+
+def literal(spark: SparkSession, *lines: str, **options) -> DataFrame:
+    return codec.encode(spark.createDataFrame(list(enumerate(lines, 1)), "id long, text string"), "id", "text", **options)
+
+
+SOURCES = {"conversations": O.CONVERSATIONS, "benchmark": O.BENCHMARK, "part": O.PARTS, "customer": O.CUSTOMERS, "url": O.URLS, "html": O.HTML, "documents": O.DOCUMENTS, "events": O.EVENTS, "dna": O.DNA}
+SIX, THIRTEEN = "ananas", "ananasbananer"
+EXPRESSION = "(b|n)an"
+
+
+def flagship(spark: SparkSession, d: str) -> DataFrame:
+    return approx.search(packed(spark, d, "documents"), "thread", 1)
+
+
+# ---- worked examples -----------------------------------------------------------------------------------------------
+@query("fig1_parse", "SELECT * FROM (VALUES (1, 0, 'a'), (2, 0, 'n'), (3, 1, 'n'), (4, 1, 's')) AS t(elem_no, ref, label)")
+def fig1_parse(spark, d):
+    return codec.elements(literal(spark, SIX)).select("elem_no", "ref", "label")
+
+
+@query("fig1_roundtrip", f"SELECT CAST(1 AS BIGINT) AS id, '{SIX}' AS text")
+def fig1_roundtrip(spark, d):
+    return codec.decode(literal(spark, SIX))
+
+
+@query("fig2_windows", "SELECT * FROM (VALUES (1, 1, 1), (2, 1, 2), (3, 2, 4), (4, 2, 6), (5, 1, 6), (6, 3, 6), (7, 2, 6), (8, 1, 6)) AS t(elem_no, prefix, suffix)")
+def fig2_windows(spark, d):
+    return windows.windows(literal(spark, THIRTEEN), 4, 2, 2).select("elem_no", F.length("rpre").alias("prefix"), F.length("rsuf").alias("suffix"))
+
+
+@query(
+    "fig3_descriptions",
+    "SELECT * FROM (VALUES (1, 1, 1, 'a', 'a', '', '', ''), (2, 2, 1, 'n', 'an', '', '', ''), (3, 3, 2, 'an', 'anan', '', '', ''), (4, 5, 2, 'as', 'ananas', '2', '6', '6'), (5, 7, 1, 'b', 'nanasb', '', '6,7', '7'), (6, 8, 3, 'ana', 'asbana', '', '5,6,7,8,9', '8,9,10'), (7, 11, 2, 'ne', 'banane', '', '2,3,4,5,6,8', '12'), (8, 13, 1, 'r', 'ananer', '', '2,3,4,6', '')) AS t(elem_no, u, l, rpre, rsuf, mi, mo, m)",
+)
+def fig3_descriptions(spark, d):
+    def line(c):
+        return F.array_join(F.col(c).cast("array<string>"), ",").alias(c)
+
+    return approx.describe(literal(spark, THIRTEEN), "base", 2, tau=2).select("elem_no", F.col("u").cast("int").alias("u"), "l", "rpre", "rsuf", line("mi"), line("mo"), line("m"))
+
+
+@query("fig3_matches", "SELECT * FROM (VALUES (6), (7), (8), (9), (10), (12)) AS t(end_pos)")
+def fig3_matches(spark, d):
+    return approx.search(literal(spark, THIRTEEN), "base", 2, tau=2).select(F.col("end_pos").cast("int").alias("end_pos"))
+
+
+@query("fig4_statesets", "SELECT * FROM (VALUES (1, '0,1,3'), (2, '0,1,3,4,5'), (3, '0,1,3,4,5,7'), (4, '0,1,3'), (5, '0,1,2,3,5'), (6, '0,1,3,6'), (7, '0,1,3'), (8, '0,1,3')) AS t(elem_no, states)")
+def fig4_statesets(spark, d):
+    return regex.describe(literal(spark, THIRTEEN), EXPRESSION, tau=2).select("elem_no", F.array_join(F.col("states").cast("array<string>"), ",").alias("states"))
+
+
+@query("fig4_lastmatch", "SELECT * FROM (VALUES (2, 6, 2), (3, 2, 3), (3, 4, 3), (3, 5, 3), (6, 2, 3), (6, 4, 3), (6, 5, 3), (7, 6, 2), (1, 7, 0), (2, 7, 0), (3, 7, 0), (4, 7, 0), (5, 7, 0), (6, 7, 0), (7, 7, 0), (8, 7, 0)) AS t(elem_no, state, node)")
+def fig4_lastmatch(spark, d):
+    spread = regex.describe(literal(spark, THIRTEEN), EXPRESSION, tau=2).select("elem_no", F.posexplode("lastmatch").alias("state", "node"))
+    return spread.where("node >= 0")
+
+
+@query("fig4_matches", "SELECT * FROM (VALUES (4), (9), (11)) AS t(end_pos)")
+def fig4_matches(spark, d):
+    return regex.search(literal(spark, THIRTEEN), EXPRESSION, tau=2).select(F.col("end_pos").cast("int").alias("end_pos"))
+
+
+# ---- codes and dictionary ------------------------------------------------------------------------------------------
+_TOKENS = "SELECT id, e AS elem_no, ref, label FROM elc"
+for _name in ("part", "customer", "benchmark"):
+    query(f"elc_parse_{_name}", O.parse(SOURCES[_name]) + _TOKENS)(lambda spark, d, n=_name: codec.elements(packed(spark, d, n)).select("id", "elem_no", "ref", "label"))
+query("ilc_parse_part", O.parse_implicit(O.PARTS) + "SELECT id, e AS elem_no, code FROM ilc")(lambda spark, d: codec.code_rows(packed(spark, d, "part", "implicit")).select("id", "elem_no", "code"))
+for _name in ("documents", "html", "conversations"):
+    for _code in ("explicit", "implicit"):
+        query(f"{'elc' if _code == 'explicit' else 'ilc'}_roundtrip_{'pages' if _name == 'html' else _name}", f"SELECT id, md5(text) AS digest FROM ({SOURCES[_name]})")(lambda spark, d, n=_name, c=_code: codec.decode(packed(spark, d, n, c)).select("id", F.md5("text").alias("digest")))
+
+
+@query("code_convert", "SELECT item_id AS id, text FROM benchmark")
+def code_convert(spark, d):
+    return codec.decode(codec.convert(codec.convert(packed(spark, d, "benchmark"), "implicit"), "explicit"))
+
+
+@query("elc_validate", "SELECT CAST(NULL AS BIGINT) AS id, 0 AS block_no, '' AS rule WHERE false")
+def elc_validate(spark, d):
+    return codec.validate(packed(spark, d, "conversations"))
+
+
+@query("elc_stats_by_lang", "SELECT lang, CAST(sum(len(text)) AS BIGINT) AS u, CAST(sum(len(text)) AS BIGINT) AS sum_l, count(*) AS docs FROM documents GROUP BY lang")
+def elc_stats_by_lang(spark, d):
+    rows = codec.encode(table(spark, d, "documents"), "doc_id", "text", keep=["lang"])
+    lengths = trie.token_lengths(rows).groupBy("id").agg(F.sum("l").alias("s"))
+    return rows.groupBy("id", "lang").agg(F.sum("u").alias("u")).join(lengths, "id", "left").groupBy("lang").agg(F.sum("u").alias("u"), F.coalesce(F.sum("s"), F.lit(0)).alias("sum_l"), F.count(F.lit(1)).alias("docs"))
+
+
+@query("elc_stats_part", O.parse(O.PARTS) + "SELECT id, CAST(count(*) AS INTEGER) AS n, CAST(sum(l) AS INTEGER) AS u, CAST(max(l) AS INTEGER) AS longest FROM elc GROUP BY id")
+def elc_stats_part(spark, d):
+    return codec.stats(packed(spark, d, "part")).select("id", "n", "u", F.col("max_depth").alias("longest"))
+
+
+@query("phrase_of_element", O.parse(O.BENCHMARK) + "SELECT id, e AS elem_no, phrase FROM elc")
+def phrase_of_element(spark, d):
+    return trie.phrases(packed(spark, d, "benchmark")).select("id", "elem_no", "phrase")
+
+
+for _name in ("part", "benchmark"):
+    query(f"trie_depth_histogram_{_name}", O.parse(SOURCES[_name]) + "SELECT CAST(l AS INTEGER) AS depth, count(*) AS nodes FROM elc GROUP BY l")(lambda spark, d, n=_name: trie.nodes(packed(spark, d, n)).groupBy("depth").agg(F.count(F.lit(1)).alias("nodes")))
+
+
+@query("trie_children_topk", O.parse(O.BENCHMARK) + "SELECT id, CAST(ref AS INTEGER) AS node_id, count(*) AS n_children FROM elc GROUP BY id, ref ORDER BY n_children DESC, id, node_id LIMIT 20")
+def trie_children_topk(spark, d):
+    return trie.children(trie.nodes(packed(spark, d, "benchmark"))).select("id", "node_id", "n_children").orderBy(F.desc("n_children"), "id", "node_id").limit(20)
+
+
+@query("trie_depths_by_doubling", O.parse(O.BENCHMARK) + "SELECT id, e AS node_id, CAST(l AS INTEGER) AS depth FROM elc")
+def trie_depths_by_doubling(spark, d):
+    e = codec.elements(packed(spark, d, "benchmark")).select("id", "block_no", F.col("elem_no").alias("node_id"), F.col("ref").alias("parent"))
+    return trie.depths_by_doubling(e).select("id", "node_id", "depth")
+
+
+@query("trie_ancestors", O.parse(O.PARTS) + "SELECT a.id, a.e AS node_id, b.e AS ancestor, CAST(a.l - b.l AS INTEGER) AS distance FROM elc a JOIN elc b ON a.id = b.id AND a.l > b.l AND starts_with(a.phrase, b.phrase) AND b.e < a.e")
+def trie_ancestors(spark, d):
+    return trie.ancestors(trie.nodes(packed(spark, d, "part"))).select("id", "node_id", "ancestor", "distance")
+
+
+@query("phrase_starts", O.parse(O.BENCHMARK) + "SELECT id, e AS elem_no, u, CAST(l AS INTEGER) AS l FROM elc")
+def phrase_starts(spark, d):
+    return codec.running_starts(trie.token_lengths(packed(spark, d, "benchmark"))).select("id", "elem_no", "u", "l")
+
+
+@query("code_size_compare")
+def code_size_compare(spark, d):
+    sizes = codec.sizes_by_code(table(spark, d, "documents"), "doc_id", "text").join(table(spark, d, "documents").select(F.col("doc_id").alias("_d"), "source"), F.col("id") == F.col("_d"))
+    return sizes.groupBy("source").agg(*[F.sum(c).alias(c) for c in ("u", "elc", "ilc", "hwc")])
+
+
+# ---- anchors -------------------------------------------------------------------------------------------------------
+for _tau in (1, 2, 4, 8):
+    query(f"anchors_tau{_tau}", O.anchors(O.BENCHMARK, _tau))(lambda spark, d, t=_tau: anchors.scan(packed(spark, d, "benchmark"), t).select("id", "node_id", "depth"))
+query("anchors_part_tau2", O.anchors(O.PARTS, 2))(lambda spark, d: anchors.scan(packed(spark, d, "part"), 2).select("id", "node_id", "depth"))
+query("anchors_closed_form", O.anchors(O.BENCHMARK, 3))(lambda spark, d: anchors.closed_form(packed(spark, d, "benchmark"), 3).select("id", "node_id", "depth"))
+query("anchors_explicit_dictionary", O.anchors(O.BENCHMARK, 3))(lambda spark, d: anchors.scan(packed(spark, d, "benchmark"), 3, "explicit").select("id", "node_id", "depth"))
+
+
+@query("anchors_size_bound", "SELECT 0 AS tau, CAST(NULL AS BIGINT) AS id WHERE false")
+def anchors_size_bound(spark, d):
+    """Documents whose anchors are too many or too far, for each tau: none."""
+    p = packed(spark, d, "documents")
+    out = None
+    for tau in (1, 2, 4, 8, 16):
+        bad = anchors.check(p, tau).where((F.col("anchors") > F.col("bound")) | (F.col("farthest") > 2 * tau)).select(F.lit(tau).alias("tau"), "id")
+        out = bad if out is None else out.unionByName(bad)
+    return out
+
+
+@query("nearest_anchor")
+def nearest_anchor(spark, d):
+    return anchors.nearest(packed(spark, d, "benchmark"), 3).select("id", "elem_no", "anchor", "hops")
+
+
+@query("anchor_shortcuts")
+def anchor_shortcuts(spark, d):
+    return anchors.with_shortcut(packed(spark, d, "documents"), 2, 4, 1).select("id", "node_id", "len", "shortcut")
+
+
+# ---- k-error search ------------------------------------------------------------------------------------------------
+CONV = ("thread", 1)
+
+
+def on(name: str, pattern: str, k: int, **options):
+    return lambda spark, d: approx.search(packed(spark, d, name), pattern, k, **options)
+
+
+query("approx_docs_k1")(on("documents", "thread", 1))
+query("approx_docs_k2")(on("documents", "worthless", 2))
+query("approx_docs_accented")(on("documents", "réaution", 1))
+query("approx_exact_k0", O.exact(O.DOCUMENTS, "thread"))(on("documents", "thread", 0))
+query("approx_conversations_k2", O.approx(O.CONVERSATIONS, "worthless", 2))(on("conversations", "worthless", 2))
+query("approx_conversations_accented", O.approx(O.CONVERSATIONS, "réaution", 1))(on("conversations", "réaution", 1))
+for _e in ("column", "cutoff", "diagonal", "filter", "bits"):
+    query(f"approx_engine_{_e}", O.approx(O.CONVERSATIONS, *CONV))(on("conversations", *CONV, engine=_e, method="walk"))
+    query(f"plain_engine_{_e}", O.approx(O.CONVERSATIONS, *CONV))(lambda spark, d, e=_e: approx.match_text(texts(spark, d, "conversations"), "id", "text", *CONV, engine=e))
+query("approx_engine_native", O.approx(O.CONVERSATIONS, *CONV))(lambda spark, d: approx.native_windows(texts(spark, d, "conversations"), "id", "text", *CONV))
+query("approx_lanes", O.approx(O.CONVERSATIONS, *CONV))(on("conversations", *CONV, method="lanes"))
+for _tau, _label in ((1, "1"), (4, "4"), (16, "16"), (1 << 30, "n")):
+    query(f"approx_tau_{_label}", O.approx(O.CONVERSATIONS, *CONV))(on("conversations", *CONV, tau=_tau))
+query("approx_dictionary_explicit", O.approx(O.CONVERSATIONS, *CONV))(on("conversations", *CONV, dictionary="explicit", method="walk"))
+query("approx_preset_diagonal", O.approx(O.CONVERSATIONS, *CONV))(on("conversations", *CONV, preset="diagonal"))
+query("approx_preset_filter", O.approx(O.CONVERSATIONS, *CONV))(on("conversations", *CONV, preset="filter"))
+query("approx_ilc", O.approx(O.CONVERSATIONS, *CONV))(lambda spark, d: approx.search(packed(spark, d, "conversations", "implicit"), *CONV))
+query("approx_ilc_walk", O.approx(O.CONVERSATIONS, *CONV))(lambda spark, d: approx.search(packed(spark, d, "conversations", "implicit"), *CONV, method="walk"))
+query("approx_first_only", f"SELECT id, min(end_pos) AS end_pos FROM ({O.approx(O.CONVERSATIONS, *CONV)}) GROUP BY id")(on("conversations", *CONV, first_only=True))
+
+
+@query("approx_starts", O.starts(O.BENCHMARK, "ation", 1))
+def approx_starts(spark, d):
+    t = texts(spark, d, "benchmark")
+    return approx.starts(approx.search(packed(spark, d, "benchmark"), "ation", 1), t, "id", "text", "ation", 1)
+
+
+@query("approx_best_per_text", f"SELECT id, end_pos, start_pos, distance FROM ({O.starts(O.BENCHMARK, 'ation', 1)}) QUALIFY row_number() OVER (PARTITION BY id ORDER BY distance, end_pos, start_pos DESC) = 1")
+def approx_best_per_text(spark, d):
+    return approx.best(approx_starts(spark, d))
+
+
+_CLASSIFIED = O.parse(O.BENCHMARK).replace("WITH RECURSIVE", "WITH RECURSIVE st AS (" + O.starts(O.BENCHMARK, "ation", 1) + "),", 1) + "SELECT st.id, end_pos, bool_or(start_pos >= u) AS is_internal, bool_or(start_pos < u) AS is_overlap FROM st JOIN elc ON st.id = elc.id AND end_pos BETWEEN u AND u + l - 1 GROUP BY st.id, end_pos"
+
+
+@query("approx_classify", _CLASSIFIED)
+def approx_classify(spark, d):
+    return approx.search(packed(spark, d, "benchmark"), "ation", 1, classify=True)
+
+
+_COUNTED = "CAST((len(text) - len(replace(text, 'thread', ''))) / 6 AS BIGINT)"
+
+
+@query("approx_counts_by_lang", f"SELECT lang, CAST(sum({_COUNTED}) AS BIGINT) AS ends FROM documents GROUP BY lang")
+def approx_counts_by_lang(spark, d):
+    found = approx.search(packed(spark, d, "documents"), "thread", 0).groupBy("id").agg(F.count(F.lit(1)).alias("c"))
+    docs = table(spark, d, "documents").select("doc_id", "lang")
+    return docs.join(found, docs["doc_id"] == found["id"], "left").groupBy("lang").agg(F.coalesce(F.sum("c"), F.lit(0)).alias("ends"))
+
+
+@query("approx_top_docs", f"SELECT doc_id AS id, {_COUNTED} AS ends FROM documents WHERE contains(text, 'thread') ORDER BY ends DESC, id LIMIT 20")
+def approx_top_docs(spark, d):
+    return approx.search(packed(spark, d, "documents"), "thread", 0).groupBy("id").agg(F.count(F.lit(1)).alias("ends")).orderBy(F.desc("ends"), "id").limit(20)
+
+
+query("approx_urls", O.approx(O.URLS, "exampel", 2))(on("url", "exampel", 2))
+query("approx_html_tags")(on("html", "<scrpt>", 1))
+query("approx_customer_names", O.approx(O.CUSTOMERS, "r#00001", 1))(on("customer", "r#00001", 1))
+query("approx_part_names", O.approx(O.PARTS, "wigdet", 2))(on("part", "wigdet", 2))
+query("approx_event_pattern", O.approx(O.EVENTS, "vcp", 1))(on("events", "vcp", 1))
+query("biological_like", O.approx(O.DNA, "gattaca", 1))(on("dna", "gattaca", 1))
+query("kgem_k_ge_m", O.approx(O.BENCHMARK, "ab", 2))(on("benchmark", "ab", 2))
+_MANY = [(1, "thread", 1), (2, "worthless", 2), (3, "ation", 0), (4, "heed", 1)]
+query("approx_many_patterns", O.many(O.CONVERSATIONS, _MANY))(lambda spark, d: approx.search_many(packed(spark, d, "conversations"), _MANY))
+
+
+@query("approx_pattern_table", O.many(O.BENCHMARK, _MANY))
+def approx_pattern_table(spark, d):
+    return approx.search_table(packed(spark, d, "benchmark"), spark.createDataFrame(_MANY, "pattern_id int, pattern string, k int"))
+
+
+@query("approx_contamination")
+def approx_contamination(spark, d):
+    """Documents with the first 40 characters of a benchmark passage within four errors: (item_id, doc_id, ends)."""
+    probes = [(r["item_id"], r["p"], 4) for r in table(spark, d, "benchmark").select("item_id", F.substring("text", 1, 40).alias("p")).where(F.length("p") > 4).orderBy("item_id").collect()]
+    # pieces that occur unchanged in every match choose the texts that are packed, and the probes each is searched for
+    asked = F.array_compact(F.array(*[F.when(approx.may_match(F.col("text"), p, k), F.lit(i).cast("int")) for i, p, k in probes])).alias("asked")
+    chosen = texts(spark, d, "documents").select("id", "text", asked).where(F.size("asked") > 0)
+    found = approx.search_many(codec.encode(chosen, "id", "text", keep=["asked"]), probes, asked="asked")
+    return found.groupBy(F.col("pattern_id").cast("long").alias("item_id"), F.col("id").alias("doc_id")).agg(F.count(F.lit(1)).alias("ends"))
+
+
+@query("edit_distance_pairs", "SELECT a.item_id AS a, b.item_id AS b, CAST(levenshtein(" + O.NARROW.format("substr(a.text, 1, 40)") + ", " + O.NARROW.format("substr(b.text, 1, 40)") + ") AS INTEGER) AS distance FROM benchmark a JOIN benchmark b ON a.item_id < b.item_id AND substr(a.text, 1, 1) = substr(b.text, 1, 1)")
+def edit_distance_pairs(spark, d):
+    t = table(spark, d, "benchmark").select("item_id", F.substring("text", 1, 40).alias("p"), F.substring("text", 1, 1).alias("c"))
+    a, b = t.select(F.col("item_id").alias("a"), F.col("p").alias("pa"), F.col("c").alias("ca")), t.select(F.col("item_id").alias("b"), F.col("p").alias("pb"), F.col("c").alias("cb"))
+    return a.join(b, (F.col("ca") == F.col("cb")) & (F.col("a") < F.col("b"))).select("a", "b", F.levenshtein("pa", "pb").alias("distance"))
+
+
+@query("windows_equal_substrings", "SELECT CAST(NULL AS BIGINT) AS id, 0 AS elem_no WHERE false")
+def windows_equal_substrings(spark, d):
+    """Elements whose windows, read by references, differ from substrings of the text: none."""
+    p = packed(spark, d, "conversations")
+    read = windows.windows(p, 6, 1, 2)
+    plain = windows.windows_of_text(read.select("id", "block_no", "elem_no", "u", "l"), texts(spark, d, "conversations"), 6, 1)
+    return read.select("id", "elem_no", "rpre", "rsuf").exceptAll(plain.select("id", "elem_no", "rpre", "rsuf")).select("id", "elem_no")
+
+
+# ---- regular expressions -------------------------------------------------------------------------------------------
+def rx(name: str, expression: str, **options):
+    return lambda spark, d: regex.search(packed(spark, d, name), expression, **options)
+
+
+_FIG4 = O.regex(O.CONVERSATIONS, EXPRESSION, 3)
+query("regex_fig4_docs")(rx("documents", EXPRESSION))
+query("regex_conversations", _FIG4)(rx("conversations", EXPRESSION))
+query("regex_plain", _FIG4)(lambda spark, d: regex.match_text(texts(spark, d, "conversations"), "id", "text", EXPRESSION))
+query("regex_union_concat", O.regex(O.BENCHMARK, "th(e|at|is)", 4))(rx("benchmark", "th(e|at|is)"))
+query("regex_star", O.regex(O.BENCHMARK, "e(r|n)*t", None))(rx("benchmark", "e(r|n)*t"))
+query("regex_nested_star", O.regex(O.PARTS, "(e(r)*)*d", None))(rx("part", "(e(r)*)*d"))
+query("regex_nullable", O.regex(O.PARTS, "l(l)*", None))(rx("part", "l*"))
+query("regex_classes", O.regex(O.CONVERSATIONS, "[0-9]{2,4}|[A-Z][a-z]{3}", 4))(rx("conversations", "[0-9]{2,4}|[A-Z][a-z]{3}"))
+for _tau, _label in ((1, "1"), (4, "4"), (16, "16"), (1 << 30, "n")):
+    query(f"regex_tau_{_label}", _FIG4)(rx("conversations", EXPRESSION, tau=_tau))
+query("regex_preset_linear", _FIG4)(rx("conversations", EXPRESSION, preset="linear"))
+for _o, _vs in (("bitset", ("int", "words", "set")), ("merge", ("heap", "bitmap", "set")), ("dup_policy", ("paper", "split"))):
+    for _v in _vs:
+        query(f"regex_{'dup' if _o == 'dup_policy' else _o}_{_v}", _FIG4)(rx("conversations", EXPRESSION, **{_o: _v}))
+query("regex_dictionary_hash", _FIG4)(rx("conversations", EXPRESSION, dictionary="hash"))
+query("regex_ilc", _FIG4)(lambda spark, d: regex.search(packed(spark, d, "conversations", "implicit"), EXPRESSION))
+_RX = [(1, EXPRESSION), (2, "th(e|at)")]
+query("regex_many", f"SELECT id, 1 AS pattern_id, end_pos FROM ({O.regex(O.CONVERSATIONS, EXPRESSION, 3)}) UNION ALL SELECT id, 2, end_pos FROM ({O.regex(O.CONVERSATIONS, 'th(e|at)', 4)})")(lambda spark, d: regex.search_many(packed(spark, d, "conversations"), _RX))
+query("regex_accepts", "SELECT p_partkey AS id, regexp_full_match(p_type, '(STANDARD|SMALL|MEDIUM|LARGE|ECONOMY|PROMO).*(TIN|STEEL)') AS accepted FROM part")(lambda spark, d: regex.accepts(table(spark, d, "part"), "p_partkey", "p_type", "(STANDARD|SMALL|MEDIUM|LARGE|ECONOMY|PROMO).*(TIN|STEEL)"))
+query("regex_accepts_urls", "SELECT page_id AS id, regexp_full_match(url, 'https?://[a-z.]+/.*') AS accepted FROM pages")(lambda spark, d: regex.accepts(table(spark, d, "pages"), "page_id", "url", "https?://[a-z.]+/.*"))
+query("regex_urls", O.regex(O.URLS, "/(en|de|fr|es)/[0-9]", 5))(rx("url", "/(en|de|fr|es)/[0-9]"))
+query("regex_html_tags")(rx("html", "</?(p|div|span)>"))
+query("regex_event_funnel", O.regex(O.EVENTS, "vc*p", None))(rx("events", "vc*p"))
+
+
+# ---- baselines -----------------------------------------------------------------------------------------------------
+query("baseline_decompress_approx", O.approx(O.CONVERSATIONS, *CONV))(lambda spark, d: baseline.decompress_then_approx(packed(spark, d, "conversations"), *CONV))
+query("baseline_decompress_regex", _FIG4)(lambda spark, d: baseline.decompress_then_regex(packed(spark, d, "conversations"), EXPRESSION))
+query("baseline_full_trie", O.approx(O.CONVERSATIONS, *CONV))(lambda spark, d: baseline.full_trie_approx(packed(spark, d, "conversations"), *CONV))
+query("baseline_tau1_regex", _FIG4)(lambda spark, d: baseline.full_trie_regex(packed(spark, d, "conversations"), EXPRESSION))
+query("baseline_root_only_exact", O.exact(O.CONVERSATIONS, "thread"))(lambda spark, d: baseline.root_only_exact(packed(spark, d, "conversations"), "thread"))
+query("baseline_exact_implicit", O.exact(O.CONVERSATIONS, "thread"))(lambda spark, d: baseline.exact_implicit(packed(spark, d, "conversations", "implicit"), "thread"))
+query("baseline_exact_documents", O.exact(O.DOCUMENTS, "thread"))(lambda spark, d: baseline.exact_implicit(packed(spark, d, "documents", "implicit"), "thread"))
+query("baseline_dfa", _FIG4)(lambda spark, d: baseline.position_automaton(packed(spark, d, "conversations"), EXPRESSION))
+query("baseline_rlike", "SELECT doc_id AS id FROM documents WHERE regexp_matches(text, '(?s)(b|n)an')")(lambda spark, d: baseline.rlike_documents(table(spark, d, "documents"), "doc_id", "text", EXPRESSION))
+
+
+# ---- cost and accuracy ---------------------------------------------------------------------------------------------
+@query("cost_tau_sweep_approx")
+def cost_tau_sweep_approx(spark, d):
+    p = packed(spark, d, "conversations")
+    out = None
+    for tau in (1, 4, 16):
+        r = cost.summary(cost.approx_report(p, *CONV, tau))
+        out = r if out is None else out.unionByName(r)
+    return out
+
+
+@query("cost_tau_sweep_regex")
+def cost_tau_sweep_regex(spark, d):
+    p = packed(spark, d, "conversations")
+    out = None
+    for tau in (1, 4, 16):
+        r = cost.summary(cost.regex_report(p, EXPRESSION, tau))
+        out = r if out is None else out.unionByName(r)
+    return out
+
+
+@query("cost_bounds_hold", "SELECT '' AS counter, CAST(NULL AS BIGINT) AS id WHERE false")
+def cost_bounds_hold(spark, d):
+    """Counters that exceed their bound in some conversation: none."""
+    p = packed(spark, d, "conversations")
+    return cost.approx_report(p, *CONV, 4).unionByName(cost.regex_report(p, EXPRESSION, 4)).where("ratio > 1").select("counter", "id")
+
+
+query("space_gain")(lambda spark, d: cost.space_gain(packed(spark, d, "documents"), *CONV))
+
+
+@query("accuracy_approx", f"SELECT CAST(count(*) AS BIGINT) AS found, CAST(count(*) AS BIGINT) AS true, CAST(count(*) AS BIGINT) AS both, 1.0::DOUBLE AS precision, 1.0::DOUBLE AS recall FROM ({O.approx(O.CONVERSATIONS, *CONV)})")
+def accuracy_approx(spark, d):
+    t = texts(spark, d, "conversations")
+    return cost.agreement(approx.search(packed(spark, d, "conversations"), *CONV, tau=3), approx.native_windows(t, "id", "text", *CONV))
+
+
+# ---- blocks --------------------------------------------------------------------------------------------------------
+query("blocked_approx", O.approx(O.CONVERSATIONS, *CONV))(lambda spark, d: approx.search(packed(spark, d, "conversations", block_chars=100, halo_chars=16), *CONV))
+query("blocked_wide_halo", O.approx(O.CONVERSATIONS, *CONV))(lambda spark, d: approx.search(blocks.widen_halo(packed(spark, d, "conversations", block_chars=50, halo_chars=0), 8), *CONV, skip=False))
+query("blocked_regex", _FIG4)(lambda spark, d: regex.search(packed(spark, d, "conversations", block_chars=100), EXPRESSION))
+
+
+# ---- matches joined with the other tables --------------------------------------------------------------------------
+@query("quality_by_match", f"SELECT quality, toxic, CAST(count(*) AS BIGINT) AS docs, CAST(sum({_COUNTED}) AS BIGINT) AS ends FROM documents JOIN labels USING (doc_id) GROUP BY quality, toxic")
+def quality_by_match(spark, d):
+    found = approx.search(packed(spark, d, "documents"), "thread", 0).groupBy("id").agg(F.count(F.lit(1)).alias("c"))
+    labels, docs = table(spark, d, "labels"), table(spark, d, "documents").select("doc_id")
+    joined = labels.join(docs, "doc_id").join(found, F.col("doc_id") == F.col("id"), "left")
+    return joined.groupBy("quality", "toxic").agg(F.count(F.lit(1)).alias("docs"), F.coalesce(F.sum("c"), F.lit(0)).alias("ends"))
+
+
+_MATCHED_PARTS = f"SELECT DISTINCT id FROM ({O.approx(O.PARTS, 'wigdet', 2)})"
+
+
+@query(
+    "sales_by_part_match",
+    f"SELECT r_name, n_name, round(sum(l_extendedprice * (1 - l_discount)), 2) AS revenue, count(*) AS lines FROM lineitem JOIN ({_MATCHED_PARTS}) p ON l_partkey = p.id JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY ROLLUP (r_name, n_name)",
+)
+def sales_by_part_match(spark, d):
+    parts = approx.search(packed(spark, d, "part"), "wigdet", 2).select("id").distinct()
+    t = lambda n: table(spark, d, n)
+    lines = t("lineitem").join(parts, F.col("l_partkey") == F.col("id")).join(t("orders"), F.col("l_orderkey") == F.col("o_orderkey")).join(t("customer"), F.col("o_custkey") == F.col("c_custkey")).join(t("nation"), F.col("c_nationkey") == F.col("n_nationkey")).join(t("region"), F.col("n_regionkey") == F.col("r_regionkey"))
+    return lines.rollup("r_name", "n_name").agg(F.round(F.sum(F.col("l_extendedprice") * (1 - F.col("l_discount"))), 2).alias("revenue"), F.count(F.lit(1)).alias("lines"))
+
+
+@query("supplier_anti", f"SELECT s_suppkey FROM supplier WHERE NOT EXISTS (SELECT 1 FROM lineitem JOIN ({_MATCHED_PARTS}) p ON l_partkey = p.id WHERE l_suppkey = s_suppkey)")
+def supplier_anti(spark, d):
+    parts = approx.search(packed(spark, d, "part"), "wigdet", 2).select("id").distinct()
+    sold = table(spark, d, "lineitem").join(parts, F.col("l_partkey") == F.col("id"), "left_semi").select("l_suppkey")
+    return table(spark, d, "supplier").join(sold, F.col("s_suppkey") == F.col("l_suppkey"), "left_anti").select("s_suppkey")
+
+
+@query("embeddings_passthrough", "SELECT vec_id, label, CAST(len(embedding) AS INTEGER) AS dims FROM embeddings")
+def embeddings_passthrough(spark, d):
+    return table(spark, d, "embeddings").select("vec_id", "label", F.size("embedding").alias("dims"))
 
 
-def oracle_sql() -> dict:
-    return {}
