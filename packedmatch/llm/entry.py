@@ -8,6 +8,7 @@ from packedmatch.llm.langid import op8_cross_parsing_language
 from packedmatch.llm.mixing import op6_pfair_mixing
 from packedmatch.llm.near_dedup import op1_simhash_near_dedup
 from packedmatch.llm.sharding import op2_best_fit_shards
+from packedmatch.llm.spans import op10_merged_transforms_dedup
 from packedmatch.llm.tokens import op4_simple8b_tokens
 from packedmatch.llm.toxicity import op7_recurrent_toxicity
 from packedmatch.llm.warc import OP9_SQL, op9_revisit_resolution
@@ -22,6 +23,7 @@ _ALL = (
     op7_recurrent_toxicity,
     op8_cross_parsing_language,
     op9_revisit_resolution,
+    op10_merged_transforms_dedup,
 )
 
 
