@@ -5,7 +5,7 @@ with each automaton: from a position the longest match is read, then the parse b
 phrases, divided by the symbols read, tells how badly the language's text explains it; the language with the fewest
 normalised phrases wins, ties to the smaller name. The score is the winner's share of the softmax of -rate / `TEMPERATURE`.
 
-An automaton is a dense table state x symbol that holds the next state and a flag "a phrase ended here", so a parse is
+An automaton is a dense table state x symbol that holds the next state and the phrases that end there, so a parse is
 a table lookup a symbol. Many parses step together: texts are cut into blocks of ``BLOCK`` symbols, parsed from the start
 of each block, and their phrases are added. Whole texts are read. Symbols are lower-cased letters; every
 run of other characters is one blank; letters that the sample lacks are one symbol which no automaton knows.
@@ -87,7 +87,7 @@ def suffix_automaton(line: list[int], symbols: int):
 
 
 def parse_table(line: list[int], symbols: int) -> np.ndarray:
-    """table[state * symbols + symbol] = next state * symbols * 2 + (1 if a phrase ended before this symbol).
+    """table[state * symbols + symbol] = next state * symbols * 4 + phrases that this symbol brings to an end.
 
     A symbol that even the start does not know is a phrase of its own and leads back to the start.
     """
@@ -95,12 +95,11 @@ def parse_table(line: list[int], symbols: int) -> np.ndarray:
     first = np.zeros(symbols, np.int32)
     for c, t in to[0].items():
         first[c] = t
-    table = np.tile(first * symbols * 2 + 1, (len(to), 1)).astype(np.int32)
+    table = np.tile(np.where(first > 0, first * symbols * 4 + 1, 2), (len(to), 1)).astype(np.int32)
+    table[0] = 1
     for s, row in enumerate(to):
         for c, t in row.items():
-            table[s, c] = t * symbols * 2
-    unknown = first == 0
-    table[0, unknown] = 1
+            table[s, c] = t * symbols * 4
     return table.ravel()
 
 
@@ -185,8 +184,8 @@ class Model:
                 for t in range(steps):
                     m = running[t]
                     v = table[state[:m] + sym[start[:m] + t]]
-                    count[:m] += v & 1
-                    state[:m] = v >> 1
+                    count[:m] += v & 3
+                    state[:m] = v >> 2
                 out[:, j] = np.bincount(who, weights=count + (state > 0), minlength=len(texts))
         return out / np.maximum(n, 1)[:, None], has
 
