@@ -8,7 +8,7 @@ that takes is measured on the sample: the smallest number that finds ``recall``
 
 Scale: only the sample (``SAMPLE`` rows at most) and the network reach the driver. Rows of a part are dealt into blocks of about
 ``BLOCK`` rows and queries into blocks of ``QUERIES``, so a part or a vector that holds a third of all rows is many
-small tasks; blocks of queries meet blocks of rows, and each gives its best few rows a query.
+small tasks; blocks of queries meet blocks of rows, and a task gives its best few rows a query (those of ``HELD_ROWS`` rows at a time).
 
 Defined results: rows whose vector is null, zero, of another length than the sample's commonest, or holds null or
 non-finite components take no part; all rows with the query's own id are left out; repeated rows count each; ties go to the smaller id; an
@@ -24,7 +24,9 @@ from pyspark.sql import functions as F
 
 from packedmatch.session import Scratch, ensure_shipped
 
-SAMPLE, GRAPH_NEAR, BLOCK, QUERIES, HIDDEN, RECALL = 8192, 10, 2048, 512, 128, 0.95
+SAMPLE, GRAPH_NEAR, BLOCK, QUERIES, HIDDEN, RECALL = 8192, 10, 4096, 512, 128, 0.95
+
+HELD_ROWS = 400_000
 
 
 def usable(v: Column) -> Column:
@@ -221,13 +223,37 @@ def neighbours(table: DataFrame, queries: Column, top: int = 20, id_col: str = "
         return cells.field("id").to_numpy(zero_copy_only=False), vectors(cells.field("v"), dims)
 
     def score(batches):
+        held = [], [], []
+
+        def reduce():
+            """The best of each query so far."""
+            q, v, x = (np.concatenate(h) for h in held)
+            order = np.lexsort((v, -x, q))
+            q, v, x = q[order], v[order], x[order]
+            first = np.flatnonzero(np.concatenate([[True], q[1:] != q[:-1]]))
+            place = np.arange(len(q)) - np.repeat(first, np.diff(np.concatenate([first, [len(q)]])))
+            keep = place < top
+            for h, c in zip(held, (q, v, x)):
+                h[:] = [c[keep]]
+
+        size = 0
         for b in batches:
             for i in range(b.num_rows):
                 ids, x = unpack(b.column("rows")[i])
                 q_ids, q = unpack(b.column("asks")[i])
-                yield pa.RecordBatch.from_arrays([pa.array(c) for c in best_rows(q_ids, q, ids, x, top)], ["query_id", "vec_id", "score"])
+                for h, c in zip(held, best_rows(q_ids, q, ids, x, top)):
+                    h.append(c)
+                size += len(held[0][-1])
+                if size > HELD_ROWS:
+                    reduce()
+                    size = len(held[0][0])
+                    if size > HELD_ROWS // 2:
+                        yield pa.RecordBatch.from_arrays([pa.array(h[0]) for h in held], ["query_id", "vec_id", "score"])
+                        held, size = ([], [], []), 0
+        if size:
+            reduce()
+            yield pa.RecordBatch.from_arrays([pa.array(h[0]) for h in held], ["query_id", "vec_id", "score"])
 
-    # blocks carry some MB each: few to a batch
     found = met.mapInArrow(score, "query_id long, vec_id long, score double")
     first = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     ranked = found.withColumn("rank", F.row_number().over(first)).where(F.col("rank") <= top)
