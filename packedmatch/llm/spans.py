@@ -45,48 +45,51 @@ _MIX = np.uint64(0xBF58476D1CE4E5B9)
 
 
 # ---- minimizers ----------------------------------------------------------------------------------------------------
-_POWERS = [np.ones(1, np.uint64), np.ones(1, np.uint64)]
-
-
-def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    if len(_POWERS[0]) < n:
-        for i, b in enumerate((_BASE, pow(_BASE, -1, 1 << 64))):
-            x = np.full(max(n, 2 * BUNDLE), np.uint64(b))
-            x[0] = 1
-            _POWERS[i] = np.cumprod(x)
-    return _POWERS[0][:n], _POWERS[1][:n]
+#: Bytes hashed together: their arrays stay in a core's cache.
+STRETCH = 1 << 14
+_UP, _DOWN = (np.cumprod(np.array([1, *[b] * (STRETCH + 255)], np.uint64)) for b in (_BASE, pow(_BASE, -1, 1 << 64)))
 
 
 def minimizers(data: np.ndarray, gram: int = GRAM, k: int = K) -> np.ndarray:
     """The least mixed hash of the k-byte strings in each window of `gram` bytes; depends on the window's bytes alone."""
-    n = len(data)
-    up, down = _powers(n)
-    sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum((data.astype(np.uint64) + np.uint64(1)) * up)])
-    h = (sums[k:] - sums[:-k]) * down[: n - k + 1]
-    h ^= h >> np.uint64(29)
-    h *= _MIX
-    h ^= h >> np.uint64(32)
-    span, want = 1, gram - k + 1
-    while span < want:
-        step = min(span, want - span)
-        h = np.minimum(h[:-step], h[step:])
-        span += step
-    return h
+    n, want = len(data), gram - k + 1
+    out = np.empty(max(0, n - gram + 1), np.uint64)
+    for at in range(0, len(out), STRETCH):
+        x = data[at : at + STRETCH + gram - 1].astype(np.uint64)
+        m = len(x)
+        x += np.uint64(1)
+        x *= _UP[:m]
+        sums = np.cumsum(x)
+        h = sums[k - 1 :].copy()
+        h[1:] -= sums[: m - k]
+        h *= _DOWN[: len(h)]
+        h ^= h >> np.uint64(29)
+        h *= _MIX
+        h ^= h >> np.uint64(32)
+        span = 1
+        while span < want:
+            step = min(span, want - span)
+            h = np.minimum(h[:-step], h[step:])
+            span += step
+        out[at : at + len(h)] = h
+    return out
 
 
 def runs(data: np.ndarray, lengths: np.ndarray, live: np.ndarray, gram: int = GRAM, k: int = K):
-    """(document, start in data, windows, minimizer with its lowest 16 bits and the next one cleared) of every run of the live documents."""
+    """(document, start in data, windows, minimizer with its lowest 17 bits cleared) of every run of the live documents."""
     ends = np.cumsum(lengths)
-    counts = np.where(live, np.maximum(lengths - gram + 1, 0), 0)
-    total = int(counts.sum())
-    if not total:
+    own = np.flatnonzero(live & (lengths >= gram))
+    if not len(own):
         return (np.zeros(0, np.int64),) * 3 + (np.zeros(0, np.uint64),)
-    least = minimizers(data, gram, k)
-    doc = np.repeat(np.arange(len(lengths)), counts)
-    at = np.repeat(ends - lengths - (np.cumsum(counts) - counts), counts) + np.arange(total)
-    v = least[at]
-    cut = np.flatnonzero(np.concatenate([[True], (v[1:] != v[:-1]) | (doc[1:] != doc[:-1])]))
-    return doc[cut], at[cut], np.diff(np.concatenate([cut, [total]])), (v[cut] >> np.uint64(17)) << np.uint64(17)
+    v = minimizers(data, gram, k)
+    first, last = (ends - lengths)[own], (ends - gram)[own] + 1  # windows of a document: first … last - 1
+    change = np.flatnonzero(v[1:] != v[:-1]) + 1
+    cut = np.union1d(change, np.concatenate([first, last[last < len(v)]]))
+    where = np.searchsorted(first, cut, side="right") - 1
+    inside = (where >= 0) & (cut < last[np.maximum(where, 0)])
+    size = np.diff(np.concatenate([cut, [len(v)]]))[inside]
+    cut, where = cut[inside], where[inside]
+    return own[where], cut, size, (v[cut] >> np.uint64(17)) << np.uint64(17)
 
 
 def six_bytes(x: np.ndarray) -> bytes:
@@ -468,7 +471,7 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     known = bundles.join(copies.hint("shuffle_hash"), F.col("bundle") == F.col("_cb"), "left").drop("_cb")
 
     # minimizers that two documents have
-    parts = int(max(1, min(1 << 31, total // (14 << 20))))
+    parts = int(max(1, min(1 << 31, total // (3 << 20))))
     anchored = known.select("bundle", "ids", "lengths", "data", "copies").mapInArrow(_anchor_batches(parts, gram, k), "part int, bundle long, data binary")
     heard = anchored.repartition("part").sortWithinPartitions("part").mapInArrow(_shared_batches, "bundle long, data binary")
     heard = scratch.write(heard.groupBy(F.col("bundle").alias("_hb")).agg(F.collect_list("data").alias("heard")), "heard")
