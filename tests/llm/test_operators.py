@@ -499,6 +499,24 @@ def test_merged_transforms():
         assert (np.diff(block) > 0).tolist() == [w < 12 for w in want[1:]]
 
 
+def test_minimizers_depend_on_content_alone_and_are_sparse():
+    assert (spans._UP * spans._DOWN == 1).all() and len(np.unique(spans._UP)) == len(spans._UP)
+    rng = np.random.default_rng(3)
+    data = rng.integers(97, 123, 60_000).astype(np.uint8)
+    whole = spans.minimizers(data)
+    for a, e in ((7, 5_007), (16_000, 17_000), (20_000, 60_000)):
+        part = spans.minimizers(data[a:e])
+        assert (part == whole[a : a + len(part)]).all()
+    lengths = np.array([10, 30_000, 40, 29_950])
+    doc, at, n, v = spans.runs(data, lengths, np.ones(4, bool))
+    assert 0.05 < len(v) / len(data) < 0.09
+    ends = np.cumsum(lengths)
+    windows = sorted(x for a, m in zip(at.tolist(), n.tolist()) for x in range(a, a + m))
+    assert windows == [x for e, m in zip(ends.tolist(), lengths.tolist()) for x in range(e - m, e - spans.GRAM + 1)]
+    assert (doc == np.searchsorted(ends, at, side="right")).all()
+    assert ((v & np.uint64((1 << 17) - 1)) == 0).all()
+
+
 def test_earlier_windows():
     random.seed(4)
     for _ in range(40):
