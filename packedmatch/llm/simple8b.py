@@ -56,20 +56,27 @@ def encode(values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         if not fits.any():
             break  # a wider window with narrower values cannot fit either
         best[fits] = s
+    # all chunks take their next word together: word t of each that still has values
     ends = np.minimum(CHUNK, n - np.arange(rows) * CHUNK)
     at, live = np.zeros(rows, np.int64), np.arange(rows)
-    which, where, picked = [], [], []
+    base_of = np.arange(rows) * CHUNK
+    flat_best = best.ravel()
+    steps = []
     while len(live):
         p = at[live]
-        s = best[live, p]
-        which.append(live)
-        where.append(p)
-        picked.append(s)
-        at[live] = p + COUNTS[s]
-        live = live[at[live] < ends[live]]
-    which, where, picked = np.concatenate(which), np.concatenate(where), np.concatenate(picked)
-    order = np.argsort(which * CHUNK + where, kind="stable")
-    which, where, picked = which[order], where[order], picked[order]
+        s = flat_best[base_of[live] + p]
+        steps.append((live, p, s))
+        p = p + COUNTS[s]
+        at[live] = p
+        more = p < ends[live]
+        if not more.all():
+            live = live[more]
+    table = np.zeros((rows, len(steps)), np.int32)  # 1 + place and selector of each word; 0 where a chunk has no more
+    for t, (own, p, s) in enumerate(steps):
+        table[own, t] = 1 + (p << 4 | s)
+    which, step = np.nonzero(table)
+    coded = table[which, step] - 1
+    where, picked = (coded >> 4).astype(np.int64), (coded & 15).astype(np.int64)
     escaped = picked == 0
     takes = 1 + escaped.astype(np.int64)
     place = np.cumsum(takes) - takes

@@ -43,6 +43,8 @@ _CUT = re.compile(r"(?<=\S) ")
 _SPACES = [chr(c) + " " for c in range(0x3001) if chr(c).isspace()]
 #: Keys of the kept pieces that are no strings: a text's first piece (which has no blank before it) and the end id.
 _END = ("end",)
+#: Marks that the vocabulary's pattern parts from the letters before them (an apostrophe may stay with letters).
+_MARKS = frozenset(",.;:!?")
 
 
 class Encoder:
@@ -90,6 +92,24 @@ class Encoder:
         self.number.update(zip(pieces, range(n, n + len(pieces))))
 
     def _learn(self, pieces: list) -> None:
+        """Ask for the ids of pieces; one of letters and a last punctuation mark is put together from the two."""
+        ended = [p for p in pieces if type(p) is str and p[-1:] in _MARKS and p[:-1].isalpha() and p.isascii()] if len(pieces) > 1 else []
+        if ended:
+            self._learn_whole(list({p[:-1] for p in ended}.union(set(pieces).difference(ended)).difference(self.number)))
+            marks = {m: self.tok.encode(m, add_special_tokens=False).ids for m in {p[-1] for p in ended}}
+            heads = np.fromiter((self.number[p[:-1]] for p in ended), np.int64, len(ended))
+            parts, first, length, ids = [], self.first, self.length, self.ids
+            for p, h in zip(ended, heads.tolist()):
+                parts += ids[first[h] : first[h] + length[h]].tolist()
+                parts += marks[p[-1]]
+            sizes = length[heads] + np.fromiter((len(marks[p[-1]]) for p in ended), np.int64, len(ended))
+            self._add(ended, sizes, np.array(parts, np.uint32))
+        else:
+            self._learn_whole(pieces)
+
+    def _learn_whole(self, pieces: list) -> None:
+        if not pieces:
+            return
         asked = [p[1] if isinstance(p, tuple) else " " + p for p in pieces]
         got = [e.ids for e in self.tok.encode_batch_fast(asked, add_special_tokens=False)]
         sizes = np.fromiter(map(len, got), np.int64, len(got))
