@@ -258,6 +258,8 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     edges = fingerprint_links(spark, distinct, scratch, bucket_most)
     found = components(spark, edges, scratch)
     classes = distinct.join(found, F.col("_rep") == F.col("node"), "left").select(F.col("_fp").alias("_f"), F.coalesce("component", "_rep").alias("component_id"))
+    # written, so that both sides of the next join are plain shuffles and a fingerprint that very many rows share can be split
+    classes = scratch.write(classes, "classes")
     out = marked.join(classes, F.col("_fp") == F.col("_f"), "left")
     return out.select(F.col("_id").alias(id_col), F.lower(F.lpad(F.hex("_fp"), 16, "0")).alias("fingerprint"), "component_id")
 
