@@ -14,6 +14,12 @@ level; nothing is capped.
 
 Defined results: null and empty texts, and texts without words, have fingerprint zero and link like any other; equal
 rows have equal components; rows whose doc_id is null keep their row, and take no part as representatives.
+
+The pipeline's stage (`keep_one`) has another contract: two texts are near copies when the sets of their five-word
+shingles have a Jaccard similarity of at least 0.8. Such a pair differs in about ten of 64 fingerprint bits, too many for
+segments that tell texts apart, so its candidates come from least hashes: ``BANDS`` keys, each of ``BAND_ROWS`` least
+hashes of a text's shingles. A pair at exactly 0.8 shares none of the keys with probability 3.2e-6, a closer pair less often.
+Candidates are only gathered by the keys; within each gathered group the links are decided on the whole shingle sets.
 """
 
 from __future__ import annotations
@@ -30,6 +36,7 @@ from packedmatch.llm.common import bounded, documents, sql_bytes, values
 from packedmatch.session import Scratch, ensure_shipped
 
 WIDTH, LINK_BITS, BUCKET_MOST = 3, 3, 2048
+COPY_WIDTH, BANDS, BAND_ROWS = 5, 24, 4
 
 
 # ---- fingerprints -----------------------------------------------------------------------------------------------
@@ -272,9 +279,114 @@ def _kernel(width: int):
     return run
 
 
-def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = WIDTH) -> DataFrame:
-    """The documents whose id is the smallest of its component (all columns)."""
-    kept = near_duplicates(docs, id_col, text_col, width).where(F.col(id_col) == F.col("component_id")).select(F.col(id_col).alias("_kept"))
+# ---- near copies by exact shingle similarity ----------------------------------------------------------------------
+_SALTS = np.random.default_rng(11).integers(1, 1 << 63, (BANDS * BAND_ROWS, 2), dtype=np.uint64) | np.uint64(1)
+
+
+def shingle_sets(texts, width: int = COPY_WIDTH) -> list[np.ndarray]:
+    """Sorted different shingle hashes of each text (bytes or None)."""
+    return [np.unique(np.array(shingle_hashes(t, width) if t else [], np.uint64)) for t in texts]
+
+
+def band_keys(sets: list[np.ndarray]) -> np.ndarray:
+    """(sets x BANDS) keys; every set must have a shingle."""
+    every = np.concatenate(sets)
+    starts = np.cumsum([0] + [len(x) for x in sets[:-1]])
+    out = np.zeros((len(sets), BANDS), np.uint64)
+    for i, (a, b) in enumerate(_SALTS):
+        least = np.minimum.reduceat((every ^ b) * a, starts)
+        out[:, i // BAND_ROWS] = ((out[:, i // BAND_ROWS] ^ least) + a) * _MIX_A
+    return out
+
+
+def _band_batches(batches):
+    for b in bounded(batches, "_bytes", 1 << 20):
+        sets = shingle_sets(values(b, "_bytes"))
+        some = [i for i, x in enumerate(sets) if len(x)]
+        keys = [[]] * len(sets)
+        if some:
+            for i, row in zip(some, band_keys([sets[i] for i in some]).view(np.int64)):
+                keys[i] = row
+        marks = pa.array([xxhash.xxh3_128_digest(x.tobytes()) for x in sets], pa.binary())
+        yield pa.RecordBatch.from_arrays([b.column("_id"), marks, pa.array(keys, pa.list_(pa.int64()))], ["_id", "_set", "_bands"])
+
+
+def similar_groups(ids: list[int], sets: list[np.ndarray]) -> dict[int, int]:
+    """The smallest id reachable from each id over links of similarity >= 0.8; rows of one id belong together.
+
+    A text is compared at once with all that no text has reached yet, so a group of near copies is not compared pair by pair.
+    """
+    forest = Forest()
+    sizes = np.array([len(x) for x in sets], np.int64)
+    _, inner = np.unique(np.concatenate(sets), return_inverse=True)
+    ends = np.cumsum(sizes)
+    parts = np.split(inner, ends[:-1])
+    marked = np.zeros(len(inner) + 1, bool)
+    rest = np.arange(len(sets))
+    while len(rest):
+        queue, rest = [int(rest[0])], rest[1:]
+        flat, starts = _joined(parts, sizes, rest)
+        while queue and len(rest):
+            one = queue.pop()
+            marked[parts[one]] = True
+            shared = np.add.reduceat(marked[flat], starts, dtype=np.int64)
+            marked[parts[one]] = False
+            near = 9 * shared >= 4 * (sizes[rest] + sizes[one])
+            if near.any():
+                for j in rest[near].tolist():
+                    forest.link(ids[one], ids[j])
+                    queue.append(j)
+                rest = rest[~near]
+                flat, starts = _joined(parts, sizes, rest)
+    return {i: forest.find(i) for i in ids}
+
+
+def _joined(parts, sizes, rest):
+    return (np.concatenate([parts[j] for j in rest]), np.cumsum(sizes[rest]) - sizes[rest]) if len(rest) else (np.zeros(0, np.int64), np.zeros(0, np.int64))
+
+
+def _group_batches(batches):
+    """Over rows sorted by _group: (id, smallest id of its near copies) of every id that is not the smallest."""
+    now, ids, sets = None, [], []
+
+    def settled():
+        found = similar_groups(ids, sets) if len(ids) > 1 else {}
+        lost = sorted((i, root) for i, root in found.items() if i != root)
+        return pa.RecordBatch.from_arrays([pa.array([x[0] for x in lost], pa.int64()), pa.array([x[1] for x in lost], pa.int64())], ["_lost", "_first"])
+
+    for b in bounded(batches, "_bytes", 1 << 20):
+        for group, i, one in zip(values(b, "_group").tolist(), values(b, "_id").tolist(), shingle_sets(values(b, "_bytes"))):
+            if group != now:
+                yield settled()
+                now, ids, sets = group, [], []
+            if len(one):
+                ids.append(i)
+                sets.append(one)
+    yield settled()
+
+
+def near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> tuple[DataFrame, DataFrame]:
+    """(_rep: smallest id of each different shingle set; _lost, _first: ids among them that have a smaller near copy, and the smallest)."""
+    spark = docs.sparkSession
+    ensure_shipped(spark)
+    scratch = Scratch(spark)
+    texts = docs.select(F.col(id_col).cast("long").alias("_id"), sql_bytes(text_col).alias("_bytes")).where("_id is not null")
+    marked = texts.mapInArrow(_band_batches, "_id long, _set binary, _bands array<long>")
+    alone = scratch.write(marked.groupBy("_set").agg(F.min(F.struct("_id", "_bands")).alias("_m")).select(F.col("_m._id").alias("_rep"), F.col("_m._bands").alias("_bands")), "sets")
+    keys = alone.select("_rep", F.posexplode("_bands").alias("_band", "_key"))
+    least = keys.groupBy("_band", "_key").agg(F.min("_rep").alias("b"), F.count(F.lit(1)).alias("n")).where("n > 1").select(F.col("_band").alias("_o"), F.col("_key").alias("_k"), "b")
+    edges = keys.join(least, (F.col("_band") == F.col("_o")) & (F.col("_key") == F.col("_k"))).select(F.col("_rep").alias("a"), "b")
+    found = components(spark, edges, scratch)
+    members = scratch.write(found.unionByName(found.select(F.col("component").alias("node"), "component")).distinct(), "members")
+    gathered = texts.join(members, F.col("_id") == F.col("node")).select(F.col("component").alias("_group"), "_id", "_bytes")
+    lost = gathered.repartition("_group").sortWithinPartitions("_group", "_id").mapInArrow(_group_batches, "_lost long, _first long")
+    return alone.select("_rep").distinct(), scratch.write(lost, "lost")
+
+
+def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """The documents (all columns) whose id is the smallest of its group of near copies."""
+    reps, lost = near_copies(docs, id_col, text_col)
+    kept = reps.join(lost, F.col("_rep") == F.col("_lost"), "left_anti").withColumnRenamed("_rep", "_kept")
     return docs.join(kept, docs[id_col] == F.col("_kept"), "left_semi")
 
 
