@@ -49,3 +49,47 @@ def test_near_copies_at_four_fifths(spark):
     assert sorted(r["doc_id"] for r in near_dedup.keep_one(df).collect()) == want
     bits = near_dedup.near_duplicates(df).where("doc_id = component_id").count()
     assert bits > len(want) + 10  # what three bits leave in
+
+
+# ---- 6 -------------------------------------------------------------------------------------------------------------
+def furthest(blocks, weights):
+    """Largest distance in blocks from the real targets, over all slots of each phase (checked where a source's count steps)."""
+    worst, seen, end = Fraction(0), {s: 0 for s in blocks}, 0
+    for slot, took in mixing.phases(blocks, weights):
+        share = sum(Fraction(weights[s]) for s in took)
+        assert slot == end
+        end = slot + sum(len(h) for _, _, h in took.values())
+        assert sorted(x for _, _, h in took.values() for x in h) == list(range(end - slot))
+        for s, (_, first, held) in took.items():
+            w = Fraction(weights[s]) / share
+            assert first == seen[s]
+            seen[s] += len(held)
+            for i, t in enumerate(held):  # before and after its slot; between them the distance is between these
+                worst = max(worst, abs(i - t * w), abs(i + 1 - (t + 1) * w))
+            worst = max(worst, abs(len(held) - (end - slot) * w))
+    assert seen == blocks
+    return worst
+
+
+def test_mixing_stays_within_a_block_of_the_real_targets():
+    sizes = {"hot": 25_000} | {f"s{i:02}": 2_500 for i in range(20)}
+    docs = {s: n * 16 for s, n in sizes.items()}
+    assert furthest(sizes, {s: float(n) ** 0.5 for s, n in docs.items()}) < 1
+    many = {f"s{i:04}": 3 for i in range(1199)} | {"hot": 1800}
+    weights = {s: 1.0 for s in many} | {"hot": 600.0}
+    assert furthest(many, weights) < 1
+    first = mixing.phases(many, weights)[0][1]
+    assert abs(len(first["hot"][2]) / sum(len(h) for _, _, h in first.values()) - 600 / 1799) < 0.001
+    random.seed(4)
+    for _ in range(60):
+        some = {str(i): random.randint(1, 40) for i in range(random.randint(1, 12))}
+        assert furthest(some, {s: random.choice([0.1, 1.0, 2**0.5, n**0.5, 1e-6]) for s, n in some.items()}) < 1
+
+
+def test_schedule_of_more_sources_than_1024(spark):
+    rows = [(i, "t", "en", f"s{i % 1100}" if i % 3 else "hot", 1) for i in range(6600)]
+    got = mixing.schedule(spark.createDataFrame(rows, DOCS), block=1).collect()
+    assert sorted(r["_slot"] for r in got) == list(range(6600))
+    hot = [r["_slot"] for r in got if r["_source"] == "hot" and r["_phase"] == 0]
+    share = next(r["_w"] / r["_period"] for r in got if r["_source"] == "hot" and r["_phase"] == 0)
+    assert share > 10 / 1100 and all(abs(i - t * share) < 1 for i, t in enumerate(sorted(hot)))
