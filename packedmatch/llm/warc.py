@@ -10,7 +10,8 @@ from sums over (URL, range), and only rows of one range meet in a window.
 
 Defined results: a revisit without an earlier response is `unresolved`, one whose validators differ is `mismatch`, one that has no
 validator in common is `unverified` (body taken from the response); ties in time go to the smaller record id; a null URL
-never matches; repeated rows are resolved each.
+never matches; repeated rows are resolved each. `resolve_revisits` gives the revisits that have a URL and a time,
+`resolve_all` (which the query uses) every revisit: those without a URL or a time are `unresolved`.
 """
 
 from __future__ import annotations
@@ -94,7 +95,7 @@ def read_warc(spark: SparkSession, path: str) -> DataFrame:
 
 
 def resolve_revisits(records: DataFrame, ranges: int = 64) -> DataFrame:
-    """Each revisit with the response it repeats: (record_id, url_key, ts, source_id, status_text, merged headers, body).
+    """Each revisit that has a URL and a time, with the response it repeats: (record_id, url_key, ts, source_id, resolution, merged headers, body).
 
     `records` has record_id, record_type, url, ts, headers and body (others are passed over).
     """
@@ -128,6 +129,15 @@ def resolve_revisits(records: DataFrame, ranges: int = 64) -> DataFrame:
     return out.select("record_id", "url_key", "ts", "source_id", resolution.alias("resolution"), merged.alias("headers"), F.when(usable, F.col("_body")).alias("body"))
 
 
+def resolve_all(records: DataFrame, ranges: int = 64) -> DataFrame:
+    """Every revisit, as `resolve_revisits` gives it; those that have no URL or no time are unresolved."""
+    found = resolve_revisits(records, ranges)
+    blank = {"source_id": F.lit(None), "resolution": F.lit("unresolved"), "headers": F.lit(None), "body": F.lit(None)}
+    revisits = records.where(F.col("record_type") == "revisit").select("record_id", canonical_url(F.col("url")).alias("url_key"), "ts")
+    lone = revisits.where("url_key is null or ts is null").select("record_id", "url_key", "ts", *[v.cast(found.schema[k].dataType).alias(k) for k, v in blank.items()])
+    return found.unionByName(lone)
+
+
 def capture_log(pages: DataFrame, delay: int = 2001) -> DataFrame:
     """A crawl log of the pages: each is fetched in full at 2 x page_id and asked for again `delay` later, when the server
     answers "not modified" with the validators of the page's own body (another page of the same canonical URL may have been fetched between)."""
@@ -139,7 +149,7 @@ def capture_log(pages: DataFrame, delay: int = 2001) -> DataFrame:
 
 def op9_revisit_resolution(spark: SparkSession, sf_dir: str) -> DataFrame:
     log = capture_log(spark.read.parquet(f"{sf_dir}/pages.parquet"))
-    out = resolve_revisits(log)
+    out = resolve_all(log)
     return out.select("record_id", "url_key", "ts", "source_id", "resolution", F.col("headers")["etag"].alias("etag"), F.col("headers")["date"].alias("date"), F.col("headers")["content-type"].alias("content_type"), F.md5("body").alias("body_md5"))
 
 

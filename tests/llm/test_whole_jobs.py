@@ -93,3 +93,24 @@ def test_schedule_of_more_sources_than_1024(spark):
     hot = [r["_slot"] for r in got if r["_source"] == "hot" and r["_phase"] == 0]
     share = next(r["_w"] / r["_period"] for r in got if r["_source"] == "hot" and r["_phase"] == 0)
     assert share > 10 / 1100 and all(abs(i - t * share) < 1 for i, t in enumerate(sorted(hot)))
+
+
+# ---- 9 -------------------------------------------------------------------------------------------------------------
+RECORDS = "record_id string, record_type string, url string, ts long, headers map<string,string>, body string"
+
+
+def test_revisits_without_url_or_time_stay(spark, sf, tmp_path):
+    rows = [("r", "response", "http://a/1", 1, {"etag": "1"}, "b"), ("v", "revisit", "http://a/1", 2, {"etag": "1"}, None), ("u", "revisit", None, 3, {"etag": "1"}, None), ("t", "revisit", "http://a/1", None, {"etag": "1"}, None), ("n", "response", None, 0, {"etag": "1"}, "b"), ("m", "metadata", None, 3, None, None)]
+    got = {r["record_id"]: r for r in warc.resolve_all(spark.createDataFrame(rows, RECORDS)).collect()}
+    assert {i: (r["resolution"], r["source_id"], r["body"]) for i, r in got.items()} == {"v": ("resolved", "r", "b"), "u": ("unresolved", None, None), "t": ("unresolved", None, None)}
+
+
+def test_revisit_query_with_null_urls_against_sql(spark, sf, tmp_path):
+    import duckdb
+
+    pages = spark.read.parquet(f"{sf}/pages.parquet").withColumn("url", F.when(F.col("page_id") % 5 != 0, F.col("url")))
+    pages.write.parquet(f"file://{tmp_path}/pages.parquet")
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW pages AS SELECT * FROM '{tmp_path}/pages.parquet/*.parquet'")
+    got, want = warc.op9_revisit_resolution(spark, f"file://{tmp_path}"), con.sql(warc.OP9_SQL)
+    assert sorted(map(str, map(tuple, got.select(*want.columns).collect()))) == sorted(map(str, want.fetchall()))
