@@ -1,7 +1,8 @@
 """WARC: records of web archives, and not-modified revisits resolved by an as-of join.
 
 A `revisit` record says that a server answered "not modified"; its body is that of the latest earlier full response
-to the same URL. URLs are made canonical, the latest earlier response is found by an as-of join, the validators (ETag, else
+to the same URL; full are responses with status 200 (or a null one, where the log does not tell it), so partial answers, errors
+and redirects in between are passed over. URLs are made canonical, the latest earlier response is found by an as-of join, the validators (ETag, else
 Last-Modified, else payload digest) are compared, and the answer's headers are merged: those that a not-modified
 answer may update replace the stored ones, the others stay as stored.
 
@@ -94,17 +95,23 @@ def read_warc(spark: SparkSession, path: str) -> DataFrame:
     return files.mapInArrow(run, RECORD)
 
 
+def _full(records: DataFrame) -> Column:
+    """Whether a record is a full response; never null."""
+    status = F.col("status") if "status" in records.columns else F.lit(None)
+    return F.coalesce((F.col("record_type") == "response") & F.coalesce(status == 200, F.lit(True)), F.lit(False))
+
+
 def resolve_revisits(records: DataFrame, ranges: int = 64) -> DataFrame:
     """Each revisit that has a URL and a time, with the response it repeats: (record_id, url_key, ts, source_id, resolution, merged headers, body).
 
-    `records` has record_id, record_type, url, ts, headers and body (others are passed over).
+    `records` has record_id, record_type, url, ts, headers, body and status or not (others are passed over).
     """
-    keyed = records.select("record_id", "record_type", "ts", "headers", canonical_url(F.col("url")).alias("url_key"))
+    keyed = records.select("record_id", "record_type", "ts", "headers", _full(records).alias("_answer"), canonical_url(F.col("url")).alias("url_key"))
     span = keyed.agg(F.min("ts"), F.max("ts")).first()
     low, width = (span[0] or 0), max(1, -(-((span[1] or 0) - (span[0] or 0) + 1) // ranges))
     timed = keyed.where("url_key is not null and ts is not null").withColumn("_range", F.floor((F.col("ts") - low) / width))
     # only what orders and names a response travels through the windows; (ts, -id order) ties: the smaller id is later in the order
-    full = F.col("record_type") == "response"
+    full = F.col("_answer")
     mark = F.when(full, F.struct("ts", "record_id"))
     last = timed.where(full).groupBy("url_key", "_range").agg(F.max("ts").alias("_t"), F.min_by("record_id", F.struct(-F.col("ts"), F.col("record_id"))).alias("_i"))
     revisits = timed.where(F.col("record_type") == "revisit").select("record_id", "url_key", "ts", "_range", "headers")
@@ -115,7 +122,7 @@ def resolve_revisits(records: DataFrame, ranges: int = 64) -> DataFrame:
     within = Window.partitionBy("url_key", "_range").orderBy("ts", F.when(full, 1).otherwise(0), F.desc("record_id")).rowsBetween(Window.unboundedPreceding, -1)
     near = timed.withColumn("_near", F.last(F.when(full, F.col("record_id")), ignorenulls=True).over(within)).where(F.col("record_type") == "revisit").select("record_id", "url_key", "ts", "_range", "headers", "_near")
     found = near.join(carried, (F.col("url_key") == F.col("_u")) & (F.col("_range") == F.col("_r"))).withColumn("source_id", F.coalesce("_near", "_before"))
-    stored = records.where(full).select(F.col("record_id").alias("_sid"), F.col("headers").alias("_stored"), F.col("body").alias("_body"))
+    stored = records.where(_full(records)).select(F.col("record_id").alias("_sid"), F.col("headers").alias("_stored"), F.col("body").alias("_body"))
     out = found.join(stored, F.col("source_id") == F.col("_sid"), "left")
 
     def agrees(name):

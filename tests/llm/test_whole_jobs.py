@@ -114,3 +114,17 @@ def test_revisit_query_with_null_urls_against_sql(spark, sf, tmp_path):
     con.execute(f"CREATE VIEW pages AS SELECT * FROM '{tmp_path}/pages.parquet/*.parquet'")
     got, want = warc.op9_revisit_resolution(spark, f"file://{tmp_path}"), con.sql(warc.OP9_SQL)
     assert sorted(map(str, map(tuple, got.select(*want.columns).collect()))) == sorted(map(str, want.fetchall()))
+
+
+def test_only_full_responses_are_repeated(spark, tmp_path):
+    def record(kind, number, day, line, tag, body=b""):
+        return warc.format_record({"WARC-Type": kind, "WARC-Record-ID": f"<{number}>", "WARC-Target-URI": "http://a/x", "WARC-Date": f"2024-01-{day:02}T00:00:00Z"}, b"HTTP/1.1 " + line + b"\r\n" + (b"ETag: " + tag + b"\r\n" if tag else b"") + b"\r\n" + body)
+
+    data = record("response", 1, 1, b"200 OK", b'"1"', b"whole")
+    for day, line, tag in ((2, b"206 Partial Content", b'"2"'), (3, b"404 Not Found", b""), (4, b"503 Busy", b'"3"'), (5, b"304 Not Modified", b'"1"'), (6, b"301 Moved", b"")):
+        data += record("response", day, day, line, tag, b"part")
+    data += record("revisit", 9, 9, b"304 Not Modified", b'"1"')
+    (tmp_path / "a.warc").write_bytes(data)
+    for ranges in (1, 3, 64):
+        got = warc.resolve_all(warc.read_warc(spark, f"file://{tmp_path}/a.warc"), ranges).collect()
+        assert [(r["record_id"], r["source_id"], r["resolution"], r["body"]) for r in got] == [("<9>", "<1>", "resolved", "whole")]
