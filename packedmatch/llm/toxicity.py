@@ -1,6 +1,8 @@
 """Toxicity by a bidirectional gated recurrent network with attention pooling, in numpy.
 
-A word's input is the sum of its word vector and the mean of its hashed character-trigram vectors; words of fewer than
+A run of more than ``WORD_BYTES`` bytes without a break (text written without blanks, joined words) is cut, between
+characters, into consecutive pieces that are words each, so all of it is read. A word's input is the sum of its word
+vector and the mean of its hashed character-trigram vectors; words of fewer than
 ``SEEN`` learned documents share one word vector and differ by their characters alone. Windows of
 ``WINDOW`` words that overlap by half are read in both directions by gated recurrent units; attention over the window's
 states pools them; a text's score is the largest of its windows, and every window of the whole text is scored.
@@ -32,19 +34,35 @@ from packedmatch.session import ensure_shipped
 
 WINDOW, STRIDE, HIDDEN, DIM, ATTEND = 32, 16, 8, 16, 12
 WORD_ROWS, CHAR_ROWS, SEEN, SAMPLE, LEARN_WORDS, KEPT_WORDS = 1 << 15, 1 << 13, 4, 4000, 4000, 200_000
-FOLDS, HELD = 5, 0
+FOLDS, HELD, WORD_BYTES = 5, 0, 40
 
 #: Words are runs of digits, ASCII letters (lower-cased), `@`, `$`, `*`, `!` inside words, and non-ASCII bytes.
 _TABLE = bytes(c + 32 if 0x41 <= c <= 0x5A else c if 0x30 <= c <= 0x39 or 0x61 <= c <= 0x7A or c >= 0x80 or c in b"@$*" else 32 for c in range(256))
 
 
 def words_of(text: bytes | None) -> list[bytes]:
-    return text.translate(_TABLE).split() if text else []
+    words = text.translate(_TABLE).split() if text else []
+    if words and len(max(words, key=len)) > WORD_BYTES:
+        return [p for w in words for p in (pieces(w) if len(w) > WORD_BYTES else (w,))]
+    return words
+
+
+def pieces(run: bytes) -> list[bytes]:
+    """Consecutive parts of at most WORD_BYTES bytes, cut where a UTF-8 character begins."""
+    out, at = [], 0
+    while len(run) - at > WORD_BYTES:
+        end = at + WORD_BYTES
+        while end > at and run[end] & 0xC0 == 0x80:
+            end -= 1
+        end = end if end > at else at + WORD_BYTES  # not UTF-8
+        out.append(run[at:end])
+        at = end
+    return [*out, run[at:]]
 
 
 def features(word: bytes, vocabulary: dict[bytes, int]) -> tuple[int, list[int]]:
     """Row of the word table (0: not in the vocabulary) and rows of the character table."""
-    framed = b"<" + word[:40] + b">"
+    framed = b"<" + word + b">"
     return vocabulary.get(word, 0), [zlib.crc32(framed[i : i + 3], 7) % CHAR_ROWS for i in range(len(framed) - 2)]
 
 

@@ -128,3 +128,20 @@ def test_only_full_responses_are_repeated(spark, tmp_path):
     for ranges in (1, 3, 64):
         got = warc.resolve_all(warc.read_warc(spark, f"file://{tmp_path}/a.warc"), ranges).collect()
         assert [(r["record_id"], r["source_id"], r["resolution"], r["body"]) for r in got] == [("<9>", "<1>", "resolved", "whole")]
+
+
+# ---- 7 -------------------------------------------------------------------------------------------------------------
+def test_all_of_a_long_run_is_read():
+    random.seed(7)
+    run = "".join(chr(random.randint(0x4E00, 0x9FFF)) for _ in range(300))
+    for text in (run, "é" * 61, "a" * 500, run + " short " + "b" * 41):
+        words = toxicity.words_of(text.encode())
+        assert b"".join(words) == text.replace(" ", "").encode() and max(map(len, words)) <= toxicity.WORD_BYTES
+        assert all(w.decode() for w in words)
+    assert b"".join(toxicity.words_of(b"\x80" * 200)) == b"\x80" * 200
+    assert toxicity.words_of("a short Text".encode()) == [b"a", b"short", b"text"]
+    model = toxicity.Scorer(toxicity.Network())
+    for at in (0, 14, 60, 150, 297):
+        other = run[:at] + "毒害人" + run[at + 3 :]
+        a, b = model.scores([run.encode(), other.encode()])
+        assert a != b, at
