@@ -5,10 +5,11 @@ with each automaton: from a position the longest match is read, then the parse b
 phrases, divided by the symbols read, tells how badly the language's text explains it; the language with the fewest
 normalised phrases wins, ties to the smaller name. The score is the winner's share of the softmax of -rate / `TEMPERATURE`.
 
-An automaton is a dense table state x symbol that holds the next state and the phrases that end there, so a parse is
-a table lookup a symbol. Many parses step together: texts are cut into blocks of ``BLOCK`` symbols, parsed from the start
+Every letter of a language's sample is a symbol of its own automaton. An automaton is a dense table state x symbol that
+holds the next state and the phrases that end there, so a parse is a table lookup a symbol; with an alphabet so large that
+the table would pass ``DENSE_MOST`` entries, its transitions are kept sorted and looked up. Many parses step together: texts are cut into blocks of ``BLOCK`` symbols, parsed from the start
 of each block, and their phrases are added. Whole texts are read. Symbols are lower-cased letters; every
-run of other characters is one blank; letters that the sample lacks are one symbol which no automaton knows.
+run of other characters is one blank; letters that a language's sample lacks are one symbol, which its automaton does not know.
 
 Sample bound: ``DOCS_EACH`` labelled documents a language, by hash of the id, and ``CHARS_EACH`` symbols of them. The
 languages are all values of lang that labelled rows have.
@@ -27,7 +28,7 @@ from pyspark.sql import functions as F
 from packedmatch.llm.common import bounded, documents, values
 from packedmatch.session import ensure_shipped
 
-DOCS_EACH, CHARS_EACH, SYMBOLS_MOST, BLOCK, TEMPERATURE, LANGUAGES_MOST = 64, 60_000, 60, 2048, 0.02, 64
+DOCS_EACH, CHARS_EACH, BLOCK, TEMPERATURE, LANGUAGES_MOST, DENSE_MOST = 64, 60_000, 2048, 0.02, 64, 8_000_000
 FOLDS, HELD = 4, 2
 
 
@@ -103,6 +104,35 @@ def parse_table(line: list[int], symbols: int) -> np.ndarray:
     return table.ravel()
 
 
+class Sparse:
+    """The same steps from sorted transitions, for large alphabets; states are state * symbols."""
+
+    def __init__(self, to: list[dict[int, int]], symbols: int):
+        steps = sorted((s * symbols + c, t * symbols) for s, row in enumerate(to) for c, t in row.items())
+        self.keys = np.array([k for k, _ in steps] + [np.iinfo(np.int64).max], np.int64)
+        self.next = np.array([t for _, t in steps] + [0], np.int64)
+        self.first = np.zeros(symbols, np.int64)
+        for c, t in to[0].items():
+            self.first[c] = t * symbols
+
+    def step(self, state: np.ndarray, sym: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(next states, phrases that the symbols bring to an end)."""
+        key = state + sym
+        at = np.searchsorted(self.keys, key)
+        goes = self.keys[at] == key
+        first = self.first[sym]
+        return np.where(goes, self.next[at], first), np.where(goes, 0, (state > 0).astype(np.int32) + (first == 0))
+
+
+class Dense:
+    def __init__(self, line: list[int], symbols: int):
+        self.table = parse_table(line, symbols)
+
+    def step(self, state, sym):
+        v = self.table[state + sym]
+        return v >> 2, v & 3
+
+
 def phrases_of(line: list[int], to: list[dict[int, int]]) -> int:
     """The number of phrases, one symbol at a time; for tests."""
     n, s = 0, 0
@@ -118,9 +148,9 @@ def phrases_of(line: list[int], to: list[dict[int, int]]) -> int:
 
 
 class Model:
-    """Languages, their parse tables, and the symbol of every code point."""
+    """Languages, their automata, and the symbol of every code point in each."""
 
-    def __init__(self, samples: dict[str, list[str]], chars: int = CHARS_EACH, symbols_most: int = SYMBOLS_MOST):
+    def __init__(self, samples: dict[str, list[str]], chars: int = CHARS_EACH, dense_most: int = DENSE_MOST):
         lows = {}
         for lang, texts in sorted(samples.items()):
             got, n = [], 0
@@ -132,17 +162,18 @@ class Model:
                 n += len(got[-1])
             lows[lang] = got
         every = np.concatenate([x for g in lows.values() for x in g] or [np.zeros(0, np.int32)])
-        seen, counts = np.unique(every[every > 0], return_counts=True)
-        known = seen[np.argsort(-counts, kind="stable")][:symbols_most]
-        self.known = np.sort(known)
-        self.symbols = len(self.known) + 2  # 0: blank, 1: a letter the sample lacks
-        self.names, self.tables = [], []
+        self.known = np.unique(every[every > 0])
+        self.symbols = len(self.known) + 2  # 0: blank, 1: a letter that all samples lack
+        self.names, self.tables, self.own = [], [], []
         for lang, got in lows.items():
-            line: list[int] = []
-            for x in got:
-                line += [0, *self.line(x).tolist()]
+            line = np.concatenate([np.concatenate([[0], self.line(x)]) for x in got] or [np.zeros(0)]).astype(np.int64)
+            letters_of = np.unique(line[line > 1])
+            own = np.ones(self.symbols, np.int32)  # the language's own symbol of each; 1: a letter that its sample lacks
+            own[0], own[letters_of] = 0, np.arange(2, len(letters_of) + 2)
+            symbols, mine = len(letters_of) + 2, own[line[line != 1]].tolist()
             self.names.append(lang)
-            self.tables.append(parse_table([c for c in line if c != 1], self.symbols))
+            self.own.append(own)
+            self.tables.append(Dense(mine, symbols) if 2 * (len(mine) + 1) * symbols <= dense_most else Sparse(suffix_automaton(mine, symbols), symbols))
 
     def line(self, low: np.ndarray) -> np.ndarray:
         """Symbols of lower-cased letters (0 for others), with runs of blanks made one."""
@@ -179,13 +210,13 @@ class Model:
         out = np.zeros((len(texts), len(self.names)))
         if len(who):
             steps = int(length[0])
-            for j, table in enumerate(self.tables):
-                state, count = np.zeros(len(who), np.int32), np.zeros(len(who), np.int32)
+            for j, (table, own) in enumerate(zip(self.tables, self.own)):
+                state, count = np.zeros(len(who), np.int64 if isinstance(table, Sparse) else np.int32), np.zeros(len(who), np.int32)
+                mine = own[sym]
                 for t in range(steps):
                     m = running[t]
-                    v = table[state[:m] + sym[start[:m] + t]]
-                    count[:m] += v & 3
-                    state[:m] = v >> 2
+                    state[:m], ended = table.step(state[:m], mine[start[:m] + t])
+                    count[:m] += ended
                 out[:, j] = np.bincount(who, weights=count + (state > 0), minlength=len(texts))
         return out / np.maximum(n, 1)[:, None], has
 

@@ -145,3 +145,36 @@ def test_all_of_a_long_run_is_read():
         other = run[:at] + "毒害人" + run[at + 3 :]
         a, b = model.scores([run.encode(), other.encode()])
         assert a != b, at
+
+
+# ---- 8 -------------------------------------------------------------------------------------------------------------
+def scripts():
+    """Three languages in letters of their own or shared ones, far more than 60 in all: {name: texts}."""
+    random.seed(8)
+    words = {
+        "la": ["".join(random.choices("abcdefghijklmnopqrstuvwxyzäöüéèß", k=random.randint(2, 8))) for _ in range(300)],
+        "han1": ["".join(chr(0x4E00 + random.randint(0, 1500)) for _ in range(3)) for _ in range(400)],
+        "han2": ["".join(chr(0x4E00 + random.randint(0, 1500)) for _ in range(3)) for _ in range(400)],
+        "th": ["".join(chr(0x0E01 + random.randint(0, 45)) for _ in range(4)) for _ in range(300)],
+    }
+    return {s: [" ".join(random.choices(w, k=150)) for _ in range(12)] for s, w in words.items()}
+
+
+def test_languages_of_large_alphabets():
+    texts = scripts()
+    model = langid.Model({s: t[:8] for s, t in texts.items()}, dense_most=1_000_000)
+    kinds = {n: type(t).__name__ for n, t in zip(model.names, model.tables)}
+    assert kinds["la"] == "Dense" and kinds["han1"] == "Sparse"
+    for s, t in texts.items():
+        names, _ = model.predict(t[8:])
+        assert names == [s] * 4
+    sparse = langid.Model({s: t[:8] for s, t in texts.items()}, dense_most=0)
+    tests = [t[9] for t in texts.values()] + ["a", "一 ж", texts["la"][10] + texts["th"][10], ""]
+    assert (model.rates(tests)[0] == sparse.rates(tests)[0]).all()
+    for j, s in enumerate(model.names):  # against a parse one letter at a time over code points
+        line = [c for x in texts[s][:8] for c in [0, *(ord(ch) if ch.isalpha() else 0 for ch in x.lower())]]
+        to = langid.suffix_automaton(line, 0)
+        for i, x in enumerate(tests[:3]):
+            low = [ord(ch) if ch.isalpha() else 0 for ch in x.lower()]
+            cut = [low[k : k + langid.BLOCK] for k in range(0, len(low), langid.BLOCK)]
+            assert model.rates([x])[0][0][j] * len(low) == pytest.approx(sum(langid.phrases_of(b, to) for b in cut))
