@@ -270,8 +270,8 @@ def identify(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: st
     return out.withColumnRenamed("_id", id_col)
 
 
-def keep_identified(docs: DataFrame, model: Model, least: float = 0.5, text_col: str = "text") -> DataFrame:
-    """The documents (all columns) whose language is told: not `und`, and the winner's score at least `least`."""
+def keep_identified(docs: DataFrame, model: Model, text_col: str = "text") -> DataFrame:
+    """The documents (all columns) whose language is told, that is not `und`; a tie between languages drops none."""
     spark = docs.sparkSession
     ensure_shipped(spark)
     held = spark.sparkContext.broadcast(model)
@@ -280,8 +280,8 @@ def keep_identified(docs: DataFrame, model: Model, least: float = 0.5, text_col:
     def run(batches):
         m = held.value
         for b in bounded(batches, place, 4 << 20):
-            names, score = m.predict(b.column(place).to_pylist())
-            yield b.filter(pa.array((np.array(names) != "und") & (score >= least)))
+            names, _ = m.predict(b.column(place).to_pylist())
+            yield b.filter(pa.array(np.array(names) != "und"))
 
     return docs.mapInArrow(run, docs.schema)
 

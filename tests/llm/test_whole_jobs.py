@@ -178,3 +178,9 @@ def test_languages_of_large_alphabets():
             low = [ord(ch) if ch.isalpha() else 0 for ch in x.lower()]
             cut = [low[k : k + langid.BLOCK] for k in range(0, len(low), langid.BLOCK)]
             assert model.rates([x])[0][0][j] * len(low) == pytest.approx(sum(langid.phrases_of(b, to) for b in cut))
+
+
+def test_ties_between_languages_drop_no_document(spark):
+    model = langid.Model({s: ["the same words for each of them"] for s in ("x", "y", "z")})
+    rows = [(1, "the words", "x", "a", 0), (2, "...", "x", "a", 0), (3, None, "x", "a", 0), (4, "A.", "y", "a", 0)]
+    assert sorted(r["doc_id"] for r in langid.keep_identified(spark.createDataFrame(rows, DOCS), model).collect()) == [1, 4]
