@@ -19,6 +19,7 @@ first, as the smallest number; an empty table gives an empty file.
 
 from __future__ import annotations
 
+import json
 import os
 import re
 import struct
@@ -36,15 +37,32 @@ from packedmatch.llm import simple8b
 from packedmatch.llm.common import bounded, documents
 from packedmatch.session import Scratch, ensure_shipped
 
-END_ID, BLOCK_IDS, KEPT = 2, 1 << 20, 1_200_000
+END_ID, BLOCK_IDS, KEPT, LINE = 2, 1 << 20, 1_200_000, 4096
 _MAGIC, _HEAD, _NULL_ID = b"S8T1", struct.Struct("<4sIQI"), -(2**63)
-#: A blank that follows a non-blank, and the characters that may not stand before a blank where a text is cut at every blank.
+#: A blank that follows a non-blank; texts without white space before a blank or a line feed are cut at all of both.
 _CUT = re.compile(r"(?<=\S) ")
-_SPACES = [chr(c) + " " for c in range(0x3001) if chr(c).isspace()]
+_RUN = -2
 #: Keys of the kept pieces that are no strings: a text's first piece (which has no blank before it) and the end id.
 _END = ("end",)
-#: Marks that the vocabulary's pattern parts from the letters before them (an apostrophe may stay with letters).
-_MARKS = frozenset(",.;:!?")
+#: Marks that the vocabulary's pattern parts, in one piece, from the letters before them.
+_MARKS = "".join(chr(c) for c in range(0x21, 0x7F) if not chr(c).isalnum())
+#: Letters below this are letters in every version of Unicode.
+_STABLE = "\u0220"
+
+
+def _alphabet(feed: bool = False) -> dict[int, str]:
+    """The byte-level alphabet: printable bytes of Latin-1 stand for themselves, the others follow from U+0100; without `feed`, line feeds stay to part words."""
+    out, n = {}, 0
+    for b in range(256):
+        if not (0x21 <= b <= 0x7E or 0xA1 <= b <= 0xAC or 0xAE <= b):
+            out[b] = chr(256 + n)
+            n += 1
+    if not feed:
+        del out[10]
+    return out
+
+
+_ALPHABET = _alphabet()
 
 
 class Encoder:
@@ -52,10 +70,18 @@ class Encoder:
 
     def __init__(self, path: str, end: int | None = END_ID, kept: int = KEPT):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        from tokenizers import Tokenizer
+        from tokenizers import Tokenizer, models, pre_tokenizers
 
         self.tok, self.end, self.kept = Tokenizer.from_file(path), end, kept
         self.special = [t.content for t in self.tok.get_added_tokens_decoder().values()]
+        # the file's model without its pattern, for pieces that the pattern leaves whole; a cache of words would only miss
+        model = json.loads(self.tok.to_str())["model"]
+        merges = [tuple(m.split(" ")) if isinstance(m, str) else tuple(m) for m in model["merges"]]
+        self.letters = Tokenizer(models.BPE(vocab=model["vocab"], merges=merges, cache_capacity=0))
+        self.letters.pre_tokenizer = pre_tokenizers.CharDelimiterSplit("\n")
+        self.bytes_of = np.zeros(max(model["vocab"].values()) + 1, np.int64)  # a character of the byte-level alphabet is a byte
+        self.bytes_of[list(model["vocab"].values())] = [len(t) for t in model["vocab"]]
+        self.feed = model["vocab"][_alphabet(feed=True)[10]]
         self._forget()
 
     def _forget(self) -> None:
@@ -91,39 +117,116 @@ class Encoder:
         self.used += len(flat)
         self.number.update(zip(pieces, range(n, n + len(pieces))))
 
-    def _learn(self, pieces: list) -> None:
-        """Ask for the ids of pieces; one of letters and a last punctuation mark is put together from the two."""
-        ended = [p for p in pieces if type(p) is str and p[-1:] in _MARKS and p[:-1].isalpha() and p.isascii()] if len(pieces) > 1 else []
-        if ended:
-            self._learn_whole(list({p[:-1] for p in ended}.union(set(pieces).difference(ended)).difference(self.number)))
-            marks = {m: self.tok.encode(m, add_special_tokens=False).ids for m in {p[-1] for p in ended}}
-            heads = np.fromiter((self.number[p[:-1]] for p in ended), np.int64, len(ended))
-            parts, first, length, ids = [], self.first, self.length, self.ids
-            for p, h in zip(ended, heads.tolist()):
-                parts += ids[first[h] : first[h] + length[h]].tolist()
-                parts += marks[p[-1]]
-            sizes = length[heads] + np.fromiter((len(marks[p[-1]]) for p in ended), np.int64, len(ended))
-            self._add(ended, sizes, np.array(parts, np.uint32))
+    def _learn(self, pieces: set) -> None:
+        """Ids of pieces not known yet, but for those that end in white space.
+
+        Letters are asked in long joined lines; a line feed before them and marks after them are added; others go one by one.
+        """
+        lines, made, others, known = {"": [], "\n": []}, [], [], self.number
+        for p in pieces:
+            if type(p) is tuple:
+                if p[0] == "blank" or not p[1][-1].isspace():
+                    others.append(p)
+                continue
+            head = p.rstrip(_MARKS)
+            word = head[1:] if head[:1] == "\n" else head
+            if word.isalpha() and (word.isascii() or max(word) < _STABLE):
+                if word is p:
+                    lines[""].append(p)
+                else:
+                    made.append((p, head, p[len(head) :]))
+            elif p and not p[-1].isspace():
+                others.append(p)
+        heads = {h for _, h, _ in made}.difference(known).difference(lines[""])
+        lines["\n"] += [h for h in heads if h[0] == "\n"]
+        lines[""] += [h for h in heads if h[0] != "\n"]
+        for first, words in lines.items():
+            words.sort(key=str.isascii)
+            cut = next((i for i, w in enumerate(words) if w.isascii()), len(words))
+            for part, ascii_only in ((words[:cut], False), (words[cut:], True)):
+                for at in range(0, len(part), LINE):
+                    self._learn_line(part[at : at + LINE], first, ascii_only)
+        self._learn_whole(others)
+        made = [m for m in made if m[2]]
+        if made:
+            tails = {t: i for i, t in enumerate({t for _, _, t in made})}
+            ids = [self.tok.encode(t, add_special_tokens=False).ids for t in tails]
+            held, sizes_of = np.array(list(chain.from_iterable(ids)), np.uint32), np.array(list(map(len, ids)), np.int64)
+            first_of = np.cumsum(sizes_of) - sizes_of
+            head = np.fromiter((known[h] for _, h, _ in made), np.int64, len(made))
+            tail = np.fromiter((tails[t] for _, _, t in made), np.int64, len(made))
+            own, more = self.length[head], sizes_of[tail]
+            ends = np.cumsum(own + more)
+            flat = np.empty(int(ends[-1]), np.uint32)
+            for sizes, starts, source, base in ((own, self.first[head], self.ids, ends - own - more), (more, first_of[tail], held, ends - more)):
+                inner = np.arange(int(sizes.sum())) - np.repeat(np.cumsum(sizes) - sizes, sizes)
+                flat[np.repeat(base, sizes) + inner] = source[np.repeat(starts, sizes) + inner]
+            self._add([p for p, _, _ in made], own + more, flat)
+
+    def _learn_line(self, words: list[str], before: str, ascii_only: bool) -> None:
+        """Words of letters, after a blank or after a line feed: the model reads them in one line, and bytes of its ids tell where each ends."""
+        sent = words if not before else [w[1:] for w in words]
+        if ascii_only:
+            line = "\n".join(sent) if before else "Ġ" + "\nĠ".join(sent)
+            sizes = np.fromiter(map(len, sent), np.int64, len(sent))
         else:
-            self._learn_whole(pieces)
+            raw = [w.encode() for w in sent]
+            line = (b"\n".join(raw) if before else b" " + b"\n ".join(raw)).decode("latin-1").translate(_ALPHABET)
+            sizes = np.fromiter(map(len, raw), np.int64, len(raw))
+        got = self.letters.encode_batch_fast([line], add_special_tokens=False)[0].ids
+        flat = np.fromiter(got, np.uint32, len(got))
+        ends = np.searchsorted(np.cumsum(self.bytes_of[flat]), np.cumsum(sizes + (0 if before else 1)), side="left") + 1
+        counts = np.diff(ends, prepend=0)
+        if before:
+            flat = np.insert(flat, ends - counts, self.feed)
+            counts += 1
+        self._add(words, counts, flat)
 
     def _learn_whole(self, pieces: list) -> None:
         if not pieces:
             return
-        asked = [p[1] if isinstance(p, tuple) else " " + p for p in pieces]
+        asked = [p[1] if isinstance(p, tuple) else p if p[:1] == "\n" else " " + p for p in pieces]
         got = [e.ids for e in self.tok.encode_batch_fast(asked, add_special_tokens=False)]
         sizes = np.fromiter(map(len, got), np.int64, len(got))
         self._add(pieces, sizes, np.fromiter(chain.from_iterable(got), np.uint32, int(sizes.sum())))
 
-    def pieces(self, text: str) -> list:
-        """A text's pieces: each stands for a blank and itself, but for the first (a tuple)."""
-        cut = _CUT.split(text) if any(s in text for s in _SPACES) else text.split(" ")
+    @staticmethod
+    def pieces(text: str) -> list:
+        """A text's pieces: each stands for a blank and itself, but for one that begins with a line feed (itself) and tuples (their string)."""
+        cut = text.replace("\n", " \n").split(" ")
+        return Encoder._opened(cut)
+
+    @staticmethod
+    def careful_pieces(text: str) -> list:
+        """The same for any text: only blanks after a non-blank part pieces."""
+        cut = _CUT.split(text)
+        cut[1:] = [("blank", " " + p) if not p or p[0] == "\n" or p[-1].isspace() else p for p in cut[1:]]
+        return Encoder._opened(cut)
+
+    @staticmethod
+    def _opened(cut: list) -> list:
         if cut[0]:
             cut[0] = ("first", cut[0])
         elif len(cut) > 1:
             del cut[0]
         return cut
 
+    def _numbers(self, line: list) -> np.ndarray:
+        """Numbers of pieces, learned where new; `_RUN` for white space before a cut."""
+        which = np.fromiter(map(self.number.get, line, repeat(-1)), np.int64, len(line))
+        missing = np.flatnonzero(which < 0).tolist()
+        if missing:
+            unknown = [line[i] for i in missing]
+            self._learn(set(unknown))
+            which[missing] = np.fromiter(map(self.number.get, unknown, repeat(_RUN)), np.int64, len(unknown))
+        return which
+
+    def _ids(self, which: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(ids of numbered pieces, where those of each end, from 0)."""
+        lengths = self.length[which]
+        ends = np.concatenate([[0], np.cumsum(lengths)])
+        return self.ids[np.repeat(self.first[which] - ends[:-1], lengths) + np.arange(ends[-1])], ends
+
     def encode(self, texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
         """(ids of all texts, with the end id after each; number of ids of each)."""
         if len(self.number) > self.kept:
@@ -132,23 +235,27 @@ class Encoder:
         for i, t in enumerate(texts):
             n = len(line)
             if t:
-                if any(s in t for s in self.special):
+                if any([s in t for s in self.special]):
                     whole[i] = np.array(self.tok.encode(t, add_special_tokens=False).ids, np.uint32)
                 else:
                     line += self.pieces(t)
             if self.end is not None:
                 line.append(_END)
             sizes.append(len(line) - n)
-        which = np.fromiter(map(self.number.get, line, repeat(-1)), np.int64, len(line))
-        missing = np.flatnonzero(which < 0).tolist()
-        if missing:
-            self._learn(list({line[i] for i in missing}))
-            which[missing] = [self.number[line[i]] for i in missing]
+        starts = np.concatenate([[0], np.cumsum(sizes)]).astype(np.int64)
+        which = self._numbers(line)
+        runs = np.flatnonzero(which == _RUN)
+        if len(runs):  # texts with white space before a cut
+            rest = np.ones(len(which), bool)
+            for i in np.unique(np.searchsorted(starts, runs, side="right") - 1).tolist():
+                own = [("blank", p[1]) if type(p) is tuple and p[1][-1].isspace() else p for p in self.careful_pieces(texts[i])]
+                whole[i] = self._ids(self._numbers(own))[0]
+                sizes[i] = 1 if self.end is not None else 0
+                rest[starts[i] : starts[i + 1] - sizes[i]] = False
+            which, starts = which[rest], np.concatenate([[0], np.cumsum(sizes)]).astype(np.int64)
         self.asked[: len(self.number)] += np.bincount(which, minlength=len(self.number))
-        lengths = self.length[which]
-        ends = np.concatenate([[0], np.cumsum(lengths)])
-        ids = self.ids[np.repeat(self.first[which] - ends[:-1], lengths) + np.arange(ends[-1])]
-        counts = np.diff(ends[np.concatenate([[0], np.cumsum(sizes)]).astype(np.int64)])
+        ids, ends = self._ids(which)
+        counts = np.diff(ends[starts])
         if whole:
             parts = np.split(ids, np.cumsum(counts)[:-1])
             for i, own in whole.items():
