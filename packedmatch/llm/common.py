@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Iterator
 
 import numpy as np
@@ -41,6 +42,20 @@ def sql_bytes(name: str = "text") -> Column:
     return F.col(name).cast("binary")
 
 
+def bucketed(scratch, df: DataFrame, key: str, total: int, name: str) -> DataFrame:
+    """`df` written to the shared folder in buckets by hash of `key`, so that what is learned about a key joins it without moving its rows.
+
+    Buckets hold some 24 of the `total` megabytes each. Spark knows buckets only of tables in its catalog; the entry goes as soon as it is read.
+    """
+    spark = df.sparkSession
+    buckets = int(min(100_000, max(spark.sparkContext.defaultParallelism, total // (24 << 20))))
+    table = f"packedmatch_{name}_{uuid.uuid4().hex}"
+    df.write.format("parquet").bucketBy(buckets, key).option("path", f"{scratch.root}/{name}").saveAsTable(table)
+    out = spark.table(table)
+    spark.sql(f"DROP TABLE {table}")
+    return out
+
+
 def gapless(df: DataFrame, within: list[str], order: list[Column], out: str, spread: Column, buckets: int = 256) -> DataFrame:
     """Add `out`: 0, 1, 2 … within each value of `within`, with no task that holds a whole value.
 

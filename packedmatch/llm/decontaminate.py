@@ -18,16 +18,18 @@ from __future__ import annotations
 
 import hashlib
 from collections import Counter, defaultdict
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from packedmatch.llm.common import bounded, documents, sql_bytes, values
 from packedmatch.session import Scratch, ensure_shipped
 
-WINDOW, SHINGLE, BLOCK_BYTES = 13, 5, 8 << 20
+WINDOW, SHINGLE, BLOCK_BYTES = 13, 5, 2 << 20
 
 #: Lower-cases A-Z and turns 0x00-0x2F, 0x3A-0x60 and 0x7B-0x7F into blanks; other bytes stay.
 _TABLE = bytes(32 if c < 0x30 or 0x3A <= c <= 0x40 or 0x5B <= c <= 0x60 or 0x7B <= c <= 0x7F else c + 32 if 0x41 <= c <= 0x5A else c for c in range(256))
@@ -120,10 +122,9 @@ def _covered(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
     return [(a, e) for a, e in out]
 
 
-_SCHEMA = "_id {id}, n_words long, spans array<int>, items array<string>"
+def _joining(held, carried: bool, text_too: bool):
+    """(_id, n_words, spans, items[, _bytes]); with `carried`, rows bring the spans and items of blocks before."""
 
-
-def _joining(held, carried: bool):
     def run(batches):
         items, index = held.value
         firsts = _by_first(index)
@@ -142,24 +143,24 @@ def _joining(held, carried: bool):
                 spans.append([x for s in _covered(got) for x in s])
                 names.append(sorted(found))
             cols = [b.column("_id"), pa.array(n_words, pa.int64()), pa.array(spans, pa.list_(pa.int32())), pa.array(names, pa.list_(pa.string()))]
-            yield pa.RecordBatch.from_arrays([*cols, b.column("_bytes")] if carried is not None else cols, ["_id", "n_words", "spans", "items", "_bytes"][: 5 if carried is not None else 4])
+            yield pa.RecordBatch.from_arrays([*cols, b.column("_bytes")] if text_too else cols, ["_id", "n_words", "spans", "items", "_bytes"][: 5 if text_too else 4])
 
     return run
 
 
-def benchmark_blocks(benchmark: DataFrame, item_col: str, item_text_col: str, block_bytes: int) -> list[list[tuple[str, bytes]]]:
-    """Items (name, text) in blocks of at most `block_bytes` of text (a longer item is a block)."""
+def benchmark_blocks(benchmark: DataFrame, item_col: str, item_text_col: str, block_bytes: int) -> Iterator[list[tuple[str, bytes]]]:
+    """Items (name, text) in blocks of at most `block_bytes` of text (a longer item is a block), one at a time on the driver."""
     listed = benchmark.select(F.coalesce(F.col(item_col).cast("string"), F.lit("")).alias("item"), sql_bytes(item_text_col).alias("t")).where("t is not null")
-    blocks: list[list[tuple[str, bytes]]] = [[]]
+    block: list[tuple[str, bytes]] = []
     held = 0
     for row in listed.toLocalIterator():
         t = bytes(row["t"])
         if held and held + len(t) > block_bytes:
-            blocks.append([])
-            held = 0
-        blocks[-1].append((row["item"], t))
+            yield block
+            block, held = [], 0
+        block.append((row["item"], t))
         held += len(t)
-    return blocks
+    yield block
 
 
 def block_index(texts: DataFrame, items: list[tuple[str, bytes]], window: int, shingle: int):
@@ -177,58 +178,49 @@ def contamination_spans(docs: DataFrame, benchmark: DataFrame, id_col: str = "do
     spark = docs.sparkSession
     ensure_shipped(spark)
     texts = docs.select(F.col(id_col).alias("_id"), sql_bytes(text_col).alias("_bytes"))
-    kind = dict(texts.dtypes)["_id"]
-    blocks = benchmark_blocks(benchmark, item_col, item_text_col, block_bytes)
-    scratch, now = Scratch(spark), None
-    for number, items in enumerate(blocks):
-        index = block_index(texts, items, window, shingle)
-        if len(blocks) == 1:
-            return texts.mapInArrow(_joining(index, None), _SCHEMA.format(id=kind))
+    told = T.StructType([texts.schema["_id"], *T._parse_datatype_string("n_words long, spans array<int>, items array<string>").fields])
+    carried = T.StructType([*told.fields, T.StructField("_bytes", T.BinaryType())])
+    scratch, now, blocks = Scratch(spark), None, benchmark_blocks(benchmark, item_col, item_text_col, block_bytes)
+    items = next(blocks)
+    while True:
+        index, following = block_index(texts, items, window, shingle), next(blocks, None)
+        if following is None:
+            source = texts if now is None else now.select("_id", "_bytes", "spans", "items")
+            return source.mapInArrow(_joining(index, now is not None, False), told)
         source = texts if now is None else now.select("_id", "_bytes", "spans", "items")
-        now = scratch.write(source.mapInArrow(_joining(index, number > 0), _SCHEMA.format(id=kind) + ", _bytes binary"), f"block{number}")
-    return now.drop("_bytes")
+        after = scratch.write(source.mapInArrow(_joining(index, now is not None, True), carried), "block")
+        if now is not None:
+            scratch.drop(now)
+        now, items = after, following
+
+
+# spans are disjoint, as begin, end, begin, end …: their length is the signed sum
+_HIT = "aggregate(transform(spans, (x, i) -> if(i % 2 = 1, x, -x)), 0L, (a, x) -> a + x)"
 
 
 def decontaminate(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", percent: int = 5, **options) -> DataFrame:
     """(doc_id, n_words, n_hit, n_items, items_sha256, contaminated): contaminated if at least `percent` of the words are hit."""
-    spans = contamination_spans(docs, benchmark, id_col, **options)
-    # spans are disjoint, as begin, end, begin, end …: their length is the signed sum
-    hit = F.aggregate(F.transform("spans", lambda x, i: F.when(i % 2 == 1, x).otherwise(-x)), F.lit(0).cast("long"), lambda a, x: a + x)
+    spans = contamination_spans(docs, benchmark, id_col, **options).withColumn("hit", F.expr(_HIT))
     return spans.select(
         F.col("_id").alias(id_col),
         "n_words",
-        hit.alias("n_hit"),
+        F.col("hit").alias("n_hit"),
         F.size("items").cast("long").alias("n_items"),
         F.sha2(F.array_join("items", ","), 256).alias("items_sha256"),
-        ((hit > 0) & (hit * 100 >= F.col("n_words") * percent)).alias("contaminated"),
+        ((F.col("hit") > 0) & (F.col("hit") * 100 >= F.col("n_words") * percent)).alias("contaminated"),
     )
 
 
-def keep_clean(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", percent: int = 5, window: int = WINDOW, shingle: int = SHINGLE, block_bytes: int = BLOCK_BYTES) -> DataFrame:
+def keep_clean(docs: DataFrame, benchmark: DataFrame, text_col: str = "text", percent: int = 5, **options) -> DataFrame:
     """The documents (all columns) that are not contaminated.
 
-    With one block of benchmark text rows are dropped where they are read; with more, by an anti join on the id.
+    Each row is judged by its own text, however many blocks the benchmark has: a whole row is the id that its spans carry. Rows of equal
+    or null id are judged each; columns of any name stay as they are.
     """
-    spark = docs.sparkSession
-    ensure_shipped(spark)
-    blocks = benchmark_blocks(benchmark, "item_id", "text", block_bytes)
-    if len(blocks) > 1:
-        bad = decontaminate(docs, benchmark, id_col, percent, text_col=text_col, window=window, shingle=shingle, block_bytes=block_bytes).where("contaminated").select(F.col(id_col).alias("_bad"))
-        return docs.join(bad, docs[id_col] == F.col("_bad"), "left_anti")
-    index = block_index(docs.select(sql_bytes(text_col).alias("_bytes")), blocks[0], window, shingle)
-    place = docs.columns.index(text_col)
-
-    def run(batches):
-        firsts = _by_first(index.value[1])
-        for b in bounded(batches, place):
-            keep = []
-            for text in b.column(place).cast(pa.binary()).to_numpy(zero_copy_only=False):
-                words = words_of(text)
-                hit = sum(e - a for a, e in _covered(hits_of(words, firsts)[0]))
-                keep.append(not (hit and hit * 100 >= len(words) * percent))
-            yield b.filter(pa.array(keep, pa.bool_()))
-
-    return docs.mapInArrow(run, docs.schema)
+    rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.col(text_col).alias("text"))
+    spans = contamination_spans(rows, benchmark, "row", "text", **options).withColumn("hit", F.expr(_HIT))
+    clean = spans.where(~((F.col("hit") > 0) & (F.col("hit") * 100 >= F.col("n_words") * percent)))
+    return clean.select(*[F.col("_id").getField(c).alias(c) for c in docs.columns])
 
 
 def op3_prefix_filtered_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:

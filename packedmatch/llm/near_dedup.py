@@ -20,6 +20,8 @@ shingles have a Jaccard similarity of at least 0.8. Such a pair differs in about
 segments that tell texts apart, so its candidates come from least hashes: ``BANDS`` keys, each of ``BAND_ROWS`` least
 hashes of a text's shingles. A pair at exactly 0.8 shares none of the keys with probability 3.2e-6, a closer pair less often.
 Candidates are only gathered by the keys; within each gathered group the links are decided on the whole shingle sets.
+Texts that shared keys connect into more than ``GROUP_MOST`` are not gathered together but key by key, and a key of too many texts is cut
+by the texts' other keys. Documents lie in a bucketed table of bundles: their texts travel only where they are compared.
 """
 
 from __future__ import annotations
@@ -32,11 +34,12 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from packedmatch.llm import bundles
 from packedmatch.llm.common import bounded, documents, sql_bytes, values
 from packedmatch.session import Scratch, ensure_shipped
 
 WIDTH, LINK_BITS, BUCKET_MOST = 3, 3, 2048
-COPY_WIDTH, BANDS, BAND_ROWS = 5, 24, 4
+COPY_WIDTH, BANDS, BAND_ROWS, GROUP_MOST, LEVELS = 5, 24, 4, 4096, 3
 
 
 # ---- fingerprints -----------------------------------------------------------------------------------------------
@@ -299,16 +302,29 @@ def band_keys(sets: list[np.ndarray]) -> np.ndarray:
     return out
 
 
-def _band_batches(batches):
-    for b in bounded(batches, "_bytes", 1 << 20):
-        sets = shingle_sets(values(b, "_bytes"))
+def _marks(id_place: int, text_place: int):
+    """Of a bundle's rows: ids, digests of the shingle sets, band keys."""
+
+    def run(b: pa.RecordBatch) -> list[bytes]:
+        sets = shingle_sets([None if t is None else t.encode() for t in b.column(text_place).to_pylist()])
+        keys = np.zeros((len(sets), BANDS), np.uint64)
         some = [i for i, x in enumerate(sets) if len(x)]
-        keys = [[]] * len(sets)
         if some:
-            for i, row in zip(some, band_keys([sets[i] for i in some]).view(np.int64)):
-                keys[i] = row
-        marks = pa.array([xxhash.xxh3_128_digest(x.tobytes()) for x in sets], pa.binary())
-        yield pa.RecordBatch.from_arrays([b.column("_id"), marks, pa.array(keys, pa.list_(pa.int64()))], ["_id", "_set", "_bands"])
+            keys[some] = band_keys([sets[i] for i in some])
+        return [bundles.ids_of(b, id_place).astype("<i8").tobytes(), b"".join(xxhash.xxh3_128_digest(x.tobytes()) for x in sets), keys.astype("<u8").tobytes()]
+
+    return run
+
+
+def _mark_batches(batches):
+    """(row, id, shingle set, bands; none for a text without words) of every row of the bundles."""
+    nothing = xxhash.xxh3_128_digest(b"")
+    for b in batches:
+        for bundle, ids, sets, bands in zip(*(b.column(c).to_pylist() for c in ("bundle", "ids", "sets", "bands"))):
+            ids, keys = np.frombuffer(ids, "<i8"), np.frombuffer(bands, "<i8").reshape(-1, BANDS)
+            marks = [sets[16 * i : 16 * i + 16] for i in range(len(ids))]
+            kept = pa.array([[] if m == nothing else k for m, k in zip(marks, keys)], pa.list_(pa.int64()))
+            yield pa.RecordBatch.from_arrays([pa.array(bundles.rows_of(bundle, len(ids))), pa.array(ids), pa.array(marks, pa.binary()), kept], ["row", "id", "mark", "bands"])
 
 
 def similar_groups(ids: list[int], sets: list[np.ndarray]) -> dict[int, int]:
@@ -345,49 +361,108 @@ def _joined(parts, sizes, rest):
     return (np.concatenate([parts[j] for j in rest]), np.cumsum(sizes[rest]) - sizes[rest]) if len(rest) else (np.zeros(0, np.int64), np.zeros(0, np.int64))
 
 
+def _gather_batches(text_place: int):
+    """Texts of the rows that each bundle is asked for, with the group they are compared in."""
+
+    def run(batches):
+        for b in batches:
+            for bundle, data, asked, groups in zip(*(b.column(c).to_pylist() for c in ("bundle", "data", "row", "group"))):
+                which, places = bundles.own(bundle, asked)
+                if len(which):
+                    texts = bundles.opened(data).column(text_place).take(pa.array(places))
+                    yield pa.RecordBatch.from_arrays([pa.array(np.array(groups, np.int64)[which]), pa.array(np.array(asked, np.int64)[which]), texts.cast(pa.binary())], ["group", "row", "text"])
+
+    return run
+
+
 def _group_batches(batches):
-    """Over rows sorted by _group: (id, smallest id of its near copies) of every id that is not the smallest."""
-    now, ids, sets = None, [], []
+    """Over rows sorted by group: (row, smallest row of its near copies in the group) of every row that is not the smallest."""
+    now, rows, sets = None, [], []
 
     def settled():
-        found = similar_groups(ids, sets) if len(ids) > 1 else {}
-        lost = sorted((i, root) for i, root in found.items() if i != root)
-        return pa.RecordBatch.from_arrays([pa.array([x[0] for x in lost], pa.int64()), pa.array([x[1] for x in lost], pa.int64())], ["_lost", "_first"])
+        found = similar_groups(rows, sets) if len(rows) > 1 else {}
+        linked = sorted((i, root) for i, root in found.items() if i != root)
+        return pa.RecordBatch.from_arrays([pa.array([x[0] for x in linked], pa.int64()), pa.array([x[1] for x in linked], pa.int64())], ["a", "b"])
 
-    for b in bounded(batches, "_bytes", 1 << 20):
-        for group, i, one in zip(values(b, "_group").tolist(), values(b, "_id").tolist(), shingle_sets(values(b, "_bytes"))):
+    for b in bounded(batches, "text", 1 << 20):
+        for group, i, one in zip(values(b, "group").tolist(), values(b, "row").tolist(), shingle_sets(values(b, "text"))):
             if group != now:
                 yield settled()
-                now, ids, sets = group, [], []
-            if len(one):
-                ids.append(i)
-                sets.append(one)
+                now, rows, sets = group, [], []
+            rows.append(i)
+            sets.append(one)
     yield settled()
 
 
-def near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> tuple[DataFrame, DataFrame]:
-    """(_rep: smallest id of each different shingle set; _lost, _first: ids among them that have a smaller near copy, and the smallest)."""
+def _shared_keys(keys: DataFrame, most: int, levels: int, scratch: Scratch) -> DataFrame:
+    """(group, row): groups of rows that share a key, such that each pair that shares enough keys meets in one.
+
+    A key of more than `most` rows is cut by the rows' other keys (a pair at similarity 0.8 shares ten of 24 on average, a pair at 0.3
+    mostly none), up to `levels` times. Keys held by the same rows give one group.
+    """
+    out = []
+    at = keys.select("key", "row", F.col("band").alias("last"))
+    for level in range(levels):
+        tally = at.groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.sum(F.xxhash64("row").cast("decimal(38,0)")).alias("who")).where("n > 1")
+        tally = scratch.write(tally, "tally")
+        end = level + 1 == levels
+        fine = (tally if end else tally.where(F.col("n") <= most)).groupBy("n", "who").agg(F.min("key").alias("group"))
+        out.append(at.join(fine.select("group"), F.col("key") == F.col("group")).select("group", "row"))
+        if end:
+            break
+        hot = scratch.write(at.join(tally.where(F.col("n") > most).select(F.col("key").alias("_k")), F.col("key") == F.col("_k"), "left_semi"), "hot")
+        if hot.isEmpty():
+            break
+        other = keys.select(F.col("row").alias("_r"), F.col("band").alias("_b"), F.col("key").alias("_o"))
+        finer = hot.join(other, (F.col("row") == F.col("_r")) & (F.col("_b") > F.col("last")))
+        at = scratch.write(finer.select(F.xxhash64("key", "_o").alias("key"), "row", F.col("_b").alias("last")), "finer")
+    groups = out[0]
+    for g in out[1:]:
+        groups = groups.unionByName(g)
+    return groups
+
+
+def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", group_most: int = GROUP_MOST) -> DataFrame:
+    """The documents (all columns) that come first in their group of near copies: smallest id, then first row.
+
+    Defined results: texts without words (null ones too) are near copies of each other only; of rows that repeat an id and are
+    near copies one stays; a row of null id comes after all others of its group, and stays if it has no near copy.
+    """
     spark = docs.sparkSession
     ensure_shipped(spark)
     scratch = Scratch(spark)
-    texts = docs.select(F.col(id_col).cast("long").alias("_id"), sql_bytes(text_col).alias("_bytes")).where("_id is not null")
-    marked = texts.mapInArrow(_band_batches, "_id long, _set binary, _bands array<long>")
-    alone = scratch.write(marked.groupBy("_set").agg(F.min(F.struct("_id", "_bands")).alias("_m")).select(F.col("_m._id").alias("_rep"), F.col("_m._bands").alias("_bands")), "sets")
-    keys = alone.select("_rep", F.posexplode("_bands").alias("_band", "_key"))
-    least = keys.groupBy("_band", "_key").agg(F.min("_rep").alias("b"), F.count(F.lit(1)).alias("n")).where("n > 1").select(F.col("_band").alias("_o"), F.col("_key").alias("_k"), "b")
-    edges = keys.join(least, (F.col("_band") == F.col("_o")) & (F.col("_key") == F.col("_k"))).select(F.col("_rep").alias("a"), "b")
-    found = components(spark, edges, scratch)
-    members = scratch.write(found.unionByName(found.select(F.col("component").alias("node"), "component")).distinct(), "members")
-    gathered = texts.join(members, F.col("_id") == F.col("node")).select(F.col("component").alias("_group"), "_id", "_bytes")
-    lost = gathered.repartition("_group").sortWithinPartitions("_group", "_id").mapInArrow(_group_batches, "_lost long, _first long")
-    return alone.select("_rep").distinct(), scratch.write(lost, "lost")
-
-
-def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The documents (all columns) whose id is the smallest of its group of near copies."""
-    reps, lost = near_copies(docs, id_col, text_col)
-    kept = reps.join(lost, F.col("_rep") == F.col("_lost"), "left_anti").withColumnRenamed("_rep", "_kept")
-    return docs.join(kept, docs[id_col] == F.col("_kept"), "left_semi")
+    id_place, text_place = docs.columns.index(id_col), docs.columns.index(text_col)
+    packed = bundles.bundled(scratch, docs, text_col, "bundles", "ids binary, sets binary, bands binary", _marks(id_place, text_place))
+    marks = packed.select("bundle", "ids", "sets", "bands").mapInArrow(_mark_batches, "row long, id long, mark binary, bands array<long>")
+
+    # rows of equal shingle sets: one goes on
+    alone = marks.groupBy("mark").agg(F.min(F.struct("id", "row")).alias("m"), F.any_value("bands").alias("bands"))
+    alone = scratch.write(alone.select("mark", F.col("m.id").alias("id"), F.col("m.row").alias("row"), "bands"), "sets")
+    ones = alone.select(F.col("mark").alias("_m"), F.col("row").alias("_one"))
+    copies = marks.select("mark", "row").join(ones, F.col("mark") == F.col("_m")).where("row <> _one").select("row")
+
+    # rows that share a key are linked as candidates; what that connects is compared, in groups of bounded size
+    keys = alone.select("row", F.posexplode("bands").alias("band", "key"))
+    least = keys.groupBy("key").agg(F.min("row").alias("b"), F.count(F.lit(1)).alias("n")).where("n > 1").select(F.col("key").alias("_k"), "b")
+    found = components(spark, keys.join(least, F.col("key") == F.col("_k")).select(F.col("row").alias("a"), "b"), scratch)
+    members = scratch.write(found.unionByName(found.select(F.col("component").alias("node"), "component").distinct()), "members")
+    large = scratch.write(members.groupBy("component").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > group_most).select(F.col("component").alias("_c")), "large")
+    groups, overlap = members.select(F.col("component").alias("group"), F.col("node").alias("row")), not large.isEmpty()
+    if overlap:
+        hot = members.join(large, F.col("component") == F.col("_c"), "left_semi").select(F.col("node").alias("_n"))
+        fine = _shared_keys(scratch.write(keys.join(hot, F.col("row") == F.col("_n"), "left_semi"), "hotkeys"), group_most, LEVELS, scratch)
+        groups = groups.join(large, F.col("group") == F.col("_c"), "left_anti").unionByName(fine)
+    texts = bundles.told(packed, groups.select("row", "group"), "inner").mapInArrow(_gather_batches(text_place), "group long, row long, text binary")
+    links = scratch.write(texts.repartition("group").sortWithinPartitions("group", "row").mapInArrow(_group_batches, "a long, b long"), "links")
+    if overlap:
+        links = components(spark, links, scratch).select(F.col("node").alias("a"), F.col("component").alias("b"))
+
+    # of each group the first stays
+    linked = links.unionByName(links.select(F.col("b").alias("a"), "b").distinct())
+    named = scratch.write(linked.join(alone.select("row", "id"), F.col("a") == F.col("row")).select("row", "id", "b"), "named")
+    first = named.groupBy("b").agg(F.min(F.struct("id", "row")).alias("m")).select(F.col("b").alias("_b"), F.col("m.row").alias("_first"))
+    near = named.join(first, F.col("b") == F.col("_b")).where("row <> _first").select("row")
+    return bundles.without(packed, scratch.write(copies.unionByName(near), "lost"), docs.schema)
 
 
 def op1_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -13,6 +13,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 import corpus_pipeline
+from tests.llm.test_whole_jobs import plain_kept
 from packedmatch.llm import ann, decontaminate, langid, mixing, near_dedup, sharding, simple8b, spans, tokens, toxicity, warc
 from packedmatch.llm import entry as registered
 
@@ -568,8 +569,7 @@ def test_pipeline(spark, sf, docs, texts, tmp_path):
         out.write.parquet(f"file://{tmp_path}/{name}")
         now = spark.read.parquet(f"file://{tmp_path}/{name}")
         kept[name] = [r["doc_id"] for r in now.select("doc_id").collect()]
-    fps = {i: plain_fingerprint(texts[i]) for i in kept["language_id"]}
-    assert sorted(kept["simhash_near_dedup"]) == sorted(set(components(fps).values()))
+    assert sorted(kept["simhash_near_dedup"]) == plain_kept([(i, texts[i].decode()) for i in kept["language_id"]])  # five words, 0.8 or more
     items = [(str(r["item_id"]), r["text"].encode()) for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect()]
 
     def clean(i):

@@ -6,7 +6,7 @@ from fractions import Fraction
 import pytest
 from pyspark.sql import functions as F
 
-from packedmatch.llm import langid, mixing, near_dedup, toxicity, warc
+from packedmatch.llm import decontaminate, langid, mixing, near_dedup, toxicity, warc
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long"
 
@@ -47,10 +47,48 @@ def test_near_copies_at_four_fifths(spark):
     df = spark.createDataFrame([(i, t, "en", "a", 0) for i, t in rows], DOCS)
     want = plain_kept(rows)
     assert sorted(r["doc_id"] for r in near_dedup.keep_one(df).collect()) == want
+    for most in (3, 8):  # groups too large to be gathered together
+        assert sorted(r["doc_id"] for r in near_dedup.keep_one(df, group_most=most).collect()) == want
     bits = near_dedup.near_duplicates(df).where("doc_id = component_id").count()
     assert bits > len(want) + 10  # what three bits leave in
 
 
+def test_rows_without_id_and_clashing_names_stay(spark):
+    schema = DOCS + ", _kept long, row string, home map<string,int>, lost array<int>"
+    texts = [(None, "one two three four five six"), (7, "one two three four five six"), (7, "another text of seven words in all"), (None, "a b"), (None, None), (3, None), (3, "a b c"), (None, "a  B"), (None, "x y z")]
+    rows = [(i, t, None, "s", 0, n, "r", {"k": n}, [n]) for n, (i, t) in enumerate(texts)]
+    for parts in (1, 3):
+        got = near_dedup.keep_one(spark.createDataFrame(rows, schema).repartition(parts)).collect()
+        assert sorted((str(r["doc_id"]), str(r["text"])) for r in got) == sorted([("7", texts[1][1]), ("7", texts[2][1]), ("3", "None"), ("3", "a b c"), ("None", "x y z"), ("None", next(r["text"] for r in got if r["text"] in ("a b", "a  B")))])
+        assert all(r["home"] == {"k": r["_kept"]} and r["lost"] == [r["_kept"]] for r in got)
+    assert near_dedup.keep_one(spark.createDataFrame([], schema)).collect() == []
+
+
+def test_clean_rows_are_the_same_for_any_block_size(spark):
+    words = [f"w{i}" for i in range(200)]
+    bad = " ".join(words[:30])
+    benchmark = spark.createDataFrame([(i, " ".join(words[15 * i : 15 * i + 15])) for i in range(12)] + [(99, None), (None, "")], "item_id long, text string")
+    rows = [(1, "clean row same id"), (1, bad), (None, bad), (None, "a clean one"), (2, None), (3, ""), (4, "x " * 700 + bad), (5, "y " * 400 + bad)]
+    docs = spark.createDataFrame([(*r, {"k": i}, i, True) for i, r in enumerate(rows)], "doc_id long, text string, _bad map<string,int>, spans int, hit boolean")
+    want = sorted(i for i, (_, t) in enumerate(rows) if t != bad and i != 7)
+    for size in (1, 100, 300, 1 << 20):
+        out = decontaminate.keep_clean(docs, benchmark, block_bytes=size)
+        assert out.columns == docs.columns
+        assert sorted(r["spans"] for r in out.collect()) == want, size
+
+
+def test_files_follow_the_schedule_whatever_the_names(spark, tmp_path):
+    schema = DOCS + ", _at string, at int, doc string, row long, _source int"
+    rows = [(None if i % 7 == 0 else i // 2, f"t{i}", None, f"s{i % 3}" if i % 11 else None, i, "x", 1, "y", i, 2) for i in range(200)]
+    docs = spark.createDataFrame(rows, schema).repartition(3)
+    mixing.mixed(docs, file_bytes=100, block=4).write.parquet(f"file://{tmp_path}/m")
+    out = spark.read.parquet(f"file://{tmp_path}/m")
+    got = sorted((r["f"], r["i"], r["row"], r["source"]) for r in out.select(F.col("_metadata.file_name").alias("f"), F.col("_metadata.row_index").alias("i"), "row", "source").collect())
+    assert out.columns == docs.columns and sorted(r[2] for r in got) == list(range(200)) and len({r[0] for r in got}) > 4
+    slots = sorted((r["_slot"], r["_place"], r["_source"]) for r in mixing.schedule(docs, block=4).collect())
+    assert [r[3] or "\0" for r in got] == [s for _, _, s in slots]
+
+
 # ---- 6 -------------------------------------------------------------------------------------------------------------
 def furthest(blocks, weights):
     """Largest distance in blocks from the real targets, over all slots of each phase (checked where a source's count steps)."""
