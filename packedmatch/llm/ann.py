@@ -4,7 +4,8 @@ A bounded sample of vectors gives a neighbour graph; the graph is cut into balan
 at the median of a spectral order, then swaps of equal numbers across the cut); a small network learns to tell a vector's
 parts from the vector, with the parts of its graph neighbours as soft targets. Every row of the table goes to its most
 probable part. A query is routed to its most probable parts, whose rows are scored exactly. How many parts
-that takes is measured on the sample: the smallest number that finds ``recall`` of the sample's own neighbours.
+that takes is measured on the sample: the smallest number that finds ``recall`` of the sample's own neighbours. The way is the same
+at every size: a table has as many parts as its sample allows, some hundreds at most, and from 64 different vectors on it is routed.
 
 Scale: only the sample (``SAMPLE`` rows at most) and the network reach the driver. Rows of a part are dealt into blocks of about
 ``BLOCK`` rows and queries into blocks of ``QUERIES``, so a part or a vector that holds a third of all rows is many
@@ -24,7 +25,7 @@ from pyspark.sql import functions as F
 
 from packedmatch.session import Scratch, ensure_shipped
 
-SAMPLE, GRAPH_NEAR, BLOCK, QUERIES, HIDDEN, RECALL = 8192, 10, 4096, 512, 128, 0.95
+SAMPLE, GRAPH_NEAR, PART_ROWS, BLOCK, QUERIES, HIDDEN, RECALL = 8192, 10, 32, 4096, 512, 128, 0.95
 
 HELD_ROWS = 400_000
 
@@ -125,15 +126,15 @@ class Router:
 
 
 class Partition:
-    def __init__(self, x: np.ndarray, top: int, recall: float, rows: int, seed: int = 11):
+    """Parts of a table as told by its sample: 2^depth of them, so many that each has `PART_ROWS` of the sample's different vectors."""
+
+    def __init__(self, x: np.ndarray, top: int, recall: float, seed: int = 11):
         rng = np.random.default_rng(seed)
-        x = x.astype(np.float64)
-        # a part of the sample has 64 rows at least; a part of the table some thousands
-        self.depth = int(max(0, min(np.log2(max(len(x) / 64, 1)), np.ceil(np.log2(max(rows / BLOCK, 1))))))
+        different = np.unique(x.astype(np.float64), axis=0)
+        self.depth = int(np.log2(max(len(different) / PART_ROWS, 1)))
         self.parts = 1 << self.depth
-        different = np.unique(x, axis=0)
-        if self.parts == 1 or len(different) < 4 * self.parts:
-            self.parts, self.router, self.probes = 1, None, 1
+        if self.parts == 1:  # hardly any vector to learn from
+            self.router, self.probes = None, 1
             return
         lists = neighbour_lists(different, GRAPH_NEAR)
         part = balanced_parts(lists, self.depth, rng)
@@ -183,19 +184,28 @@ def best_rows(q_ids: np.ndarray, q: np.ndarray, ids: np.ndarray, x: np.ndarray,
     return np.concatenate(names), np.concatenate(rows), np.concatenate(scores)
 
 
+def partition(rows: DataFrame, dims: int, top: int = 20, recall: float = RECALL, sample: int = SAMPLE) -> Partition:
+    """Learned from the `sample` rows of (id, v) of least hash."""
+    drawn = rows.select("id", "v").orderBy(F.xxhash64("id"), "id").limit(sample).select("v").toArrow()
+    return Partition(vectors(drawn.column("v").combine_chunks(), dims), top, recall)
+
+
+def usable_rows(table: DataFrame, queries: Column, id_col: str, vector_col: str) -> tuple[DataFrame, int]:
+    """((id, v, asks) of the rows that take part, number of components); 0 if there is none."""
+    rows = table.where(usable(F.col(vector_col)) & F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("id"), F.col(vector_col).cast("array<double>").alias("v"), queries.alias("asks"))
+    sizes = rows.groupBy(F.size("v").alias("d")).agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "d").first()
+    return (rows.where(F.size("v") == sizes["d"]), sizes["d"]) if sizes else (rows, 0)
+
+
 def neighbours(table: DataFrame, queries: Column, top: int = 20, id_col: str = "vec_id", vector_col: str = "embedding", recall: float = RECALL, sample: int = SAMPLE) -> DataFrame:
     """(query_id, rank, vec_id, score): of each row for which `queries` holds, its nearest rows found."""
     spark = table.sparkSession
     ensure_shipped(spark)
     schema = "query_id long, rank int, vec_id long, score double"
-    rows = table.where(usable(F.col(vector_col)) & F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("id"), F.col(vector_col).cast("array<double>").alias("v"), queries.alias("asks"))
-    sizes = rows.groupBy(F.size("v").alias("d")).agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "d").first()
-    if sizes is None:
+    rows, dims = usable_rows(table, queries, id_col, vector_col)
+    if not dims:
         return spark.createDataFrame([], schema)
-    dims, count = sizes
-    rows = rows.where(F.size("v") == dims)
-    drawn = rows.select("id", "v").orderBy(F.xxhash64("id"), "id").limit(sample).select("v").toPandas()["v"]
-    plan = Partition(np.stack(drawn.to_numpy()), top, recall, count)
+    plan = partition(rows, dims, top, recall, sample)
     held = spark.sparkContext.broadcast(plan)
     scratch = Scratch(spark)
 

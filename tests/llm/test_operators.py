@@ -270,6 +270,29 @@ def test_neighbours_recall(spark):
     assert recall(spark, rows, sample=2000) >= 0.9
 
 
+@pytest.mark.parametrize("folder", ["/root/testdata/sf0.001", "/root/testdata/sf0.1"])
+def test_embeddings_are_searched_through_learned_parts(spark, folder):
+    table = spark.read.parquet(f"{folder}/embeddings.parquet")
+    rows, dims = ann.usable_rows(table, F.lit(True), "vec_id", "embedding")
+    plan = ann.partition(rows, dims)
+    assert plan.parts >= 8 and plan.probes < plan.parts and plan.router is not None
+    print(folder, "parts", plan.parts, "probes", plan.probes)
+    ids, x = zip(*((r["id"], r["v"]) for r in rows.collect()))
+    ids, x = np.array(ids), np.array(x)
+    got = collections.defaultdict(dict)
+    for r in ann.op5_learned_partition_neighbours(spark, folder).collect():
+        got[r["query_id"]][r["rank"]] = (r["vec_id"], r["score"])
+    assert sorted(got) == sorted(ids[ids % 20 == 0])
+    hit = 0
+    for q, found in got.items():
+        s = x @ x[ids == q][0]
+        best = [ids[i] for i in np.lexsort((ids, -s)) if ids[i] != q][:20]
+        assert sorted(found) == list(range(1, 21)) and [found[r][1] for r in sorted(found)] == sorted((v[1] for v in found.values()), reverse=True)
+        assert all(abs(score - s[ids == i][0]) < 1e-9 for i, score in found.values())
+        hit += len({i for i, _ in found.values()} & set(best))
+    assert hit >= 0.9 * 20 * len(got)
+
+
 def test_partition_is_balanced():
     rng = np.random.default_rng(0)
     x = rng.standard_normal((512, 8))
