@@ -17,8 +17,9 @@ bundle is sent to it. Copies of whole texts are told by digest first, and only t
 4. The windows found come back to their bundles, where the bytes they cover are removed.
 
 Scale: anchors of a bundle are some 7 % of its bytes and travel in six bytes each; the pieces of one minimizer are
-merged in units of bounded size, and a minimizer with more than ``GROUP_MOST`` different pieces is decided window by
-window in SQL instead (its pieces cut into single windows, grouped by content). Everything but texts shuffles in packed rows.
+merged in units of bounded size. Where bundles send more than ``GROUP_MOST`` pieces of one minimizer, equal pieces are made one first, and
+more different ones than that are parted by the minimizers of other hashes, so no task holds a common passage's pieces. Everything but
+texts shuffles in packed rows.
 
 Defined results: null texts are empty; a text shorter than GRAM loses nothing; rows of equal id never remove each other's bytes;
 rows of null id lose nothing and remove nothing; an empty table gives no rows.
@@ -27,7 +28,6 @@ rows of null id lose nothing and remove nothing; an empty table gives no rows.
 from __future__ import annotations
 
 import hashlib
-import uuid
 
 import numpy as np
 import pyarrow as pa
@@ -35,10 +35,10 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from packedmatch.llm.common import bounded, documents, sql_bytes, values
+from packedmatch.llm.common import bounded, bucketed, documents, sql_bytes, values
 from packedmatch.session import Scratch, ensure_shipped
 
-GRAM, K, PIECE, BUNDLE, UNIT, SHARD, GROUP_MOST = 50, 24, 64, 1 << 20, 1 << 20, 1 << 18, 20_000
+GRAM, K, PIECE, BUNDLE, UNIT, SHARD, GROUP_MOST, LEVELS = 50, 24, 64, 1 << 20, 1 << 20, 1 << 18, 1024, 4
 _NO_ID = np.iinfo(np.int64).max
 _BASE = 0x9E3779B97F4A7C15
 _MIX = np.uint64(0xBF58476D1CE4E5B9)
@@ -50,8 +50,8 @@ STRETCH = 1 << 14
 _UP, _DOWN = (np.cumprod(np.array([1, *[b] * (STRETCH + 255)], np.uint64)) for b in (_BASE, pow(_BASE, -1, 1 << 64)))
 
 
-def minimizers(data: np.ndarray, gram: int = GRAM, k: int = K) -> np.ndarray:
-    """The least mixed hash of the k-byte strings in each window of `gram` bytes; depends on the window's bytes alone."""
+def minimizers(data: np.ndarray, gram: int = GRAM, k: int = K, salt: int = 0) -> np.ndarray:
+    """The least mixed hash of the k-byte strings in each window of `gram` bytes; depends on the window's bytes (and the salt) alone."""
     n, want = len(data), gram - k + 1
     out = np.empty(max(0, n - gram + 1), np.uint64)
     for at in range(0, len(out), STRETCH):
@@ -63,6 +63,7 @@ def minimizers(data: np.ndarray, gram: int = GRAM, k: int = K) -> np.ndarray:
         h = sums[k - 1 :].copy()
         h[1:] -= sums[: m - k]
         h *= _DOWN[: len(h)]
+        h ^= np.uint64(salt * _BASE & (1 << 64) - 1)
         h ^= h >> np.uint64(29)
         h *= _MIX
         h ^= h >> np.uint64(32)
@@ -75,13 +76,13 @@ def minimizers(data: np.ndarray, gram: int = GRAM, k: int = K) -> np.ndarray:
     return out
 
 
-def runs(data: np.ndarray, lengths: np.ndarray, live: np.ndarray, gram: int = GRAM, k: int = K):
+def runs(data: np.ndarray, lengths: np.ndarray, live: np.ndarray, gram: int = GRAM, k: int = K, salt: int = 0):
     """(document, start in data, windows, minimizer with its lowest 17 bits cleared) of every run of the live documents."""
     ends = np.cumsum(lengths)
     own = np.flatnonzero(live & (lengths >= gram))
     if not len(own):
         return (np.zeros(0, np.int64),) * 3 + (np.zeros(0, np.uint64),)
-    v = minimizers(data, gram, k)
+    v = minimizers(data, gram, k, salt)
     first, last = (ends - lengths)[own], (ends - gram)[own] + 1  # windows of a document: first … last - 1
     change = np.flatnonzero(v[1:] != v[:-1]) + 1
     cut = np.union1d(change, np.concatenate([first, last[last < len(v)]]))
@@ -334,7 +335,7 @@ def earlier_windows(pieces: list[bytes], least: np.ndarray, gram: int = GRAM, sh
     return masks.tolist()
 
 
-def _merge_batches(gram: int, group_most: int):
+def _merge_batches(gram: int):
     """Rows sorted by (h, piece): for each bundle, places of pieces and masks of their windows that a smaller id has."""
 
     def run(batches):
@@ -389,21 +390,88 @@ def _merge_batches(gram: int, group_most: int):
     return run
 
 
-def _large_groups(pieces: DataFrame, large: DataFrame, gram: int) -> DataFrame:
-    """(bundle, places, masks) for minimizers of too many different pieces: window by window, in SQL."""
-    rows = pieces.join(large.select(F.col("h").alias("_h")), F.col("h") == F.col("_h"), "left_semi")
-    spread = rows.select("h", "bundle", "least", "place", "piece", F.explode(F.sequence(F.lit(0), F.length("piece") - gram)).alias("off"))
-    windows = spread.select("bundle", "least", "place", "off", F.expr(f"substring(piece, off + 1, {gram})").alias("w"))
-    first = windows.groupBy("w").agg(F.min("least").alias("first")).withColumnRenamed("w", "_w")
-    hit = windows.join(first, F.col("w") == F.col("_w")).where("first < least")
-    masks = hit.groupBy("bundle", "place").agg(F.collect_list("off").alias("offs"))
-    mask = F.aggregate("offs", F.lit(0).cast("long"), lambda a, x: a.bitwiseOR(F.call_function("shiftleft", F.lit(1).cast("long"), x)))
+# ---- hot minimizers ------------------------------------------------------------------------------------------------
+def _distinct_batches(gram: int):
+    """Over different pieces (h, piece, first: the smallest id that has it) sorted by h: masks of the windows that a smaller id has, where there are any."""
+
+    def run(batches):
+        unit, several, now, symbols = [], [], None, 0
+
+        def settle():
+            groups = [g for g in unit if len(g) > 1]
+            rows = [r for g in groups for r in g]
+            if rows:
+                masks = earlier_windows([r[1] for r in rows], np.array([r[2] for r in rows], np.int64), gram)
+                hit = [(r[0], r[1], m) for r, m in zip(rows, masks) if m]
+                yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in hit], pa.int64()), pa.array([x[1] for x in hit], pa.binary()), pa.array(np.array([x[2] for x in hit], np.uint64).view(np.int64))], ["h", "piece", "mask"])
 
-    def packed(batches):
         for b in batches:
-            yield pa.RecordBatch.from_arrays([b.column("bundle"), pa.array([np.array([p], "<u4").tobytes() for p in b.column("place").to_pylist()]), pa.array([np.array([m], "<i8").tobytes() for m in b.column("mask").to_pylist()])], ["bundle", "places", "masks"])
+            for row in zip(values(b, "h").tolist(), b.column("piece").to_pylist(), values(b, "first").tolist()):
+                if row[0] != now:
+                    if symbols > UNIT:
+                        yield from settle()
+                        unit, symbols = [], 0
+                    unit.append([])
+                    now = row[0]
+                unit[-1].append(row)
+                symbols += len(row[1])
+        yield from settle()
+
+    return run
+
+
+def _recut_batches(gram: int, k: int, salt: int):
+    """Pieces cut again where their windows' minimizers under another hash change; equal windows still meet."""
 
-    return masks.select("bundle", "place", mask.alias("mask")).mapInArrow(packed, "bundle long, places binary, masks binary")
+    def run(batches):
+        for b in bounded(batches, "piece", 1 << 20):
+            pieces = b.column("piece").to_pylist()
+            lengths = np.array([len(x) for x in pieces], np.int64)
+            own, at, n, v = runs(np.frombuffer(b"".join(pieces), np.uint8), lengths, np.ones(len(pieces), bool), gram, k, salt)
+            raw = b"".join(pieces)
+            off = at - (np.cumsum(lengths) - lengths)[own]
+            h = (values(b, "h").view(np.uint64)[own] ^ v) * _MIX
+            cells = [b.column(c).take(pa.array(own)) for c in ("bundle", "place", "least")]
+            yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array([raw[a : a + m + gram - 1] for a, m in zip(at.tolist(), n.tolist())], pa.binary()), *cells, pa.array((values(b, "off")[own] + off).astype(np.int32))], ["h", "piece", "bundle", "place", "least", "off"])
+
+    return run
+
+
+def _hot_masks(pieces: DataFrame, scratch: Scratch, gram: int, k: int, group_most: int, level: int = 1) -> DataFrame:
+    """(bundle, place, mask) of pieces (h, piece, bundle, place, least, off) of hot minimizers.
+
+    Equal pieces are made one before they meet, and what is decided about a piece joins its rows by the piece. A minimizer of more than
+    `group_most` different pieces is cut by the minimizers of another hash, up to ``LEVELS`` times; what still is too large then (windows that
+    agree under every hash, and so nearly everywhere) is grouped by whole windows, of which equal ones are one.
+    """
+    distinct = scratch.write(pieces.groupBy("h", "piece").agg(F.min("least").alias("first")), "distinct")
+    large = scratch.write(distinct.groupBy("h").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > group_most).select(F.col("h").alias("_l")), "large")
+    small = distinct.join(large, F.col("h") == F.col("_l"), "left_anti")
+    masks = small.repartition("h").sortWithinPartitions("h").mapInArrow(_distinct_batches(gram), "h long, piece binary, mask long")
+    decided = small.join(masks.select(F.col("h").alias("_h"), F.col("piece").alias("_p"), "mask"), (F.col("h") == F.col("_h")) & (F.col("piece") == F.col("_p")), "left").select(F.col("h").alias("_h"), F.col("piece").alias("_p"), "first", "mask")
+    told = pieces.join(decided, (F.col("h") == F.col("_h")) & (F.col("piece") == F.col("_p")))
+    windows = F.length("piece") - gram + 1
+    full = F.when(windows >= 64, F.lit(-1)).otherwise(F.call_function("shiftleft", F.lit(1).cast("long"), windows) - 1)
+    mine = F.when(F.col("least") > F.col("first"), full).otherwise(F.coalesce("mask", F.lit(0)))
+    out = told.select("bundle", "place", F.call_function("shiftleft", mine, F.col("off")).alias("mask")).where("mask <> 0")
+    if large.isEmpty():
+        return out
+    rest = pieces.join(large, F.col("h") == F.col("_l"), "left_semi")
+    if level < LEVELS:
+        finer = rest.mapInArrow(_recut_batches(gram, k, level), "h long, piece binary, bundle long, place int, least long, off int")
+        return out.unionByName(_hot_masks(scratch.write(finer, "finer"), scratch, gram, k, group_most, level + 1))
+    spread = rest.select("bundle", "least", "place", "off", "piece", F.explode(F.sequence(F.lit(0), F.length("piece") - gram)).alias("_o"))
+    each = spread.select("bundle", "least", "place", (F.col("off") + F.col("_o")).alias("off"), F.expr(f"substring(piece, _o + 1, {gram})").alias("w"))
+    first = each.groupBy("w").agg(F.min("least").alias("first")).withColumnRenamed("w", "_w")
+    hit = each.join(first, F.col("w") == F.col("_w")).where("first < least")
+    return out.unionByName(hit.select("bundle", "place", F.call_function("shiftleft", F.lit(1).cast("long"), F.col("off")).alias("mask")))
+
+
+def _packed_batches(batches):
+    """(bundle, mask of each place) as the lists that bundles take."""
+    for b in batches:
+        places, masks = b.column("places").to_pylist(), b.column("masks").to_pylist()
+        yield pa.RecordBatch.from_arrays([b.column("bundle"), pa.array([np.array(x, "<u4").tobytes() for x in places], pa.binary()), pa.array([np.array(x, "<i8").tobytes() for x in masks], pa.binary())], ["bundle", "places", "masks"])
 
 
 # ---- removal -------------------------------------------------------------------------------------------------------
@@ -457,10 +525,7 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     scratch = Scratch(spark)
     texts = docs.select(F.col(id_col).cast("long").alias("_id"), sql_bytes(text_col).alias("_bytes"))
     total = docs.agg(F.sum(F.octet_length(text_col))).first()[0] or 0
-    buckets = int(min(100_000, max(spark.sparkContext.defaultParallelism, total // (24 << 20))))
-    name = f"packedmatch_bundles_{uuid.uuid4().hex}"
-    texts.mapInArrow(_bundled(bundle), _BUNDLES).write.format("parquet").bucketBy(buckets, "bundle").option("path", f"{scratch.root}/bundles").saveAsTable(name)
-    bundles = spark.table(name)
+    bundles = bucketed(scratch, texts.mapInArrow(_bundled(bundle), _BUNDLES), "bundle", total, "bundles")
 
     # whole copies of texts with a smaller id
     digests = bundles.select("bundle", "ids", "digests").mapInArrow(_digest_rows, "bundle long, place int, id long, digest binary")
@@ -480,17 +545,14 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     # pieces under them, decided where they meet
     pieces = told.select("bundle", "ids", "lengths", "data", "copies", "heard").mapInArrow(_piece_batches(gram, k), "h long, piece binary, bundle long, least long, place int")
     pieces = scratch.write(pieces, "pieces")
-    large = scratch.write(pieces.groupBy("h").agg(F.count(F.lit(1)).alias("rows")).where(F.col("rows") > group_most), "large")
-    some = not large.isEmpty()
-    if some:
-        # rows count every bundle's copy of a piece; only minimizers of too many different pieces are large
-        counted = pieces.join(large.select(F.col("h").alias("_h")), F.col("h") == F.col("_h"), "left_semi").groupBy("h", F.xxhash64("piece").alias("x")).agg(F.lit(1).alias("o")).groupBy("h").agg(F.count(F.lit(1)).alias("different"))
-        large = scratch.write(counted.where(F.col("different") > group_most).select("h"), "large")
-        some = not large.isEmpty()
-    ordinary = pieces.join(large.select(F.col("h").alias("_h")), F.col("h") == F.col("_h"), "left_anti") if some else pieces
-    merged = ordinary.repartition("h").sortWithinPartitions("h", "piece").mapInArrow(_merge_batches(gram, group_most), "bundle long, places binary, masks binary")
+    hot = scratch.write(pieces.groupBy("h").agg(F.count(F.lit(1)).alias("rows")).where(F.col("rows") > group_most).select(F.col("h").alias("_h")), "hot")
+    some = not hot.isEmpty()
+    ordinary = pieces.join(hot, F.col("h") == F.col("_h"), "left_anti") if some else pieces
+    merged = ordinary.repartition("h").sortWithinPartitions("h", "piece").mapInArrow(_merge_batches(gram), "bundle long, places binary, masks binary")
     if some:
-        merged = merged.unionByName(_large_groups(pieces, large, gram))
+        rows = scratch.write(pieces.join(hot, F.col("h") == F.col("_h"), "left_semi").withColumn("off", F.lit(0)), "rows")
+        masks = _hot_masks(rows, scratch, gram, k, group_most)
+        merged = merged.unionByName(masks.groupBy("bundle").agg(F.collect_list("place").alias("places"), F.collect_list("mask").alias("masks")).mapInArrow(_packed_batches, "bundle long, places binary, masks binary"))
     found = scratch.write(merged.groupBy(F.col("bundle").alias("_fb")).agg(F.collect_list("places").alias("places"), F.collect_list("masks").alias("masks")), "found")
     scratch.drop(pieces)
     schema = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + (", kept binary" if keep_text else "")

@@ -562,7 +562,7 @@ def test_repeats(spark, sf, texts):
     assert digest(spans.op10_merged_transforms_dedup(spark, sf).collect()) == spans.brute_force(list(texts.items()))
 
 
-@pytest.mark.parametrize("most", [spans.GROUP_MOST, 3])
+@pytest.mark.parametrize("most", [spans.GROUP_MOST, 3, 1])
 def test_repeats_dense(spark, most):
     random.seed(9)
     rows = [(i, ("".join(random.choices("ab", k=random.randint(0, 60))) * random.randint(1, 5)).encode()) for i in range(60)]
