@@ -11,13 +11,15 @@ from sums over (URL, range), and only rows of one range meet in a window.
 
 Defined results: a revisit without an earlier response is `unresolved`, one whose validators differ is `mismatch`, one that has no
 validator in common is `unverified` (body taken from the response); ties in time go to the smaller record id; a null URL
-never matches; repeated rows are resolved each. `resolve_revisits` gives the revisits that have a URL and a time,
+never matches; repeated revisits are resolved each, repeated responses count once, and a response without an id answers nothing; header names match
+in any case and stay as they are written. `resolve_revisits` gives the revisits that have a URL and a time,
 `resolve_all` (which the query uses) every revisit: those without a URL or a time are `unresolved`.
 """
 
 from __future__ import annotations
 
 import re
+import zlib
 from collections.abc import Iterator
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window
@@ -41,20 +43,42 @@ def canonical_url(url: Column) -> Column:
     return F.concat(host, path, F.when(F.size(kept) > 0, F.concat(F.lit("?"), F.array_join(kept, "&"))).otherwise(F.lit("")))
 
 
+_RECORD_START = re.compile(rb"WARC/1\.[01]\r\n")
+
+
+def unpacked(data: bytes) -> bytes:
+    """The bytes of a file of gzip members (as far as they are whole), or of a plain one."""
+    if data[:2] != b"\x1f\x8b":
+        return data
+    out = []
+    while data[:2] == b"\x1f\x8b":
+        member = zlib.decompressobj(31)
+        try:
+            out.append(member.decompress(data))
+        except zlib.error:
+            break
+        data = member.unused_data
+    return b"".join(out)
+
+
 def parse_records(data: bytes) -> Iterator[dict]:
-    """Records of an uncompressed WARC file: header fields (lower-case names) and block."""
-    at = 0
-    while (m := re.compile(rb"WARC/1\.[01]\r\n").match(data, at)):
-        end = data.index(b"\r\n\r\n", m.end() - 2)
+    """Records of a WARC file, compressed or not: header fields (lower-case names) and block.
+
+    Bytes that are no record are passed over up to the next record; a record cut off by the end of the file is left out.
+    """
+    data, at = unpacked(data), 0
+    while (m := _RECORD_START.search(data, at)) and (end := data.find(b"\r\n\r\n", m.end() - 2)) >= 0:
         fields = {}
         for line in data[m.end() : end].split(b"\r\n"):
             if line:
                 k, _, v = line.partition(b":")
-                fields[k.strip().decode().lower()] = v.strip().decode("utf-8", "replace")
-        start = end + 4
-        n = int(fields.get("content-length", 0))
+                fields[k.strip().decode("utf-8", "replace").lower()] = v.strip().decode("utf-8", "replace")
+        length = fields.get("content-length", "0")
+        start, n = end + 4, int(length) if length.isascii() and length.isdigit() else 0
+        if start + n > len(data):
+            return
         yield {"fields": fields, "block": data[start : start + n]}
-        at = start + n + 4
+        at = start + n
 
 
 def format_record(fields: dict[str, str], block: bytes) -> bytes:
@@ -67,14 +91,14 @@ def split_http(block: bytes) -> tuple[int, dict[str, str], bytes]:
     head, _, body = block.partition(b"\r\n\r\n")
     first, *lines = head.split(b"\r\n")
     status = int(first.split()[1]) if len(first.split()) > 1 and first.split()[1].isdigit() else 0
-    return status, {k.strip().decode().lower(): v.strip().decode("utf-8", "replace") for k, _, v in (x.partition(b":") for x in lines)}, body
+    return status, {k.strip().decode("utf-8", "replace").lower(): v.strip().decode("utf-8", "replace") for k, _, v in (x.partition(b":") for x in lines)}, body
 
 
 RECORD = "record_id string, record_type string, url string, ts long, status int, headers map<string,string>, body string"
 
 
 def read_warc(spark: SparkSession, path: str) -> DataFrame:
-    """Records of uncompressed WARC files (RECORD); one task a file, a file at a time."""
+    """Records of WARC files, plain or gzip (RECORD); one task a file, a file at a time."""
     files = spark.read.format("binaryFile").load(path).select("content")
 
     def run(batches):
@@ -107,32 +131,40 @@ def resolve_revisits(records: DataFrame, ranges: int = 64) -> DataFrame:
     `records` has record_id, record_type, url, ts, headers, body and status or not (others are passed over).
     """
     keyed = records.select("record_id", "record_type", "ts", "headers", _full(records).alias("_answer"), canonical_url(F.col("url")).alias("url_key"))
-    span = keyed.agg(F.min("ts"), F.max("ts")).first()
+    span = keyed.agg(F.min("ts"), F.max("ts"), F.count(F.lit(1))).first()
+    ranges = max(ranges, span[2] >> 17)  # a URL that holds very many records is cut finer
     low, width = (span[0] or 0), max(1, -(-((span[1] or 0) - (span[0] or 0) + 1) // ranges))
     timed = keyed.where("url_key is not null and ts is not null").withColumn("_range", F.floor((F.col("ts") - low) / width))
     # only what orders and names a response travels through the windows; (ts, -id order) ties: the smaller id is later in the order
-    full = F.col("_answer")
-    mark = F.when(full, F.struct("ts", "record_id"))
+    full = F.col("_answer") & F.col("record_id").isNotNull()
     last = timed.where(full).groupBy("url_key", "_range").agg(F.max("ts").alias("_t"), F.min_by("record_id", F.struct(-F.col("ts"), F.col("record_id"))).alias("_i"))
     revisits = timed.where(F.col("record_type") == "revisit").select("record_id", "url_key", "ts", "_range", "headers")
     asked = revisits.select("url_key", "_range").distinct()
     steps = last.select("url_key", "_range", "_t", "_i", F.lit(1).alias("_full")).unionByName(asked.select("url_key", "_range", F.lit(None).cast("long").alias("_t"), F.lit(None).cast("string").alias("_i"), F.lit(0).alias("_full")))
     earlier = Window.partitionBy("url_key").orderBy("_range").rangeBetween(Window.unboundedPreceding, -1)
-    carried = steps.withColumn("_before", F.max(F.when(F.col("_full") == 1, F.struct("_range", "_t", "_i"))).over(earlier)).where("_full = 0").select(F.col("url_key").alias("_u"), F.col("_range").alias("_r"), F.col("_before._i").alias("_before"))
+    carried = steps.withColumn("_before", F.max(F.when(F.col("_full") == 1, F.struct("_range", "_t", "_i"))).over(earlier)).where("_full = 0").select(F.col("url_key").alias("_u"), F.col("_range").alias("_r"), F.struct(F.col("_before._t").alias("t"), F.col("_before._i").alias("i")).alias("_before"))
     within = Window.partitionBy("url_key", "_range").orderBy("ts", F.when(full, 1).otherwise(0), F.desc("record_id")).rowsBetween(Window.unboundedPreceding, -1)
-    near = timed.withColumn("_near", F.last(F.when(full, F.col("record_id")), ignorenulls=True).over(within)).where(F.col("record_type") == "revisit").select("record_id", "url_key", "ts", "_range", "headers", "_near")
-    found = near.join(carried, (F.col("url_key") == F.col("_u")) & (F.col("_range") == F.col("_r"))).withColumn("source_id", F.coalesce("_near", "_before"))
-    stored = records.where(_full(records)).select(F.col("record_id").alias("_sid"), F.col("headers").alias("_stored"), F.col("body").alias("_body"))
-    out = found.join(stored, F.col("source_id") == F.col("_sid"), "left")
+    near = timed.withColumn("_near", F.last(F.when(full, F.struct(F.col("ts").alias("t"), F.col("record_id").alias("i"))), ignorenulls=True).over(within)).where(F.col("record_type") == "revisit").select("record_id", "url_key", "ts", "_range", "headers", "_near")
+    found = near.join(carried, (F.col("url_key") == F.col("_u")) & (F.col("_range") == F.col("_r"))).withColumn("_source", F.coalesce("_near", "_before")).withColumn("source_id", F.col("_source.i"))
+    # a response is told by id, URL and time; rows that repeat one count once
+    stored = records.where(_full(records) & F.col("record_id").isNotNull()).select(F.col("record_id").alias("_sid"), canonical_url(F.col("url")).alias("_su"), F.col("ts").alias("_st"), F.col("headers").alias("_stored"), F.col("body").alias("_body"))
+    stored = stored.where("_su is not null and _st is not null").dropDuplicates(["_sid", "_su", "_st"])
+    out = found.join(stored, (F.col("source_id") == F.col("_sid")) & (F.col("url_key") == F.col("_su")) & (F.col("_source.t") == F.col("_st")), "left")
+
+    def field(headers, name):
+        """The value under a name, whatever its case."""
+        return F.regexp_replace(F.get(F.map_values(F.map_filter(headers, lambda k, _: F.lower(k) == name)), F.lit(0)), "^W/", "")
 
     def agrees(name):
-        return F.when(F.col("headers")[name].isNotNull() & F.col("_stored")[name].isNotNull(), F.regexp_replace(F.col("headers")[name], "^W/", "") == F.regexp_replace(F.col("_stored")[name], "^W/", ""))
+        mine, theirs = field("headers", name), field("_stored", name)
+        return F.when(mine.isNotNull() & theirs.isNotNull(), mine == theirs)
 
     same = F.coalesce(agrees("etag"), agrees("last-modified"), agrees("digest"))
     resolution = F.when(F.col("source_id").isNull(), "unresolved").when(same, "resolved").when(same.isNull(), "unverified").otherwise("mismatch")
     usable = resolution.isin("resolved", "unverified")
     allowed = F.map_filter("headers", lambda k, _: F.lower(k).isin(*UPDATABLE))
-    merged = F.when(usable, F.map_concat(F.map_filter("_stored", lambda k, _: ~F.array_contains(F.map_keys(allowed), k)), allowed))
+    replaced = F.transform(F.map_keys(allowed), F.lower)
+    merged = F.when(usable, F.map_concat(F.map_filter("_stored", lambda k, _: ~F.array_contains(replaced, F.lower(k))), allowed))
     return out.select("record_id", "url_key", "ts", "source_id", resolution.alias("resolution"), merged.alias("headers"), F.when(usable, F.col("_body")).alias("body"))
 
 

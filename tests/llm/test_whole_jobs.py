@@ -1,5 +1,6 @@
 """Cases in which an operator once did less than its whole job."""
 
+import gzip
 import random
 from fractions import Fraction
 
@@ -168,6 +169,31 @@ def test_only_full_responses_are_repeated(spark, tmp_path):
         assert [(r["record_id"], r["source_id"], r["resolution"], r["body"]) for r in got] == [("<9>", "<1>", "resolved", "whole")]
 
 
+def test_repeated_responses_and_header_names_in_any_case(spark):
+    rows = [("r", "response", "http://a/1", 1, {"ETag": "1", "Date": "x", "X-Keep": "k"}, "b")] * 3
+    rows += [("r", "response", "http://a/2", 1, {"etag": "7"}, "other"), (None, "response", "http://a/1", 2, {"etag": "9"}, "none")]
+    rows += [("v", "revisit", "http://a/1", 5, {"etag": "1", "date": "y", "x-keep": "no"}, None)] * 2 + [("w", "revisit", "http://a/1", 6, {"etag": "2"}, None), ("z", "revisit", "http://a/2", 6, {"ETAG": "W/7"}, None)]
+    for ranges in (1, 64):
+        got = sorted((r["record_id"], r["source_id"], r["resolution"], r["body"], tuple(sorted((r["headers"] or {}).items()))) for r in warc.resolve_all(spark.createDataFrame(rows, RECORDS), ranges).collect())
+        merged = (("X-Keep", "k"), ("date", "y"), ("etag", "1"))
+        assert got == [("v", "r", "resolved", "b", merged)] * 2 + [("w", "r", "mismatch", None, ()), ("z", "r", "resolved", "other", (("ETAG", "W/7"),))]
+
+
+def test_damaged_and_compressed_archives():
+    def record(n):
+        return warc.format_record({"WARC-Type": "response", "WARC-Record-ID": str(n)}, b"HTTP/1.1 200 OK\r\n\r\nbody %d" % n)
+
+    def ids(data):
+        return [r["fields"]["warc-record-id"] for r in warc.parse_records(data)]
+
+    whole = record(1) + record(2) + record(3)
+    assert ids(whole) == ["1", "2", "3"] and ids(b"") == [] and ids(b"junk") == []
+    assert ids(whole[:-12]) == ["1", "2"] and ids(record(1) + b"\xff\x00junk\r\n" + record(2)) == ["1", "2"]
+    assert ids(record(1).replace(b"Content-Length: ", b"Content-Length: x") + record(2)) == ["1", "2"]
+    packed = b"".join(gzip.compress(record(n)) for n in (1, 2, 3))
+    assert ids(packed) == ["1", "2", "3"] and ids(packed[:-5])[:2] == ["1", "2"]
+
+
 # ---- 7 -------------------------------------------------------------------------------------------------------------
 def test_all_of_a_long_run_is_read():
     random.seed(7)
