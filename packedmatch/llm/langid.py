@@ -7,11 +7,12 @@ normalised phrases wins, ties to the smaller name. The score is the winner's sha
 
 Every letter of a language's sample is a symbol of its own automaton. An automaton is a dense table state x symbol that
 holds the next state and the phrases that end there, so a parse is a table lookup a symbol; with an alphabet so large that
-the table would pass ``DENSE_MOST`` entries, its transitions are kept sorted and looked up. Many parses step together: texts are cut into blocks of ``BLOCK`` symbols, parsed from the start
-of each block, and their phrases are added. Whole texts are read. Symbols are lower-cased letters; every
+the table would pass ``DENSE_MOST`` entries, its transitions are kept sorted and looked up. Many parses step together: texts are cut into blocks of ``BLOCK`` symbols
+that are parsed side by side, and again from the state in which the block before ends until no state changes, which gives the parse of the whole text. Symbols are lower-cased letters; every
 run of other characters is one blank; letters that a language's sample lacks are one symbol, which its automaton does not know.
 
-Sample bound: ``DOCS_EACH`` labelled documents a language, by hash of the id, and ``CHARS_EACH`` symbols of them. The
+Sample bound: ``DOCS_EACH`` labelled documents a language, by hash of the id, and ``CHARS_EACH`` symbols of them, less where more than
+``CHARS_ALL`` / ``CHARS_EACH`` languages share the bound; a longer text of the sample gives stretches from all over it. The
 languages are all values of lang that labelled rows have.
 
 Defined results: `und` and score 0 for a null text or one without a letter; an empty table gives no rows; without any
@@ -22,13 +23,13 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from packedmatch.llm.common import bounded, documents, values
 from packedmatch.session import ensure_shipped
 
-DOCS_EACH, CHARS_EACH, BLOCK, TEMPERATURE, LANGUAGES_MOST, DENSE_MOST = 64, 60_000, 2048, 0.02, 64, 8_000_000
+DOCS_EACH, CHARS_EACH, CHARS_ALL, STRETCHES, BLOCK, TEMPERATURE, DENSE_MOST = 64, 60_000, 1_920_000, 8, 2048, 0.02, 8_000_000
 FOLDS, HELD = 4, 2
 
 
@@ -206,18 +207,34 @@ class Model:
         length = np.minimum(BLOCK, n[who] - inner * BLOCK)
         order = np.argsort(-length, kind="stable")
         who, start, length = who[order], start[order], length[order]
-        running = np.searchsorted(-length, -np.arange(BLOCK), side="left")  # running[t]: blocks longer than t
+        # the block before each in its text, and whether it is its text's last
+        at = np.empty(len(who), np.int64)
+        at[order] = np.arange(len(who))
+        prev = np.where(inner[order] > 0, at[np.maximum(order - 1, 0)], -1)
+        final = inner[order] + 1 == blocks[who]
         out = np.zeros((len(texts), len(self.names)))
-        if len(who):
-            steps = int(length[0])
-            for j, (table, own) in enumerate(zip(self.tables, self.own)):
-                state, count = np.zeros(len(who), np.int64 if isinstance(table, Sparse) else np.int32), np.zeros(len(who), np.int32)
-                mine = own[sym]
-                for t in range(steps):
-                    m = running[t]
-                    state[:m], ended = table.step(state[:m], mine[start[:m] + t])
+        for j, (table, own) in enumerate(zip(self.tables, self.own) if len(who) else ()):
+            mine = own[sym]
+
+            def parse(which: np.ndarray, state: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+                """(states at the ends, phrases ended) of some blocks, longest first, from the states in which they are entered."""
+                state, count, begin = state.copy(), np.zeros(len(which), np.int32), start[which]
+                running = np.searchsorted(-length[which], -np.arange(int(length[which[0]])), side="left")  # blocks longer than t
+                for t, m in enumerate(running.tolist()):
+                    state[:m], ended = table.step(state[:m], mine[begin[:m] + t])
                     count[:m] += ended
-                out[:, j] = np.bincount(who, weights=count + (state > 0), minlength=len(texts))
+                return state, count
+
+            entry = np.zeros(len(who), np.int64 if isinstance(table, Sparse) else np.int32)
+            end, count = parse(np.arange(len(who)), entry)
+            while True:  # a parse soon falls into step wherever it begins, so what is carried on settles in a round or two
+                carried = np.where(prev >= 0, end[prev], 0).astype(entry.dtype)
+                changed = np.flatnonzero(carried != entry)
+                if not len(changed):
+                    break
+                entry[changed] = carried[changed]
+                end[changed], count[changed] = parse(changed, entry[changed])
+            out[:, j] = np.bincount(who, weights=count + (final & (end > 0)), minlength=len(texts))
         return out / np.maximum(n, 1)[:, None], has
 
     def predict(self, texts: list[str | None]) -> tuple[list[str], np.ndarray]:
@@ -234,23 +251,27 @@ def fold(id_col: str, folds: int):
     return F.crc32(F.col(id_col).cast("string")) % folds
 
 
+def spread(text: Column, most: int) -> Column:
+    """A text, or equal stretches from all over it, `most` characters together, where it is longer."""
+    n, each = F.length(text), most // STRETCHES
+    parts = [F.substring(text, F.floor(n * i / STRETCHES).cast("int") + 1, F.lit(each)) for i in range(STRETCHES)]
+    return F.when(n > most, F.concat_ws(" ", *parts)).otherwise(text)
+
+
 def fit(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", folds: int = FOLDS, held: int | None = HELD, docs_each: int = DOCS_EACH) -> Model:
     """A model of at most `docs_each` labelled documents a language, those of least hash; fold `held` is not learned from."""
     rows = docs.where(F.col(lang_col).isNotNull() & F.col(text_col).isNotNull())
     if held is not None:
         rows = rows.where(fold(id_col, folds) != held)
-    named = rows.groupBy(F.col(lang_col).alias("l")).agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "l").limit(LANGUAGES_MOST + 1).collect()
-    if len(named) > LANGUAGES_MOST:
-        raise ValueError(f"more than {LANGUAGES_MOST} languages: raise LANGUAGES_MOST")
     first = Window.partitionBy(lang_col).orderBy(F.xxhash64(F.col(id_col)), F.col(id_col))
     chosen = rows.select(id_col, lang_col).withColumn("_r", F.row_number().over(first)).where(F.col("_r") <= docs_each).select(id_col, lang_col, "_r").collect()
     ids = sorted({r[0] for r in chosen if r[0] is not None})
-    texts = {r[0]: r[1] for r in rows.where(F.col(id_col).isin(ids)).select(id_col, F.substring(F.col(text_col), 1, CHARS_EACH)).dropDuplicates([id_col]).collect()} if ids else {}
+    texts = {r[0]: r[1] for r in rows.where(F.col(id_col).isin(ids)).select(id_col, spread(F.col(text_col), CHARS_EACH)).dropDuplicates([id_col]).collect()} if ids else {}
     samples: dict[str, list[str]] = {}
     for i, lang, _ in sorted(chosen, key=lambda r: (r[1], r[2])):
         if i in texts:
             samples.setdefault(lang, []).append(texts[i])
-    return Model(samples)
+    return Model(samples, min(CHARS_EACH, CHARS_ALL // max(1, len(samples))))
 
 
 def identify(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -289,4 +310,5 @@ def keep_identified(docs: DataFrame, model: Model, text_col: str = "text") -> Da
 def op8_cross_parsing_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = documents(spark, sf_dir)
     out = identify(docs, fit(docs))
-    return out.select("doc_id", (fold("doc_id", FOLDS) == HELD).alias("held_out"), "lang_pred", "score")
+    held = F.coalesce(fold("doc_id", FOLDS) == HELD, F.lit(True))  # a row without an id is not learned from
+    return out.select("doc_id", held.alias("held_out"), "lang_pred", "score")

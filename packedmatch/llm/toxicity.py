@@ -10,8 +10,8 @@ states pools them; a text's score is the largest of its windows, and every windo
 Learning: documents have labels, windows do not, so each step learns from a document's highest window (of clean
 documents also from others). In the first epochs the highest is told by word counts alone: the window that holds the word seen
 in the most toxic documents for its number of clean ones. Gradients are written out by hand (back through time), steps
-are Adam's. ``SAMPLE`` labelled documents at most are learned from, those of least hash, and of each the first
-``LEARN_WORDS`` words; scoring has no such bounds.
+are Adam's. ``SAMPLE`` labelled documents at most are learned from, those of least hash; of these, whole texts of up to ``LEARN_BYTES`` bytes
+(longer ones are not in the sample, which bounds it by SAMPLE x LEARN_BYTES). Scoring has no such bounds.
 
 Inference keeps, for each different word, its input to both directions' gates, so that a step is one gather and one small
 product for all windows of a batch.
@@ -33,7 +33,7 @@ from packedmatch.llm.common import bounded, documents, sql_bytes, values
 from packedmatch.session import ensure_shipped
 
 WINDOW, STRIDE, HIDDEN, DIM, ATTEND = 32, 16, 8, 16, 12
-WORD_ROWS, CHAR_ROWS, SEEN, SAMPLE, LEARN_WORDS, KEPT_WORDS = 1 << 15, 1 << 13, 4, 4000, 4000, 200_000
+WORD_ROWS, CHAR_ROWS, SEEN, SAMPLE, LEARN_BYTES, KEPT_WORDS = 1 << 15, 1 << 13, 4, 4000, 1 << 16, 200_000
 FOLDS, HELD, WORD_BYTES = 5, 0, 40
 
 #: Words are runs of digits, ASCII letters (lower-cased), `@`, `$`, `*`, `!` inside words, and non-ASCII bytes.
@@ -234,7 +234,7 @@ def _windowed(ids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 
 def train(samples: list[tuple[bytes, int]], epochs: int = 14, steps: int = 450, batch: int = 128, seed: int = 5) -> Network | None:
     """A network from (text, label) pairs, in `epochs` rounds or as many as make `steps` steps; None if a label is missing altogether."""
-    texts = [(words_of(t)[:LEARN_WORDS], y) for t, y in samples]
+    texts = [(words_of(t), y) for t, y in samples]
     texts = [(w, y) for w, y in texts if w]
     if len({y for _, y in texts}) < 2:
         return None
@@ -361,8 +361,8 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
     if not label:
         return None
     chosen = docs.sparkSession.createDataFrame([(i,) for i in label], f"_l {dict(docs.dtypes)[id_col]}")
-    texts = docs.select(F.col(id_col).alias("_i"), sql_bytes(text_col).alias("_t")).join(F.broadcast(chosen), F.col("_i") == F.col("_l")).where("_t is not null")
-    got = {r["_i"]: bytes(r["_t"]) for r in texts.select("_i", F.substring("_t", 1, 16 * LEARN_WORDS).alias("_t")).collect()}
+    texts = docs.select(F.col(id_col).alias("_i"), sql_bytes(text_col).alias("_t")).join(F.broadcast(chosen), F.col("_i") == F.col("_l")).where(F.octet_length("_t") <= LEARN_BYTES)
+    got = {r["_i"]: bytes(r["_t"]) for r in texts.select("_i", "_t").collect()}
     return train([(got[i], label[i]) for i in sorted(got)])
 
 
@@ -384,4 +384,4 @@ def score(docs: DataFrame, net: Network | None, id_col: str = "doc_id", text_col
 def op7_recurrent_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = documents(spark, sf_dir)
     out = score(docs, fit(docs, spark.read.parquet(f"{sf_dir}/labels.parquet")))
-    return out.select("doc_id", (F.crc32(F.col("doc_id").cast("string")) % FOLDS == HELD).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
+    return out.select("doc_id", F.coalesce(F.crc32(F.col("doc_id").cast("string")) % FOLDS == HELD, F.lit(True)).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))

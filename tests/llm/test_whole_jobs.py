@@ -195,6 +195,22 @@ def test_damaged_and_compressed_archives():
 
 
 # ---- 7 -------------------------------------------------------------------------------------------------------------
+def test_toxic_words_late_in_a_text_are_learned(spark):
+    random.seed(3)
+    plain = [f"word{i}" for i in range(200)]
+    rows, labels = [], []
+    for i in range(160):
+        text = random.choices(plain, k=5000 if i % 8 == 0 else 40)
+        if i % 2 == 0:
+            text[-3:] = ["vile", "foul", "nasty"]
+        rows.append((i, " ".join(text), "en", "a", 0))
+        labels.append((i, 0, (i + 1) % 2))
+    net = toxicity.fit(spark.createDataFrame(rows, DOCS), spark.createDataFrame(labels, "doc_id long, quality int, toxic int"))
+    late = [("late " + " ".join(random.choices(plain, k=4500)) + " vile foul nasty").encode(), " ".join(random.choices(plain, k=4500)).encode()]
+    a, b = toxicity.Scorer(net).scores(late)
+    assert a > 0.5 > b
+
+
 def test_all_of_a_long_run_is_read():
     random.seed(7)
     run = "".join(chr(random.randint(0x4E00, 0x9FFF)) for _ in range(300))
@@ -240,8 +256,33 @@ def test_languages_of_large_alphabets():
         to = langid.suffix_automaton(line, 0)
         for i, x in enumerate(tests[:3]):
             low = [ord(ch) if ch.isalpha() else 0 for ch in x.lower()]
-            cut = [low[k : k + langid.BLOCK] for k in range(0, len(low), langid.BLOCK)]
-            assert model.rates([x])[0][0][j] * len(low) == pytest.approx(sum(langid.phrases_of(b, to) for b in cut))
+            assert model.rates([x])[0][0][j] * len(low) == pytest.approx(langid.phrases_of(low, to))
+
+
+def test_parse_of_long_texts_is_that_of_the_whole(monkeypatch):
+    random.seed(5)
+    samples = {s: ["".join(random.choices("ab ", [5, 4, 1], k=300)) for _ in range(3)] for s in "xyz"}
+    texts = ["".join(random.choices("abc ", [5, 4, 0.05, 1], k=n)) for n in (1, 7, 8, 9, 40, 400, 3000)] + ["a" * 500, "", "ab" * 300]
+    for dense in (0, 1 << 20):
+        model = langid.Model(samples, dense_most=dense)
+        monkeypatch.setattr(langid, "BLOCK", 1 << 20)
+        whole = model.rates(texts)[0]
+        for block in (1, 2, 8, 33):
+            monkeypatch.setattr(langid, "BLOCK", block)
+            assert (model.rates(texts)[0] == whole).all()
+
+
+def test_many_languages_are_learned(spark):
+    random.seed(6)
+    letters = [chr(c) for c in range(0x61, 0x7B)]
+    words = {f"l{i:02}": ["".join(random.choices(letters, k=6)) for _ in range(20)] for i in range(80)}
+    rows = [(i, " ".join(random.choices(words[s], k=30)), s, "a", 0) for i, s in enumerate(list(words) * 4)] + [(999, "q " * 100_000 + "zebra end", "l00", "a", 0)]
+    df = spark.createDataFrame(rows, DOCS)
+    model = langid.fit(df)
+    assert model.names == sorted(words)
+    got = {r["doc_id"]: r["lang_pred"] for r in langid.identify(df.where("doc_id < 999"), model).collect()}
+    assert sum(got[i] == r[2] for i, r in enumerate(rows[:-1])) > 0.95 * len(got)
+    assert df.select(langid.spread(F.col("text"), 80)).where("doc_id = 999").first()[0].endswith("q q q") and df.select(langid.spread(F.lit("short"), 80)).first()[0] == "short"
 
 
 def test_ties_between_languages_drop_no_document(spark):
