@@ -45,10 +45,11 @@ def sql_bytes(name: str = "text") -> Column:
 def bucketed(scratch, df: DataFrame, key: str, total: int, name: str) -> DataFrame:
     """`df` written to the shared folder in buckets by hash of `key`, so that what is learned about a key joins it without moving its rows.
 
-    Buckets hold some 24 of the `total` megabytes each. Spark knows buckets only of tables in its catalog; the entry goes as soon as it is read.
+    Buckets hold some 24 of the `total` megabytes each, and are as many as a shuffle has parts at least: Spark would rather shuffle a table of
+    fewer buckets anew. Spark knows buckets only of tables in its catalog; the entry goes as soon as it is read.
     """
     spark = df.sparkSession
-    buckets = int(min(100_000, max(spark.sparkContext.defaultParallelism, total // (24 << 20))))
+    buckets = int(min(100_000, max(int(spark.conf.get("spark.sql.shuffle.partitions")), total // (24 << 20))))
     table = f"packedmatch_{name}_{uuid.uuid4().hex}"
     df.write.format("parquet").bucketBy(buckets, key).option("path", f"{scratch.root}/{name}").saveAsTable(table)
     out = spark.table(table)

@@ -283,7 +283,7 @@ def identify(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: st
 
     def run(batches):
         m = held.value
-        for b in bounded(batches, "_text", 4 << 20):
+        for b in bounded(batches, "_text", 1 << 20):
             names, score = m.predict(b.column("_text").to_pylist())
             yield pa.RecordBatch.from_arrays([b.column("_id"), pa.array(names), pa.array(score)], ["_id", "lang_pred", "score"])
 
@@ -300,7 +300,7 @@ def keep_identified(docs: DataFrame, model: Model, text_col: str = "text") -> Da
 
     def run(batches):
         m = held.value
-        for b in bounded(batches, place, 4 << 20):
+        for b in bounded(batches, place, 1 << 20):
             names, _ = m.predict(b.column(place).to_pylist())
             yield b.filter(pa.array(np.array(names) != "und"))
 
