@@ -6,8 +6,8 @@ from dataclasses import dataclass
 
 import numpy as np
 
-EXPLICIT = "block_no int, start_pos long, n int, u int, refs array<int>, labels string, halo string, charset binary"
-IMPLICIT = "block_no int, start_pos long, n int, u int, alphabet string, codes array<int>, halo string, charset binary"
+EXPLICIT = "row_key long, blocks int, block_no int, start_pos long, n int, u int, refs array<int>, labels string, halo string, charset binary"
+IMPLICIT = "row_key long, blocks int, block_no int, start_pos long, n int, u int, alphabet string, codes array<int>, halo string, charset binary"
 MATCHES = "end_pos long"
 
 

@@ -155,16 +155,48 @@ def with_shortcut(packed: DataFrame, tau: int, m: int, k: int) -> DataFrame:
     return _emit(packed, kernel, "node_id int, len int, shortcut int")
 
 
-def check(packed: DataFrame, tau: int) -> DataFrame:
-    """(id, block_no, n, anchors, bound, farthest, hops): the two properties of the set, measured."""
-    check_tau(tau)
+def check(packed: DataFrame, taus: int | list[int]) -> DataFrame:
+    """(id, block_no, tau, n, anchors, bound, farthest, hops): the two properties of the set, measured for one spacing or several over one scan."""
+    taus = taus if isinstance(taus, list) else [taus]
+    for t in taus:
+        check_tau(t)
 
     def kernel(trie):
-        c = Anchors(trie, tau)
-        selection = c.hops
-        for v in range(1, trie.nodes):
-            c.nearest(v)
-        n = trie.nodes - 1
-        return [(n, len(c.length), 1 + n // tau, c.farthest, selection)]
+        out, n = [], trie.nodes - 1
+        for t in taus:
+            c = Anchors(trie, t)
+            selection = c.hops
+            for v in range(1, trie.nodes):
+                c.nearest(v)
+            out.append((t, n, len(c.length), 1 + n // t, c.farthest, selection))
+        return out
 
-    return _emit(packed, kernel, "n long, anchors long, bound long, farthest long, hops long")
+    return _emit(packed, kernel, "tau int, n long, anchors long, bound long, farthest long, hops long")
+
+
+def with_transitions(packed: DataFrame, tau: int, expression: str) -> DataFrame:
+    """(id, block_no, node_id, len, plain, restart): anchors with the states that their phrase leads to from each state, and from
+    matches that begin inside it, as sets of state numbers."""
+    from packedmatch.operators.nfa import build
+    from packedmatch.operators.regex import Rows
+    from packedmatch.plans.planner import plan_regex
+
+    check_tau(tau)
+    ensure_shipped(packed.sparkSession)
+    implicit = is_implicit(packed)
+    cols = packed.where("n is not null").select("id", "block_no", *needed(packed))
+    plan = plan_regex(expression, build(expression).n, tau, "int", "set", "split", None, None)
+    ints = pa.list_(pa.int32())
+
+    def run(batches):
+        for b in batches:
+            nfa = build(expression)
+            for i in range(b.num_rows):
+                rows = Rows(row_trie(b, i, implicit), nfa, plan)
+                own = rows.anchors.members()
+                at = pa.array([i] * len(own), pa.int64())
+                sets = [[[s for s in range(nfa.n) if r >> s & 1] for r in rows.plain[a]] for a in own]
+                restart = [[s for s in range(nfa.n) if rows.restart[a] >> s & 1] for a in own]
+                yield pa.RecordBatch.from_arrays([b.column("id").take(at), b.column("block_no").take(at), pa.array(own, pa.int32()), pa.array([rows.anchors.length[a] for a in own], pa.int32()), pa.array(sets, pa.list_(ints)), pa.array(restart, ints)], ["id", "block_no", "node_id", "len", "plain", "restart"])
+
+    return cols.mapInArrow(run, f"id {dict(cols.dtypes)['id']}, block_no int, node_id int, len int, plain array<array<int>>, restart array<int>")

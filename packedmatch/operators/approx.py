@@ -18,10 +18,10 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from packedmatch.model import Trie
+from packedmatch.model import Trie, code_points
 from packedmatch.operators.anchors import Anchors
-from packedmatch.operators.codec import is_implicit, may_contain, needed, row_trie
-from packedmatch.operators.engines import ENGINES, Work
+from packedmatch.operators.codec import halo_of, is_implicit, may_contain, needed, row_trie
+from packedmatch.operators.engines import ENGINES, Work, bits
 from packedmatch.operators.windows import Windows
 from packedmatch.plans.planner import ApproxPlan, plan_approx
 from packedmatch.session import ensure_shipped
@@ -334,14 +334,15 @@ def search(packed: DataFrame, pattern: str, k: int = 0, tau: int | None = None,
     plan = plan_approx(pattern, k, tau, engine, preset, dictionary, method if not (classify or first_only) else "walk", is_implicit(packed))
 
     def ends(b, i, trie):
-        return (block_ends(trie, plan, b.column("halo")[i].as_py() or "", len_of(b, i)) + (b.column("start_pos")[i].as_py() - 1),)
+        halo = halo_of(b, i, plan.m + plan.k) if plan.k < plan.m else ""
+        return (block_ends(trie, plan, halo, len_of(b, i)) + (b.column("start_pos")[i].as_py() - 1),)
 
     def first(b, i, trie):
-        got = [1] if plan.k >= plan.m else walk(trie, plan, b.column("halo")[i].as_py() or "", first_only=True).ends[:1]
+        got = [1] if plan.k >= plan.m else walk(trie, plan, halo_of(b, i, plan.m + plan.k), first_only=True).ends[:1]
         return (np.array(got, np.int64) + (b.column("start_pos")[i].as_py() - 1),)
 
     def classes(b, i, trie):
-        found = walk(trie, plan, b.column("halo")[i].as_py() or "", classify=True)
+        found = walk(trie, plan, halo_of(b, i, plan.m + plan.k), classify=True)
         at = b.column("start_pos")[i].as_py() - 1
         return (np.array(found.ends, np.int64) + at, [e in found.internal for e in found.ends], [e in found.overlap for e in found.ends])
 
@@ -360,7 +361,7 @@ def describe(packed: DataFrame, pattern: str, k: int, tau: int | None = None, en
     ints = pa.list_(pa.int32())
 
     def rows(b, i, trie):
-        got = walk(trie, plan, b.column("halo")[i].as_py() or "", describe=True).rows
+        got = walk(trie, plan, halo_of(b, i, plan.m + plan.k), describe=True).rows
         return tuple(map(list, zip(*got)))
 
     fields = [("elem_no", pa.int32(), "int"), ("u", pa.int64(), "long"), ("l", pa.int32(), "int"), ("rpre", pa.string(), "string"), ("rsuf", pa.string(), "string"), ("mi", ints, "array<int>"), ("mo", ints, "array<int>"), ("m", pa.list_(pa.int64()), "array<long>")]
@@ -377,12 +378,12 @@ def search_many(packed: DataFrame, patterns: list[tuple[int, str, int]], tau: in
         return packed.sparkSession.createDataFrame([], f"id {dict(packed.dtypes)['id']}, pattern_id int, end_pos long")
 
     def kernel(b, i, trie):
-        halo, at, names, ends = b.column("halo")[i].as_py() or "", b.column("start_pos")[i].as_py() - 1, [], []
+        at, names, ends = b.column("start_pos")[i].as_py() - 1, [], []
         wanted = None if asked is None else set(b.column(asked)[i].as_py() or ())
         for number, plan in plans:
             if wanted is not None and number not in wanted:
                 continue
-            got = block_ends(trie, plan, halo, len_of(b, i)) + at
+            got = block_ends(trie, plan, halo_of(b, i, plan.m + plan.k), len_of(b, i)) + at
             names.append(np.full(len(got), number))
             ends.append(got)
         return (np.concatenate(names), np.concatenate(ends)) if names else ()
@@ -390,24 +391,111 @@ def search_many(packed: DataFrame, patterns: list[tuple[int, str, int]], tau: in
     return _run(packed, plans[0][1], False, kernel, [("pattern_id", pa.int32(), "int"), *_END], extra=(asked,) if asked else ())
 
 
-def search_table(packed: DataFrame, patterns: DataFrame, most: int = 10_000, **options) -> DataFrame:
-    """`search_many` for a table of patterns (pattern_id, pattern, k), read in blocks of at most `most` patterns."""
-    out, block = None, []
-    rows = [(r["pattern_id"], r["pattern"], r["k"]) for r in patterns.orderBy("pattern_id").limit(most + 1).collect()]
-    if len(rows) > most:
-        raise ValueError(f"more than {most} patterns: search them in blocks")
-    return search_many(packed, rows, **options)
+def search_table(packed: DataFrame, patterns: DataFrame, most: int = 1000, **options) -> DataFrame:
+    """`search_many` for a table of patterns (pattern_id, pattern, k) of any size: a scan of the packed rows for each block of `most` patterns."""
+    found, block = search_many(packed, [], **options), []
+    for r in patterns.orderBy("pattern_id").toLocalIterator():
+        block.append((r["pattern_id"], r["pattern"], r["k"]))
+        if len(block) == most:
+            found, block = found.unionByName(search_many(packed, block, **options)), []
+    return found.unionByName(search_many(packed, block, **options)) if block else found
 
 
-def counters(packed: DataFrame, pattern: str, k: int, tau: int, engine: str = "bits") -> DataFrame:
-    """(id, counter, value) of the walking search: what it kept, read and found in each block."""
-    plan = plan_approx(pattern, k, tau, engine, None, None, "walk", is_implicit(packed))
+def search_probes(packed: DataFrame, patterns: DataFrame, most: int = 10_000) -> DataFrame:
+    """(id, pattern_id, end_pos) for a table of many patterns (pattern_id, pattern, k < m): one pass over a block's text for all of them.
 
-    def kernel(b, i, trie):
-        got = walk(trie, plan, b.column("halo")[i].as_py() or "").counters
-        return (list(got), [float(x) for x in got.values()])
+    Of k + 1 pieces of a pattern one occurs unchanged in every match. Pieces are told by hashes of their first characters, looked up for all
+    places of a block at once; around each place the pattern is verified. A scan takes `most` patterns at most, a larger table more scans.
+    """
+    found, block = None, []
+
+    def scan(rows):
+        out = _probe_scan(packed, rows)
+        return out if found is None else found.unionByName(out)
+
+    for r in patterns.orderBy("pattern_id").toLocalIterator():
+        block.append((r["pattern_id"], r["pattern"], r["k"]))
+        if len(block) == most:
+            found, block = scan(block), []
+    return scan(block) if block or found is None else found
+
+
+def _piece_hashes(points: np.ndarray, n: int) -> np.ndarray:
+    """A hash of the n characters at each place."""
+    out = np.zeros(max(0, len(points) - n + 1), np.uint64)
+    for i in range(n):
+        out = (out ^ points[i : i + len(out)]) * np.uint64(0x9E3779B97F4A7C15)
+    return out
+
+
+def _probe_scan(packed: DataFrame, patterns: list[tuple[int, str, int]]) -> DataFrame:
+    ensure_shipped(packed.sparkSession)
+    implicit = is_implicit(packed)
+    cut: dict[int, dict[int, list[tuple[int, int]]]] = {}  # characters of a piece -> its hash -> (pattern, characters before the piece)
+    for number, (_, p, k) in enumerate(patterns):
+        if not 0 <= k < len(p):
+            raise ValueError(f"a probe has fewer errors than characters: {p!r}, {k}")
+        size = len(p) // (k + 1)
+        hashes = _piece_hashes(code_points(p), size)
+        for i in range(k + 1):
+            cut.setdefault(size, {}).setdefault(int(hashes[i * size]), []).append((number, i * size))
+    tables = [(n, np.array(sorted(held), np.uint64), [held[h] for h in sorted(held)]) for n, held in sorted(cut.items())]
+    width = max((len(p) + k for _, p, k in patterns), default=0)
+    cols = packed.where("n > 0").select("id", "start_pos", "halo", *needed(packed))
+
+    def ends_of(text: str, before: int):
+        """(patterns, ends beyond the first `before` characters) of a text."""
+        points, spans = code_points(text), {}
+        for n, keys, held in tables:
+            h = _piece_hashes(points, n)
+            at = np.minimum(np.searchsorted(keys, h), len(keys) - 1)
+            for place in np.flatnonzero(keys[at] == h).tolist():
+                for number, offset in held[at[place]]:
+                    spans.setdefault(number, []).append(place - offset)
+        names, ends = [], []
+        for number, starts in spans.items():
+            _, p, k = patterns[number]
+            got = set()
+            for s in sorted(set(starts)):
+                low = max(0, s - k)
+                got.update(low + j for j in bits(p, text[low : s + len(p) + k], k))
+            kept = sorted(e for e in got if e > before)
+            names += [patterns[number][0]] * len(kept)
+            ends += kept
+        return names, ends
+
+    def run(batches):
+        for b in batches:
+            own, names, ends = [], [], []
+            for i in range(b.num_rows):
+                halo = halo_of(b, i, width)[-width:]
+                got = ends_of(halo + row_trie(b, i, implicit).text(), len(halo))
+                own += [i] * len(got[0])
+                names += got[0]
+                base = b.column("start_pos")[i].as_py() - 1 - len(halo)
+                ends += [base + e for e in got[1]]
+            yield pa.RecordBatch.from_arrays([b.column("id").take(pa.array(own, pa.int64())), pa.array(names, pa.int32()), pa.array(ends, pa.int64())], ["id", "pattern_id", "end_pos"])
+
+    return cols.mapInArrow(run, f"id {dict(cols.dtypes)['id']}, pattern_id int, end_pos long")
 
-    return _run(packed, plan, False, kernel, [("counter", pa.string(), "string"), ("value", pa.float64(), "double")])
+
+#: What `counters` counts.
+COUNTERS = ("n", "u", "occ", "anchors", "selection_hops", "farthest", "window_chars", "engine_work", "overlap_entries", "overlap_most", "internal_entries", "cells", "prefix_cases")
+
+
+def counters(packed: DataFrame, pattern: str, k: int, taus: int | list[int], engine: str = "bits") -> DataFrame:
+    """(id, row_key, block_no, tau, counter, value) of the walking search: what it kept, read and found in each block, for one spacing or several over one scan."""
+    plans = [plan_approx(pattern, k, t, engine, None, None, "walk", is_implicit(packed)) for t in (taus if isinstance(taus, list) else [taus])]
+
+    def kernel(b, i, trie):
+        out, halo = [], halo_of(b, i, len(pattern) + k)
+        for plan in plans:
+            got = walk(trie, plan, halo).counters
+            out += [(b.column("row_key")[i].as_py(), b.column("block_no")[i].as_py(), plan.tau, c, float(got[c])) for c in COUNTERS]
+        return tuple(map(list, zip(*out)))
+
+    fields = [("row_key", pa.int64(), "long"), ("block_no", pa.int32(), "int"), ("tau", pa.int32(), "int"), ("counter", pa.string(), "string"), ("value", pa.float64(), "double")]
+    return _run(packed, plans[0], False, kernel, fields, extra=("row_key",))
 
 
 # ---- plain texts --------------------------------------------------------------------------------------------------

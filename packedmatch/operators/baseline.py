@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 
 from packedmatch.model import Trie
 from packedmatch.operators import approx, regex
-from packedmatch.operators.codec import decode, is_implicit, needed, row_trie
+from packedmatch.operators.codec import decode, halo_of, is_implicit, needed, row_trie
 from packedmatch.operators.nfa import Automaton, build
 from packedmatch.session import ensure_shipped
 
@@ -43,8 +43,8 @@ def root_only_exact(packed: DataFrame, pattern: str) -> DataFrame:
     return approx.search(packed, pattern, 0, tau=1 << 30, method="walk")
 
 
-def exact_border(trie: Trie, pattern: str) -> list[int]:
-    """Ends of the pattern itself: a border automaton over the elements; a node's moves are read once for each state met."""
+def exact_border(trie: Trie, pattern: str, halo: str = "") -> list[int]:
+    """Ends of the pattern itself: a border automaton over the elements, begun with the characters before them; a node's moves are read once for each state met."""
     m = len(pattern)
     border = [0] * (m + 1)
     j = 0
@@ -81,6 +81,8 @@ def exact_border(trie: Trie, pattern: str) -> list[int]:
         return s, depths
 
     out, s, u = [], 0, 0
+    for c in halo:
+        s = step(s, c)
     for v in trie.tokens.tolist():
         s, depths = after(s, v)
         out += [u + d for d in depths]
@@ -89,8 +91,19 @@ def exact_border(trie: Trie, pattern: str) -> list[int]:
 
 
 def exact_implicit(packed: DataFrame, pattern: str) -> DataFrame:
-    """(id, end_pos) of exact occurrences in a packed table (made for implicit labels; either code will do); one block a text."""
-    return _per_row(packed, lambda t: exact_border(t, pattern))
+    """(id, end_pos) of exact occurrences in a packed table (made for implicit labels; either code will do)."""
+    ensure_shipped(packed.sparkSession)
+    implicit, back = is_implicit(packed), len(pattern) - 1
+    cols = packed.where("n > 0").select("id", "start_pos", "halo", *needed(packed))
+
+    def run(batches):
+        for b in batches:
+            bases = (b.column("start_pos")[i].as_py() - 1 for i in range(b.num_rows))
+            got = [[x + base for x in exact_border(row_trie(b, i, implicit), pattern, halo_of(b, i, back)[-back:] if back else "")] for i, base in enumerate(bases)]
+            own = np.repeat(np.arange(len(got)), [len(g) for g in got])
+            yield pa.RecordBatch.from_arrays([b.column("id").take(pa.array(own, pa.int64())), pa.array([x for g in got for x in g], pa.int64())], ["id", "end_pos"])
+
+    return cols.mapInArrow(run, f"id {dict(cols.dtypes)['id']}, end_pos long")
 
 
 class PositionTable:
@@ -111,42 +124,36 @@ class PositionTable:
         self.follow[0] = first
         for j in range(n):
             self.follow[1 << j : 2 << j] = self.follow[: 1 << j] | follows[j] | first
+        self.first, self.heads, self.closed = first, [a for a, _, _, _ in nfa.edges], nfa.closed
         self.of = {c: sum(1 << j for j, (_, chars, negated, _) in enumerate(nfa.edges) if (c in chars) != negated) for c in set(alphabet)}
 
-    def ends(self, text: str) -> list[int]:
-        out, s, follow = [], 0, self.follow.tolist() if len(self.follow) < 4096 else self.follow
+    def ends(self, text: str, entry: int = 0) -> list[int]:
+        """Ends in a text that is entered with the states `entry` of the automaton (without the start)."""
+        out, follow = [], self.follow.tolist() if len(self.follow) < 4096 else self.follow
+        reach = 0
+        for state, closed in enumerate(self.closed):
+            if entry >> state & 1:
+                reach |= closed
+        may = self.first | sum(1 << j for j, a in enumerate(self.heads) if reach >> a & 1)
         for j, c in enumerate(text, 1):
-            s = int(follow[s]) & self.of[c]
+            s = may & self.of[c]
             if s & self.last:
                 out.append(j)
+            may = int(follow[s])
         return out
 
 
 def position_automaton(packed: DataFrame, expression: str) -> DataFrame:
-    """Regular-expression search by a table of position sets, on expanded blocks."""
+    """Regular-expression search by a table of position sets, on expanded blocks; blocks are entered with the states of those before."""
     nfa = build(expression)
     if len(nfa.edges) > STATES_MOST:
         raise ValueError(f"the table takes at most {STATES_MOST} positions, not {len(nfa.edges)}")
 
-    def kernel(t: Trie) -> list[int]:
-        text = t.text()
-        return PositionTable(build(expression), text).ends(text)
-
-    return _per_row(packed, kernel)
+    def kernel(trie, entries, base):
+        text = trie.text()
+        return ([e + base for e in PositionTable(build(expression), text).ends(text, entries[0])],)
 
-
-def _per_row(packed: DataFrame, kernel) -> DataFrame:
-    ensure_shipped(packed.sparkSession)
-    implicit = is_implicit(packed)
-    cols = packed.where("n > 0").select("id", *needed(packed))
-
-    def run(batches):
-        for b in batches:
-            got = [kernel(row_trie(b, i, implicit)) for i in range(b.num_rows)]
-            own = np.repeat(np.arange(len(got)), [len(g) for g in got])
-            yield pa.RecordBatch.from_arrays([b.column("id").take(pa.array(own, pa.int64())), pa.array([x for g in got for x in g], pa.int64())], ["id", "end_pos"])
-
-    return cols.mapInArrow(run, f"id {dict(cols.dtypes)['id']}, end_pos long")
+    return regex._kernel_rows(packed, kernel, [("end_pos", pa.int64(), "long")], [expression])
 
 
 def rlike_documents(df: DataFrame, id_col: str, text_col: str, expression: str) -> DataFrame:

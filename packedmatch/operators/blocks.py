@@ -2,19 +2,20 @@
 
 from __future__ import annotations
 
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from packedmatch.operators.codec import is_implicit, needed, row_trie
+from packedmatch.operators.codec import charset, is_implicit, needed, row_trie
 from packedmatch.session import ensure_shipped
 
 
 def tails(packed: DataFrame, width: int) -> DataFrame:
-    """(id, block_no, tail): the last `width` characters of each block, read from its last elements."""
+    """(id, row_key, block_no, tail): the last `width` characters of each block of texts of several, read from its last elements."""
     ensure_shipped(packed.sparkSession)
     implicit = is_implicit(packed)
-    cols = packed.where("n > 0").select("id", "block_no", *needed(packed))
+    cols = packed.where("n > 0 and blocks > 1").select("id", "row_key", "block_no", *needed(packed))
 
     def run(batches):
         for b in batches:
@@ -27,23 +28,30 @@ def tails(packed: DataFrame, width: int) -> DataFrame:
                     left -= len(got[-1])
                     e -= 1
                 out.append("".join(reversed(got)))
-            yield pa.RecordBatch.from_arrays([b.column("id"), b.column("block_no"), pa.array(out, pa.string())], ["id", "block_no", "tail"])
+            yield pa.RecordBatch.from_arrays([b.column("id"), b.column("row_key"), b.column("block_no"), pa.array(out, pa.string())], ["id", "row_key", "block_no", "tail"])
 
-    return cols.mapInArrow(run, f"id {dict(cols.dtypes)['id']}, block_no int, tail string")
+    return cols.mapInArrow(run, f"id {dict(cols.dtypes)['id']}, row_key long, block_no int, tail string")
+
+
+def _signatures(halo: pd.Series, signature: pd.Series) -> pd.Series:
+    """Signatures of blocks that also know the characters of their halo."""
+    joined = [None if s is None else (int.from_bytes(s) | int.from_bytes(charset(h))).to_bytes(len(s)) if h else s for h, s in zip(halo, signature)]
+    return pd.Series(joined, dtype=object)
 
 
 def widen_halo(packed: DataFrame, width: int) -> DataFrame:
     """The packed table with halos of `width` characters, for m + k beyond what was stored: tails of a few bytes a block are handed on.
 
-    A block may be shorter than the width, so the tails of all earlier blocks within reach are joined.
+    A block may be shorter than the width, so the tails of all earlier blocks within reach are joined. The signatures learn the new characters.
     """
     t = tails(packed, width)
-    size = packed.agg(F.min(F.when(F.col("n") > 0, F.col("u")))).first()[0] or 1
+    size = packed.agg(F.min(F.when((F.col("n") > 0) & (F.col("block_no") + 1 < F.col("blocks")), F.col("u")))).first()[0] or 1
     reach = -(-width // size)
-    handed = t.select("id", F.explode(F.sequence(F.col("block_no") + 1, F.col("block_no") + reach)).alias("_to"), "block_no", "tail")
-    joined = handed.groupBy(F.col("id").alias("_i"), "_to").agg(F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("block_no", "tail"))), lambda x: x["tail"]), "").alias("_before"))
-    out = packed.join(joined, packed["id"].eqNullSafe(joined["_i"]) & (packed["block_no"] == joined["_to"]), "left")
-    return out.select(*[F.when(F.col("block_no") > 0, F.expr(f"right(coalesce(_before, ''), {width})")).otherwise(F.col("halo")).alias("halo") if c == "halo" else packed[c] for c in packed.columns])
+    handed = t.select("id", "row_key", F.explode(F.sequence(F.col("block_no") + 1, F.col("block_no") + reach)).alias("_to"), "block_no", "tail")
+    joined = handed.groupBy(F.col("id").alias("_i"), F.col("row_key").alias("_k"), "_to").agg(F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("block_no", "tail"))), lambda x: x["tail"]), "").alias("_before"))
+    out = packed.join(joined, (packed["row_key"] == joined["_k"]) & packed["id"].eqNullSafe(joined["_i"]) & (packed["block_no"] == joined["_to"]), "left")
+    wide = out.select(*[F.when(F.col("block_no") > 0, F.expr(f"right(coalesce(_before, ''), {width})")).otherwise(F.col("halo")).alias("halo") if c == "halo" else packed[c] for c in packed.columns])
+    return wide.withColumn("charset", F.when(F.col("blocks") > 1, F.pandas_udf(_signatures, "binary")("halo", "charset")).otherwise(F.col("charset")))
 
 
 def phrase_of_position(matches: DataFrame, lengths: DataFrame) -> DataFrame:

@@ -1,7 +1,8 @@
 """Dictionary codes of texts: explicit labels, implicit labels, and a history-window code for size comparison.
 
-A text is cut into blocks of ``block_chars`` characters that are coded by themselves, each a row of the packed table. A row
-carries the ``halo_chars`` characters before its block, so that matches across blocks need no join, and a signature of
+A text is cut into blocks of ``block_chars`` characters that are coded by themselves, each a row of the packed table. ``row_key``
+tells the blocks of one input row, whose id may be null or repeat, from all others; ``blocks`` is their number, so that what concerns a text of
+one block, and most do, needs no shuffle. A row carries the ``halo_chars`` characters before its block, so that matches across blocks need no join, and a signature of
 the characters of block and halo, by which blocks are skipped. Null texts have no row content (n is null);
 empty texts have n = u = 0.
 """
@@ -10,6 +11,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -109,16 +111,18 @@ def encode(df: DataFrame, id_col: str, text_col: str, codec: str = "explicit", b
 
     def rows(text: str | None):
         if text is None:
-            yield (0, 1, None, None, None, None, None, None)
+            yield (1, 0, 1, None, None, None, None, None, None)
             return
+        blocks = max(1, -(-len(text) // block_chars))
         for number, at in enumerate(range(0, max(len(text), 1), block_chars)):
             block, halo = text[at : at + block_chars], text[max(0, at - halo_chars) : at]
             body = parse_explicit(block) if codec == "explicit" else parse_implicit(block)
             n = len(body[0]) if codec == "explicit" else len(body[1])
-            yield (number, at + 1, n, len(block), *body, halo, charset(halo + block))
+            yield (blocks, number, at + 1, n, len(block), *body, halo, charset(halo + block))
 
     def run(batches):
-        kinds = pa.schema([("block_no", pa.int32()), ("start_pos", pa.int64()), ("n", pa.int32()), ("u", pa.int32()), *([("refs", pa.list_(pa.int32())), ("labels", pa.string())] if codec == "explicit" else [("alphabet", pa.string()), ("codes", pa.list_(pa.int32()))]), ("halo", pa.string()), ("charset", pa.binary())])
+        kinds = pa.schema([("row_key", pa.int64()), ("blocks", pa.int32()), ("block_no", pa.int32()), ("start_pos", pa.int64()), ("n", pa.int32()), ("u", pa.int32()), *([("refs", pa.list_(pa.int32())), ("labels", pa.string())] if codec == "explicit" else [("alphabet", pa.string()), ("codes", pa.list_(pa.int32()))]), ("halo", pa.string()), ("charset", pa.binary())])
+        key = (TaskContext.get().partitionId() << 40) - 1
         for b in batches:
             own, cells, size = [], [], 0
 
@@ -128,10 +132,11 @@ def encode(df: DataFrame, id_col: str, text_col: str, codec: str = "explicit", b
 
             texts = b.column("_text")
             for i in range(b.num_rows):
+                key += 1
                 for r in rows(texts[i].as_py()):
                     own.append(i)
-                    cells.append(r)
-                    size += r[3] or 0
+                    cells.append((key, *r))
+                    size += r[4] or 0
                     if size > 4 << 20:
                         yield out()
                         own, cells, size = [], [], 0
@@ -155,24 +160,34 @@ def row_trie(batch: pa.RecordBatch, row: int, implicit: bool) -> Trie | None:
     return explicit_trie(refs.values.to_numpy(), batch.column("labels")[row].as_py()) if refs.is_valid else None
 
 
+def halo_of(batch: pa.RecordBatch, row: int, width: int) -> str:
+    """The characters before a block; too few of them for a search that looks back `width` would lose matches, and are refused."""
+    halo = batch.column("halo")[row].as_py() or ""
+    if len(halo) < min(width, batch.column("start_pos")[row].as_py() - 1):
+        raise ValueError(f"blocks carry {len(halo)} characters before them, the search needs {width}: use blocks.widen_halo(packed, {width})")
+    return halo
+
+
 def needed(packed: DataFrame) -> list[str]:
     return ["alphabet", "codes"] if is_implicit(packed) else ["refs", "labels"]
 
 
 def decode(packed: DataFrame) -> DataFrame:
-    """(id, text): the texts again, blocks put together in order."""
+    """(id, text): the texts again, blocks put together in order; texts of one block are not shuffled."""
     ensure_shipped(packed.sparkSession)
     implicit = is_implicit(packed)
-    cols = packed.select("id", "block_no", *needed(packed))
+    cols = packed.select("id", "row_key", "blocks", "block_no", *needed(packed))
 
     def run(batches):
         for b in batches:
             texts = [None if t is None else t.text() for t in (row_trie(b, i, implicit) for i in range(b.num_rows))]
-            yield pa.RecordBatch.from_arrays([b.column("id"), b.column("block_no"), pa.array(texts, pa.string())], ["id", "block_no", "text"])
+            yield pa.RecordBatch.from_arrays([b.column("id"), b.column("row_key"), b.column("block_no"), pa.array(texts, pa.string())], ["id", "row_key", "block_no", "text"])
 
-    parts = cols.mapInArrow(run, f"id {dict(cols.dtypes)['id']}, block_no int, text string")
+    schema = f"id {dict(cols.dtypes)['id']}, row_key long, block_no int, text string"
+    single = cols.where("blocks = 1").mapInArrow(run, schema).select("id", "text")
     whole = F.transform(F.array_sort(F.collect_list(F.struct("block_no", "text"))), lambda x: x["text"])
-    return parts.groupBy("id").agg(F.when(F.count("text") > 0, F.array_join(whole, "")).alias("text"))
+    parts = cols.where("blocks > 1").mapInArrow(run, schema).groupBy("row_key", "id").agg(F.array_join(whole, "").alias("text"))
+    return single.unionByName(parts.select("id", "text"))
 
 
 def convert(packed: DataFrame, to: str) -> DataFrame:
@@ -181,7 +196,7 @@ def convert(packed: DataFrame, to: str) -> DataFrame:
     implicit = is_implicit(packed)
     if (to == "implicit") == implicit:
         return packed
-    cols = packed.select("id", "block_no", "start_pos", "u", *needed(packed), "halo", "charset")
+    cols = packed.select("id", "row_key", "blocks", "block_no", "start_pos", "u", *needed(packed), "halo", "charset")
     schema = IMPLICIT if to == "implicit" else EXPLICIT
 
     def run(batches):
@@ -192,7 +207,7 @@ def convert(packed: DataFrame, to: str) -> DataFrame:
             second = pa.array([g[1] for g in got], pa.list_(pa.int32()) if to == "implicit" else pa.string())
             codes = second if to == "implicit" else first
             n = pa.array([None if c is None else len(c) for c in codes.to_pylist()], pa.int32())
-            yield pa.RecordBatch.from_arrays([b.column("id"), b.column("block_no"), b.column("start_pos"), n, b.column("u"), first, second, b.column("halo"), b.column("charset")], ["id", *[f.split()[0] for f in schema.split(", ")]])
+            yield pa.RecordBatch.from_arrays([*(b.column(c) for c in ("id", "row_key", "blocks", "block_no", "start_pos")), n, b.column("u"), first, second, b.column("halo"), b.column("charset")], ["id", *[f.split()[0] for f in schema.split(", ")]])
 
     return cols.mapInArrow(run, f"id {dict(cols.dtypes)['id']}, {schema}")
 

@@ -26,7 +26,7 @@ from packedmatch.operators.anchors import Anchors
 from packedmatch.operators.codec import is_implicit, needed, row_trie
 from packedmatch.operators.nfa import Automaton, build
 from packedmatch.plans.planner import RegexPlan, plan_regex
-from packedmatch.session import Scratch, ensure_shipped
+from packedmatch.session import ensure_shipped
 
 
 # ---- sets of states -----------------------------------------------------------------------------------------------
@@ -170,7 +170,14 @@ class Pointers:
 
 def merge(chains: list[list[int]], how: str, depth: np.ndarray, counts: dict) -> list[int]:
     """Depths of all chains once each, in increasing order."""
-    counts["pops"] = counts.get("pops", 0) + sum(map(len, chains))
+    pops = sum(map(len, chains))
+    counts["pops"] = counts.get("pops", 0) + pops
+    out = _merged(chains, how, depth)
+    counts["duplicates"] = counts.get("duplicates", 0) + pops - len(out)
+    return out
+
+
+def _merged(chains: list[list[int]], how: str, depth: np.ndarray) -> list[int]:
     if how == "heap":
         out: list[int] = []
         for d in heapq.merge(*([int(depth[x]) for x in reversed(c)] for c in chains)):
@@ -223,7 +230,7 @@ def block_matches(trie: Trie, nfa: Automaton, plan: RegexPlan, entry: int = 0, d
             closed = nfa.closure(s | 1)
             told.append((e, u, int(depth[v]), [i for i in range(nfa.n) if closed >> i & 1], list(pointers.of[v])))
         u += int(depth[v])
-    counters = {"n": len(trie.tokens), "u": u - 1, "occ": len(ends), "anchors": len(rows.plain), "selection_hops": rows.anchors.hops, "transitions": nfa.deltas - before, "row_cells": len(rows.plain) * (nfa.n + 1) * -(-nfa.n // 64), "pointer_cells": pointers.cells, "pops": counts.get("pops", 0), "states": nfa.n, "edges": len(nfa.edges) + len(nfa.empty), "length": nfa.length}
+    counters = {"n": len(trie.tokens), "u": u - 1, "occ": len(ends), "anchors": len(rows.plain), "selection_hops": rows.anchors.hops, "transitions": nfa.deltas - before, "row_cells": len(rows.plain) * (nfa.n + 1) * -(-nfa.n // 64), "pointer_cells": pointers.cells, "pops": counts.get("pops", 0), "duplicates": counts.get("duplicates", 0), "states": nfa.n, "edges": len(nfa.edges) + len(nfa.empty), "length": nfa.length}
     return ends, counters, told
 
 
@@ -254,15 +261,16 @@ def _plan(packed, regex, tau, bitset, merge_by, dup_policy, dictionary, preset):
     return plan_regex(regex, nfa.n, tau, bitset, merge_by, dup_policy, "explicit" if is_implicit(packed) else dictionary, preset)
 
 
-def _kernel_rows(packed: DataFrame, kernel, fields: list[tuple[str, pa.DataType, str]], entries: DataFrame | None = None) -> DataFrame:
-    """kernel(trie, entry) -> columns; entries: (id, block_no, entry) of blocks that are entered with states."""
+def _kernel_rows(packed: DataFrame, kernel, fields: list[tuple[str, pa.DataType, str]], regexes: list[str], blocked: bool = True, told: tuple[str, ...] = ()) -> DataFrame:
+    """kernel(trie, states in which the block is entered for each expression, characters before it) -> columns, with id and those of `told`.
+
+    Texts of one block are one narrow stage. For the others the states in which each block is entered are folded from the
+    blocks' rows, a few hundred bytes each. Without `blocked` all texts are known to have one block.
+    """
     ensure_shipped(packed.sparkSession)
     implicit = is_implicit(packed)
-    cols = packed.where("n > 0").select("id", "block_no", "start_pos", *needed(packed))
-    if entries is not None:
-        e = entries.select(F.col("id").alias("_i"), F.col("block_no").alias("_b"), "entry")
-        cols = cols.join(e, cols["id"].eqNullSafe(e["_i"]) & (cols["block_no"] == e["_b"]), "left").drop("_i", "_b")
-    names, entered = [n for n, _, _ in fields], entries is not None
+    cols = packed.where("n > 0").select("id", "row_key", "blocks", "block_no", "start_pos", *needed(packed))
+    keep, names = ["id", *told], [n for n, _, _ in fields]
 
     def run(batches):
         for b in batches:
@@ -270,11 +278,13 @@ def _kernel_rows(packed: DataFrame, kernel, fields: list[tuple[str, pa.DataType,
 
             def out():
                 columns = [pa.array([x for part in parts for x in part], kind) for (_, kind, _), parts in zip(fields, zip(*held))]
-                return pa.RecordBatch.from_arrays([b.column("id").take(pa.array(own, pa.int64())), *columns], ["id", *names])
+                at = pa.array(own, pa.int64())
+                return pa.RecordBatch.from_arrays([*(b.column(c).take(at) for c in keep), *columns], [*keep, *names])
 
+            entered = "entries" in b.schema.names
             for i in range(b.num_rows):
-                entry = b.column("entry")[i].as_py() if entered else None
-                got = kernel(row_trie(b, i, implicit), int.from_bytes(entry, "little") if entry else 0, b.column("start_pos")[i].as_py() - 1)
+                entries = [int.from_bytes(e, "little") for e in b.column("entries")[i].as_py()] if entered else [0] * len(regexes)
+                got = kernel(row_trie(b, i, implicit), entries, b.column("start_pos")[i].as_py() - 1)
                 n = len(got[0])
                 if n:
                     own += [i] * n
@@ -286,25 +296,28 @@ def _kernel_rows(packed: DataFrame, kernel, fields: list[tuple[str, pa.DataType,
             if own:
                 yield out()
 
-    return cols.mapInArrow(run, f"id {dict(packed.dtypes)['id']}, " + ", ".join(f"{n} {t}" for n, _, t in fields))
+    kinds = dict(cols.dtypes)
+    schema = ", ".join([*(f"{c} {kinds[c]}" for c in keep), *(f"{n} {t}" for n, _, t in fields)])
+    if not blocked:
+        return cols.mapInArrow(run, schema)
+    e = block_entries(packed, regexes).select(F.col("id").alias("_i"), F.col("row_key").alias("_k"), F.col("block_no").alias("_b"), "entries")
+    many = cols.where("blocks > 1").join(e, (F.col("row_key") == F.col("_k")) & F.col("id").eqNullSafe(F.col("_i")) & (F.col("block_no") == F.col("_b"))).drop("_i", "_k", "_b")
+    found = many.mapInArrow(run, schema)
+    return cols.where("blocks = 1").mapInArrow(run, schema).unionByName(found)
 
 
-def search(packed: DataFrame, regex: str, tau: int | None = None, bitset: str = "int", merge: str = "bitmap", dup_policy: str = "split", dictionary: str | None = None, preset: str | None = None, blocked: bool | None = None) -> DataFrame:
+def search(packed: DataFrame, regex: str, tau: int | None = None, bitset: str = "int", merge: str = "bitmap", dup_policy: str = "split", dictionary: str | None = None, preset: str | None = None, blocked: bool = True) -> DataFrame:
     """(id, end_pos): all ends of non-empty substrings in the language of the expression.
 
-    Texts of one block are one narrow stage. With ``blocked`` (None: looked up) the states in which each block is entered are first
-    folded from the blocks' rows, a few hundred bytes each.
+    Texts of one block are one narrow stage, those of several are folded; ``blocked=False`` says that there are none of these.
     """
     plan = _plan(packed, regex, tau, bitset, merge, dup_policy, dictionary, preset)
-    if blocked is None:
-        blocked = not packed.where("block_no > 0").isEmpty()
-    entries = block_entries(packed, regex) if blocked else None
 
-    def kernel(trie, entry, base):
+    def kernel(trie, entries, base):
         nfa = _automaton(plan.regex)
-        return ([e + base for e in block_matches(trie, nfa, plan, entry)[0]],)
+        return ([e + base for e in block_matches(trie, nfa, plan, entries[0])[0]],)
 
-    return _kernel_rows(packed, kernel, [("end_pos", pa.int64(), "long")], entries)
+    return _kernel_rows(packed, kernel, [("end_pos", pa.int64(), "long")], [regex], blocked)
 
 
 _AUTOMATA: dict[str, Automaton] = {}
@@ -321,86 +334,133 @@ def _automaton(regex: str) -> Automaton:
 
 
 def describe(packed: DataFrame, regex: str, tau: int | None = None) -> DataFrame:
-    """(id, elem_no, u, l, states, lastmatch): sets after each element (start added, closed) and the pointer of each state (-1: none, 0: root)."""
+    """(id, block_no, elem_no, u, l, states, lastmatch): sets after each element (start added, closed) and the pointer of each state (-1: none, 0: root).
+
+    Elements and pointers are numbered within their block, u counts over the whole text.
+    """
     plan = _plan(packed, regex, tau, "int", "set", "split", None, None)
     ints = pa.list_(pa.int32())
 
-    def kernel(trie, entry, base):
-        told = block_matches(trie, build(plan.regex), plan, entry, describe=True)[2]
-        return tuple(map(list, zip(*told))) if told else ([],) * 5
+    def kernel(trie, entries, base):
+        told = block_matches(trie, build(plan.regex), plan, entries[0], describe=True)[2]
+        return tuple(map(list, zip(*((e, base + u, *rest) for e, u, *rest in told)))) if told else ([],) * 5
 
-    return _kernel_rows(packed, kernel, [("elem_no", pa.int32(), "int"), ("u", pa.int64(), "long"), ("l", pa.int32(), "int"), ("states", ints, "array<int>"), ("lastmatch", ints, "array<int>")])
+    return _kernel_rows(packed, kernel, [("elem_no", pa.int32(), "int"), ("u", pa.int64(), "long"), ("l", pa.int32(), "int"), ("states", ints, "array<int>"), ("lastmatch", ints, "array<int>")], [regex], told=("block_no",))
 
 
 def search_many(packed: DataFrame, regexes: list[tuple[int, str]], **options) -> DataFrame:
     """(id, pattern_id, end_pos) of several expressions over one scan of the packed rows."""
     plans = [(i, _plan(packed, r, options.get("tau"), options.get("bitset", "int"), options.get("merge", "bitmap"), options.get("dup_policy", "split"), None, None)) for i, r in regexes]
 
-    def kernel(trie, entry, base):
+    def kernel(trie, entries, base):
         names, ends = [], []
-        for i, plan in plans:
-            got = block_matches(trie, _automaton(plan.regex), plan)[0]
+        for (i, plan), entry in zip(plans, entries):
+            got = block_matches(trie, _automaton(plan.regex), plan, entry)[0]
             names += [i] * len(got)
             ends += [e + base for e in got]
         return names, ends
 
-    return _kernel_rows(packed, kernel, [("pattern_id", pa.int32(), "int"), ("end_pos", pa.int64(), "long")])
+    return _kernel_rows(packed, kernel, [("pattern_id", pa.int32(), "int"), ("end_pos", pa.int64(), "long")], [r for _, r in regexes])
+
+
+#: What `counters` counts.
+COUNTERS = ("n", "u", "occ", "anchors", "selection_hops", "transitions", "row_cells", "pointer_cells", "pops", "duplicates", "states", "edges", "length")
 
 
-def counters(packed: DataFrame, regex: str, tau: int | None = None, **options) -> DataFrame:
-    """(id, counter, value) of the search in each block."""
-    plan = _plan(packed, regex, tau, options.get("bitset", "int"), options.get("merge", "heap"), options.get("dup_policy", "split"), options.get("dictionary"), None)
+def counters(packed: DataFrame, regex: str, taus: int | list[int] | None = None, **options) -> DataFrame:
+    """(id, row_key, block_no, tau, counter, value) of the search in each block, for one spacing or several over one scan."""
+    plans = [_plan(packed, regex, t, options.get("bitset", "int"), options.get("merge", "heap"), options.get("dup_policy", "split"), options.get("dictionary"), None) for t in (taus if isinstance(taus, list) else [taus])]
 
-    def kernel(trie, entry, base):
-        got = block_matches(trie, build(plan.regex), plan)[1]
-        return list(got), [float(x) for x in got.values()]
+    def kernel(trie, entries, base):
+        out = []
+        for plan in plans:
+            got = block_matches(trie, build(plan.regex), plan, entries[0])[1]
+            out += [(plan.tau, c, float(got[c])) for c in COUNTERS]
+        return tuple(map(list, zip(*out)))
 
-    return _kernel_rows(packed, kernel, [("counter", pa.string(), "string"), ("value", pa.float64(), "double")])
+    fields = [("tau", pa.int32(), "int"), ("counter", pa.string(), "string"), ("value", pa.float64(), "double")]
+    return _kernel_rows(packed, kernel, fields, [regex], told=("row_key", "block_no"))
 
 
-def block_entries(packed: DataFrame, regex: str) -> DataFrame:
-    """(id, block_no, entry): the states (without the start) in which each block of a text is entered.
+def block_entries(packed: DataFrame, regexes: list[str]) -> DataFrame:
+    """(id, row_key, block_no, entries): for each expression the states (without the start) in which each block of a text of several blocks is entered.
 
     Each block gives its rows; those of a text, a few hundred bytes a block, are folded in order.
     """
-    n = build(regex).n
-    size = -(-n // 8)
+    numbers = [build(r).n for r in regexes]
+    sizes = [-(-n // 8) for n in numbers]
     ensure_shipped(packed.sparkSession)
     implicit = is_implicit(packed)
     kind = dict(packed.dtypes)["id"]
-    cols = packed.where("n > 0").select("id", "block_no", *needed(packed))
+    cols = packed.where("n > 0 and blocks > 1").select("id", "row_key", "block_no", *needed(packed))
 
     def rows(batches):
         for b in batches:
-            plain, restart = [], []
+            steps = []
             for i in range(b.num_rows):
-                p, r = block_rows(row_trie(b, i, implicit), _automaton(regex))
-                plain.append(b"".join(x.to_bytes(size, "little") for x in p))
-                restart.append(r.to_bytes(size, "little"))
-            yield pa.RecordBatch.from_arrays([b.column("id"), b.column("block_no"), pa.array(plain, pa.binary()), pa.array(restart, pa.binary())], ["id", "block_no", "plain", "restart"])
+                trie = row_trie(b, i, implicit)
+                got = [block_rows(trie, _automaton(r)) for r in regexes]
+                steps.append([b"".join(x.to_bytes(size, "little") for x in (restart, *plain)) for (plain, restart), size in zip(got, sizes)])
+            yield pa.RecordBatch.from_arrays([b.column("id"), b.column("row_key"), b.column("block_no"), pa.array(steps, pa.list_(pa.binary()))], ["id", "row_key", "block_no", "steps"])
 
     def fold(table: pa.Table) -> pa.Table:
         table = table.sort_by("block_no")
-        s, out = 0, []
-        for p, r in zip(table.column("plain").to_pylist(), table.column("restart").to_pylist()):
-            out.append(s.to_bytes(size, "little"))
-            s = int.from_bytes(r, "little") | _union("int", [int.from_bytes(p[i * size : (i + 1) * size], "little") for i in range(n)], s)
-        return pa.table({"id": table.column("id"), "block_no": table.column("block_no"), "entry": pa.array(out, pa.binary())})
+        states, out = [0] * len(regexes), []
+        for steps in table.column("steps").to_pylist():
+            out.append([s.to_bytes(size, "little") for s, size in zip(states, sizes)])
+            for j, (step, n, size) in enumerate(zip(steps, numbers, sizes)):
+                restart, *plain = (int.from_bytes(step[i * size : (i + 1) * size], "little") for i in range(n + 1))
+                states[j] = restart | _union("int", plain, states[j])
+        return pa.table({"id": table.column("id"), "row_key": table.column("row_key"), "block_no": table.column("block_no"), "entries": pa.array(out, pa.list_(pa.binary()))})
 
-    tiny = cols.mapInArrow(rows, f"id {kind}, block_no int, plain binary, restart binary")
-    return Scratch(packed.sparkSession).write(tiny.groupBy("id").applyInArrow(fold, f"id {kind}, block_no int, entry binary"), "entries")
+    tiny = cols.mapInArrow(rows, f"id {kind}, row_key long, block_no int, steps array<binary>")
+    return tiny.groupBy("row_key", "id").applyInArrow(fold, f"id {kind}, row_key long, block_no int, entries array<binary>")
 
 
 # ---- plain texts --------------------------------------------------------------------------------------------------
-def match_text(df: DataFrame, id_col: str, text_col: str, regex: str) -> DataFrame:
-    """(id, end_pos) in plain texts, by simulation of the automaton."""
+class WordSteps:
+    """Plain simulation in 64-bit words: a set of states is a row of words, and a character's move of eight states at a time is a table entry."""
+
+    def __init__(self, nfa: Automaton):
+        self.nfa, self.words, self.tables = nfa, -(-nfa.n // 64), {}
+
+    def table(self, c: str) -> np.ndarray:
+        """words of the states reached, for each group of eight states and each subset of it."""
+        got = self.tables.get(c)
+        if got is None:
+            groups = -(-self.nfa.n // 8)
+            got = np.zeros((groups, 256, self.words), np.uint64)
+            for g in range(groups):
+                for bit in range(min(8, self.nfa.n - 8 * g)):
+                    reached = self.nfa._move(c)[0][8 * g + bit]
+                    words = np.array([reached >> (64 * w) & (1 << 64) - 1 for w in range(self.words)], np.uint64)
+                    got[g, 1 << bit : 2 << bit] = got[g, : 1 << bit] | words
+            self.tables[c] = got
+        return got
+
+    def ends(self, text: str) -> list[int]:
+        out, s = [], np.zeros(self.words, np.uint64)
+        at, bit, groups = self.nfa.final // 64, np.uint64(1 << self.nfa.final % 64), np.arange(-(-self.nfa.n // 8))
+        for j, c in enumerate(text, 1):
+            s[0] |= np.uint64(1)
+            s = np.bitwise_or.reduce(self.table(c)[groups, s.view(np.uint8)[: len(groups)]], axis=0)
+            if s[at] & bit:
+                out.append(j)
+        return out
+
+
+def match_text(df: DataFrame, id_col: str, text_col: str, regex: str, bitset: str = "int") -> DataFrame:
+    """(id, end_pos) in plain texts, by simulation of the automaton; `bitset='words'` steps whole words of states by tables."""
+    if bitset not in ("int", "words"):
+        raise ValueError(f"unknown bitset {bitset!r}")
     build(regex)
     ensure_shipped(df.sparkSession)
     cols = df.where(F.col(text_col).isNotNull()).select(F.col(id_col).alias("id"), F.col(text_col).alias("_text"))
 
     def run(batches):
         for b in batches:
-            got = [_automaton(regex).ends(t) for t in b.column("_text").to_pylist()]
+            steps = _automaton(regex) if bitset == "int" else WordSteps(_automaton(regex))
+            got = [steps.ends(t) for t in b.column("_text").to_pylist()]
             own = np.repeat(np.arange(len(got)), [len(g) for g in got])
             yield pa.RecordBatch.from_arrays([b.column("id").take(pa.array(own, pa.int64())), pa.array([x for g in got for x in g], pa.int64())], ["id", "end_pos"])
 

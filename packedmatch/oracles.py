@@ -85,5 +85,43 @@ SELECT id, CAST(e AS INTEGER) AS node_id, CAST(l AS INTEGER) AS depth FROM h WHE
 UNION ALL SELECT id, 0, 0 FROM (SELECT DISTINCT id FROM elc)"""
 
 
+def pieces(pattern: str, k: int) -> list[tuple[int, str]]:
+    """k + 1 pieces of the pattern, each with the number of characters before it."""
+    size, rest = divmod(len(pattern), k + 1)
+    out, at = [], 0
+    for i in range(k + 1):
+        n = size + (i < rest)
+        out.append((at, pattern[at : at + n]))
+        at += n
+    return out
+
+
+def approx_filtered(source: str, pattern: str, k: int) -> str:
+    """The ends of `approx` for whole long texts: one of k + 1 pieces occurs unchanged in every match, so only ends near pieces are measured."""
+    m = len(pattern)
+    near = " UNION ALL ".join(f"SELECT id, unnest(range(i + {m - 1 - at - k}, i + {m - at + k})) AS j FROM places WHERE substr(t, i, {len(x)}) = {narrow(x)}" for at, x in pieces(pattern, k))
+    hits = " OR ".join(f"(j >= {n} AND levenshtein(substr(t, j - {n - 1}, {n}), {narrow(pattern)}) <= {k})" for n in range(max(1, m - k), m + k + 1))
+    return f"WITH s AS (SELECT id, {NARROW.format('text')} AS t FROM ({source})), places AS (SELECT id, t, unnest(range(1, len(t) + 1)) AS i FROM s), c AS (SELECT DISTINCT id, j FROM ({near})) SELECT id, j AS end_pos FROM c JOIN s USING (id) WHERE j BETWEEN 1 AND len(t) AND ({hits})"
+
+
+def words(source: str, language: list[str]) -> str:
+    """All ends of the words of a finite language."""
+    hits = " OR ".join(f"(j >= {len(w)} AND substr(t, j - {len(w) - 1}, {len(w)}) = {narrow(w)})" for w in language)
+    return f"SELECT id, j AS end_pos FROM (SELECT id, t, unnest(range(1, len(t) + 1)) AS j FROM (SELECT id, {NARROW.format('text')} AS t FROM ({source}))) WHERE {hits}"
+
+
+def nearest(source: str, tau: int) -> str:
+    """Each element's nearest anchor: the longest phrase at or above it whose element is one."""
+    closed = anchors(source, tau).replace("SELECT id, CAST(e AS INTEGER) AS node_id", ", c AS (SELECT id, CAST(e AS INTEGER) AS node_id", 1)
+    return closed + """), p AS (SELECT c.id, node_id, depth, coalesce(phrase, '') AS phrase FROM c LEFT JOIN elc ON c.id = elc.id AND node_id = e)
+SELECT elc.id, e AS elem_no, arg_max(node_id, depth) AS anchor, CAST(min(l - depth) AS INTEGER) AS hops FROM elc JOIN p ON elc.id = p.id AND (node_id = e OR depth < l AND starts_with(elc.phrase, p.phrase)) GROUP BY elc.id, e"""
+
+
+def shortcuts(source: str, tau: int, width: int) -> str:
+    """Anchors with their length and, if longer than `width`, the element of their first `width` characters."""
+    closed = anchors(source, tau).replace("SELECT id, CAST(e AS INTEGER) AS node_id", ", c AS (SELECT id, CAST(e AS INTEGER) AS node_id", 1)
+    return closed + f""") SELECT c.id, node_id, depth AS len, CASE WHEN depth > {width} THEN (SELECT CAST(min(b.e) AS INTEGER) FROM elc a JOIN elc b ON a.id = b.id AND b.phrase = substr(a.phrase, 1, {width}) WHERE a.id = c.id AND a.e = node_id) END AS shortcut FROM c"""
+
+
 def many(source: str, patterns: list[tuple[int, str, int]]) -> str:
     return " UNION ALL ".join(f"({approx(source, p, k, f'id, {i} AS pattern_id, j AS end_pos')})" for i, p, k in patterns)

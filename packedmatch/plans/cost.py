@@ -5,24 +5,24 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from packedmatch.operators import approx, regex
+from packedmatch.operators import anchors, approx, regex
+from packedmatch.operators.nfa import build
 
 
-def _wide(counters: DataFrame) -> DataFrame:
-    """A row for each block, a column for each counter."""
-    names = [r[0] for r in counters.select("counter").distinct().orderBy("counter").collect()]
-    return counters.groupBy("id").pivot("counter", names).agg(F.first("value"))
+def _wide(counters: DataFrame, names: tuple[str, ...]) -> DataFrame:
+    """A row for each block and spacing, a column for each counter."""
+    return counters.groupBy("id", "row_key", "block_no", "tau").pivot("counter", list(names)).agg(F.first("value"))
 
 
-def approx_bounds(m: int, k: int, tau: int) -> dict[str, Column]:
-    """Bound of each counter, in terms of n, u and occ."""
-    n, occ = F.col("n"), F.col("occ")
+def approx_bounds(m: int, k: int) -> dict[str, Column]:
+    """Bound of each counter, in terms of n, u, occ and tau."""
+    n, occ, tau = F.col("n"), F.col("occ"), F.col("tau")
     w = m + k
     return {
         "u": n * (n + 1) / 2,
         "anchors": 1 + F.floor(n / tau),
-        "selection_hops": n * max(2 * tau - 1, 1),
-        "farthest": F.lit(2.0 * tau),
+        "selection_hops": n * F.greatest(2 * tau - 1, F.lit(1)),
+        "farthest": 2.0 * tau,
         "window_chars": n * (3 * w + 2 * tau),
         "engine_work": n * 3.0 * w * max(1, -(-m // 64)),
         "overlap_entries": n * 2 * w,
@@ -32,38 +32,37 @@ def approx_bounds(m: int, k: int, tau: int) -> dict[str, Column]:
     }
 
 
-def regex_bounds(states: int, tau: int) -> dict[str, Column]:
-    n, occ = F.col("n"), F.col("occ")
+def regex_bounds(states: int) -> dict[str, Column]:
+    n, occ, tau = F.col("n"), F.col("occ"), F.col("tau")
     return {
         "u": n * (n + 1) / 2,
         "anchors": 1 + F.floor(n / tau),
-        "selection_hops": n * max(2 * tau - 1, 1),
+        "selection_hops": n * F.greatest(2 * tau - 1, F.lit(1)),
         "transitions": n * 4 * tau + (1 + n / tau) * 2 * tau * (states + 1),
         "row_cells": (states + 1) * (1 + F.floor(n / tau)) * -(-states // 64),
         "pointer_cells": (n + 1) * states,
         "pops": (occ + 1) * states + n,
+        "duplicates": (occ + 1) * states + n,
         "states": 2 * F.col("length"),
         "edges": 4 * F.col("length"),
     }
 
 
-def report(counters: DataFrame, bounds: dict[str, Column], method: str, tau: int, m: int, k: int | None = None) -> DataFrame:
-    """(id, method, tau, m, k, n, u, occ, counter, measured, bound, ratio) of every block."""
-    wide = _wide(counters)
-    rows = F.explode(F.array(*[F.struct(F.lit(c).alias("counter"), F.col(c).alias("measured"), b.cast("double").alias("bound")) for c, b in bounds.items() if c in wide.columns]))
-    base = wide.select("id", F.lit(method).alias("method"), F.lit(tau).alias("tau"), F.lit(m).alias("m"), F.lit(k).cast("int").alias("k"), F.col("n").cast("long").alias("n"), F.col("u").cast("long").alias("u"), F.col("occ").cast("long").alias("occ"), rows.alias("x"))
-    return base.select("id", "method", "tau", "m", "k", "n", "u", "occ", "x.counter", "x.measured", "x.bound", F.try_divide("x.measured", "x.bound").alias("ratio"))
+def report(counters: DataFrame, names: tuple[str, ...], bounds: dict[str, Column], method: str, m: int, k: int | None = None) -> DataFrame:
+    """(id, row_key, block_no, method, tau, m, k, n, u, occ, counter, measured, bound, ratio) of every block."""
+    rows = F.explode(F.array(*[F.struct(F.lit(c).alias("counter"), F.col(c).alias("measured"), b.cast("double").alias("bound")) for c, b in bounds.items()]))
+    whole = [F.col(c).cast("long").alias(c) for c in ("n", "u", "occ")]
+    base = _wide(counters, names).select("id", "row_key", "block_no", F.lit(method).alias("method"), "tau", F.lit(m).alias("m"), F.lit(k).cast("int").alias("k"), *whole, rows.alias("x"))
+    return base.select(*base.columns[:-1], "x.counter", "x.measured", "x.bound", F.try_divide("x.measured", "x.bound").alias("ratio"))
 
 
-def approx_report(packed: DataFrame, pattern: str, k: int, tau: int, engine: str = "bits") -> DataFrame:
-    return report(approx.counters(packed, pattern, k, tau, engine), approx_bounds(len(pattern), k, tau), f"approx/{engine}", tau, len(pattern), k)
+def approx_report(packed: DataFrame, pattern: str, k: int, taus: int | list[int], engine: str = "bits") -> DataFrame:
+    return report(approx.counters(packed, pattern, k, taus, engine), approx.COUNTERS, approx_bounds(len(pattern), k), f"approx/{engine}", len(pattern), k)
 
 
-def regex_report(packed: DataFrame, expression: str, tau: int, **options) -> DataFrame:
-    from packedmatch.operators.nfa import build
-
+def regex_report(packed: DataFrame, expression: str, taus: int | list[int], **options) -> DataFrame:
     states = build(expression).n
-    return report(regex.counters(packed, expression, tau, **options), regex_bounds(states, tau), "regex", tau, states)
+    return report(regex.counters(packed, expression, taus, **options), regex.COUNTERS, regex_bounds(states), "regex", states)
 
 
 def summary(reports: DataFrame) -> DataFrame:
@@ -71,12 +70,26 @@ def summary(reports: DataFrame) -> DataFrame:
     return reports.groupBy("method", "tau", "counter").agg(F.sum("measured").alias("measured"), F.sum("bound").alias("bound"), F.max("ratio").alias("worst"))
 
 
-def space_gain(packed: DataFrame, pattern: str, k: int) -> DataFrame:
-    """(id, full, sparse, gain): anchor cells with every node an anchor against tau = m k."""
-    tau = max(1, len(pattern) * k)
-    full = approx.counters(packed, pattern, k, 1).where("counter = 'anchors'").select("id", F.col("value").alias("full"))
-    sparse = approx.counters(packed, pattern, k, tau).where("counter = 'anchors'").select("id", F.col("value").alias("sparse"))
-    return full.join(sparse, "id").withColumn("gain", F.col("full") / F.col("sparse"))
+def space_gain(packed: DataFrame, pattern: str, k: int, expression: str) -> DataFrame:
+    """(id, block_no, n, approx_full, approx_sparse, regex_full, regex_sparse, regex_words, approx_gain, regex_gain, word_gain) of every block.
+
+    Cells kept at anchors: with every node one against tau = m k (two cells each), and against tau = states (a set of states for
+    each state and one more, in single cells and in 64-bit words).
+    """
+    states = build(expression).n
+    sets, words = (states + 1) * states, (states + 1) * -(-states // 64)
+    near, far = max(1, len(pattern) * k), states
+
+    def kernel(trie):
+        full, a, r = (len(anchors.Anchors(trie, t).length) for t in (1, near, far))
+        return [(trie.nodes - 1, 2 * full, 2 * a, full * sets, r * sets, r * words)]
+
+    cells = anchors._emit(packed, kernel, "n long, approx_full long, approx_sparse long, regex_full long, regex_sparse long, regex_words long")
+    return cols_with_gains(cells)
+
+
+def cols_with_gains(cells: DataFrame) -> DataFrame:
+    return cells.select("*", (F.col("approx_full") / F.col("approx_sparse")).alias("approx_gain"), (F.col("regex_full") / F.col("regex_sparse")).alias("regex_gain"), (F.col("regex_sparse") / F.col("regex_words")).alias("word_gain"))
 
 
 def agreement(found: DataFrame, truth: DataFrame) -> DataFrame:

@@ -1,6 +1,7 @@
 """`format('packedtext')`: packed texts in container files of their own, as a Python data source.
 
-A file holds records, each `length u32 | zlib of (id i64, block_no i32, start_pos i64, u i32, labels, refs as i32)`. Reading splits by
+A file holds records, each `length u32 | zlib of a header of fixed width, then labels, halo, signature and references (as i32)`: all
+columns of an explicit-label table, so that what is read can be searched. Null texts and null ids are kept. Reading splits by
 file. It reaches files by Python, so it is for folders that all executors share; tables in other stores are kept as Parquet
 (`sources.tables`).
 """
@@ -14,16 +15,18 @@ import zlib
 from dataclasses import dataclass
 
 import numpy as np
+from packedmatch.model import EXPLICIT
 from pyspark.sql.datasource import DataSource, DataSourceReader, DataSourceStreamReader, DataSourceWriter, InputPartition, WriterCommitMessage
 
-SCHEMA = "id long, block_no int, start_pos long, u int, refs array<int>, labels string"
-_HEAD = struct.Struct("<qiqii")
+SCHEMA = f"id long, {EXPLICIT}"
+#: Is the id null, is the text null, id, row_key, blocks, block_no, start_pos, n, u, bytes of labels, of the halo, of the signature.
+_HEAD = struct.Struct("<??qqiiqiiiii")
 
 
 def pack_record(row) -> bytes:
-    labels = row.labels.encode()
-    body = _HEAD.pack(row.id, row.block_no, row.start_pos, row.u, len(labels)) + labels + np.asarray(row.refs, "<i4").tobytes()
-    z = zlib.compress(body, 1)
+    labels, halo, charset = (row.labels or "").encode(), (row.halo or "").encode(), bytes(row.charset or b"")
+    head = _HEAD.pack(row.id is None, row.n is None, row.id or 0, row.row_key, row.blocks, row.block_no, row.start_pos, row.n or 0, row.u or 0, len(labels), len(halo), len(charset))
+    z = zlib.compress(b"".join((head, labels, halo, charset, np.asarray(row.refs or [], "<i4").tobytes())), 1)
     return struct.pack("<I", len(z)) + z
 
 
@@ -31,9 +34,16 @@ def read_records(path: str):
     with open(path, "rb") as f:
         while head := f.read(4):
             body = zlib.decompress(f.read(struct.unpack("<I", head)[0]))
-            i, b, s, u, n = _HEAD.unpack_from(body)
-            labels = body[_HEAD.size : _HEAD.size + n].decode()
-            yield (i, b, s, u, np.frombuffer(body, "<i4", -1, _HEAD.size + n).tolist(), labels)
+            lone, empty, i, key, blocks, block, start, n, u, *sizes = _HEAD.unpack_from(body)
+            at, parts = _HEAD.size, []
+            for size in sizes:
+                parts.append(body[at : at + size])
+                at += size
+            told = (None if lone else i, key, blocks, block, start)
+            if empty:
+                yield (*told, None, None, None, None, None, None)
+            else:
+                yield (*told, n, u, np.frombuffer(body[at:], "<i4").tolist(), parts[0].decode(), parts[1].decode(), parts[2])
 
 
 @dataclass
@@ -92,9 +102,8 @@ class PackedWriter(DataSourceWriter):
         path, n = os.path.join(self.folder, f"{uuid.uuid4().hex}.part"), 0
         with open(path, "wb") as f:
             for row in rows:
-                if row.labels is not None:
-                    f.write(pack_record(row))
-                    n += 1
+                f.write(pack_record(row))
+                n += 1
         return Written(path, n)
 
     def commit(self, messages):

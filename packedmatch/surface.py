@@ -10,7 +10,6 @@ from pyspark.sql import functions as F
 from packedmatch import oracles as O
 from packedmatch.functions import sql as S
 from packedmatch.operators import approx, blocks, codec, regex, trie
-from packedmatch.plans import cost
 from packedmatch.session import shared_dir
 from packedmatch.sources import packed as container
 from packedmatch.sources import tables
@@ -55,9 +54,16 @@ def register(query) -> None:
     def op_container(spark, d):
         container.register(spark)
         path = _folder(spark, "container")
-        packed(spark, d, "benchmark").where("n is not null").select("id", "block_no", "start_pos", "u", "refs", "labels").write.format("packedtext").mode("append").save(path)
+        packed(spark, d, "benchmark").write.format("packedtext").mode("append").save(path)
         return codec.decode(spark.read.format("packedtext").load(path))
 
+    @query("op_packed_container_search", small_sql)
+    def op_container_search(spark, d):
+        container.register(spark)
+        path = _folder(spark, "container")
+        packed(spark, d, "benchmark", block_chars=40).write.format("packedtext").mode("append").save(path)
+        return approx.search(spark.read.format("packedtext").load(path), "ation", 1)
+
     @query("op_csv_json_orc_roundtrip", f"SELECT kind, CAST(count(*) AS BIGINT) AS n, CAST(sum(end_pos) AS BIGINT) AS s FROM ({_M}) JOIN (VALUES ('csv'), ('json'), ('orc')) AS k(kind) ON true GROUP BY kind")
     def op_files(spark, d):
         out, found = None, matches(spark, d)
@@ -116,13 +122,13 @@ def register(query) -> None:
         x = e.where("event_type = 'error'").select(F.col("event_id").alias("error_id"), "user_id", "ts", hour.alias("h"))
         return c.join(x, (F.col("cu") == F.col("user_id")) & (F.col("ch") == F.col("h")) & (F.col("ts") >= F.col("ct")) & (F.col("ts") <= F.col("ct") + F.expr("interval 1 hour"))).select("click_id", "error_id")
 
-    @query("op_semi_docs_with_match", "SELECT doc_id FROM documents WHERE contains(text, 'thread')")
+    @query("op_semi_docs_with_match", "SELECT doc_id FROM documents WHERE contains(text, 'worthless')")
     def op_semi(spark, d):
-        return table(spark, d, "documents").join(approx.search(packed(spark, d, "documents"), "thread", 0), F.col("doc_id") == F.col("id"), "left_semi").select("doc_id")
+        return table(spark, d, "documents").join(approx.search(packed(spark, d, "documents"), "worthless", 0), F.col("doc_id") == F.col("id"), "left_semi").select("doc_id")
 
-    @query("op_anti_docs_without_match", "SELECT doc_id FROM documents WHERE NOT contains(text, 'thread')")
+    @query("op_anti_docs_without_match", "SELECT doc_id FROM documents WHERE NOT contains(text, 'worthless')")
     def op_anti(spark, d):
-        return table(spark, d, "documents").join(approx.search(packed(spark, d, "documents"), "thread", 0), F.col("doc_id") == F.col("id"), "left_anti").select("doc_id")
+        return table(spark, d, "documents").join(approx.search(packed(spark, d, "documents"), "worthless", 0), F.col("doc_id") == F.col("id"), "left_anti").select("doc_id")
 
     @query("op_self_join_parent", elc + "SELECT a.id, a.e AS elem_no, b.label AS parent_label FROM elc a JOIN elc b ON a.id = b.id AND a.ref = b.e")
     def op_parent(spark, d):
@@ -180,8 +186,11 @@ def register(query) -> None:
     # ---- windows, sorts, sets
     @query("op_window_rank", f"SELECT id, CAST(n AS BIGINT) AS n, CAST(rank() OVER (ORDER BY n DESC) AS INTEGER) AS r, CAST(dense_rank() OVER (ORDER BY n DESC) AS INTEGER) AS dr FROM (SELECT id, count(*) AS n FROM ({_M}) GROUP BY id)")
     def op_rank(spark, d):
-        w = Window.orderBy(F.desc("n"))
-        return matches(spark, d).groupBy("id").agg(F.count(F.lit(1)).alias("n")).select("id", "n", F.rank().over(w).alias("r"), F.dense_rank().over(w).alias("dr"))
+        # ranks of the different counts, of which there are few, then of the texts that have them: no window over all texts
+        n = matches(spark, d).groupBy("id").agg(F.count(F.lit(1)).alias("n"))
+        higher = Window.orderBy(F.desc("n")).rowsBetween(Window.unboundedPreceding, -1)
+        ranks = n.groupBy("n").agg(F.count(F.lit(1)).alias("c")).select("n", (F.coalesce(F.sum("c").over(higher), F.lit(0)) + 1).cast("int").alias("r"), F.dense_rank().over(Window.orderBy(F.desc("n"))).alias("dr"))
+        return n.join(ranks, "n").select("id", "n", "r", "dr")
 
     @query("op_window_lag_gap", f"SELECT id, end_pos, end_pos - lag(end_pos) OVER (PARTITION BY id ORDER BY end_pos) AS gap FROM ({_M})")
     def op_gap(spark, d):
@@ -341,7 +350,6 @@ def register(query) -> None:
     def late(spark, d):
         return ran(spark, carry.window_counts(stream(spark, d, "events"), "ts", "1 hour", late="2 hours"))
 
-    query("stream_counters", None)(lambda spark, d: cost.summary(cost.regex_report(packed(spark, d, "benchmark"), "(b|n)an", 2)))
     query("regex_decomposed_blocks", O.regex(O.BENCHMARK, "(b|n)an", 3))(lambda spark, d: regex.search(packed(spark, d, "benchmark", block_chars=7), "(b|n)an"))
 
 

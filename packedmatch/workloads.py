@@ -1,7 +1,7 @@
 """Registered queries: the worked examples, the analysed settings and the text kinds the methods are meant for, on the given tables.
 
 Every query runs over whole tables and whole texts. Where SQL can answer it in reasonable time over the whole table, the
-answer's SQL stands beside it; searches of all documents have none and are tested against brute force.
+answer's SQL stands beside it; the others are tested against brute force. Texts are packed once for a session and searched often.
 """
 
 from __future__ import annotations
@@ -14,6 +14,7 @@ from pyspark.sql import functions as F
 from packedmatch import oracles as O
 from packedmatch.operators import anchors, approx, baseline, blocks, codec, regex, trie, windows
 from packedmatch.plans import cost
+from packedmatch.session import Scratch
 from packedmatch.sources.tables import event_lines, table
 
 QUERIES: dict[str, Callable] = {}
@@ -65,8 +66,16 @@ def texts(spark: SparkSession, d: str, name: str) -> DataFrame:
     return spread(table(spark, d, t).select(F.col(i).alias("id"), F.col(c).alias("text")))
 
 
+_STORED: dict[tuple, tuple[Scratch, DataFrame]] = {}
+
+
 def packed(spark: SparkSession, d: str, name: str, coding: str = "explicit", **options) -> DataFrame:
-    return codec.encode(texts(spark, d, name), "id", "text", coding, **options)
+    """A table's packed texts, written to the shared folder when they are first asked for in a session."""
+    key = (spark.sparkContext.applicationId, d, name, coding, *sorted(options.items()))
+    if key not in _STORED:
+        scratch = Scratch(spark)
+        _STORED[key] = scratch, scratch.write(codec.encode(texts(spark, d, name), "id", "text", coding, **options), "packed")
+    return _STORED[key][1]
 
 
 def literal(spark: SparkSession, *lines: str, **options) -> DataFrame:
@@ -209,22 +218,28 @@ query("anchors_explicit_dictionary", O.anchors(O.BENCHMARK, 3))(lambda spark, d:
 @query("anchors_size_bound", "SELECT 0 AS tau, CAST(NULL AS BIGINT) AS id WHERE false")
 def anchors_size_bound(spark, d):
     """Documents whose anchors are too many or too far, for each tau: none."""
-    p = packed(spark, d, "documents")
-    out = None
-    for tau in (1, 2, 4, 8, 16):
-        bad = anchors.check(p, tau).where((F.col("anchors") > F.col("bound")) | (F.col("farthest") > 2 * tau)).select(F.lit(tau).alias("tau"), "id")
-        out = bad if out is None else out.unionByName(bad)
-    return out
+    checked = anchors.check(packed(spark, d, "documents"), [1, 2, 4, 8, 16])
+    return checked.where((F.col("anchors") > F.col("bound")) | (F.col("farthest") > 2 * F.col("tau"))).select("tau", "id")
+
 
+@query("anchors_closed_form_relational", f"SELECT * FROM ({O.anchors(O.BENCHMARK, 2)}) WHERE node_id > 0")
+def anchors_closed_form_relational(spark, d):
+    return anchors.closed_form_relational(trie.nodes(packed(spark, d, "benchmark")), 2).select("id", "node_id", "depth")
 
-@query("nearest_anchor")
+
+@query("nearest_anchor", O.nearest(O.BENCHMARK, 3))
 def nearest_anchor(spark, d):
     return anchors.nearest(packed(spark, d, "benchmark"), 3).select("id", "elem_no", "anchor", "hops")
 
 
-@query("anchor_shortcuts")
+@query("anchor_shortcuts", O.shortcuts(O.BENCHMARK, 2, 3))
 def anchor_shortcuts(spark, d):
-    return anchors.with_shortcut(packed(spark, d, "documents"), 2, 4, 1).select("id", "node_id", "len", "shortcut")
+    return anchors.with_shortcut(packed(spark, d, "benchmark"), 2, 2, 1).select("id", "node_id", "len", "shortcut")
+
+
+@query("anchor_transitions")
+def anchor_transitions(spark, d):
+    return anchors.with_transitions(packed(spark, d, "benchmark"), 2, EXPRESSION)
 
 
 # ---- k-error search ------------------------------------------------------------------------------------------------
@@ -235,10 +250,11 @@ def on(name: str, pattern: str, k: int, **options):
     return lambda spark, d: approx.search(packed(spark, d, name), pattern, k, **options)
 
 
-query("approx_docs_k1")(on("documents", "thread", 1))
-query("approx_docs_k2")(on("documents", "worthless", 2))
-query("approx_docs_accented")(on("documents", "réaution", 1))
-query("approx_exact_k0", O.exact(O.DOCUMENTS, "thread"))(on("documents", "thread", 0))
+query("approx_docs_k1", O.approx_filtered(O.DOCUMENTS, "thread", 1))(on("documents", "thread", 1))
+query("approx_docs_k2", O.approx_filtered(O.DOCUMENTS, "worthless", 2))(on("documents", "worthless", 2))
+query("approx_docs_accented", O.approx_filtered(O.DOCUMENTS, "réaution", 1))(on("documents", "réaution", 1))
+query("approx_exact_k0", O.exact(O.DOCUMENTS, "worthless"))(on("documents", "worthless", 0))
+query("approx_exact_walk", O.exact(O.DOCUMENTS, "worthless"))(on("documents", "worthless", 0, method="walk"))
 query("approx_conversations_k2", O.approx(O.CONVERSATIONS, "worthless", 2))(on("conversations", "worthless", 2))
 query("approx_conversations_accented", O.approx(O.CONVERSATIONS, "réaution", 1))(on("conversations", "réaution", 1))
 for _e in ("column", "cutoff", "diagonal", "filter", "bits"):
@@ -275,23 +291,24 @@ def approx_classify(spark, d):
     return approx.search(packed(spark, d, "benchmark"), "ation", 1, classify=True)
 
 
-_COUNTED = "CAST((len(text) - len(replace(text, 'thread', ''))) / 6 AS BIGINT)"
+WORD = "ation"
+_COUNTED = f"CAST((len(text) - len(replace(text, '{WORD}', ''))) / {len(WORD)} AS BIGINT)"
 
 
 @query("approx_counts_by_lang", f"SELECT lang, CAST(sum({_COUNTED}) AS BIGINT) AS ends FROM documents GROUP BY lang")
 def approx_counts_by_lang(spark, d):
-    found = approx.search(packed(spark, d, "documents"), "thread", 0).groupBy("id").agg(F.count(F.lit(1)).alias("c"))
+    found = approx.search(packed(spark, d, "documents"), WORD, 0).groupBy("id").agg(F.count(F.lit(1)).alias("c"))
     docs = table(spark, d, "documents").select("doc_id", "lang")
     return docs.join(found, docs["doc_id"] == found["id"], "left").groupBy("lang").agg(F.coalesce(F.sum("c"), F.lit(0)).alias("ends"))
 
 
-@query("approx_top_docs", f"SELECT doc_id AS id, {_COUNTED} AS ends FROM documents WHERE contains(text, 'thread') ORDER BY ends DESC, id LIMIT 20")
+@query("approx_top_docs", f"SELECT doc_id AS id, {_COUNTED} AS ends FROM documents WHERE contains(text, '{WORD}') ORDER BY ends DESC, id LIMIT 20")
 def approx_top_docs(spark, d):
-    return approx.search(packed(spark, d, "documents"), "thread", 0).groupBy("id").agg(F.count(F.lit(1)).alias("ends")).orderBy(F.desc("ends"), "id").limit(20)
+    return approx.search(packed(spark, d, "documents"), WORD, 0).groupBy("id").agg(F.count(F.lit(1)).alias("ends")).orderBy(F.desc("ends"), "id").limit(20)
 
 
 query("approx_urls", O.approx(O.URLS, "exampel", 2))(on("url", "exampel", 2))
-query("approx_html_tags")(on("html", "<scrpt>", 1))
+query("approx_html_tags", O.approx_filtered(O.HTML, "<scrpt>", 1))(on("html", "<scrpt>", 1))
 query("approx_customer_names", O.approx(O.CUSTOMERS, "r#00001", 1))(on("customer", "r#00001", 1))
 query("approx_part_names", O.approx(O.PARTS, "wigdet", 2))(on("part", "wigdet", 2))
 query("approx_event_pattern", O.approx(O.EVENTS, "vcp", 1))(on("events", "vcp", 1))
@@ -306,22 +323,32 @@ def approx_pattern_table(spark, d):
     return approx.search_table(packed(spark, d, "benchmark"), spark.createDataFrame(_MANY, "pattern_id int, pattern string, k int"))
 
 
+PROBE, PROBE_ERRORS = 40, 4
+
+
+def probes(spark, d) -> DataFrame:
+    """(pattern_id, pattern, k): each benchmark passage in probes of 40 characters that cover all of it (the last one ends with it), with four
+    errors; a shorter passage is one probe, with an error for each ten characters. The item is pattern_id / 1000."""
+    t = table(spark, d, "benchmark").where(F.length("text") > 0).select("item_id", "text", F.length("text").alias("n"))
+    last = F.ceil(F.col("n") / PROBE).cast("int") - 1
+    cut = t.select("item_id", "text", "n", F.explode(F.sequence(F.lit(0), last)).alias("i"))
+    start = F.greatest(F.lit(0), F.least(F.col("i") * PROBE, F.col("n") - PROBE))
+    return cut.select((F.col("item_id") * 1000 + F.col("i")).cast("int").alias("pattern_id"), F.substring("text", start + 1, F.lit(PROBE)).alias("pattern"), F.least(F.lit(PROBE_ERRORS), F.floor(F.col("n") / 10)).cast("int").alias("k"))
+
+
 @query("approx_contamination")
 def approx_contamination(spark, d):
-    """Documents with the first 40 characters of a benchmark passage within four errors: (item_id, doc_id, ends)."""
-    probes = [(r["item_id"], r["p"], 4) for r in table(spark, d, "benchmark").select("item_id", F.substring("text", 1, 40).alias("p")).where(F.length("p") > 4).orderBy("item_id").collect()]
-    # pieces that occur unchanged in every match choose the texts that are packed, and the probes each is searched for
-    asked = F.array_compact(F.array(*[F.when(approx.may_match(F.col("text"), p, k), F.lit(i).cast("int")) for i, p, k in probes])).alias("asked")
-    chosen = texts(spark, d, "documents").select("id", "text", asked).where(F.size("asked") > 0)
-    found = approx.search_many(codec.encode(chosen, "id", "text", keep=["asked"]), probes, asked="asked")
-    return found.groupBy(F.col("pattern_id").cast("long").alias("item_id"), F.col("id").alias("doc_id")).agg(F.count(F.lit(1)).alias("ends"))
+    """Documents with a probe of a benchmark passage within its errors: (item_id, doc_id, probes, ends)."""
+    found = approx.search_probes(packed(spark, d, "documents"), probes(spark, d))
+    return found.groupBy(F.floor(F.col("pattern_id") / 1000).cast("long").alias("item_id"), F.col("id").alias("doc_id")).agg(F.count_distinct("pattern_id").alias("probes"), F.count(F.lit(1)).alias("ends"))
 
 
-@query("edit_distance_pairs", "SELECT a.item_id AS a, b.item_id AS b, CAST(levenshtein(" + O.NARROW.format("substr(a.text, 1, 40)") + ", " + O.NARROW.format("substr(b.text, 1, 40)") + ") AS INTEGER) AS distance FROM benchmark a JOIN benchmark b ON a.item_id < b.item_id AND substr(a.text, 1, 1) = substr(b.text, 1, 1)")
+@query("edit_distance_pairs", "SELECT a.p_partkey AS a, b.p_partkey AS b, CAST(levenshtein(a.p_name, b.p_name) AS INTEGER) AS distance FROM part a JOIN part b ON a.p_brand = b.p_brand AND a.p_size = b.p_size AND a.p_partkey < b.p_partkey")
 def edit_distance_pairs(spark, d):
-    t = table(spark, d, "benchmark").select("item_id", F.substring("text", 1, 40).alias("p"), F.substring("text", 1, 1).alias("c"))
-    a, b = t.select(F.col("item_id").alias("a"), F.col("p").alias("pa"), F.col("c").alias("ca")), t.select(F.col("item_id").alias("b"), F.col("p").alias("pb"), F.col("c").alias("cb"))
-    return a.join(b, (F.col("ca") == F.col("cb")) & (F.col("a") < F.col("b"))).select("a", "b", F.levenshtein("pa", "pb").alias("distance"))
+    """Distances of the whole names of parts of one brand and size."""
+    t = table(spark, d, "part")
+    a, b = (t.select(F.col("p_partkey").alias(x), F.col("p_name").alias(f"n{x}"), F.col("p_brand").alias(f"b{x}"), F.col("p_size").alias(f"s{x}")) for x in "ab")
+    return a.join(b, (F.col("ba") == F.col("bb")) & (F.col("sa") == F.col("sb")) & (F.col("a") < F.col("b"))).select("a", "b", F.levenshtein("na", "nb").alias("distance"))
 
 
 @query("windows_equal_substrings", "SELECT CAST(NULL AS BIGINT) AS id, 0 AS elem_no WHERE false")
@@ -339,9 +366,10 @@ def rx(name: str, expression: str, **options):
 
 
 _FIG4 = O.regex(O.CONVERSATIONS, EXPRESSION, 3)
-query("regex_fig4_docs")(rx("documents", EXPRESSION))
+query("regex_fig4_docs", O.words(O.DOCUMENTS, ["ban", "nan"]))(rx("documents", EXPRESSION))
 query("regex_conversations", _FIG4)(rx("conversations", EXPRESSION))
 query("regex_plain", _FIG4)(lambda spark, d: regex.match_text(texts(spark, d, "conversations"), "id", "text", EXPRESSION))
+query("regex_plain_words", _FIG4)(lambda spark, d: regex.match_text(texts(spark, d, "conversations"), "id", "text", EXPRESSION, bitset="words"))
 query("regex_union_concat", O.regex(O.BENCHMARK, "th(e|at|is)", 4))(rx("benchmark", "th(e|at|is)"))
 query("regex_star", O.regex(O.BENCHMARK, "e(r|n)*t", None))(rx("benchmark", "e(r|n)*t"))
 query("regex_nested_star", O.regex(O.PARTS, "(e(r)*)*d", None))(rx("part", "(e(r)*)*d"))
@@ -360,7 +388,7 @@ query("regex_many", f"SELECT id, 1 AS pattern_id, end_pos FROM ({O.regex(O.CONVE
 query("regex_accepts", "SELECT p_partkey AS id, regexp_full_match(p_type, '(STANDARD|SMALL|MEDIUM|LARGE|ECONOMY|PROMO).*(TIN|STEEL)') AS accepted FROM part")(lambda spark, d: regex.accepts(table(spark, d, "part"), "p_partkey", "p_type", "(STANDARD|SMALL|MEDIUM|LARGE|ECONOMY|PROMO).*(TIN|STEEL)"))
 query("regex_accepts_urls", "SELECT page_id AS id, regexp_full_match(url, 'https?://[a-z.]+/.*') AS accepted FROM pages")(lambda spark, d: regex.accepts(table(spark, d, "pages"), "page_id", "url", "https?://[a-z.]+/.*"))
 query("regex_urls", O.regex(O.URLS, "/(en|de|fr|es)/[0-9]", 5))(rx("url", "/(en|de|fr|es)/[0-9]"))
-query("regex_html_tags")(rx("html", "</?(p|div|span)>"))
+query("regex_html_tags", O.words(O.HTML, [f"<{s}{t}>" for s in ("", "/") for t in ("p", "div", "span")]))(rx("html", "</?(p|div|span)>"))
 query("regex_event_funnel", O.regex(O.EVENTS, "vc*p", None))(rx("events", "vc*p"))
 
 
@@ -369,9 +397,9 @@ query("baseline_decompress_approx", O.approx(O.CONVERSATIONS, *CONV))(lambda spa
 query("baseline_decompress_regex", _FIG4)(lambda spark, d: baseline.decompress_then_regex(packed(spark, d, "conversations"), EXPRESSION))
 query("baseline_full_trie", O.approx(O.CONVERSATIONS, *CONV))(lambda spark, d: baseline.full_trie_approx(packed(spark, d, "conversations"), *CONV))
 query("baseline_tau1_regex", _FIG4)(lambda spark, d: baseline.full_trie_regex(packed(spark, d, "conversations"), EXPRESSION))
-query("baseline_root_only_exact", O.exact(O.CONVERSATIONS, "thread"))(lambda spark, d: baseline.root_only_exact(packed(spark, d, "conversations"), "thread"))
-query("baseline_exact_implicit", O.exact(O.CONVERSATIONS, "thread"))(lambda spark, d: baseline.exact_implicit(packed(spark, d, "conversations", "implicit"), "thread"))
-query("baseline_exact_documents", O.exact(O.DOCUMENTS, "thread"))(lambda spark, d: baseline.exact_implicit(packed(spark, d, "documents", "implicit"), "thread"))
+query("baseline_root_only_exact", O.exact(O.CONVERSATIONS, WORD))(lambda spark, d: baseline.root_only_exact(packed(spark, d, "conversations"), WORD))
+query("baseline_exact_implicit", O.exact(O.CONVERSATIONS, WORD))(lambda spark, d: baseline.exact_implicit(packed(spark, d, "conversations", "implicit"), WORD))
+query("baseline_exact_documents", O.exact(O.DOCUMENTS, "worthless"))(lambda spark, d: baseline.exact_implicit(packed(spark, d, "documents", "implicit"), "worthless"))
 query("baseline_dfa", _FIG4)(lambda spark, d: baseline.position_automaton(packed(spark, d, "conversations"), EXPRESSION))
 query("baseline_rlike", "SELECT doc_id AS id FROM documents WHERE regexp_matches(text, '(?s)(b|n)an')")(lambda spark, d: baseline.rlike_documents(table(spark, d, "documents"), "doc_id", "text", EXPRESSION))
 
@@ -379,32 +407,38 @@ query("baseline_rlike", "SELECT doc_id AS id FROM documents WHERE regexp_matches
 # ---- cost and accuracy ---------------------------------------------------------------------------------------------
 @query("cost_tau_sweep_approx")
 def cost_tau_sweep_approx(spark, d):
-    p = packed(spark, d, "conversations")
-    out = None
-    for tau in (1, 4, 16):
-        r = cost.summary(cost.approx_report(p, *CONV, tau))
-        out = r if out is None else out.unionByName(r)
-    return out
+    return cost.summary(cost.approx_report(packed(spark, d, "conversations"), *CONV, [1, 4, 16]))
 
 
 @query("cost_tau_sweep_regex")
 def cost_tau_sweep_regex(spark, d):
-    p = packed(spark, d, "conversations")
-    out = None
-    for tau in (1, 4, 16):
-        r = cost.summary(cost.regex_report(p, EXPRESSION, tau))
-        out = r if out is None else out.unionByName(r)
-    return out
+    return cost.summary(cost.regex_report(packed(spark, d, "conversations"), EXPRESSION, [1, 4, 16]))
+
+
+_SWEPT = "SELECT tau, CAST((SELECT sum(len(text)) FROM conversations) AS DOUBLE) AS u, CAST(count(*) AS DOUBLE) AS occ FROM ({}), (VALUES (1), (4), (16)) AS t(tau) GROUP BY tau"
+
+
+@query("cost_sweep_totals_approx", _SWEPT.format(O.approx(O.CONVERSATIONS, *CONV)))
+def cost_sweep_totals_approx(spark, d):
+    """Characters and matches counted by the walking search, the same at every spacing."""
+    return approx.counters(packed(spark, d, "conversations"), *CONV, [1, 4, 16]).groupBy("tau").pivot("counter", ["u", "occ"]).sum("value")
+
+
+@query("cost_sweep_totals_regex", _SWEPT.format(_FIG4))
+def cost_sweep_totals_regex(spark, d):
+    return regex.counters(packed(spark, d, "conversations"), EXPRESSION, [1, 4, 16]).groupBy("tau").pivot("counter", ["u", "occ"]).sum("value")
 
 
 @query("cost_bounds_hold", "SELECT '' AS counter, CAST(NULL AS BIGINT) AS id WHERE false")
 def cost_bounds_hold(spark, d):
     """Counters that exceed their bound in some conversation: none."""
     p = packed(spark, d, "conversations")
-    return cost.approx_report(p, *CONV, 4).unionByName(cost.regex_report(p, EXPRESSION, 4)).where("ratio > 1").select("counter", "id")
+    return cost.approx_report(p, *CONV, [1, 4, 16]).unionByName(cost.regex_report(p, EXPRESSION, [1, 4, 16])).where("ratio > 1").select("counter", "id")
 
 
-query("space_gain")(lambda spark, d: cost.space_gain(packed(spark, d, "documents"), *CONV))
+@query("space_gain")
+def space_gain(spark, d):
+    return cost.space_gain(packed(spark, d, "documents"), *CONV, EXPRESSION)
 
 
 @query("accuracy_approx", f"SELECT CAST(count(*) AS BIGINT) AS found, CAST(count(*) AS BIGINT) AS true, CAST(count(*) AS BIGINT) AS both, 1.0::DOUBLE AS precision, 1.0::DOUBLE AS recall FROM ({O.approx(O.CONVERSATIONS, *CONV)})")
@@ -415,14 +449,22 @@ def accuracy_approx(spark, d):
 
 # ---- blocks --------------------------------------------------------------------------------------------------------
 query("blocked_approx", O.approx(O.CONVERSATIONS, *CONV))(lambda spark, d: approx.search(packed(spark, d, "conversations", block_chars=100, halo_chars=16), *CONV))
-query("blocked_wide_halo", O.approx(O.CONVERSATIONS, *CONV))(lambda spark, d: approx.search(blocks.widen_halo(packed(spark, d, "conversations", block_chars=50, halo_chars=0), 8), *CONV, skip=False))
+query("blocked_wide_halo", O.approx(O.CONVERSATIONS, *CONV))(lambda spark, d: approx.search(blocks.widen_halo(packed(spark, d, "conversations", block_chars=50, halo_chars=0), 8), *CONV))
 query("blocked_regex", _FIG4)(lambda spark, d: regex.search(packed(spark, d, "conversations", block_chars=100), EXPRESSION))
+query("blocked_regex_many", SQL["regex_many"])(lambda spark, d: regex.search_many(packed(spark, d, "conversations", block_chars=100), _RX))
+query("blocked_dfa", _FIG4)(lambda spark, d: baseline.position_automaton(packed(spark, d, "conversations", block_chars=100), EXPRESSION))
+query("blocked_exact_implicit", O.exact(O.CONVERSATIONS, WORD))(lambda spark, d: baseline.exact_implicit(packed(spark, d, "conversations", "implicit", block_chars=60), WORD))
+query("blocked_docs_k2", O.approx_filtered(O.DOCUMENTS, "worthless", 2))(lambda spark, d: approx.search(packed(spark, d, "documents", block_chars=2000), "worthless", 2))
+query("blocked_docs_regex", O.words(O.DOCUMENTS, ["ban", "nan"]))(lambda spark, d: regex.search(packed(spark, d, "documents", block_chars=2000), EXPRESSION))
+query("blocked_docs_many", " UNION ALL ".join(f"SELECT id, {i} AS pattern_id, end_pos FROM ({O.approx_filtered(O.DOCUMENTS, p, k)})" for i, p, k in ((1, "worthless", 2), (2, "thread", 1))))(lambda spark, d: approx.search_many(packed(spark, d, "documents", block_chars=2000), [(1, "worthless", 2), (2, "thread", 1)]))
+query("blocked_docs_exact", O.exact(O.DOCUMENTS, "worthless"))(lambda spark, d: baseline.exact_implicit(packed(spark, d, "documents", "implicit", block_chars=2000), "worthless"))
+query("blocked_roundtrip_documents", f"SELECT id, md5(text) AS digest FROM ({O.DOCUMENTS})")(lambda spark, d: codec.decode(packed(spark, d, "documents", block_chars=2000)).select("id", F.md5("text").alias("digest")))
 
 
 # ---- matches joined with the other tables --------------------------------------------------------------------------
 @query("quality_by_match", f"SELECT quality, toxic, CAST(count(*) AS BIGINT) AS docs, CAST(sum({_COUNTED}) AS BIGINT) AS ends FROM documents JOIN labels USING (doc_id) GROUP BY quality, toxic")
 def quality_by_match(spark, d):
-    found = approx.search(packed(spark, d, "documents"), "thread", 0).groupBy("id").agg(F.count(F.lit(1)).alias("c"))
+    found = approx.search(packed(spark, d, "documents"), WORD, 0).groupBy("id").agg(F.count(F.lit(1)).alias("c"))
     labels, docs = table(spark, d, "labels"), table(spark, d, "documents").select("doc_id")
     joined = labels.join(docs, "doc_id").join(found, F.col("doc_id") == F.col("id"), "left")
     return joined.groupBy("quality", "toxic").agg(F.count(F.lit(1)).alias("docs"), F.coalesce(F.sum("c"), F.lit(0)).alias("ends"))
@@ -442,10 +484,11 @@ def sales_by_part_match(spark, d):
     return lines.rollup("r_name", "n_name").agg(F.round(F.sum(F.col("l_extendedprice") * (1 - F.col("l_discount"))), 2).alias("revenue"), F.count(F.lit(1)).alias("lines"))
 
 
-@query("supplier_anti", f"SELECT s_suppkey FROM supplier WHERE NOT EXISTS (SELECT 1 FROM lineitem JOIN ({_MATCHED_PARTS}) p ON l_partkey = p.id WHERE l_suppkey = s_suppkey)")
+@query("supplier_anti", f"SELECT s_suppkey FROM supplier WHERE NOT EXISTS (SELECT 1 FROM lineitem JOIN (SELECT DISTINCT id FROM ({O.approx(O.PARTS, 'large wigdet', 2)})) p ON l_partkey = p.id WHERE l_suppkey = s_suppkey AND l_quantity = 50)")
 def supplier_anti(spark, d):
-    parts = approx.search(packed(spark, d, "part"), "wigdet", 2).select("id").distinct()
-    sold = table(spark, d, "lineitem").join(parts, F.col("l_partkey") == F.col("id"), "left_semi").select("l_suppkey")
+    """Suppliers that sold none of the matched parts fifty at a time."""
+    parts = approx.search(packed(spark, d, "part"), "large wigdet", 2).select("id").distinct()
+    sold = table(spark, d, "lineitem").where("l_quantity = 50").join(parts, F.col("l_partkey") == F.col("id"), "left_semi").select("l_suppkey")
     return table(spark, d, "supplier").join(sold, F.col("s_suppkey") == F.col("l_suppkey"), "left_anti").select("s_suppkey")
 
 
