@@ -13,6 +13,9 @@ from pyspark.sql import functions as F
 
 SLICE_BYTES = 2 << 20
 
+#: Workers are kept between tasks; memory that a batch needed goes back to the system, not to a pool of the process.
+pa.set_memory_pool(pa.system_memory_pool())
+
 
 def documents(spark, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")

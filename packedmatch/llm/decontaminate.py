@@ -214,9 +214,27 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id",
 def keep_clean(docs: DataFrame, benchmark: DataFrame, text_col: str = "text", percent: int = 5, **options) -> DataFrame:
     """The documents (all columns) that are not contaminated.
 
-    Each row is judged by its own text, however many blocks the benchmark has: a whole row is the id that its spans carry. Rows of equal
-    or null id are judged each; columns of any name stay as they are.
+    Each row is judged by its own text, however many blocks the benchmark has: with one, rows are dropped where they are read, with more
+    a whole row is the id that its spans carry. Rows of equal or null id are judged each; columns of any name stay as they are.
     """
+    ensure_shipped(docs.sparkSession)
+    window, shingle, size = (options.get(n, d) for n, d in (("window", WINDOW), ("shingle", SHINGLE), ("block_bytes", BLOCK_BYTES)))
+    blocks = benchmark_blocks(benchmark, options.get("item_col", "item_id"), options.get("item_text_col", "text"), size)
+    items = next(blocks)
+    if next(blocks, None) is None:
+        index, place = block_index(docs.select(sql_bytes(text_col).alias("_bytes")), items, window, shingle), docs.columns.index(text_col)
+
+        def run(batches):
+            firsts = _by_first(index.value[1])
+            for b in bounded(batches, place):
+                keep = []
+                for text in b.column(place).cast(pa.binary()).to_numpy(zero_copy_only=False):
+                    words = words_of(text)
+                    hit = sum(e - a for a, e in _covered(hits_of(words, firsts)[0]))
+                    keep.append(not (hit and hit * 100 >= len(words) * percent))
+                yield b.filter(pa.array(keep, pa.bool_()))
+
+        return docs.mapInArrow(run, docs.schema)
     rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.col(text_col).alias("text"))
     spans = contamination_spans(rows, benchmark, "row", "text", **options).withColumn("hit", F.expr(_HIT))
     clean = spans.where(~((F.col("hit") > 0) & (F.col("hit") * 100 >= F.col("n_words") * percent)))

@@ -20,8 +20,8 @@ shingles have a Jaccard similarity of at least 0.8. Such a pair differs in about
 segments that tell texts apart, so its candidates come from least hashes: ``BANDS`` keys, each of ``BAND_ROWS`` least
 hashes of a text's shingles. A pair at exactly 0.8 shares none of the keys with probability 3.2e-6, a closer pair less often.
 Candidates are only gathered by the keys; within each gathered group the links are decided on the whole shingle sets.
-Texts that shared keys connect into more than ``GROUP_MOST`` are not gathered together but key by key, and a key of too many texts is cut
-by the texts' other keys. Documents lie in a bucketed table of bundles: their texts travel only where they are compared.
+Texts that shared keys connect into more than ``GROUP_MOST`` are not gathered together: first each is compared with some ``LEADERS`` of them,
+which links a large group of true copies, then what is not linked so meets key by key, and a key of too many texts is cut by the texts' other keys. Documents lie in a bucketed table of bundles: their texts travel only where they are compared.
 """
 
 from __future__ import annotations
@@ -39,7 +39,7 @@ from packedmatch.llm.common import bounded, documents, sql_bytes, values
 from packedmatch.session import Scratch, ensure_shipped
 
 WIDTH, LINK_BITS, BUCKET_MOST = 3, 3, 2048
-COPY_WIDTH, BANDS, BAND_ROWS, GROUP_MOST, LEVELS = 5, 24, 4, 4096, 3
+COPY_WIDTH, BANDS, BAND_ROWS, GROUP_MOST, LEADERS, LEVELS = 5, 24, 4, 4096, 16, 3
 
 
 # ---- fingerprints -----------------------------------------------------------------------------------------------
@@ -394,17 +394,51 @@ def _group_batches(batches):
     yield settled()
 
 
+def _leader_batches(text_place: int):
+    """(a, b): rows of each bundle that are near copies of a leader of their component."""
+
+    def run(batches):
+        for b in batches:
+            for bundle, data, asked, groups, leaders in zip(*(b.column(c).to_pylist() for c in ("bundle", "data", "row", "group", "leaders"))):
+                which, places = bundles.own(bundle, asked)
+                if not len(which):
+                    continue
+                sets_of = {x["group"]: list(zip(x["rows"], shingle_sets(x["texts"]))) for x in leaders or []}
+                texts = bundles.opened(data).column(text_place).take(pa.array(places)).cast(pa.binary()).to_pylist()
+                found = []
+                for i, own in zip(which.tolist(), shingle_sets(texts)):
+                    for row, one in sets_of.get(groups[i], ()):
+                        if row != asked[i] and 9 * len(np.intersect1d(one, own, assume_unique=True)) >= 4 * (len(one) + len(own)):
+                            found.append((asked[i], row))
+                yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in found], pa.int64()), pa.array([x[1] for x in found], pa.int64())], ["a", "b"])
+
+    return run
+
+
+def _leader_links(packed: DataFrame, hot: DataFrame, text_place: int, scratch: Scratch) -> DataFrame:
+    """(a, b) of rows (group, n, row) of large components and the near copies among some ``LEADERS`` of their component, chosen by hash."""
+    chosen = hot.where(F.pmod(F.xxhash64("row"), F.col("n")) < LEADERS)
+    texts = bundles.told(packed, chosen.select("row", "group"), "inner").mapInArrow(_gather_batches(text_place), "group long, row long, text binary")
+    leaders = scratch.write(texts.groupBy("group").agg(F.collect_list("row").alias("rows"), F.collect_list("text").alias("texts")), "leaders")
+    near = hot.select(bundles.home().alias("_g"), "group").distinct().join(leaders, "group").groupBy("_g").agg(F.collect_list(F.struct("group", "rows", "texts")).alias("leaders"))
+    asked = hot.groupBy(bundles.home().alias("_h")).agg(F.collect_list("row").alias("row"), F.collect_list("group").alias("group"))
+    told = asked.join(near, F.col("_h") == F.col("_g"), "left")
+    joined = packed.select("home", "bundle", "data").join(told.hint("shuffle_hash"), F.col("home") == F.col("_h"))
+    return scratch.write(joined.select("bundle", "data", "row", "group", "leaders").mapInArrow(_leader_batches(text_place), "a long, b long"), "led")
+
+
 def _shared_keys(keys: DataFrame, most: int, levels: int, scratch: Scratch) -> DataFrame:
-    """(group, row): groups of rows that share a key, such that each pair that shares enough keys meets in one.
+    """(group, row): groups of rows (row, cluster, band, key) that share a key, such that rows of different clusters meet that share enough keys.
 
-    A key of more than `most` rows is cut by the rows' other keys (a pair at similarity 0.8 shares ten of 24 on average, a pair at 0.3
-    mostly none), up to `levels` times. Keys held by the same rows give one group.
+    Rows of one cluster are linked already, and a key whose rows are all of one cluster gives no group. A key of more than `most` rows is cut
+    by the rows' other keys (a pair at similarity 0.8 shares ten of 24 on average, a pair at 0.3 mostly none), up to `levels` times.
+    Keys held by the same rows give one group.
     """
     out = []
-    at = keys.select("key", "row", F.col("band").alias("last"))
+    at = keys.select("key", "row", "cluster", F.col("band").alias("last"))
     for level in range(levels):
-        tally = at.groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.sum(F.xxhash64("row").cast("decimal(38,0)")).alias("who")).where("n > 1")
-        tally = scratch.write(tally, "tally")
+        tally = at.groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.sum(F.xxhash64("row").cast("decimal(38,0)")).alias("who"), F.min("cluster").alias("_x"), F.max("cluster").alias("_y"))
+        tally = scratch.write(tally.where("_x <> _y"), "tally")
         end = level + 1 == levels
         fine = (tally if end else tally.where(F.col("n") <= most)).groupBy("n", "who").agg(F.min("key").alias("group"))
         out.append(at.join(fine.select("group"), F.col("key") == F.col("group")).select("group", "row"))
@@ -415,7 +449,7 @@ def _shared_keys(keys: DataFrame, most: int, levels: int, scratch: Scratch) -> D
             break
         other = keys.select(F.col("row").alias("_r"), F.col("band").alias("_b"), F.col("key").alias("_o"))
         finer = hot.join(other, (F.col("row") == F.col("_r")) & (F.col("_b") > F.col("last")))
-        at = scratch.write(finer.select(F.xxhash64("key", "_o").alias("key"), "row", F.col("_b").alias("last")), "finer")
+        at = scratch.write(finer.select(F.xxhash64("key", "_o").alias("key"), "row", "cluster", F.col("_b").alias("last")), "finer")
     groups = out[0]
     for g in out[1:]:
         groups = groups.unionByName(g)
@@ -446,16 +480,19 @@ def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", gr
     least = keys.groupBy("key").agg(F.min("row").alias("b"), F.count(F.lit(1)).alias("n")).where("n > 1").select(F.col("key").alias("_k"), "b")
     found = components(spark, keys.join(least, F.col("key") == F.col("_k")).select(F.col("row").alias("a"), "b"), scratch)
     members = scratch.write(found.unionByName(found.select(F.col("component").alias("node"), "component").distinct()), "members")
-    large = scratch.write(members.groupBy("component").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > group_most).select(F.col("component").alias("_c")), "large")
+    large = scratch.write(members.groupBy("component").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > group_most).select(F.col("component").alias("_c"), "n"), "large")
     groups, overlap = members.select(F.col("component").alias("group"), F.col("node").alias("row")), not large.isEmpty()
     if overlap:
-        hot = members.join(large, F.col("component") == F.col("_c"), "left_semi").select(F.col("node").alias("_n"))
-        fine = _shared_keys(scratch.write(keys.join(hot, F.col("row") == F.col("_n"), "left_semi"), "hotkeys"), group_most, LEVELS, scratch)
-        groups = groups.join(large, F.col("group") == F.col("_c"), "left_anti").unionByName(fine)
+        hot = scratch.write(groups.join(large, F.col("group") == F.col("_c")).select("group", "n", "row"), "hotrows")
+        led = _leader_links(packed, hot, text_place, scratch)
+        clusters = components(spark, led, scratch)
+        named = hot.select(F.col("row").alias("_n")).join(clusters, F.col("_n") == F.col("node"), "left").select("_n", F.coalesce("component", "_n").alias("cluster"))
+        held = scratch.write(keys.join(named, F.col("row") == F.col("_n")).select("row", "cluster", "band", "key"), "hotkeys")
+        groups = groups.join(large, F.col("group") == F.col("_c"), "left_anti").unionByName(_shared_keys(held, group_most, LEVELS, scratch))
     texts = bundles.told(packed, groups.select("row", "group"), "inner").mapInArrow(_gather_batches(text_place), "group long, row long, text binary")
     links = scratch.write(texts.repartition("group").sortWithinPartitions("group", "row").mapInArrow(_group_batches, "a long, b long"), "links")
     if overlap:
-        links = components(spark, links, scratch).select(F.col("node").alias("a"), F.col("component").alias("b"))
+        links = components(spark, links.unionByName(led), scratch).select(F.col("node").alias("a"), F.col("component").alias("b"))
 
     # of each group the first stays
     linked = links.unionByName(links.select(F.col("b").alias("a"), "b").distinct())
