@@ -24,6 +24,7 @@ from pyspark.sql import functions as F
 from packedmatch.model import Trie
 from packedmatch.operators.anchors import Anchors
 from packedmatch.operators.codec import is_implicit, needed, row_trie
+from packedmatch.operators.forest import CELLS, Table, batch_ends
 from packedmatch.operators.nfa import Automaton, build
 from packedmatch.plans.planner import RegexPlan, plan_regex
 from packedmatch.session import ensure_shipped
@@ -261,7 +262,42 @@ def _plan(packed, regex, tau, bitset, merge_by, dup_policy, dictionary, preset):
     return plan_regex(regex, nfa.n, tau, bitset, merge_by, dup_policy, "explicit" if is_implicit(packed) else dictionary, preset)
 
 
-def _kernel_rows(packed: DataFrame, kernel, fields: list[tuple[str, pa.DataType, str]], regexes: list[str], blocked: bool = True, told: tuple[str, ...] = ()) -> DataFrame:
+def _forest_batches(regex: str, plan: RegexPlan, implicit: bool):
+    """Ends by tables, some blocks at a time; by walking where the expression has too many sets of states."""
+
+    def run(batches):
+        table = _table(regex)
+        for b in batches:
+            entered, i = "entries" in b.schema.names, 0
+            while i < b.num_rows:
+                tries, entries, cells, first = [], [], 0, i
+                while i < b.num_rows and (not tries or cells < CELLS):
+                    tries.append(row_trie(b, i, implicit))
+                    entries.append(int.from_bytes(b.column("entries")[i].as_py()[0], "little") if entered else 0)
+                    cells += tries[-1].nodes * (table.sets if table else 1)
+                    i += 1
+                if table:
+                    own, ends = batch_ends(tries, entries, table)
+                else:
+                    got = [block_matches(t, _automaton(regex), plan, e)[0] for t, e in zip(tries, entries)]
+                    own, ends = np.repeat(np.arange(len(got)), [len(g) for g in got]), np.array([x for g in got for x in g], np.int64)
+                at = pa.array(own + first)
+                base = b.column("start_pos").to_numpy()[own + first] - 1
+                yield pa.RecordBatch.from_arrays([b.column("id").take(at), pa.array(ends + base)], ["id", "end_pos"])
+
+    return run
+
+
+_TABLES: dict[str, Table | None] = {}
+
+
+def _table(regex: str) -> Table | None:
+    if regex not in _TABLES:
+        _TABLES[regex] = Table.of(_automaton(regex))
+    return _TABLES[regex]
+
+
+def _kernel_rows(packed: DataFrame, kernel, fields: list[tuple[str, pa.DataType, str]], regexes: list[str], blocked: bool = True, told: tuple[str, ...] = (), run=None) -> DataFrame:
     """kernel(trie, states in which the block is entered for each expression, characters before it) -> columns, with id and those of `told`.
 
     Texts of one block are one narrow stage. For the others the states in which each block is entered are folded from the
@@ -272,7 +308,7 @@ def _kernel_rows(packed: DataFrame, kernel, fields: list[tuple[str, pa.DataType,
     cols = packed.where("n > 0").select("id", "row_key", "blocks", "block_no", "start_pos", *needed(packed))
     keep, names = ["id", *told], [n for n, _, _ in fields]
 
-    def run(batches):
+    def by_block(batches):
         for b in batches:
             own, held, size = [], [], 0
 
@@ -296,7 +332,7 @@ def _kernel_rows(packed: DataFrame, kernel, fields: list[tuple[str, pa.DataType,
             if own:
                 yield out()
 
-    kinds = dict(cols.dtypes)
+    kinds, run = dict(cols.dtypes), run or by_block
     schema = ", ".join([*(f"{c} {kinds[c]}" for c in keep), *(f"{n} {t}" for n, _, t in fields)])
     if not blocked:
         return cols.mapInArrow(run, schema)
@@ -306,18 +342,24 @@ def _kernel_rows(packed: DataFrame, kernel, fields: list[tuple[str, pa.DataType,
     return cols.where("blocks = 1").mapInArrow(run, schema).unionByName(found)
 
 
-def search(packed: DataFrame, regex: str, tau: int | None = None, bitset: str = "int", merge: str = "bitmap", dup_policy: str = "split", dictionary: str | None = None, preset: str | None = None, blocked: bool = True) -> DataFrame:
+def search(packed: DataFrame, regex: str, tau: int | None = None, bitset: str = "int", merge: str = "bitmap", dup_policy: str = "split", dictionary: str | None = None, preset: str | None = None, blocked: bool = True, method: str = "auto") -> DataFrame:
     """(id, end_pos): all ends of non-empty substrings in the language of the expression.
 
     Texts of one block are one narrow stage, those of several are folded; ``blocked=False`` says that there are none of these.
+    Two kernels give the same answers: `walk` is the method with anchors, rows and backward walks, which the other options shape; `lanes`
+    (what `auto` takes where none of them is asked for) numbers the sets of states and fills tables for many blocks at once.
     """
+    if method not in ("auto", "walk", "lanes"):
+        raise ValueError(f"unknown method {method!r}")
+    shaped = tau is not None or preset or dictionary or (bitset, merge, dup_policy) != ("int", "bitmap", "split")
     plan = _plan(packed, regex, tau, bitset, merge, dup_policy, dictionary, preset)
 
     def kernel(trie, entries, base):
         nfa = _automaton(plan.regex)
         return ([e + base for e in block_matches(trie, nfa, plan, entries[0])[0]],)
 
-    return _kernel_rows(packed, kernel, [("end_pos", pa.int64(), "long")], [regex], blocked)
+    run = None if method == "walk" or method == "auto" and shaped else _forest_batches(regex, plan, is_implicit(packed))
+    return _kernel_rows(packed, kernel, [("end_pos", pa.int64(), "long")], [regex], blocked, run=run)
 
 
 _AUTOMATA: dict[str, Automaton] = {}

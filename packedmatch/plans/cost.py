@@ -15,8 +15,8 @@ def _wide(counters: DataFrame, names: tuple[str, ...]) -> DataFrame:
 
 
 def approx_bounds(m: int, k: int) -> dict[str, Column]:
-    """Bound of each counter, in terms of n, u, occ and tau."""
-    n, occ, tau = F.col("n"), F.col("occ"), F.col("tau")
+    """Bound of each counter, in terms of n, u, occ and tau (n at most)."""
+    n, occ, tau = F.col("n"), F.col("occ"), F.least(F.col("tau"), F.greatest(F.col("n"), F.lit(1)))
     w = m + k
     return {
         "u": n * (n + 1) / 2,
@@ -33,7 +33,7 @@ def approx_bounds(m: int, k: int) -> dict[str, Column]:
 
 
 def regex_bounds(states: int) -> dict[str, Column]:
-    n, occ, tau = F.col("n"), F.col("occ"), F.col("tau")
+    n, occ, tau = F.col("n"), F.col("occ"), F.least(F.col("tau"), F.greatest(F.col("n"), F.lit(1)))
     return {
         "u": n * (n + 1) / 2,
         "anchors": 1 + F.floor(n / tau),

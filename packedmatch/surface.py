@@ -299,16 +299,16 @@ def register(query) -> None:
 
     query("op_contains_native", f"SELECT DISTINCT id FROM ({small_sql})")(lambda spark, d: texts(spark, d, "benchmark").where(approx.contains_approx(F.col("text"), "ation", 1)).select("id"))
 
-    # ---- streams (run over all there is)
-    def stream(spark, d, name):
-        path = f"{d}/{name}.parquet"
+    # ---- streams: a file a micro-batch, in order of time, so that state is carried from one to the next
+    def stream(spark, d, name, late=False):
+        order = ["ts", "event_id"] if name == "events" else ["turn", "conv_id"]
+        folder = _in_order(spark, f"{d}/{name}.parquet", name, order, late)
         # event time is a timestamp with a zone: the session's
         cast = {"ts": F.col("ts").cast("timestamp")} if name == "events" else {}
-        return spark.readStream.schema(spark.read.parquet(path).schema).option("maxFilesPerTrigger", 4).parquet(path if _is_folder(spark, path) else _linked(spark, path, name)).withColumns(cast)
+        return spark.readStream.schema(spark.read.parquet(folder).schema).option("maxFilesPerTrigger", 1).parquet(folder).withColumns(cast)
 
     def ran(spark, df, mode="append"):
-        name = f"packedmatch_{uuid.uuid4().hex}"
-        return carry.run_to_end(df, name, _folder(spark, "stream"), mode)
+        return carry.run_to_end(df, _folder(spark, "stream"), mode)
 
     @query("stream_approx_conversations", O.approx("SELECT conv_id AS id, string_agg(text, '' ORDER BY turn, text) AS text FROM conversations GROUP BY conv_id", "thread", 1, "id AS conv_id, j AS end_pos"))
     def stream_approx(spark, d):
@@ -346,9 +346,21 @@ def register(query) -> None:
         weights = spark.createDataFrame([("purchase", 3), ("click", 1)], "t string, w int")
         return ran(spark, stream(spark, d, "events").join(F.broadcast(weights), F.col("event_type") == F.col("t")).select("event_id", "w"))
 
-    @query("op_stream_watermark_late")
+    @query("op_stream_watermark_late", "SELECT strftime(time_bucket(INTERVAL 1 HOUR, ts), '%Y-%m-%d %H:%M') AS w, count(*) AS n FROM events GROUP BY 1, time_bucket(INTERVAL 1 HOUR, ts) HAVING time_bucket(INTERVAL 1 HOUR, ts) + INTERVAL 1 HOUR <= (SELECT max(ts) - INTERVAL 2 HOUR FROM events)")
     def late(spark, d):
-        return ran(spark, carry.window_counts(stream(spark, d, "events"), "ts", "1 hour", late="2 hours"))
+        """Windows closed by the watermark; the first day's events come again at the end, and are late."""
+        out = ran(spark, carry.window_counts(stream(spark, d, "events", late=True), "ts", "1 hour", late="2 hours"))
+        return out.select(F.date_format("w_start", "yyyy-MM-dd HH:mm").alias("w"), "n")
+
+    @query("op_stream_stateful_carry", O.many("SELECT conv_id AS id, string_agg(text, '' ORDER BY turn, text) AS text FROM conversations GROUP BY conv_id", [(1, "thread", 1), (2, "ation", 0)]))
+    def stateful(spark, d):
+        """Two searches with state of their own over the same stream of turns."""
+        out = None
+        for i, p, k in ((1, "thread", 1), (2, "ation", 0)):
+            found = ran(spark, carry.approx_stream(stream(spark, d, "conversations"), "conv_id", "text", ["turn", "text"], p, k))
+            found = found.select(F.col("conv_id").alias("id"), F.lit(i).alias("pattern_id"), "end_pos")
+            out = found if out is None else out.unionByName(found)
+        return out
 
     query("regex_decomposed_blocks", O.regex(O.BENCHMARK, "(b|n)an", 3))(lambda spark, d: regex.search(packed(spark, d, "benchmark", block_chars=7), "(b|n)an"))
 
@@ -360,18 +372,24 @@ def _shipped(spark, df):
     return df
 
 
-def _path(spark, path: str):
-    target = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
-    return target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()), target
-
-
-def _is_folder(spark, path: str) -> bool:
-    fs, target = _path(spark, path)
-    return fs.getFileStatus(target).isDirectory()
-
-
-def _linked(spark, path: str, name: str) -> str:
-    """A stream reads folders: a table that is one file is written to one, in parts."""
+def _in_order(spark, path: str, name: str, order: list[str], late: bool, files: int = 4) -> str:
+    """A table as files that follow each other in `order`, also by their times, by which a stream takes them; `late` adds one that repeats the first."""
     folder = _folder(spark, f"stream-{name}")
-    spark.read.parquet(path).repartition(4).write.parquet(folder)
+    rows = spark.read.parquet(path)
+    rows.repartitionByRange(files, *order).sortWithinPartitions(*order).write.parquet(folder)
+    jvm = spark.sparkContext._jvm
+    target = jvm.org.apache.hadoop.fs.Path(folder)
+    fs = target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+
+    def parts():
+        return sorted((s.getPath() for s in fs.listStatus(target) if s.getPath().getName().startswith("part-")), key=lambda p: p.getName())
+
+    held = parts()
+    if late and len(held) > 1:
+        spark.read.parquet(held[0].toString()).coalesce(1).write.mode("append").parquet(folder)
+        names = {p.getName() for p in held}
+        held += [p for p in parts() if p.getName() not in names]
+    latest = fs.getFileStatus(held[-1]).getModificationTime()
+    for i, p in enumerate(held):
+        fs.setTimes(p, latest - 10_000 * (len(held) - i), -1)
     return folder

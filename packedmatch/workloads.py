@@ -380,9 +380,11 @@ for _tau, _label in ((1, "1"), (4, "4"), (16, "16"), (1 << 30, "n")):
 query("regex_preset_linear", _FIG4)(rx("conversations", EXPRESSION, preset="linear"))
 for _o, _vs in (("bitset", ("int", "words", "set")), ("merge", ("heap", "bitmap", "set")), ("dup_policy", ("paper", "split"))):
     for _v in _vs:
-        query(f"regex_{'dup' if _o == 'dup_policy' else _o}_{_v}", _FIG4)(rx("conversations", EXPRESSION, **{_o: _v}))
+        query(f"regex_{'dup' if _o == 'dup_policy' else _o}_{_v}", _FIG4)(rx("conversations", EXPRESSION, method="walk", **{_o: _v}))
 query("regex_dictionary_hash", _FIG4)(rx("conversations", EXPRESSION, dictionary="hash"))
 query("regex_ilc", _FIG4)(lambda spark, d: regex.search(packed(spark, d, "conversations", "implicit"), EXPRESSION))
+query("regex_ilc_walk", _FIG4)(lambda spark, d: regex.search(packed(spark, d, "conversations", "implicit"), EXPRESSION, method="walk"))
+query("regex_walk", _FIG4)(rx("conversations", EXPRESSION, method="walk"))
 _RX = [(1, EXPRESSION), (2, "th(e|at)")]
 query("regex_many", f"SELECT id, 1 AS pattern_id, end_pos FROM ({O.regex(O.CONVERSATIONS, EXPRESSION, 3)}) UNION ALL SELECT id, 2, end_pos FROM ({O.regex(O.CONVERSATIONS, 'th(e|at)', 4)})")(lambda spark, d: regex.search_many(packed(spark, d, "conversations"), _RX))
 query("regex_accepts", "SELECT p_partkey AS id, regexp_full_match(p_type, '(STANDARD|SMALL|MEDIUM|LARGE|ECONOMY|PROMO).*(TIN|STEEL)') AS accepted FROM part")(lambda spark, d: regex.accepts(table(spark, d, "part"), "p_partkey", "p_type", "(STANDARD|SMALL|MEDIUM|LARGE|ECONOMY|PROMO).*(TIN|STEEL)"))
