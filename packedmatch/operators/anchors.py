@@ -36,7 +36,7 @@ class Anchors:
         elif dictionary != "hash":
             raise ValueError(f"unknown dictionary {dictionary!r}")
         self.hops = self.farthest = 0
-        parent, known, most = trie.parent.tolist(), self.length, 2 * self.tau
+        parent, known, most = memoryview(trie.parent), self.length, 2 * self.tau  # references are read where they lie
         for v in range(1, trie.nodes):
             path, x = [], v
             while not (dense[x] if dense is not None else x in known):

@@ -5,7 +5,7 @@ Overlapping ends come from an engine run over the last m + k characters before t
 it. Internal ends are those of the phrase's parent and, if a match ends with the phrase, its last position.
 
 Two kernels give the same answers. `walk` follows the references of one element after another with anchors spaced by
-tau, and keeps a rolling record: space is O(n / tau + m + occ), and everything it does is counted. `lanes` needs an
+tau, and keeps a rolling record: beside the code itself, which is read where it lies, space is O(n / tau + m + occ), and everything it does is counted. `lanes` needs an
 explicit dictionary (depths and shortcuts as arrays) and steps all elements of a block together, a character a step,
 with the two bit vectors of each in 64-bit words. `method='auto'` takes lanes where the dictionary may be explicit
 and the pattern has at most 64 characters.
@@ -50,15 +50,13 @@ def walk(trie: Trie, plan: ApproxPlan, halo: str = "", describe: bool = False, c
     w = Windows(anchors, m + k)
     parent = anchors.parent
     inside: dict[int, tuple[int, ...]] = {}  # node -> its internal ends, kept only if there are any
-    seen = bytearray(trie.nodes)
-    if len(trie.tokens) < trie.nodes - 1:  # alphabet entries that stand above coded entries
-        tokens = set(trie.tokens.tolist())
-        for v in range(1, trie.nodes):
-            if v not in tokens and parent[v] == 0:
-                _inside(v, 1, w, engine, p, k, work, parent, inside, seen)
+    # an element of the explicit-label code refers to an earlier element; codes of the other kind may leave entries out, which its explicit
+    # dictionary (of n cells) tells
+    seen = bytearray(trie.nodes) if plan.dictionary == "explicit" else None
     suffix = halo[-(m + k) :] if m + k else ""
     u, overlap_sum, overlap_most, inside_sum, longest = 1, 0, 0, 0, 0
-    for e, v in enumerate(trie.tokens.tolist(), 1):
+    peak = 0
+    for e, v in enumerate(memoryview(trie.tokens), 1):
         n = w.length(v)
         longest = max(longest, n)
         prefix = w.prefix(v, n)
@@ -68,15 +66,17 @@ def walk(trie: Trie, plan: ApproxPlan, halo: str = "", describe: bool = False, c
         overlap_most = max(overlap_most, len(over))
         shift = u - 1 - len(suffix)
         crossing = [j + shift for j in over if j > len(suffix)]
-        chain = []
-        x = v
-        while x and not seen[x]:
-            chain.append(x)
-            x = parent[x]
+        chain = [v]
+        if seen is not None:
+            chain, x = [], v
+            while x and not seen[x]:
+                seen[x] = 1
+                chain.append(x)
+                x = parent[x]
         for y, d in zip(reversed(chain), range(n - len(chain) + 1, n + 1)):
-            _inside(y, d, w, engine, p, k, work, parent, inside, seen)
+            inside_sum += _inside(y, d, w, engine, p, k, work, parent, inside)
         mi = inside.get(v, ())
-        inside_sum += len(mi)
+        peak = max(peak, inside_sum + len(line) + len(suffix))
         within = [u - 1 + j for j in mi]
         suffix, _ = w.suffix(suffix, v, n)
         found = sorted({*crossing, *within})
@@ -101,25 +101,25 @@ def walk(trie: Trie, plan: ApproxPlan, halo: str = "", describe: bool = False, c
         "engine_work": work.cells,
         "overlap_entries": overlap_sum,
         "overlap_most": overlap_most,
-        "internal_entries": sum(map(len, inside.values())),
-        "cells": len(anchors.length) * 2 + 3 * (m + k) + m + sum(map(len, inside.values())),
+        "internal_entries": inside_sum,
+        "cells": len(anchors.length) + len(w.short) + m + peak,
         "prefix_cases": sum(c > 0 for c in w.cases),
     }
     return out
 
 
-def _inside(v, depth, w, engine, p, k, work, parent, inside, seen) -> None:
-    """Internal ends of v: its parent's, and its own depth if a match ends with the phrase."""
-    seen[v] = 1
+def _inside(v, depth, w, engine, p, k, work, parent, inside) -> int:
+    """Keep the internal ends of v: its parent's, and its own depth if a match ends with the phrase; gives how many they are."""
     up = inside.get(parent[v], ())
     if depth >= len(p) - k:
         tail = w.up(v, min(depth, w.width))
         got = engine(p, tail, k, work)
         if got and got[-1] == len(tail):
             inside[v] = (*up, depth)
-            return
+            return len(up) + 1
     if up:
         inside[v] = up
+    return len(up)
 
 
 def _true_overlaps(p, k, line, before, crossing, shift) -> list[int]:

@@ -15,6 +15,7 @@ from packedmatch.model import Trie
 from packedmatch.operators import approx, regex
 from packedmatch.operators.codec import decode, halo_of, is_implicit, needed, row_trie
 from packedmatch.operators.nfa import Automaton, build
+from packedmatch.plans.planner import plan_approx
 from packedmatch.session import ensure_shipped
 
 STATES_MOST = 16
@@ -29,8 +30,30 @@ def decompress_then_regex(packed: DataFrame, expression: str) -> DataFrame:
 
 
 def full_trie_approx(packed: DataFrame, pattern: str, k: int) -> DataFrame:
-    """Explicit trie, every node an anchor."""
-    return approx.search(packed, pattern, k, tau=1, dictionary="explicit", method="walk")
+    """(id, end_pos): explicit trie, every node an anchor, and the descriptions of all elements kept until the matches are read off them."""
+    return _kept(packed, pattern, k).select("id", F.explode("ends").alias("end_pos"))
+
+
+def kept_cells(packed: DataFrame, pattern: str, k: int) -> DataFrame:
+    """(id, row_key, block_no, n, cells, bound): what the kept descriptions take (characters of prefixes and suffixes, entries of match sets) against 10 n (m + k)."""
+    return _kept(packed, pattern, k).select("id", "row_key", "block_no", "n", "cells", (F.col("n") * 10 * (len(pattern) + k)).cast("long").alias("bound"))
+
+
+def _kept(packed: DataFrame, pattern: str, k: int) -> DataFrame:
+    plan = plan_approx(pattern, k, 1, "bits", None, "explicit", "walk", is_implicit(packed))
+
+    def kernel(b, i, trie):
+        at, n = b.column("start_pos")[i].as_py() - 1, len(trie.tokens)
+        if plan.k >= plan.m:
+            kept, ends = [], range(1, approx.len_of(b, i) + 1)
+        else:
+            kept = approx.walk(trie, plan, halo_of(b, i, plan.m + plan.k), describe=True).rows
+            ends = sorted({e for row in kept for e in row[-1]})
+        cells = sum(len(x) for row in kept for x in row[3:])
+        return [b.column("row_key")[i].as_py()], [b.column("block_no")[i].as_py()], [n], [cells], [[at + e for e in ends]]
+
+    fields = [("row_key", pa.int64(), "long"), ("block_no", pa.int32(), "int"), ("n", pa.int64(), "long"), ("cells", pa.int64(), "long"), ("ends", pa.list_(pa.int64()), "array<long>")]
+    return approx._run(packed, plan, False, kernel, fields, extra=("row_key",))
 
 
 def full_trie_regex(packed: DataFrame, expression: str) -> DataFrame:

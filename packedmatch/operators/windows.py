@@ -14,7 +14,7 @@ class Windows:
     def __init__(self, anchors: Anchors, width: int):
         self.a, self.width = anchors, width
         self.short = anchors.shortcuts(width)
-        self.label = [chr(c) for c in anchors.trie.label.tolist()]
+        self.label = memoryview(anchors.trie.label)
         self.read = 0
         self.cases = [0, 0, 0]
 
@@ -30,7 +30,7 @@ class Windows:
             v = parent[v]
         self.read += n
         out.reverse()
-        return "".join(out)
+        return "".join(map(chr, out))
 
     def prefix(self, v: int, length: int) -> str:
         """The first min(width, length) characters of the phrase of v."""

@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from packedmatch.operators import anchors, approx, regex
+from packedmatch.operators.engines import ENGINES
 from packedmatch.operators.nfa import build
 
 
@@ -14,17 +15,22 @@ def _wide(counters: DataFrame, names: tuple[str, ...]) -> DataFrame:
     return counters.groupBy("id", "row_key", "block_no", "tau").pivot("counter", list(names)).agg(F.first("value"))
 
 
-def approx_bounds(m: int, k: int) -> dict[str, Column]:
+#: How often an engine's bound of time its counted work may be: extensions and pieces are tried for each of the errors.
+_TRIES = {"diagonal": lambda k: 4 * (k + 1), "filter": lambda k: 4 * (k + 1), "cutoff": lambda k: 2 * (k + 1)}
+
+
+def approx_bounds(m: int, k: int, engine: str = "bits") -> dict[str, Column]:
     """Bound of each counter, in terms of n, u, occ and tau (n at most)."""
     n, occ, tau = F.col("n"), F.col("occ"), F.least(F.col("tau"), F.greatest(F.col("n"), F.lit(1)))
-    w = m + k
+    w, plugged = m + k, ENGINES["exact" if engine == "bits" and k == 0 else engine]
+    step = _TRIES.get(engine, lambda k: 1)(k) * (plugged.cost(m, 2 * w, k) + plugged.cost(m, w, k))
     return {
         "u": n * (n + 1) / 2,
         "anchors": 1 + F.floor(n / tau),
         "selection_hops": n * F.greatest(2 * tau - 1, F.lit(1)),
         "farthest": 2.0 * tau,
         "window_chars": n * (3 * w + 2 * tau),
-        "engine_work": n * 3.0 * w * max(1, -(-m // 64)),
+        "engine_work": n * float(step),
         "overlap_entries": n * 2 * w,
         "overlap_most": F.lit(2.0 * w),
         "internal_entries": 2 * occ + n + 1,
@@ -57,7 +63,7 @@ def report(counters: DataFrame, names: tuple[str, ...], bounds: dict[str, Column
 
 
 def approx_report(packed: DataFrame, pattern: str, k: int, taus: int | list[int], engine: str = "bits") -> DataFrame:
-    return report(approx.counters(packed, pattern, k, taus, engine), approx.COUNTERS, approx_bounds(len(pattern), k), f"approx/{engine}", len(pattern), k)
+    return report(approx.counters(packed, pattern, k, taus, engine), approx.COUNTERS, approx_bounds(len(pattern), k, engine), f"approx/{engine}", len(pattern), k)
 
 
 def regex_report(packed: DataFrame, expression: str, taus: int | list[int], **options) -> DataFrame:

@@ -398,6 +398,7 @@ query("regex_event_funnel", O.regex(O.EVENTS, "vc*p", None))(rx("events", "vc*p"
 query("baseline_decompress_approx", O.approx(O.CONVERSATIONS, *CONV))(lambda spark, d: baseline.decompress_then_approx(packed(spark, d, "conversations"), *CONV))
 query("baseline_decompress_regex", _FIG4)(lambda spark, d: baseline.decompress_then_regex(packed(spark, d, "conversations"), EXPRESSION))
 query("baseline_full_trie", O.approx(O.CONVERSATIONS, *CONV))(lambda spark, d: baseline.full_trie_approx(packed(spark, d, "conversations"), *CONV))
+query("baseline_kept_cells", "SELECT CAST(NULL AS BIGINT) AS id, CAST(0 AS BIGINT) AS cells WHERE false")(lambda spark, d: baseline.kept_cells(packed(spark, d, "conversations"), *CONV).where("cells > bound").select("id", "cells"))
 query("baseline_tau1_regex", _FIG4)(lambda spark, d: baseline.full_trie_regex(packed(spark, d, "conversations"), EXPRESSION))
 query("baseline_root_only_exact", O.exact(O.CONVERSATIONS, WORD))(lambda spark, d: baseline.root_only_exact(packed(spark, d, "conversations"), WORD))
 query("baseline_exact_implicit", O.exact(O.CONVERSATIONS, WORD))(lambda spark, d: baseline.exact_implicit(packed(spark, d, "conversations", "implicit"), WORD))

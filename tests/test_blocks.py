@@ -1,6 +1,7 @@
 """Texts in blocks against texts in one: searches, descriptions, counters, baselines, containers; ids that repeat or are null."""
 
 import random
+import tracemalloc
 
 import pytest
 from pyspark.sql import functions as F
@@ -244,3 +245,31 @@ def test_bound_ratios_are_flat_over_scale(spark):
         assert large <= 1
         if counter in steady:  # the others count matches, of which there are few
             assert 0.5 * small <= large <= 2 * small, (method, counter)
+
+
+def test_work_of_every_engine_is_within_its_bound(spark, sf):
+    p = workloads.packed(spark, sf, "conversations")
+    for engine in ("column", "cutoff", "diagonal", "filter", "bits"):
+        for pattern, k in (("thread", 1), ("worthless", 2)):
+            assert cost.approx_report(p, pattern, k, [1, 5], engine).where("ratio > 1").count() == 0, engine
+
+
+def test_space_beside_the_code_shrinks_with_the_spacing():
+    """Bytes that the walking search takes beside the code, measured while it runs; the earlier way keeps all descriptions."""
+    random.seed(3)
+    words = ["".join(random.choices("abcdef", k=random.randint(2, 7))) for _ in range(60)]
+    text = " ".join(random.choices(words, k=30_000))
+    t = explicit_trie(*codec.parse_explicit(text))
+    taken = {}
+    for tau in (1, 4, 16):
+        plan = approx.plan_approx("zzzzzz", 1, tau, "auto", None, None, "walk", False)
+        tracemalloc.start()
+        approx.walk(t, plan)
+        taken[tau] = tracemalloc.get_traced_memory()[1]
+        tracemalloc.stop()
+    tracemalloc.start()
+    approx.walk(t, approx.plan_approx("zzzzzz", 1, 1, "auto", None, None, "walk", False), describe=True)
+    kept = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert taken[1] > 3 * taken[4] > 3 * taken[16] and kept > 4 * taken[1]
+    assert taken[16] < t.nodes  # o(n): less than a byte an element
