@@ -22,11 +22,13 @@ from packedmatch.model import Trie, code_points
 from packedmatch.operators.anchors import Anchors
 from packedmatch.operators.codec import halo_of, is_implicit, may_contain, needed, row_trie
 from packedmatch.operators.engines import ENGINES, Work, bits
+from packedmatch.operators.forest import depths
 from packedmatch.operators.windows import Windows
 from packedmatch.plans.planner import ApproxPlan, plan_approx
 from packedmatch.session import ensure_shipped
 
-LANES = 1 << 14
+#: Elements stepped together, and nodes of the blocks that are searched together.
+LANES, NODES = 1 << 14, 1 << 18
 
 
 # ---- kernels ------------------------------------------------------------------------------------------------------
@@ -143,18 +145,35 @@ def _distance(a: str, b: str) -> int:
 
 
 def lanes(trie: Trie, plan: ApproxPlan, halo: str = "") -> np.ndarray:
-    """Ends, with all elements of a block stepped together; needs m <= 64 and k < m."""
+    """Ends in one block."""
+    return lanes_of([trie], plan, [halo])[1]
+
+
+def lanes_of(tries: list[Trie], plan: ApproxPlan, halos: list[str]) -> tuple[np.ndarray, np.ndarray]:
+    """(number of the block, end in it), sorted, with all elements of some blocks stepped together; needs m <= 64 and k < m."""
     p, k, m = plan.pattern, plan.k, plan.m
-    width, n = m + k, len(trie.tokens)
+    width = m + k
+    counts = np.array([len(t.tokens) for t in tries], np.int64)
+    n = int(counts.sum())
     if not n:
-        return np.zeros(0, np.int64)
-    parent, depth, tokens = trie.parent.astype(np.int64), trie.depth, trie.tokens.astype(np.int64)
+        return np.zeros(0, np.int64), np.zeros(0, np.int64)
+    sizes = np.array([t.nodes for t in tries], np.int64)
+    roots = np.cumsum(sizes) - sizes
+    parent = np.concatenate([t.parent.astype(np.int64) + r for t, r in zip(tries, roots.tolist())])
+    label = np.concatenate([t.label for t in tries])
+    tokens = np.concatenate([t.tokens.astype(np.int64) + r for t, r in zip(tries, roots.tolist())])
+    depth = depths(parent, roots)
+    below = depth > 0
+    block = np.repeat(np.arange(len(tries)), counts)
+    first = (np.cumsum(counts) - counts)[block]  # the first element of each element's block
+    length = depth[tokens]
+    start = np.cumsum(length) - length
+    start = start - start[first] + 1
     # a character's number: 0 for none or one that the pattern lacks
     chars = {ord(c): i + 1 for i, c in enumerate(dict.fromkeys(p))}
     known, which = np.array(sorted(chars), np.uint32), np.array([chars[c] for c in sorted(chars)], np.uint8)
-    at = np.minimum(np.searchsorted(known, trie.label), len(known) - 1)
-    number = np.where(known[at] == trie.label, which[at], 0).astype(np.uint8)
-    number[0] = 0
+    at = np.minimum(np.searchsorted(known, label), len(known) - 1)
+    number = np.where((known[at] == label) & below, which[at], 0).astype(np.uint8)
     masks = np.zeros(len(chars) + 1, np.uint64)
     back = np.zeros(len(chars) + 1, np.uint64)
     for i, c in enumerate(p):
@@ -162,15 +181,16 @@ def lanes(trie: Trie, plan: ApproxPlan, halo: str = "") -> np.ndarray:
         back[chars[ord(c)]] |= np.uint64(1 << (m - 1 - i))
 
     # does a match end with the phrase of a node? The reversed pattern is read down the labels towards the root.
-    ends = np.zeros(trie.nodes, bool)
-    for a in range(1, trie.nodes, LANES):
-        v = np.arange(a, min(a + LANES, trie.nodes))
+    ends = np.zeros(len(parent), bool)
+    nodes = np.flatnonzero(below)
+    for a in range(0, len(nodes), LANES):
+        v = nodes[a : a + LANES]
         own, score = v, _State(len(v), m, anchored=True)
         for _ in range(width):
             score.step(back[number[v]])
             ends[own] |= score.value <= k
             v = parent[v]
-            live = v > 0
+            live = below[v]
             if not live.all():
                 v, own = v[live], own[live]
                 score.keep(live)
@@ -178,42 +198,48 @@ def lanes(trie: Trie, plan: ApproxPlan, halo: str = "") -> np.ndarray:
                 break
 
     # nearest node at or above each at which a match ends, and the ancestor of depth m + k
-    last, top = np.where(ends, np.arange(trie.nodes), 0), np.arange(trie.nodes)
-    for level in trie.levels():
+    last, top = np.where(ends, np.arange(len(parent)), -1), np.arange(len(parent))
+    order = np.argsort(depth, kind="stable")
+    cuts = np.searchsorted(depth[order], np.arange(1, int(depth.max()) + 2))
+    for a, e in zip(cuts, cuts[1:]):
+        level = order[a:e]
         up = parent[level]
         last[level] = np.where(ends[level], level, last[up])
         top[level] = np.where(depth[level] > width, top[up], level)
-    start = trie.starts()
-    got = []
-    v, base = last[tokens], start - 1
+    got = []  # (block, end) as one number
+    v, base, whose = last[tokens], start - 1, block << 40
     while True:
-        live = v > 0
-        v, base = v[live], base[live]
+        live = v >= 0
+        v, base, whose = v[live], base[live], whose[live]
         if not len(v):
             break
-        got.append(base + depth[v])
+        got.append(whose + base + depth[v])
         v = last[parent[v]]
 
     # overlapping ends
-    halo_numbers = np.array([chars.get(ord(c), 0) for c in reversed(halo[-width:])], np.uint8)
+    held = np.zeros((len(tries), width), np.uint8)  # numbers of the characters before each block, nearest first
+    reach = np.array([min(width, len(h)) for h in halos], np.int64)
+    for i, h in enumerate(halos):
+        if h:
+            held[i, : reach[i]] = [chars.get(ord(c), 0) for c in reversed(h[-width:])]
     for a in range(0, n, LANES):
         own = np.arange(a, min(a + LANES, n))
+        mine, begin = block[own], first[own]
         before = np.zeros((width, len(own)), np.uint8)
         there = np.zeros((width, len(own)), bool)
         tok = own - 1
-        cur = np.where(tok >= 0, tokens[np.maximum(tok, 0)], 0)
+        cur = np.where(tok >= begin, tokens[tok], -1)
         h = np.zeros(len(own), np.int64)
         for s in range(width):  # from the nearest character backwards, phrase after phrase, then the halo
-            inside = cur > 0
-            from_halo = ~inside & (h < len(halo_numbers))
-            before[s] = np.where(inside, number[cur], halo_numbers[np.minimum(h, len(halo_numbers) - 1)] if len(halo_numbers) else 0)
+            inside = cur >= 0
+            from_halo = ~inside & (h < reach[mine])
+            before[s] = np.where(inside, number[cur], np.where(from_halo, held[mine, np.minimum(h, width - 1)], 0))
             there[s] = inside | from_halo
-            before[s][~there[s]] = 0
             h = h + from_halo
-            cur = parent[cur]
-            turn = inside & (cur == 0)
+            up = parent[cur]
+            turn = inside & ~below[up]
             tok = tok - turn
-            cur = np.where(turn & (tok >= 0), tokens[np.maximum(tok, 0)], cur)
+            cur = np.where(turn, np.where(tok >= begin, tokens[tok], -1), np.where(inside, up, -1))
         state = _State(len(own), m)
         for s in range(width - 1, -1, -1):
             state.step(masks[before[s]], None if there[s].all() else there[s])
@@ -222,12 +248,12 @@ def lanes(trie: Trie, plan: ApproxPlan, halo: str = "") -> np.ndarray:
         front = np.zeros((width, len(own)), np.uint8)
         v = head.copy()
         for s in range(width):
-            live = np.flatnonzero(v > 0)
+            live = np.flatnonzero(below[v])
             if not len(live):
                 break
             front[size[live] - 1 - s, live] = number[v[live]]
             v = parent[v]
-        base = start[own]
+        base = (mine << 40) + start[own]
         alive = np.arange(len(own))
         for s in range(width):
             live = size[alive] > s
@@ -240,7 +266,8 @@ def lanes(trie: Trie, plan: ApproxPlan, halo: str = "") -> np.ndarray:
             hit = state.value <= k
             if hit.any():
                 got.append(base[alive[hit]] + s)
-    return np.unique(np.concatenate(got)) if got else np.zeros(0, np.int64)
+    both = np.unique(np.concatenate(got)) if got else np.zeros(0, np.int64)
+    return both >> 40, both & ((1 << 40) - 1)
 
 
 class _State:
@@ -315,6 +342,30 @@ def _run(packed: DataFrame, plan: ApproxPlan, skip: bool, kernel, fields: list[t
     return cols.mapInArrow(run, f"id {dict(cols.dtypes)['id']}, " + ", ".join(f"{n} {t}" for n, _, t in fields))
 
 
+def _lanes_rows(packed: DataFrame, plans: list[tuple[int, ApproxPlan]], skip: bool, named: bool) -> DataFrame:
+    """(id[, pattern_id], end_pos) of lanes searches, some blocks at a time."""
+    ensure_shipped(packed.sparkSession)
+    implicit = is_implicit(packed)
+    cols = _searched(packed, plans[0][1], skip, [])
+
+    def run(batches):
+        for b in batches:
+            i = 0
+            while i < b.num_rows:
+                tries, at = [], i
+                while i < b.num_rows and (not tries or sum(t.nodes for t in tries) < NODES):
+                    tries.append(row_trie(b, i, implicit))
+                    i += 1
+                base = b.column("start_pos").to_numpy()[at:i] - 1
+                for number, plan in plans:
+                    own, ends = lanes_of(tries, plan, [halo_of(b, j, plan.m + plan.k) for j in range(at, i)])
+                    if len(own):
+                        names = [pa.array(np.full(len(own), number, np.int32))] if named else []
+                        yield pa.RecordBatch.from_arrays([b.column("id").take(pa.array(own + at)), *names, pa.array(ends + base[own])], ["id", *(["pattern_id"] if named else []), "end_pos"])
+
+    return cols.mapInArrow(run, f"id {dict(cols.dtypes)['id']}, " + ("pattern_id int, " if named else "") + "end_pos long")
+
+
 def _batch(b, own, held, fields, names):
     columns = []
     for (_, kind, _), parts in zip(fields, zip(*held)):
@@ -346,6 +397,8 @@ def search(packed: DataFrame, pattern: str, k: int = 0, tau: int | None = None,
         at = b.column("start_pos")[i].as_py() - 1
         return (np.array(found.ends, np.int64) + at, [e in found.internal for e in found.ends], [e in found.overlap for e in found.ends])
 
+    if plan.method == "lanes" and plan.k < plan.m:
+        return _lanes_rows(packed, [(0, plan)], skip, False)
     if classify:
         return _run(packed, plan, skip, classes, [*_END, ("is_internal", pa.bool_(), "boolean"), ("is_overlap", pa.bool_(), "boolean")])
     return _run(packed, plan, skip, first if first_only else ends, _END)
@@ -368,27 +421,24 @@ def describe(packed: DataFrame, pattern: str, k: int, tau: int | None = None, en
     return _run(packed, plan, False, rows, fields)
 
 
-def search_many(packed: DataFrame, patterns: list[tuple[int, str, int]], tau: int | None = None, method: str = "auto", asked: str | None = None) -> DataFrame:
-    """(id, pattern_id, end_pos) for patterns (pattern_id, pattern, k): one scan of the packed rows, each dictionary built once.
-
-    A row is searched for all patterns, or for those whose numbers its array column `asked` holds.
-    """
+def search_many(packed: DataFrame, patterns: list[tuple[int, str, int]], tau: int | None = None, method: str = "auto") -> DataFrame:
+    """(id, pattern_id, end_pos) for patterns (pattern_id, pattern, k): one scan of the packed rows, each dictionary built once."""
     plans = [(i, plan_approx(p, k, tau, "auto", None, None, method, is_implicit(packed))) for i, p, k in patterns]
     if not plans:
         return packed.sparkSession.createDataFrame([], f"id {dict(packed.dtypes)['id']}, pattern_id int, end_pos long")
+    if all(plan.method == "lanes" and plan.k < plan.m for _, plan in plans):
+        return _lanes_rows(packed, plans, False, True)
 
     def kernel(b, i, trie):
         at, names, ends = b.column("start_pos")[i].as_py() - 1, [], []
-        wanted = None if asked is None else set(b.column(asked)[i].as_py() or ())
         for number, plan in plans:
-            if wanted is not None and number not in wanted:
-                continue
-            got = block_ends(trie, plan, halo_of(b, i, plan.m + plan.k), len_of(b, i)) + at
+            halo = halo_of(b, i, plan.m + plan.k) if plan.k < plan.m else ""
+            got = block_ends(trie, plan, halo, len_of(b, i)) + at
             names.append(np.full(len(got), number))
             ends.append(got)
-        return (np.concatenate(names), np.concatenate(ends)) if names else ()
+        return np.concatenate(names), np.concatenate(ends)
 
-    return _run(packed, plans[0][1], False, kernel, [("pattern_id", pa.int32(), "int"), *_END], extra=(asked,) if asked else ())
+    return _run(packed, plans[0][1], False, kernel, [("pattern_id", pa.int32(), "int"), *_END])
 
 
 def search_table(packed: DataFrame, patterns: DataFrame, most: int = 1000, **options) -> DataFrame:
