@@ -9,6 +9,8 @@ empty texts have n = u = 0.
 
 from __future__ import annotations
 
+from collections import Counter
+
 import numpy as np
 import pyarrow as pa
 from pyspark import TaskContext
@@ -270,11 +272,13 @@ def stats(packed: DataFrame) -> DataFrame:
 
 def may_contain(signature: Column, chars: str, absent: int) -> Column:
     """False only if more than `absent` characters of `chars` (repeats count) cannot be in a block, by its signature."""
-    lacking = F.lit(0)
-    for c in chars:
-        bit = ord(c) % 256
+    parts = []
+    for bit, times in Counter(ord(c) % 256 for c in chars).items():
         byte = F.conv(F.hex(F.substring(signature, bit // 8 + 1, 1)), 16, 10).cast("int")
-        lacking = lacking + F.when(byte.bitwiseAND(F.lit(1 << (7 - bit % 8))) == 0, 1).otherwise(0)
+        parts.append(F.when(byte.bitwiseAND(F.lit(1 << (7 - bit % 8))) == 0, times).otherwise(0))
+    while len(parts) > 1:  # a balanced sum: long patterns must not nest deeply
+        parts = [parts[i] + parts[i + 1] if i + 1 < len(parts) else parts[i] for i in range(0, len(parts), 2)]
+    lacking = parts[0] if parts else F.lit(0)
     return lacking <= absent
 
 
