@@ -96,18 +96,27 @@ def pieces(pattern: str, k: int) -> list[tuple[int, str]]:
     return out
 
 
+def places(word: str) -> str:
+    """(id, i): where a word begins in the texts t of `s`, from the pieces between occurrences of its longest start that cannot overlap itself."""
+    start = max((word[:n] for n in range(1, len(word) + 1) if not any(word[:n][:b] == word[:n][-b:] for b in range(1, n))), key=len)
+    n = len(start)
+    cut = f"SELECT id, unnest(y) AS x, unnest(range(1, len(y) + 1)) AS e, len(y) AS c FROM (SELECT id, string_split(t, {narrow(start)}) AS y FROM s)"
+    found = f"SELECT id, CAST(sum(len(x) + {n}) OVER (PARTITION BY id ORDER BY e) - {n - 1} AS BIGINT) AS i FROM ({cut}) QUALIFY e < c"
+    return found if start == word else f"SELECT f.id, i FROM ({found}) f JOIN s ON f.id = s.id WHERE substr(t, i, {len(word)}) = {narrow(word)}"
+
+
 def approx_filtered(source: str, pattern: str, k: int) -> str:
     """The ends of `approx` for whole long texts: one of k + 1 pieces occurs unchanged in every match, so only ends near pieces are measured."""
     m = len(pattern)
-    near = " UNION ALL ".join(f"SELECT id, unnest(range(i + {m - 1 - at - k}, i + {m - at + k})) AS j FROM places WHERE substr(t, i, {len(x)}) = {narrow(x)}" for at, x in pieces(pattern, k))
+    near = " UNION ALL ".join(f"SELECT id, unnest(range(i + {m - 1 - at - k}, i + {m - at + k})) AS j FROM ({places(x)})" for at, x in pieces(pattern, k))
     hits = " OR ".join(f"(j >= {n} AND levenshtein(substr(t, j - {n - 1}, {n}), {narrow(pattern)}) <= {k})" for n in range(max(1, m - k), m + k + 1))
-    return f"WITH s AS (SELECT id, {NARROW.format('text')} AS t FROM ({source})), places AS (SELECT id, t, unnest(range(1, len(t) + 1)) AS i FROM s), c AS (SELECT DISTINCT id, j FROM ({near})) SELECT id, j AS end_pos FROM c JOIN s USING (id) WHERE j BETWEEN 1 AND len(t) AND ({hits})"
+    return f"WITH s AS (SELECT id, {NARROW.format('text')} AS t FROM ({source})), c AS (SELECT DISTINCT id, j FROM ({near})) SELECT id, j AS end_pos FROM c JOIN s USING (id) WHERE j BETWEEN 1 AND len(t) AND ({hits})"
 
 
 def words(source: str, language: list[str]) -> str:
     """All ends of the words of a finite language."""
-    hits = " OR ".join(f"(j >= {len(w)} AND substr(t, j - {len(w) - 1}, {len(w)}) = {narrow(w)})" for w in language)
-    return f"SELECT id, j AS end_pos FROM (SELECT id, t, unnest(range(1, len(t) + 1)) AS j FROM (SELECT id, {NARROW.format('text')} AS t FROM ({source}))) WHERE {hits}"
+    each = " UNION ALL ".join(f"SELECT id, i + {len(w) - 1} AS end_pos FROM ({places(w)})" for w in language)
+    return f"WITH s AS (SELECT id, {NARROW.format('text')} AS t FROM ({source})) SELECT DISTINCT id, end_pos FROM ({each})"
 
 
 def nearest(source: str, tau: int) -> str:
