@@ -451,7 +451,7 @@ def _hot_masks(pieces: DataFrame, scratch: Scratch, gram: int, k: int, group_mos
     decided = small.join(masks.select(F.col("h").alias("_h"), F.col("piece").alias("_p"), "mask"), (F.col("h") == F.col("_h")) & (F.col("piece") == F.col("_p")), "left").select(F.col("h").alias("_h"), F.col("piece").alias("_p"), "first", "mask")
     told = pieces.join(decided, (F.col("h") == F.col("_h")) & (F.col("piece") == F.col("_p")))
     windows = F.length("piece") - gram + 1
-    full = F.when(windows >= 64, F.lit(-1)).otherwise(F.call_function("shiftleft", F.lit(1).cast("long"), windows) - 1)
+    full = F.when(windows >= 64, F.lit(-1).cast("long")).otherwise(F.bitwise_not(F.call_function("shiftleft", F.lit(-1).cast("long"), windows)))
     mine = F.when(F.col("least") > F.col("first"), full).otherwise(F.coalesce("mask", F.lit(0)))
     out = told.select("bundle", "place", F.call_function("shiftleft", mine, F.col("off")).alias("mask")).where("mask <> 0")
     if large.isEmpty():

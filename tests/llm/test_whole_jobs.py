@@ -1,13 +1,14 @@
 """Cases in which an operator once did less than its whole job."""
 
 import gzip
+import hashlib
 import random
 from fractions import Fraction
 
 import pytest
 from pyspark.sql import functions as F
 
-from packedmatch.llm import decontaminate, langid, mixing, near_dedup, toxicity, warc
+from packedmatch.llm import decontaminate, langid, mixing, near_dedup, spans, toxicity, warc
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long"
 
@@ -194,6 +195,34 @@ def test_damaged_and_compressed_archives():
     assert ids(packed) == ["1", "2", "3"] and ids(packed[:-5])[:2] == ["1", "2"]
 
 
+# ---- 10 ------------------------------------------------------------------------------------------------------------
+@pytest.mark.parametrize("most", [spans.GROUP_MOST, 4, 1])
+def test_repeats_of_every_length(spark, most):
+    """Runs of one minimizer with 1 to 64 windows and more, shared by documents that go on differently."""
+    random.seed(10)
+    low = "".join(random.choices("bcdefgh", k=400))
+    rows = []
+    for i in range(90):
+        n = 40 + random.randint(0, 120)
+        rows.append((random.randint(0, 70), ("".join(random.choices("xyz", k=random.randint(0, 30))) + low[:n] + "".join(random.choices("uvw", k=random.randint(0, 60))) + low[100 : 100 + n])))
+    rows += [(200 + i, "a" * random.randint(45, 300)) for i in range(6)]
+    df = spark.createDataFrame([(i, t, "en", "a", 0) for i, t in rows], DOCS).repartition(5)
+    got = sorted((r["doc_id"], r["n_bytes"], r["n_removed"], r["n_spans"], r["kept_sha256"]) for r in spans.remove_repeats(df, bundle=300, group_most=most).collect())
+    first = {}
+    for i, t in rows:
+        for j in range(len(t) - 49):
+            first[t[j : j + 50]] = min(i, first.get(t[j : j + 50], 1 << 60))
+    want = []
+    for i, t in rows:
+        own = [False] * len(t)
+        for j in range(len(t) - 49):
+            if first[t[j : j + 50]] < i:
+                own[j : j + 50] = [True] * 50
+        kept = "".join(c for c, o in zip(t, own) if not o)
+        want.append((i, len(t), sum(own), sum(o and (x == 0 or not own[x - 1]) for x, o in enumerate(own)), hashlib.sha256(kept.encode()).hexdigest()))
+    assert got == sorted(want)
+
+
 # ---- 7 -------------------------------------------------------------------------------------------------------------
 def test_toxic_words_late_in_a_text_are_learned(spark):
     random.seed(3)
