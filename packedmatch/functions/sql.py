@@ -5,6 +5,8 @@
 
 from __future__ import annotations
 
+from functools import lru_cache
+
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
@@ -48,8 +50,19 @@ def _count_approx(packed: pd.DataFrame, pattern: pd.Series, k: pd.Series) -> pd.
     return pd.Series([None if t is None else _ends(t, p, int(n)) for t, p, n in zip(_tries(packed), pattern, k)], dtype="Int64")
 
 
+@lru_cache(256)
+def _approx_plan(p: str, k: int, tau: int | None = None, method: str = "auto"):
+    """Rows mostly repeat the pattern."""
+    return plan_approx(p, k, tau, "auto", None, None, method, False)
+
+
+@lru_cache(256)
+def _regex_plan(expression: str, tau: int | None = None):
+    return plan_regex(expression, regex._automaton(expression).n, tau, "int", "bitmap", "split", None, None)
+
+
 def _ends(t, p: str, k: int) -> int:
-    return len(approx.block_ends(t, plan_approx(p, k, None, "auto", None, None, "auto", False), "", int(t.lengths().sum())))
+    return len(approx.block_ends(t, _approx_plan(p, k), "", int(t.lengths().sum())))
 
 
 def _matches_regex(packed: pd.DataFrame, expression: pd.Series) -> pd.Series:
@@ -59,7 +72,7 @@ def _matches_regex(packed: pd.DataFrame, expression: pd.Series) -> pd.Series:
 
 def _has(t, expression: str) -> bool:
     nfa = regex._automaton(expression)
-    return bool(regex.block_matches(t, nfa, plan_regex(expression, nfa.n, None, "int", "bitmap", "split", None, None))[0])
+    return bool(regex.block_matches(t, nfa, _regex_plan(expression))[0])
 
 
 class ApproxMatches:
@@ -68,8 +81,7 @@ class ApproxMatches:
     def eval(self, packed, pattern: str, k: int, tau: int):
         if packed is not None and packed["labels"] is not None:
             t = explicit_trie(packed["refs"], packed["labels"])
-            plan = plan_approx(pattern, k, tau, "auto", None, None, "walk", False)
-            for e in approx.block_ends(t, plan, "", int(t.lengths().sum())):
+            for e in approx.block_ends(t, _approx_plan(pattern, k, tau, "walk"), "", int(t.lengths().sum())):
                 yield (int(e),)
 
 
@@ -80,7 +92,7 @@ class RegexMatches:
         if packed is not None and packed["labels"] is not None:
             t = explicit_trie(packed["refs"], packed["labels"])
             nfa = regex._automaton(expression)
-            for e in regex.block_matches(t, nfa, plan_regex(expression, nfa.n, tau, "int", "bitmap", "split", None, None))[0]:
+            for e in regex.block_matches(t, nfa, _regex_plan(expression, tau))[0]:
                 yield (int(e),)
 
 

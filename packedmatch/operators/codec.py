@@ -26,19 +26,24 @@ BLOCK_CHARS, HALO_CHARS = 4 << 20, 256
 # ---- parsing ------------------------------------------------------------------------------------------------------
 def parse_explicit(text: str) -> tuple[list[int], str]:
     """Greedy parse: (references, labels). The last phrase may repeat an earlier one, since a label is always left for it."""
-    below: dict[int, int] = {}
-    refs, labels = [], []
-    node, find, last = 0, below.get, len(text) - 1
-    for j, c in enumerate(map(ord, text)):
-        key = node << 21 | c
-        child = find(key)
-        if child is None or j == last:
+    root: dict[str, int] = {}
+    below: list[dict[str, int] | None] = [root]  # children by character, of the nodes that have any
+    refs, labels, node, here = [], [], 0, root
+    for c in text[:-1]:
+        child = here.get(c)
+        if child is None:
             refs.append(node)
-            labels.append(text[j])
-            below.setdefault(key, len(refs))
-            node = 0
+            labels.append(c)
+            here[c] = len(refs)
+            below.append(None)
+            node, here = 0, root
         else:
-            node = child
+            node, here = child, below[child]
+            if here is None:
+                here = below[child] = {}
+    if text:
+        refs.append(node)
+        labels.append(text[-1])
     return refs, "".join(labels)
 
 
