@@ -3,12 +3,15 @@
 import gzip
 import hashlib
 import random
+import zlib
 from fractions import Fraction
 
 import pytest
 from pyspark.sql import functions as F
 
+import corpus_pipeline
 from packedmatch.llm import decontaminate, langid, mixing, near_dedup, spans, toxicity, warc
+from packedmatch.session import Scratch
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long"
 
@@ -91,6 +94,56 @@ def test_files_follow_the_schedule_whatever_the_names(spark, tmp_path):
     assert [r[3] or "\0" for r in got] == [s for _, _, s in slots]
 
 
+ODD = [
+    (1, None, None, None, None),
+    (2, "", "en", "a", 0),
+    (3, " \n\t ", "en", "a", 4),
+    (4, "one", "en", None, 3),
+    (5, "One two THREE four five six seven", "en", "a", 33),
+    (6, "one two three four five six seven", "en", "b", 33),
+    (7, "word " * 30_000, "en", "a", 150_000),
+    (8, "das ist ein Satz", "de", "b", 16),
+    (8, "das ist ein Satz", "de", "b", 16),
+    (8, "a row of the same id with another text", "en", "b", 38),
+    (None, "no id here", "en", "a", 10),
+    (None, "no id here either, nor the same text", "en", "a", 36),
+]
+
+
+def test_every_stage_takes_odd_rows(spark, sf):
+    clashing = {n: F.lit(i) for i, n in enumerate(("size", "shard", "slot", "row", "home", "bundle", "at", "doc", "spans", "_id", "_kept", "_bad", "_at", "_text", "score", "lang_pred"))}
+    odd = spark.createDataFrame(ODD, DOCS).withColumns(clashing)
+    lettered = sorted((str(r[0]), r[1]) for r in ODD[3:])
+
+    def told(df):
+        return sorted((str(r["doc_id"]), r["text"]) for r in df.collect())
+
+    stages = dict(corpus_pipeline.STAGES)
+    out = stages["language_id"](spark, odd, sf)
+    assert out.columns == odd.columns and told(out) == lettered
+    out = stages["simhash_near_dedup"](spark, odd, sf)
+    assert out.columns == odd.columns
+    # texts without words are copies of each other, so are 5 and 6 and the two rows of 8; rows without an id stay
+    assert told(out) == sorted((str(r[0]), r[1] if r[1] is not None else None) for i, r in enumerate(ODD) if i in (0, 3, 4, 6, 7, 9, 10, 11))
+    for name in ("decontamination", "mixing"):
+        out = stages[name](spark, odd, sf)
+        assert out.columns == odd.columns and sorted(map(str, told(out))) == sorted(str((str(r[0]), r[1])) for r in ODD), name
+    out = stages["sharding"](spark, spark.read.parquet(_stored(spark, odd)), sf).collect()
+    assert len(out) == len(ODD) and {r["law"] for r in out} == {"bytes"}
+    by = {}
+    for r in out:
+        by.setdefault(r["shard"], []).append(r["slot"])
+    assert all(sorted(v) == list(range(len(v))) for v in by.values())
+    for name, stage in corpus_pipeline.STAGES:
+        assert stage(spark, spark.read.parquet(_stored(spark, odd.where("false"))), sf).count() == 0, name
+
+
+def _stored(spark, df):
+    path = f"{Scratch(spark).root}/odd"
+    df.write.parquet(path)
+    return path
+
+
 # ---- 6 -------------------------------------------------------------------------------------------------------------
 def furthest(blocks, weights):
     """Largest distance in blocks from the real targets, over all slots of each phase (checked where a source's count steps)."""
@@ -240,6 +293,26 @@ def test_toxic_words_late_in_a_text_are_learned(spark):
     assert a > 0.5 > b
 
 
+def test_registered_toxicity_on_held_out_labels(spark):
+    folder = "/root/testdata/sf0.1"
+    got = {r["doc_id"]: r for r in toxicity.op7_recurrent_toxicity(spark, folder).collect()}
+    labels = {r["doc_id"]: r["toxic"] for r in spark.read.parquet(f"{folder}/labels.parquet").collect() if r["toxic"] is not None}
+    held = [(got[i]["predicted"], y) for i, y in labels.items() if i in got and zlib.crc32(str(i).encode()) % 5 == 0]
+    assert len(got) == spark.read.parquet(f"{folder}/documents.parquet").count() and all(got[i]["held_out"] == (zlib.crc32(str(i).encode()) % 5 == 0) for i in got)
+    assert all(0 <= r["score"] <= 1 and r["predicted"] == (r["score"] >= 0.5) for r in got.values())
+    caught, toxic = sum(p for p, y in held if y), sum(y for _, y in held)
+    assert toxic > 50 and caught >= 0.85 * toxic and sum(p for p, y in held if not y) <= 0.02 * (len(held) - toxic)
+
+
+def test_toxicity_takes_odd_rows(spark):
+    rows = [(i, "fine words here" if i % 2 else "vile words here") for i in range(60)] + [(100, None), (101, ""), (102, "fine " * 40_000 + "vile"), (None, "vile words here"), (5, "fine words here"), (5, "fine words here")]
+    docs = spark.createDataFrame([(i, t, 1, "x", 2.5) for i, t in rows], "doc_id long, text string, toxic int, _bytes string, score double")
+    labels = spark.createDataFrame([(i, (i + 1) % 2, "t") for i in range(60)] + [(7, None, "t")], "doc_id long, toxic int, text string")
+    out = toxicity.score(docs, toxicity.fit(docs, labels)).collect()
+    assert len(out) == len(rows) and all(0 <= r["score"] <= 1 for r in out)
+    assert [r["score"] for r in out if r["doc_id"] in (100, 101)] == [0, 0] and len([r for r in out if r["doc_id"] == 5]) == 3
+
+
 def test_all_of_a_long_run_is_read():
     random.seed(7)
     run = "".join(chr(random.randint(0x4E00, 0x9FFF)) for _ in range(300))
