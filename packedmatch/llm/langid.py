@@ -8,7 +8,8 @@ normalised phrases wins, ties to the smaller name. The score is the winner's sha
 Every letter of a language's sample is a symbol of its own automaton. An automaton is a dense table state x symbol that
 holds the next state and the phrases that end there, so a parse is a table lookup a symbol; with an alphabet so large that
 the table would pass ``DENSE_MOST`` entries, its transitions are kept sorted and looked up. Many parses step together: texts are cut into blocks of ``BLOCK`` symbols
-that are parsed side by side, and again from the state in which the block before ends until no state changes, which gives the parse of the whole text. Symbols are lower-cased letters; every
+that are parsed side by side, and again from the state in which the block before ends until no state changes, which gives the parse of the whole text
+(a block is left as it was where its parse is in the same state after ``SETTLE`` symbols). Symbols are lower-cased letters; every
 run of other characters is one blank; letters that a language's sample lacks are one symbol, which its automaton does not know.
 
 Sample bound: ``DOCS_EACH`` labelled documents a language, by hash of the id, and ``CHARS_EACH`` symbols of them, less where more than
@@ -29,7 +30,7 @@ from pyspark.sql import functions as F
 from packedmatch.llm.common import bounded, documents, values
 from packedmatch.session import ensure_shipped
 
-DOCS_EACH, CHARS_EACH, CHARS_ALL, STRETCHES, BLOCK, TEMPERATURE, DENSE_MOST = 64, 60_000, 1_920_000, 8, 2048, 0.02, 8_000_000
+DOCS_EACH, CHARS_EACH, CHARS_ALL, STRETCHES, BLOCK, SETTLE, TEMPERATURE, DENSE_MOST = 64, 60_000, 1_920_000, 8, 256, 48, 0.02, 8_000_000
 FOLDS, HELD = 4, 2
 
 
@@ -216,24 +217,31 @@ class Model:
         for j, (table, own) in enumerate(zip(self.tables, self.own) if len(who) else ()):
             mine = own[sym]
 
-            def parse(which: np.ndarray, state: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-                """(states at the ends, phrases ended) of some blocks, longest first, from the states in which they are entered."""
+            def parse(which: np.ndarray, state: np.ndarray, most: int) -> tuple[np.ndarray, np.ndarray]:
+                """(states after at most `most` symbols, phrases ended) of some blocks, longest first, from the states in which they are entered."""
                 state, count, begin = state.copy(), np.zeros(len(which), np.int32), start[which]
-                running = np.searchsorted(-length[which], -np.arange(int(length[which[0]])), side="left")  # blocks longer than t
+                running = np.searchsorted(-length[which], -np.arange(min(most, int(length[which[0]]))), side="left")  # blocks longer than t
                 for t, m in enumerate(running.tolist()):
                     state[:m], ended = table.step(state[:m], mine[begin[:m] + t])
                     count[:m] += ended
                 return state, count
 
             entry = np.zeros(len(who), np.int64 if isinstance(table, Sparse) else np.int32)
-            end, count = parse(np.arange(len(who)), entry)
+            early, begun = parse(np.arange(len(who)), entry, SETTLE)
+            end, count = parse(np.arange(len(who)), entry, BLOCK)
             while True:  # a parse soon falls into step wherever it begins, so what is carried on settles in a round or two
                 carried = np.where(prev >= 0, end[prev], 0).astype(entry.dtype)
                 changed = np.flatnonzero(carried != entry)
                 if not len(changed):
                     break
                 entry[changed] = carried[changed]
-                end[changed], count[changed] = parse(changed, entry[changed])
+                after, got = parse(changed, entry[changed], SETTLE)
+                same = after == early[changed]  # from here on it goes as before
+                count[changed[same]] += got[same] - begun[changed[same]]
+                early[changed], begun[changed] = after, got
+                rest = changed[~same]
+                if len(rest):
+                    end[rest], count[rest] = parse(rest, entry[rest], BLOCK)
             out[:, j] = np.bincount(who, weights=count + (final & (end > 0)), minlength=len(texts))
         return out / np.maximum(n, 1)[:, None], has
 

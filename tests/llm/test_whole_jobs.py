@@ -371,6 +371,7 @@ def test_parse_of_long_texts_is_that_of_the_whole(monkeypatch):
         whole = model.rates(texts)[0]
         for block in (1, 2, 8, 33):
             monkeypatch.setattr(langid, "BLOCK", block)
+            monkeypatch.setattr(langid, "SETTLE", max(1, block // 4))
             assert (model.rates(texts)[0] == whole).all()
 
 
