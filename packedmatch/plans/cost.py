@@ -91,10 +91,6 @@ def space_gain(packed: DataFrame, pattern: str, k: int, expression: str) -> Data
         return [(trie.nodes - 1, 2 * full, 2 * a, full * sets, r * sets, r * words)]
 
     cells = anchors._emit(packed, kernel, "n long, approx_full long, approx_sparse long, regex_full long, regex_sparse long, regex_words long")
-    return cols_with_gains(cells)
-
-
-def cols_with_gains(cells: DataFrame) -> DataFrame:
     return cells.select("*", (F.col("approx_full") / F.col("approx_sparse")).alias("approx_gain"), (F.col("regex_full") / F.col("regex_sparse")).alias("regex_gain"), (F.col("regex_sparse") / F.col("regex_words")).alias("word_gain"))
 
 
