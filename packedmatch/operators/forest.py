@@ -14,8 +14,8 @@ import numpy as np
 from packedmatch.model import Trie
 from packedmatch.operators.nfa import Automaton
 
-#: Most sets that are numbered (a byte tells one); cells of a batch's tables.
-SETS, CELLS = 255, 1 << 22
+#: Most sets that are numbered (a byte tells one); cells (of five bytes) of a batch's tables, and the most that one block's may have.
+SETS, CELLS, CELLS_MOST = 255, 1 << 22, 1 << 25
 
 
 class Table:

@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 from packedmatch.model import Trie
 from packedmatch.operators.anchors import Anchors
 from packedmatch.operators.codec import is_implicit, needed, row_trie
-from packedmatch.operators.forest import CELLS, Table, batch_ends
+from packedmatch.operators.forest import CELLS, CELLS_MOST, Table, batch_ends
 from packedmatch.operators.nfa import Automaton, build
 from packedmatch.plans.planner import RegexPlan, plan_regex
 from packedmatch.session import ensure_shipped
@@ -263,7 +263,7 @@ def _plan(packed, regex, tau, bitset, merge_by, dup_policy, dictionary, preset):
 
 
 def _forest_batches(regex: str, plan: RegexPlan, implicit: bool):
-    """Ends by tables, some blocks at a time; by walking where the expression has too many sets of states."""
+    """Ends by tables, some blocks at a time; by walking where the expression has too many sets of states, or a block's tables would be too large."""
 
     def run(batches):
         table = _table(regex)
@@ -271,12 +271,16 @@ def _forest_batches(regex: str, plan: RegexPlan, implicit: bool):
             entered, i = "entries" in b.schema.names, 0
             while i < b.num_rows:
                 tries, entries, cells, first = [], [], 0, i
-                while i < b.num_rows and (not tries or cells < CELLS):
-                    tries.append(row_trie(b, i, implicit))
+                while i < b.num_rows:
+                    trie = row_trie(b, i, implicit)
+                    more = trie.nodes * (table.sets if table else 1)
+                    if tries and cells + more > CELLS:
+                        break
+                    tries.append(trie)
                     entries.append(int.from_bytes(b.column("entries")[i].as_py()[0], "little") if entered else 0)
-                    cells += tries[-1].nodes * (table.sets if table else 1)
+                    cells += more
                     i += 1
-                if table:
+                if table and cells <= CELLS_MOST:
                     own, ends = batch_ends(tries, entries, table)
                 else:
                     got = [block_matches(t, _automaton(regex), plan, e)[0] for t, e in zip(tries, entries)]

@@ -161,6 +161,21 @@ def test_expressions_of_many_sets_fall_back(spark):
         assert pairs(regex.search(p, expression), "id", "end_pos") == pairs(regex.match_text(df, "id", "text", expression, "words"), "id", "end_pos")
 
 
+def test_blocks_of_large_tables_are_walked(spark, texts, monkeypatch):
+    p = table(spark, texts, block_chars=50)
+    want = pairs(regex.search(p, "(b|n)an", method="walk"), "id", "end_pos")
+    implicit = False
+    cols = p.where("n > 0 and blocks = 1").select("id", "start_pos", "refs", "labels").toArrow().to_batches()
+    plan = regex._plan(p, "(b|n)an", None, "int", "bitmap", "split", None, None)
+    got = {}
+    for most, cells in ((0, 0), (1 << 25, 0), (1 << 25, 1 << 22)):
+        monkeypatch.setattr(regex, "CELLS_MOST", most)
+        monkeypatch.setattr(regex, "CELLS", cells)
+        found = [b for b in regex._forest_batches("(b|n)an", plan, implicit)(iter(cols))]
+        got[most, cells] = sorted(((i, e) for b in found for i, e in zip(b.column("id").to_pylist(), b.column("end_pos").to_pylist())), key=str)
+    assert len(set(map(str, got.values()))) == 1 and set(got[0, 0]) <= set(want) and got[0, 0]
+
+
 def test_probes_against_search(spark, texts):
     random.seed(2)
     for options in ({}, {"block_chars": 6, "halo_chars": 16}):
