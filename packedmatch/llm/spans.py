@@ -300,6 +300,45 @@ def merge_transforms(transforms: list[np.ndarray], depth: int):
     return z, block, common
 
 
+def merge_blocks(texts: list[np.ndarray], orders: list[np.ndarray], depth: int) -> tuple[np.ndarray, np.ndarray]:
+    """(shard of each merged place, block of each) of shards and their rotation orders, as `merge_transforms` tells them.
+
+    The interleave is refined by four characters at a time: dealing the items stably by the four before them is dealing them by one four times. Where
+    the shards hold more than 2^16 different fours, it goes on by pairs.
+    """
+
+    def ranks(values: list[np.ndarray], most: int) -> tuple[list[np.ndarray], int]:
+        seen = np.zeros(most, bool)
+        for x in values:
+            seen[x] = True
+        number = np.cumsum(seen, dtype=np.int32) - 1
+        return [number[x] for x in values], int(number[-1]) + 1
+
+    pairs, n = ranks([np.roll(t, 2).astype(np.int32) << 8 | np.roll(t, 1) for t in texts], 1 << 16)
+    keys = {1: [np.roll(t, 1) for t in texts], 2: pairs}
+    if n * n <= 1 << 23:
+        fours, m = ranks([np.roll(x, 2) * n + x for x in pairs], n * n)
+        if m <= 1 << 16:
+            keys[4] = fours
+    if 4 in keys:
+        steps = [1] * (depth % 2) + [2] * (depth // 2 % 2) + [4] * (depth // 4)
+    else:
+        steps = [1] * (depth % 2) + [2] * (depth // 2)
+    before = {g: np.concatenate([x[o] for x, o in zip(keys[g], orders)]).astype(np.uint8 if g == 1 else np.uint16) for g in set(steps)}
+    parted = {g: np.diff(np.sort(x), prepend=x.min()) != 0 for g, x in before.items()}  # where dealt items change their key, the same at each step
+    z = np.repeat(np.arange(len(texts)), [len(t) for t in texts]).astype(np.uint8 if len(texts) < 256 else np.uint16)
+    block = np.zeros(len(z), np.int32)
+    for g in steps:
+        c = np.empty(len(z), before[g].dtype)
+        c[np.argsort(z, kind="stable")] = before[g]
+        order = np.argsort(c, kind="stable")
+        z, block = z[order], block[order]
+        now = parted[g].copy()
+        now[1:] |= block[1:] != block[:-1]
+        block = np.cumsum(now, dtype=np.int32)
+    return z, block
+
+
 _CLEAN = bytes([0xFF, *range(1, 256)])  # no UTF-8 text holds 0xFF, so 0 is free to end pieces
 
 
@@ -316,7 +355,7 @@ def earlier_windows(pieces: list[bytes], least: np.ndarray, gram: int = GRAM, sh
         size += len(p) + 1
     joined = [np.frombuffer(b"".join(t), np.uint8) for t in texts]
     orders = [rotation_order(t, gram) for t in joined]
-    z, block, _ = merge_transforms([t[o - 1] for t, o in zip(joined, orders)], gram)
+    z, block = merge_blocks(joined, orders, gram)
     # each suffix of each shard gets its merged place
     lengths = np.array([len(p) + 1 for p in pieces])
     owner = np.repeat(np.arange(len(pieces)), lengths)
