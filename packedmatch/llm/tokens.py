@@ -2,7 +2,7 @@
 
 Ids come from a byte-level BPE vocabulary of the `tokenizers` library. Such a vocabulary never merges across the start of a
 blank that follows a non-blank, so a text is cut there and the ids of each different piece are asked from the library
-once and kept (``KEPT`` pieces a worker); a text that holds a special token's string is encoded in one go.
+once and kept (``KEPT`` pieces a worker, more until the next slice begins); a text that holds a special token's string is encoded in one go.
 
 File format: a block holds the ids of consecutive documents, about ``BLOCK_IDS`` of them (a longer document is a block), as
 one binary value of a Parquet row, which Spark writes and commits:
@@ -24,7 +24,7 @@ import os
 import re
 import struct
 import zlib
-from itertools import chain, repeat
+from itertools import chain, compress, repeat
 
 import numpy as np
 import pyarrow as pa
@@ -38,6 +38,8 @@ from packedmatch.llm.common import bounded, documents
 from packedmatch.session import Scratch, ensure_shipped
 
 END_ID, BLOCK_IDS, KEPT, LINE = 2, 1 << 20, 1_200_000, 4096
+#: Bytes of text whose different pieces are looked up together.
+SLICE = 2 << 20
 _MAGIC, _HEAD, _NULL_ID = b"S8T1", struct.Struct("<4sIQI"), -(2**63)
 #: A blank that follows a non-blank; texts without white space before a blank or a line feed are cut at all of both.
 _CUT = re.compile(r"(?<=\S) ")
@@ -47,7 +49,9 @@ _END = ("end",)
 #: Marks that the vocabulary's pattern parts, in one piece, from the letters before them.
 _MARKS = "".join(chr(c) for c in range(0x21, 0x7F) if not chr(c).isalnum())
 #: Letters below this are letters in every version of Unicode.
-_STABLE = "\u0220"
+_STABLE = 0x220
+#: A piece of such letters, perhaps after a line feed or before marks.
+_WORD = r"\A\n?[" + "".join(chr(c) for c in range(_STABLE) if chr(c).isalpha()) + "]+[" + "".join(f"\\{c}" for c in _MARKS) + r"]*\z"
 
 
 def _alphabet(feed: bool = False) -> dict[int, str]:
@@ -65,6 +69,21 @@ def _alphabet(feed: bool = False) -> dict[int, str]:
 _ALPHABET = _alphabet()
 
 
+def _askable(piece: str | tuple) -> bool:
+    """Whether a piece can be asked by itself: it does not end in white space, which a next one could go on, or stands whole."""
+    if type(piece) is tuple:
+        return piece[0] == "blank" or not piece[1][-1].isspace()
+    return bool(piece) and not piece[-1].isspace()
+
+
+def _strings(pieces: pa.Array) -> list[str]:
+    """Pieces without blanks as strings of Python, many at once."""
+    if not len(pieces):
+        return []
+    joined = pc.binary_join(pa.ListArray.from_arrays(pa.array([0, len(pieces)], pa.int32()), pieces), " ")
+    return joined[0].as_py().split(" ")
+
+
 class Encoder:
     """Ids of texts, with the ids of pieces kept."""
 
@@ -87,25 +106,27 @@ class Encoder:
     def _forget(self) -> None:
         self.number: dict[str, int] = {}
         self.ids, self.used = np.zeros(1 << 20, np.uint32), 0
-        self.first, self.length, self.asked = (np.zeros(1 << 16, np.int64) for _ in range(3))
+        self.first, self.length, self.asked = (np.zeros(1 << 16, np.int32) for _ in range(3))
         if self.end is not None:
             self._add([_END], np.ones(1, np.int64), np.array([self.end], np.uint32))
             self.asked[0] = 2
 
     def _purge(self) -> None:
-        """Keep the pieces asked for more than once, or none if those are too many."""
-        many = [(p, i) for p, i in self.number.items() if self.asked[i] > 1]
-        ids, first, length = self.ids, self.first, self.length
+        """Keep the pieces asked for more than once, those asked for most if these are over half of what may be kept."""
+        n = len(self.number)
+        asked = self.asked[:n]
+        least = 2 if np.count_nonzero(asked > 1) <= self.kept // 2 else int(np.partition(asked, n - self.kept // 2)[n - self.kept // 2]) + 1
+        stay = asked >= least
+        stay[0] &= self.end is None  # the end id, which is added anew
+        old, ids, first, length = np.flatnonzero(stay), self.ids, self.first, self.length
+        pieces = list(compress(self.number, stay.tolist()))  # numbers follow the order in which pieces were added
         self._forget()
-        if 2 * len(many) > self.kept:
-            return
-        many = [(p, i) for p, i in many if p not in self.number]
-        old = np.array([i for _, i in many], np.int64)
-        sizes = length[old]
+        sizes = length[old].astype(np.int64)
         at = np.repeat(first[old] - (np.cumsum(sizes) - sizes), sizes) + np.arange(int(sizes.sum()))
-        self._add([p for p, _ in many], sizes, ids[at])
+        self._add(pieces, sizes, ids[at])
 
-    def _add(self, pieces: list[str], sizes: np.ndarray, flat: np.ndarray) -> None:
+    def _add(self, pieces: list[str], sizes: np.ndarray, flat: np.ndarray) -> np.ndarray:
+        """Keep the ids of new pieces: their numbers."""
         n = len(self.number)
         while n + len(pieces) > len(self.first):
             self.first, self.length, self.asked = (np.concatenate([x, np.zeros_like(x)]) for x in (self.first, self.length, self.asked))
@@ -116,63 +137,62 @@ class Encoder:
         self.ids[self.used : self.used + len(flat)] = flat
         self.used += len(flat)
         self.number.update(zip(pieces, range(n, n + len(pieces))))
+        return np.arange(n, n + len(pieces))
 
-    def _learn(self, pieces: set) -> None:
-        """Ids of pieces not known yet, but for those that end in white space.
+    def _learn(self, pieces: list) -> np.ndarray:
+        """Numbers of different pieces not known yet, with their ids kept from now on; `_RUN` for those that end in white space.
 
         Letters are asked in long joined lines; a line feed before them and marks after them are added; others go one by one.
         """
-        lines, made, others, known = {"": [], "\n": []}, [], [], self.number
-        for p in pieces:
-            if type(p) is tuple:
-                if p[0] == "blank" or not p[1][-1].isspace():
-                    others.append(p)
-                continue
-            head = p.rstrip(_MARKS)
-            word = head[1:] if head[:1] == "\n" else head
-            if word.isalpha() and (word.isascii() or max(word) < _STABLE):
-                if word is p:
-                    lines[""].append(p)
-                else:
-                    made.append((p, head, p[len(head) :]))
-            elif p and not p[-1].isspace():
-                others.append(p)
-        heads = {h for _, h, _ in made}.difference(known).difference(lines[""])
-        lines["\n"] += [h for h in heads if h[0] == "\n"]
-        lines[""] += [h for h in heads if h[0] != "\n"]
-        for first, words in lines.items():
-            words.sort(key=str.isascii)
-            cut = next((i for i, w in enumerate(words) if w.isascii()), len(words))
-            for part, ascii_only in ((words[:cut], False), (words[cut:], True)):
-                for at in range(0, len(part), LINE):
-                    self._learn_line(part[at : at + LINE], first, ascii_only)
-        self._learn_whole(others)
-        made = [m for m in made if m[2]]
-        if made:
-            tails = {t: i for i, t in enumerate({t for _, _, t in made})}
+        out = np.full(len(pieces), _RUN, np.int64)
+        held = pa.array([None if type(p) is tuple else p for p in pieces], pa.string())
+        worded = pc.fill_null(pc.match_substring_regex(held, _WORD), False)
+        own = np.flatnonzero(worded.to_numpy(zero_copy_only=False))
+        others = np.ones(len(pieces), bool)
+        others[own] = False
+        others = [i for i in np.flatnonzero(others).tolist() if _askable(pieces[i])]
+        out[others] = self._learn_whole([pieces[i] for i in others])
+        words = held.filter(worded)
+        coded = pc.ascii_rtrim(words, _MARKS).dictionary_encode()
+        heads, which = _strings(coded.dictionary), coded.indices.to_numpy()
+        number = np.fromiter(map(self.number.get, heads, repeat(-1)), np.int64, len(heads))
+        fed, plain = (f(coded.dictionary).to_numpy(zero_copy_only=False) for f in (lambda x: pc.starts_with(x, "\n"), pc.string_is_ascii))
+        for before in (True, False):
+            for ascii_only in (True, False):
+                line = np.flatnonzero((number < 0) & (fed == before) & (plain == ascii_only))
+                for at in range(0, len(line), LINE):
+                    part = line[at : at + LINE]
+                    number[part] = self._learn_line([heads[i] for i in part.tolist()], before, ascii_only)
+        out[own] = number[which]
+        marked = pc.binary_length(words).to_numpy() > pc.binary_length(coded.dictionary).to_numpy()[which]
+        if marked.any():
+            own, which = own[marked], which[marked]
+            made = [pieces[i] for i in own.tolist()]
+            ends_of = [p[len(heads[i]) :] for p, i in zip(made, which.tolist())]
+            tails = {t: i for i, t in enumerate(dict.fromkeys(ends_of))}
             ids = [self.tok.encode(t, add_special_tokens=False).ids for t in tails]
             held, sizes_of = np.array(list(chain.from_iterable(ids)), np.uint32), np.array(list(map(len, ids)), np.int64)
             first_of = np.cumsum(sizes_of) - sizes_of
-            head = np.fromiter((known[h] for _, h, _ in made), np.int64, len(made))
-            tail = np.fromiter((tails[t] for _, _, t in made), np.int64, len(made))
-            own, more = self.length[head], sizes_of[tail]
-            ends = np.cumsum(own + more)
+            head, tail = number[which], np.fromiter(map(tails.get, ends_of), np.int64, len(made))
+            less, more = self.length[head], sizes_of[tail]
+            ends = np.cumsum(less + more)
             flat = np.empty(int(ends[-1]), np.uint32)
-            for sizes, starts, source, base in ((own, self.first[head], self.ids, ends - own - more), (more, first_of[tail], held, ends - more)):
+            for sizes, starts, source, base in ((less, self.first[head], self.ids, ends - less - more), (more, first_of[tail], held, ends - more)):
                 inner = np.arange(int(sizes.sum())) - np.repeat(np.cumsum(sizes) - sizes, sizes)
                 flat[np.repeat(base, sizes) + inner] = source[np.repeat(starts, sizes) + inner]
-            self._add([p for p, _, _ in made], own + more, flat)
+            out[own] = self._add(made, less + more, flat)
+        return out
 
-    def _learn_line(self, words: list[str], before: str, ascii_only: bool) -> None:
+    def _learn_line(self, words: list[str], before: bool, ascii_only: bool) -> np.ndarray:
         """Words of letters, after a blank or after a line feed: the model reads them in one line, and bytes of its ids tell where each ends."""
         sent = words if not before else [w[1:] for w in words]
-        if ascii_only:
-            line = "\n".join(sent) if before else "Ġ" + "\nĠ".join(sent)
-            sizes = np.fromiter(map(len, sent), np.int64, len(sent))
-        else:
-            raw = [w.encode() for w in sent]
-            line = (b"\n".join(raw) if before else b" " + b"\n ".join(raw)).decode("latin-1").translate(_ALPHABET)
-            sizes = np.fromiter(map(len, raw), np.int64, len(raw))
+        raw = "\n".join(sent).encode()
+        sizes = np.diff(np.flatnonzero(np.frombuffer(raw, np.uint8) == 10), prepend=-1, append=len(raw)) - 1
+        line = raw.decode("latin-1")
+        if not ascii_only:
+            line = line.translate(_ALPHABET)
+        if not before:
+            line = "Ġ" + line.replace("\n", "\nĠ")
         got = self.letters.encode_batch_fast([line], add_special_tokens=False)[0].ids
         flat = np.fromiter(got, np.uint32, len(got))
         ends = np.searchsorted(np.cumsum(self.bytes_of[flat]), np.cumsum(sizes + (0 if before else 1)), side="left") + 1
@@ -180,75 +200,98 @@ class Encoder:
         if before:
             flat = np.insert(flat, ends - counts, self.feed)
             counts += 1
-        self._add(words, counts, flat)
+        return self._add(words, counts, flat)
 
-    def _learn_whole(self, pieces: list) -> None:
+    def _learn_whole(self, pieces: list) -> np.ndarray:
         if not pieces:
-            return
+            return np.zeros(0, np.int64)
         asked = [p[1] if isinstance(p, tuple) else p if p[:1] == "\n" else " " + p for p in pieces]
         got = [e.ids for e in self.tok.encode_batch_fast(asked, add_special_tokens=False)]
         sizes = np.fromiter(map(len, got), np.int64, len(got))
-        self._add(pieces, sizes, np.fromiter(chain.from_iterable(got), np.uint32, int(sizes.sum())))
-
-    @staticmethod
-    def pieces(text: str) -> list:
-        """A text's pieces: each stands for a blank and itself, but for one that begins with a line feed (itself) and tuples (their string)."""
-        cut = text.replace("\n", " \n").split(" ")
-        return Encoder._opened(cut)
+        return self._add(pieces, sizes, np.fromiter(chain.from_iterable(got), np.uint32, int(sizes.sum())))
 
     @staticmethod
     def careful_pieces(text: str) -> list:
-        """The same for any text: only blanks after a non-blank part pieces."""
+        """A text's pieces, whatever it is: only blanks after a non-blank part them. Each stands for a blank and itself, but for tuples (their string)."""
         cut = _CUT.split(text)
         cut[1:] = [("blank", " " + p) if not p or p[0] == "\n" or p[-1].isspace() else p for p in cut[1:]]
-        return Encoder._opened(cut)
-
-    @staticmethod
-    def _opened(cut: list) -> list:
         if cut[0]:
             cut[0] = ("first", cut[0])
         elif len(cut) > 1:
             del cut[0]
         return cut
 
+    def _pieces(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """(numbers of all pieces of texts that have white space only as blanks and line feeds, how many each text has).
+
+        A piece stands for a blank and itself, but for one that begins with a line feed (itself), a text's first (a tuple) and the end id. Each different piece is
+        looked up once.
+        """
+        cut = pc.split_pattern(pc.replace_substring(texts, "\n", " \n"), " ")
+        flat, lengths = cut.flatten(), pc.list_value_length(cut).to_numpy()
+        begins = np.cumsum(lengths, dtype=np.int64) - lengths
+        inner = np.ones(len(flat), bool)
+        inner[begins] = False
+        coded = flat.filter(pa.array(inner)).dictionary_encode()
+        firsts = flat.filter(pa.array(~inner)).to_pylist()
+        opened = np.fromiter(map(bool, firsts), bool, len(firsts))
+        ended = self.end is not None
+        sizes = lengths - 1 + opened + ended
+        ends = np.cumsum(sizes, dtype=np.int64)
+        which = np.empty(int(ends[-1]), np.int32)
+        rest = np.ones(len(which), bool)
+        at = (ends - sizes)[opened]
+        rest[at] = False
+        rest[ends[: len(ends) if ended else 0] - 1] = False
+        which[rest] = self._numbers(_strings(coded.dictionary)).astype(np.int32)[coded.indices.to_numpy()]
+        which[at] = self._numbers([("first", p) for p in firsts if p])
+        if ended:
+            which[ends - 1] = self.number[_END]
+        return which, sizes
+
     def _numbers(self, line: list) -> np.ndarray:
         """Numbers of pieces, learned where new; `_RUN` for white space before a cut."""
         which = np.fromiter(map(self.number.get, line, repeat(-1)), np.int64, len(line))
         missing = np.flatnonzero(which < 0).tolist()
         if missing:
             unknown = [line[i] for i in missing]
-            self._learn(set(unknown))
-            which[missing] = np.fromiter(map(self.number.get, unknown, repeat(_RUN)), np.int64, len(unknown))
+            different = dict.fromkeys(unknown)
+            learned = self._learn(list(different))
+            if len(different) < len(unknown):
+                different = dict(zip(different, learned.tolist()))
+                learned = np.fromiter(map(different.get, unknown), np.int64, len(unknown))
+            which[missing] = learned
         return which
 
     def _ids(self, which: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(ids of numbered pieces, where those of each end, from 0)."""
         lengths = self.length[which]
         ends = np.concatenate([[0], np.cumsum(lengths)])
-        return self.ids[np.repeat(self.first[which] - ends[:-1], lengths) + np.arange(ends[-1])], ends
+        at = np.repeat(self.first[which] - ends[:-1], lengths)
+        at += np.arange(ends[-1])
+        return self.ids[at], ends
 
-    def encode(self, texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
+    def encode(self, texts: pa.Array | list[str | None]) -> tuple[np.ndarray, np.ndarray]:
         """(ids of all texts, with the end id after each; number of ids of each)."""
         if len(self.number) > self.kept:
             self._purge()
-        line, sizes, whole = [], [], {}
-        for i, t in enumerate(texts):
-            n = len(line)
-            if t:
-                if any([s in t for s in self.special]):
-                    whole[i] = np.array(self.tok.encode(t, add_special_tokens=False).ids, np.uint32)
-                else:
-                    line += self.pieces(t)
-            if self.end is not None:
-                line.append(_END)
-            sizes.append(len(line) - n)
+        if not len(texts):
+            return np.zeros(0, np.uint32), np.zeros(0, np.int64)
+        texts = pc.fill_null(texts if isinstance(texts, pa.Array) else pa.array(texts, pa.string()), "")
+        whole, special = {}, np.zeros(len(texts), bool)
+        for s in self.special:
+            special |= pc.match_substring(texts, s).to_numpy(zero_copy_only=False)
+        if special.any():
+            for i in np.flatnonzero(special).tolist():
+                whole[i] = np.array(self.tok.encode(texts[i].as_py(), add_special_tokens=False).ids, np.uint32)
+            texts = pc.if_else(pa.array(special), "", texts)
+        which, sizes = self._pieces(texts)
         starts = np.concatenate([[0], np.cumsum(sizes)]).astype(np.int64)
-        which = self._numbers(line)
         runs = np.flatnonzero(which == _RUN)
         if len(runs):  # texts with white space before a cut
             rest = np.ones(len(which), bool)
             for i in np.unique(np.searchsorted(starts, runs, side="right") - 1).tolist():
-                own = [("blank", p[1]) if type(p) is tuple and p[1][-1].isspace() else p for p in self.careful_pieces(texts[i])]
+                own = [("blank", p[1]) if type(p) is tuple and p[1][-1].isspace() else p for p in self.careful_pieces(texts[i].as_py())]
                 whole[i] = self._ids(self._numbers(own))[0]
                 sizes[i] = 1 if self.end is not None else 0
                 rest[starts[i] : starts[i + 1] - sizes[i]] = False
@@ -312,8 +355,8 @@ def encoded_blocks(docs: DataFrame, tokenizer_path: str, id_col: str = "doc_id",
             doc_ids, lengths, ids = np.concatenate(names), np.concatenate(sizes), np.concatenate(held)
             return pa.RecordBatch.from_arrays([pa.array([task], pa.int32()), pa.array([block], pa.int32()), pa.array([len(doc_ids)], pa.int32()), pa.array([len(ids)], pa.int64()), pa.array([before], pa.int64()), pa.array([pack_block(doc_ids, lengths, ids)])], ["task", "block", "n_docs", "n_ids", "before", "data"])
 
-        for b in bounded(batches, "_text", 1 << 20):
-            ids, counts = coder.encode(b.column("_text").to_pylist())
+        for b in bounded(batches, "_text", SLICE):
+            ids, counts = coder.encode(b.column("_text"))
             names.append(b.column("_id").to_numpy())
             sizes.append(counts)
             held.append(ids)
